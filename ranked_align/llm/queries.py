@@ -4,12 +4,34 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ranked_align.llm import plans, substring
+from ranked_align.llm import decontaminate, language, nearsketch, pii, plans, substring
+
+
+def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return decontaminate.contaminated(plans.documents(spark, sf_dir), plans.documents(spark, sf_dir, "benchmark"))
 
 
 def op2_substring_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return substring.remove_repeats(plans.documents(spark, sf_dir), width=20, with_text=False)
 
 
-QUERIES = {"op2_substring_dedup": op2_substring_dedup}
+def op5_pii(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pii.find(plans.documents(spark, sf_dir))
+
+
+def op8_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return nearsketch.near_duplicates(plans.documents(spark, sf_dir), width=4, percent=80)
+
+
+def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return language.identify(plans.documents(spark, sf_dir))
+
+
+QUERIES = {
+    "op1_decontaminate": op1_decontaminate,
+    "op2_substring_dedup": op2_substring_dedup,
+    "op5_pii": op5_pii,
+    "op8_near_dedup": op8_near_dedup,
+    "op10_language": op10_language,
+}
 ORACLE_SQL: dict[str, str] = {}
