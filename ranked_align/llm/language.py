@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
 
-ORDER, BITS = 4, 18
+ORDER, BITS = 4, 16
 SPACE = 1 << BITS
 MAX_LANGS, PER_LANG, SAMPLE, SAMPLE_CHARS = 64, 300, 4000, 20_000
 LANDMARKS, RIDGE, SHARPNESS = 256, 1e-2, 4.0
