@@ -171,3 +171,18 @@ def predict(docs: DataFrame, model: Model) -> DataFrame:
 def identify(docs: DataFrame) -> DataFrame:
     """Train on the table's own labelled rows that are not held out, then predict every row."""
     return predict(docs, train(docs))
+
+
+def known(docs: DataFrame, model: Model, least: float = 0.25) -> DataFrame:
+    """The documents whose language is known with a score of at least `least`, with all their columns."""
+    shared = docs.sparkSession.sparkContext.broadcast(model)
+    score = _score(shared)
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            text = batch.column(batch.schema.get_field_index("text"))
+            found = next(score(iter([pa.RecordBatch.from_arrays([text], ["text"])])))
+            keep = pc.and_(pc.not_equal(found.column("lang_pred"), "und"), pc.greater_equal(found.column("score"), least))
+            yield batch.filter(keep)
+
+    return docs.mapInArrow(run, docs.schema)

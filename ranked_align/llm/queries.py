@@ -4,7 +4,7 @@ from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
 
-from ranked_align.llm import decontaminate, fingerprint, language, mixing, nearsketch, pii, plans, sharding, substring, templates
+from ranked_align.llm import decontaminate, fingerprint, language, mixing, nearsketch, pages, pii, plans, sharding, substring, templates
 
 
 def op1_decontaminate(spark: SparkSession, sf_dir: str) -> DataFrame:
@@ -31,6 +31,10 @@ def op6_line_templates(spark: SparkSession, sf_dir: str) -> DataFrame:
     return templates.digest(plans.documents(spark, sf_dir))
 
 
+def op7_page_text(spark: SparkSession, sf_dir: str) -> DataFrame:
+    return pages.main_text(plans.documents(spark, sf_dir, "pages"))
+
+
 def op8_near_dedup(spark: SparkSession, sf_dir: str) -> DataFrame:
     return nearsketch.near_duplicates(plans.documents(spark, sf_dir), width=4, percent=80)
 
@@ -50,6 +54,7 @@ QUERIES = {
     "op4_sharding": op4_sharding,
     "op5_pii": op5_pii,
     "op6_line_templates": op6_line_templates,
+    "op7_page_text": op7_page_text,
     "op8_near_dedup": op8_near_dedup,
     "op9_mixing": op9_mixing,
     "op10_language": op10_language,
