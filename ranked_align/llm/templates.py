@@ -24,30 +24,29 @@ from pyspark.sql import functions as F
 from ranked_align.llm import plans
 
 MIN_DOCS, MIN_TOKENS, STEADY = 5, 2, 0.7
-_SPACE = r"[\x20\x09-\x0D]+"
-_DIGITS = "123456789"
+_MASK = r"(?<![^\x20\x09-\x0D])[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
+_WIDE = r"[\x09\x0B-\x0D]|\x20\x20"
 
 
 def lines_of(text: Column) -> Column:
     return F.when(text.isNull(), F.array().cast("array<string>")).otherwise(F.split(text, "\n", -1))
 
 
-def tokens_of(line: Column) -> Column:
-    """Tokens of a line; variable ones are <*>."""
-    words = F.filter(F.split(line, _SPACE, -1), lambda x: x != "")
-    return F.transform(words, lambda x: F.when(F.contains(F.translate(x, _DIGITS, "0" * 9), F.lit("0")), "<*>").otherwise(x))
+def normal(text: Column) -> Column:
+    """Lines with variable tokens as <*> and single spaces; most texts pass both tests unchanged."""
+    masked = F.when(text.rlike("[0-9]"), F.regexp_replace(text, _MASK, "<*>")).otherwise(text)
+    return F.when(masked.rlike(_WIDE), F.regexp_replace(masked, r"[\x20\x09\x0B-\x0D]+", " ")).otherwise(masked)
 
 
-def _leaf(tokens: Column) -> Column:
-    """Hash of a line's path in the tree; null for lines that are never dropped."""
-    lead = [F.coalesce(F.get(tokens, F.lit(k)), F.lit("")) for k in range(3)]
-    return F.when(F.size(tokens) >= MIN_TOKENS, F.xxhash64(F.size(tokens), *lead))
+def _leaf(line: Column) -> Column:
+    """Hash of a normal line's path in the tree; null for lines that are never dropped."""
+    size = F.length(line) - F.length(F.replace(line, F.lit(" "), F.lit(""))) + 1
+    return F.when((line != "") & (size >= MIN_TOKENS), F.xxhash64(size, F.substring_index(line, " ", 3)))
 
 
 def _parsed(docs: DataFrame) -> DataFrame:
-    lines = docs.select("_k", "_t", lines_of(F.col("text")).alias("lines"))
-    tokens = lines.select("_k", "_t", F.transform("lines", tokens_of).alias("tokens"))
-    return tokens.select("_k", "_t", "tokens", F.transform("tokens", _leaf).alias("leaves"))
+    lines = docs.select("_k", "_t", normal(F.col("text")).alias("text")).select("_k", "_t", F.transform(lines_of(F.col("text")), F.trim).alias("lines"))
+    return lines.select("_k", "_t", "lines", F.transform("lines", _leaf).alias("leaves"))
 
 
 def template_lines(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = STEADY) -> DataFrame:
@@ -55,12 +54,12 @@ def template_lines(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = ST
     parsed = _parsed(docs)
     leaves = parsed.select(F.explode(F.array_distinct("leaves")).alias("leaf")).where("leaf is not null")
     leaves = leaves.groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs).select("leaf")
-    each = parsed.select("_k", "_t", F.posexplode(F.arrays_zip("leaves", "tokens")).alias("line_no", "x"))
-    each = each.select("_k", "_t", "line_no", F.col("x.leaves").alias("leaf"), F.col("x.tokens").alias("tokens")).where("leaf is not null")
-    each = plans.cut(each.join(leaves, "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "tokens")))
+    each = parsed.select("_k", "_t", F.posexplode(F.arrays_zip("leaves", "lines")).alias("line_no", "x"))
+    each = each.select("_k", "_t", "line_no", F.col("x.leaves").alias("leaf"), F.col("x.lines").alias("line")).where("leaf is not null")
+    each = plans.cut(each.join(leaves, "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "line")))
     counted = each.select("leaf", "form", "_k", "_t").distinct().groupBy("leaf", "form").agg(F.count("*").alias("n"))
-    forms = each.select("leaf", "form", "tokens").distinct().join(counted, ["leaf", "form"])
-    cells = forms.select("leaf", "form", "n", F.posexplode("tokens").alias("k", "t"))
+    forms = each.select("leaf", "form", "line").distinct().join(counted, ["leaf", "form"])
+    cells = forms.select("leaf", "form", "n", F.posexplode(F.split("line", " ", -1)).alias("k", "t"))
     fields = cells.where("t <> '<*>'").groupBy("leaf", "k", "t").agg(F.sum("n").alias("m")).where(F.col("m") >= min_docs).select("leaf", "k", "t", F.lit(1).alias("steady"))
     kept = cells.join(fields, ["leaf", "k", "t"], "left")
     name = F.when(F.col("steady") == 1, F.xxhash64("k", "t"))
