@@ -9,8 +9,9 @@ ranked by prefix doubling to RUN tokens, all that is needed to find repeated run
 more. Runs that occur in two distinct pages of a host are boilerplate; what they cover is removed
 from candidate blocks and the unique runs stay. Inside an article the marks are checked against the
 structure and do not count, since copied articles are text, not boilerplate. Pages of equal token
-streams are one page. A host with over GROUP pages is dealt into groups of about GROUP by page id,
-so no task holds a host; boilerplate recurs in every group.
+streams are one page. Pages are dealt out by ranges of host and hashed page id and sorted, so a hot
+host is split over tasks; a task takes runs of GROUP pages, to the end of a host where that comes
+before MOST pages. A large host thus falls into groups, and boilerplate recurs in every group.
 
 Defined cases: null html or no content: empty text; null or odd urls share the host ''; repeated
 rows are answered each; unclosed or stray tags end with the enclosing element; other columns are ignored.
@@ -28,9 +29,8 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
-from ranked_align.llm import plans
 
-RUN, GROUP = 8, 256
+RUN, GROUP, MOST = 8, 256, 1024
 
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^<>"']|"[^"]*"|'[^']*')*)(?:>|(?=<)|\Z)|<[!?][^>]*(?:>|\Z)|[^<]+|<""", re.S)
 _NAMED = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
@@ -138,17 +138,6 @@ def blocks_of(page: str) -> tuple[bool, list[str]]:
     return False, out[""]
 
 
-def _parse(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    for batch in batches:
-        sure, blocks = [], []
-        for page in batch.column("html"):
-            a, b = blocks_of(page.as_py() or "")
-            sure.append(a)
-            blocks.append(b)
-        keep = [c for c in batch.schema.names if c != "html"]
-        yield pa.RecordBatch.from_pydict({c: batch.column(c) for c in keep} | {"sure": pa.array(sure, pa.bool_()), "blocks": pa.array(blocks, pa.list_(pa.string()))})
-
-
 def suffix_ranks(token: np.ndarray, page: np.ndarray, depth: int = RUN) -> np.ndarray:
     """Rank of each suffix by its first `depth` tokens (a power of two), by prefix doubling; suffixes end with their page."""
     _, rank = np.unique(token, return_inverse=True)
@@ -183,31 +172,27 @@ def repeated(token: np.ndarray, page: np.ndarray, copy_of: np.ndarray, depth: in
     return np.cumsum(cover[:-1]) > 0
 
 
-def _extract(table: pa.Table) -> pa.Table:
-    blocks = table.column("blocks").combine_chunks()
-    if isinstance(blocks, pa.ChunkedArray):
-        blocks = pa.concat_arrays(blocks.chunks)
-    flat = blocks.flatten()
-    n_blocks = np.asarray(pa.compute.list_value_length(blocks).fill_null(0).to_numpy(zero_copy_only=False), dtype=np.int64)
-    w = K.Words(*K.text_view(flat))
-    page_of_block = np.repeat(np.arange(len(table)), n_blocks)
-    page = page_of_block[w.row]
-    host = np.asarray(table.column("host_key").to_numpy(), dtype=np.int64).view(np.uint64)
+def _extract(ids: list, urls: list, hosts: list[str], htmls: list) -> pa.RecordBatch:
+    """Main texts of a run of pages, sorted by host."""
+    found = [blocks_of(x or "") for x in htmls]
+    n_blocks = np.array([len(b) for _, b in found], np.int64)
+    text = [x for _, b in found for x in b]
+    w = K.Words(*K.text_view(pa.array(text, pa.string())))
+    n = len(found)
+    page = np.repeat(np.arange(n), n_blocks)[w.row]
+    host = np.cumsum([0, *(a != b for a, b in zip(hosts[1:], hosts[:-1]))]).astype(np.uint64)
     token = K.mix(w.hash() ^ K.mix(host[page], 4), 9)
-    first = np.searchsorted(page, np.arange(len(table) + 1))
-    whole = np.zeros(len(table), np.uint64)
+    first = np.searchsorted(page, np.arange(n + 1))
+    whole = np.zeros(n, np.uint64)
     full = np.flatnonzero(np.diff(first) > 0)
     if len(full):
         whole[full] = np.add.reduceat(K.mix(token ^ K.mix((np.arange(len(token)) - first[page]).astype(np.uint64), 3)), first[:-1][full])
     copy_of = np.unique(whole, return_inverse=True)[1]
     covered = repeated(token, page, copy_of)
-    sure = np.asarray(table.column("sure").to_numpy(zero_copy_only=False), dtype=bool)
     edge = np.append(0, np.cumsum(n_blocks))
-    text = flat.to_pylist()
     out = []
-    for p in range(len(table)):
-        parts = text[edge[p]:edge[p + 1]]
-        if not sure[p]:
+    for p, (sure, parts) in enumerate(found):
+        if not sure:
             kept = []
             for k, part in enumerate(parts, int(edge[p])):
                 mine = covered[w.first[k]:w.first[k + 1]]
@@ -217,18 +202,27 @@ def _extract(table: pa.Table) -> pa.Table:
                     kept.append(part)
             parts = kept
         out.append("\n\n".join(parts))
-    return pa.table({"page_id": table.column("page_id"), "url": table.column("url"), "text": pa.array(out, pa.string()), "n_chars": pa.array([len(x) for x in out], pa.int64())})
+    return pa.RecordBatch.from_pydict({"page_id": pa.array(ids, pa.int64()), "url": pa.array(urls, pa.string()), "text": pa.array(out, pa.string()), "n_chars": pa.array([len(x) for x in out], pa.int64())})
+
+
+def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    rows: tuple[list, ...] = ([], [], [], [])
+    for batch in batches:
+        for row in zip(*(batch.column(c) for c in ("page_id", "url", "host", "html"))):
+            row = [x.as_py() for x in row]
+            if len(rows[0]) >= MOST or len(rows[0]) >= GROUP and row[2] != rows[2][-1]:
+                yield _extract(*rows)
+                rows = ([], [], [], [])
+            for store, x in zip(rows, row):
+                store.append(x)
+    if rows[0]:
+        yield _extract(*rows)
 
 
 def main_text(pages: DataFrame) -> DataFrame:
     """Rows page_id, url, text, n_chars; one for each row."""
     host = F.lower(F.regexp_extract(F.coalesce(F.col("url").cast("string"), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))
     base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"), host.alias("host"))
-    big = base.groupBy("host").agg(F.count("*").alias("n")).where(F.col("n") > GROUP)
-    base = base.join(big, "host", "left")
-    part = F.pmod(F.xxhash64("page_id"), F.ceil(F.coalesce("n", F.lit(1)) / GROUP))
-    key = F.xxhash64("host", part)
-    n = plans.bucket_count(pages, 1 << 20)
-    keyed = base.select("page_id", "url", "html", key.alias("host_key"), F.pmod(key, F.lit(n)).cast("int").alias("bucket"))
-    parsed = keyed.mapInArrow(_parse, "page_id bigint, url string, host_key bigint, bucket int, sure boolean, blocks array<string>")
-    return parsed.groupBy("bucket").applyInArrow(_extract, "page_id bigint, url string, text string, n_chars bigint")
+    base = base.withColumn("_h", F.xxhash64("page_id"))
+    dealt = base.repartitionByRange(F.col("host"), F.col("_h")).sortWithinPartitions("host", "_h")
+    return dealt.select("page_id", "url", "host", "html").mapInArrow(_runs, "page_id bigint, url string, text string, n_chars bigint")
