@@ -25,7 +25,7 @@ from collections.abc import Iterator
 
 import numpy as np
 import pyarrow as pa
-from pyspark.sql import DataFrame, Window
+from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
@@ -98,6 +98,7 @@ def _describe(width: int, lower: bool):
                 bands = np.zeros((n, SIZE // ROWS), np.uint64)
                 for k in range(ROWS):
                     bands = bands * K.U64(0x9E3779B97F4A7C15) + K.mix(out[:, k::ROWS], k)
+                bands = K.mix(bands ^ K.mix(np.arange(SIZE // ROWS, dtype=np.uint64), 9))  # a key names its band too
                 yield pa.RecordBatch.from_pydict({
                     "doc_id": batch.column("doc_id").slice(i, n), "_k": batch.column("_k").slice(i, n),
                     "n_shingles": pa.array(count.astype(np.int64)), "set_a": pa.array(a.astype(np.int64)), "set_b": pa.array(b.astype(np.int64)),
@@ -137,18 +138,18 @@ def _verify(percent: int):
 
 def _near(neighbours: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        band = key = rep = None
+        key = rep = None
         for batch in batches:
-            b, k, r = (np.asarray(batch.column(c).to_numpy()) for c in ("band", "key", "rep"))
-            if band is not None:
-                b, k, r = np.append(band, b), np.append(key, k), np.append(rep, r)
+            k, r = (np.asarray(batch.column(c).to_numpy()) for c in ("key", "rep"))
+            if key is not None:
+                k, r = np.append(key, k), np.append(rep, r)
             xs, ys = [], []
             for step in range(1, neighbours + 1):
-                if len(b) > step:
-                    same = (b[step:] == b[:-step]) & (k[step:] == k[:-step]) & (r[step:] != r[:-step])
+                if len(k) > step:
+                    same = (k[step:] == k[:-step]) & (r[step:] != r[:-step])
                     xs.append(r[step:][same])
                     ys.append(r[:-step][same])
-            band, key, rep = b[-neighbours:], k[-neighbours:], r[-neighbours:]
+            key, rep = k[-neighbours:], r[-neighbours:]
             if xs:
                 x, y = np.concatenate(xs), np.concatenate(ys)
                 pair = np.unique(np.stack([np.maximum(x, y), np.minimum(x, y)]), axis=1)
@@ -162,16 +163,16 @@ def candidates(classes: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
 
     classes: rep (BIGINT) and bands (ARRAY<BIGINT>).
     """
-    cells = classes.select("rep", F.posexplode("bands").alias("band", "key"), "bands")
-    spread = cells.select("rep", "band", "key", *(F.col("bands")[F.pmod(F.col("band") + s, F.size("bands"))].alias(f"next{s}") for s in (1, 2, 3)))
-    keys = cells.groupBy("band", "key").agg(F.min("rep").alias("y"), F.max("rep").alias("most")).where("y < most").select("band", "key", "y")
-    star = cells.select("rep", "band", "key").join(keys, ["band", "key"]).where("rep > y").select(F.col("rep").alias("x"), "y")
-    out = star
+    after = lambda s: F.col("bands")[F.pmod(F.col("_b") + s, F.size("bands"))]
+    cells = classes.select("rep", F.posexplode("bands").alias("_b", "key"), "bands")
+    # Order inside a bucket: the upper halves of the next two bands' keys.
+    cells = cells.select("key", "rep", after(1).bitwiseAND(F.lit(-1 << 32)).bitwiseOR(F.shiftrightunsigned(after(2), 32)).alias("next"))
+    keys = cells.groupBy("key").agg(F.min("rep").alias("y"), F.max("rep").alias("most")).where("y < most").select("key", "y")
+    shared = cells.join(keys, "key")
+    out = shared.where("rep > y").select(F.col("rep").alias("x"), "y")
     if neighbours:
-        n = max(int(classes.sparkSession.conf.get("spark.sql.shuffle.partitions")), 1)
-        shared = spread.join(keys.select("band", "key"), ["band", "key"], "left_semi")
-        dealt = shared.repartitionByRange(n, "band", "key", "next1", "next2", "next3", "rep").sortWithinPartitions("band", "key", "next1", "next2", "next3", "rep")
-        out = star.unionByName(dealt.select("band", "key", "rep").mapInArrow(_near(neighbours), "x bigint, y bigint"))
+        dealt = shared.repartitionByRange("key", "next", "rep").sortWithinPartitions("key", "next", "rep")
+        out = out.unionByName(dealt.select("key", "rep").mapInArrow(_near(neighbours), "x bigint, y bigint"))
     return out.distinct()
 
 
