@@ -7,7 +7,6 @@ of documents. run() applies them in order, with a checkpoint in the shared folde
 from __future__ import annotations
 
 from pyspark.sql import DataFrame, SparkSession
-from pyspark.sql import functions as F
 
 from ranked_align.llm import decontaminate, language, mixing, nearsketch, plans, sharding
 from ranked_align.session import ship
@@ -22,9 +21,11 @@ def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> Data
 def drop_near_copies(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
     """One document of each group of near duplicates (five-word shingles, similarity 0.8 or more) stays, the one of the smallest id."""
     ship(spark)
-    kept = nearsketch.near_duplicates(docs, width=5, percent=80).where("kept").select(F.col("doc_id").alias("_kept")).distinct()
-    out = docs.join(kept, docs["doc_id"].eqNullSafe(F.col("_kept")), "left_semi")
-    return out.dropDuplicates(["doc_id", "text"])
+    names = docs.columns
+    kept = nearsketch.near_duplicates(docs, width=5, percent=80).where("kept").select(plans.ordered_id().alias("_k")).distinct()
+    # One shuffle of the texts serves the join and the removal of repeated rows.
+    out = docs.withColumn("_k", plans.ordered_id()).join(kept, "_k", "left_semi").dropDuplicates(["_k", "text"])
+    return out.select(*names)
 
 
 def drop_benchmark_leaks(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
