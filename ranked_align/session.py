@@ -26,3 +26,11 @@ def ship(spark: SparkSession) -> SparkSession:
         spark.sparkContext.addPyFile(str(target))
         _shipped[app] = True
     return spark
+
+
+def checkpointed(df):
+    """Cut the lineage through the folder that the cluster names in spark.checkpoint.dir; a local one only where it is unset."""
+    spark = df.sparkSession
+    if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
+        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints")
+    return df.checkpoint()
