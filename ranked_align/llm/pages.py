@@ -9,9 +9,9 @@ ranked by prefix doubling to RUN tokens, all that is needed to find repeated run
 more. Runs that occur in two distinct pages of a host are boilerplate; what they cover is removed
 from candidate blocks and the unique runs stay. Inside an article the marks are checked against the
 structure and do not count, since copied articles are text, not boilerplate. Pages of equal token
-streams are one page. Pages are dealt out by ranges of host and hashed page id and sorted, so a hot
-host is split over tasks; a task takes runs of GROUP pages, to the end of a host where that comes
-before MOST pages. A large host thus falls into groups, and boilerplate recurs in every group.
+streams are one page. A host of over GROUP pages is dealt into groups of about GROUP by page id, so
+no task holds a host; boilerplate recurs in every group. The table of such hosts is sent to the tasks
+if it has at most MOST_HOSTS rows and joined by a shuffle otherwise.
 
 Defined cases: null html or no content: empty text; null or odd urls share the host ''; repeated
 rows are answered each; unclosed or stray tags end with the enclosing element; other columns are ignored.
@@ -30,7 +30,9 @@ from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
 
-RUN, GROUP, MOST = 8, 256, 1024
+RUN, GROUP, MOST_HOSTS = 8, 64, 100_000
+#: Pages that a task takes together, to the end of a group.
+TOGETHER = 256
 
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^<>"']|"[^"]*"|'[^']*')*)(?:>|(?=<)|\Z)|<[!?][^>]*(?:>|\Z)|[^<]+|<""", re.S)
 _NAMED = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
@@ -172,16 +174,16 @@ def repeated(token: np.ndarray, page: np.ndarray, copy_of: np.ndarray, depth: in
     return np.cumsum(cover[:-1]) > 0
 
 
-def _extract(ids: list, urls: list, hosts: list[str], htmls: list) -> pa.RecordBatch:
-    """Main texts of a run of pages, sorted by host."""
+def _extract(ids: list, urls: list, groups: list[int], htmls: list) -> pa.RecordBatch:
+    """Main texts of a run of pages, sorted by group."""
     found = [blocks_of(x or "") for x in htmls]
     n_blocks = np.array([len(b) for _, b in found], np.int64)
     text = [x for _, b in found for x in b]
     w = K.Words(*K.text_view(pa.array(text, pa.string())))
     n = len(found)
     page = np.repeat(np.arange(n), n_blocks)[w.row]
-    host = np.cumsum([0, *(a != b for a, b in zip(hosts[1:], hosts[:-1]))]).astype(np.uint64)
-    token = K.mix(w.hash() ^ K.mix(host[page], 4), 9)
+    group = np.cumsum([0, *(a != b for a, b in zip(groups[1:], groups[:-1]))]).astype(np.uint64)
+    token = K.mix(w.hash() ^ K.mix(group[page], 4), 9)
     first = np.searchsorted(page, np.arange(n + 1))
     whole = np.zeros(n, np.uint64)
     full = np.flatnonzero(np.diff(first) > 0)
@@ -208,9 +210,9 @@ def _extract(ids: list, urls: list, hosts: list[str], htmls: list) -> pa.RecordB
 def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
     rows: tuple[list, ...] = ([], [], [], [])
     for batch in batches:
-        for row in zip(*(batch.column(c) for c in ("page_id", "url", "host", "html"))):
+        for row in zip(*(batch.column(c) for c in ("page_id", "url", "group", "html"))):
             row = [x.as_py() for x in row]
-            if len(rows[0]) >= MOST or len(rows[0]) >= GROUP and row[2] != rows[2][-1]:
+            if len(rows[0]) >= TOGETHER and row[2] != rows[2][-1]:
                 yield _extract(*rows)
                 rows = ([], [], [], [])
             for store, x in zip(rows, row):
@@ -223,6 +225,11 @@ def main_text(pages: DataFrame) -> DataFrame:
     """Rows page_id, url, text, n_chars; one for each row."""
     host = F.lower(F.regexp_extract(F.coalesce(F.col("url").cast("string"), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))
     base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"), host.alias("host"))
-    base = base.withColumn("_h", F.xxhash64("page_id"))
-    dealt = base.repartitionByRange(F.col("host"), F.col("_h")).sortWithinPartitions("host", "_h")
-    return dealt.select("page_id", "url", "host", "html").mapInArrow(_runs, "page_id bigint, url string, text string, n_chars bigint")
+    large = base.groupBy("host").agg(F.count("*").alias("n")).where(F.col("n") > GROUP)
+    rows = large.limit(MOST_HOSTS + 1).collect()
+    if len(rows) <= MOST_HOSTS:
+        large = F.broadcast(pages.sparkSession.createDataFrame(rows, "host string, n bigint"))
+    part = F.pmod(F.xxhash64("page_id"), F.ceil(F.coalesce("n", F.lit(1)) / GROUP))
+    keyed = base.join(large, "host", "left").withColumn("group", F.xxhash64("host", part))
+    dealt = keyed.select("page_id", "url", "group", "html").repartition("group").sortWithinPartitions("group", "page_id")
+    return dealt.mapInArrow(_runs, "page_id bigint, url string, text string, n_chars bigint")

@@ -32,7 +32,7 @@ from pyspark.sql import functions as F
 
 KINDS = ("email", "ip", "card", "phone")
 LABELS = ("O", *KINDS)
-ROUNDS, DAMPING, CHAIN, SKIP, CERTAIN = 8, 0.3, 0.3, 2.5, 0.9
+ROUNDS, DAMPING, CHAIN, SKIP, CERTAIN = 8, 0.3, 0.3, 5.0, 0.8
 TRAIN_SIZE = 4000
 
 _EMAIL = re.compile(r"[A-Za-z0-9._%+-]+@[A-Za-z0-9-]+(?:\.[A-Za-z0-9-]+)+")
