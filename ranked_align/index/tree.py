@@ -112,19 +112,25 @@ class ShardIndex:
     def children(self, lo: np.ndarray, hi: np.ndarray, depth: np.ndarray):
         """Parent number, interval and next symbol (0 at an end mark) of each child of each interval."""
         n = len(self.at)
-        base = depth.astype(np.int64) * (n + 1)
-        a = np.searchsorted(self.keys, base + lo, "right")
-        b = np.searchsorted(self.keys, base + hi, "left")
-        count = b - a + 1
+        wide = np.flatnonzero(hi - lo > 1)
+        if not len(wide):
+            return np.arange(len(lo)), lo, hi, self.codes[self.at[lo] + depth]
+        base = depth[wide].astype(np.int64) * (n + 1)
+        first_split = np.searchsorted(self.keys, base + lo[wide], "right")
+        splits = np.zeros(len(lo), np.int64)
+        a = np.zeros(len(lo), np.int64)
+        a[wide] = first_split
+        splits[wide] = np.searchsorted(self.keys, base + hi[wide], "left") - first_split
+        count = splits + 1
         parent = np.repeat(np.arange(len(lo)), count)
         first = np.cumsum(count) - count
         k = np.arange(len(parent)) - first[parent]
-        inner = np.where(k > 0, a[parent] + k - 1, 0)
-        left = np.where(k > 0, self.split[inner] if len(self.split) else 0, lo[parent])
+        left = lo[parent]
+        inner = np.flatnonzero(k > 0)
+        left[inner] = self.split[a[parent[inner]] + k[inner] - 1]
         right = np.empty_like(left)
         right[:-1] = left[1:]
-        last = first + count - 1
-        right[last] = hi
+        right[first + count - 1] = hi
         symbol = self.codes[self.at[left] + depth[parent]]
         return parent, left, right, symbol
 

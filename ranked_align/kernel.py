@@ -75,60 +75,128 @@ def full_scores(codes: np.ndarray, starts: np.ndarray, q: np.ndarray, scheme: Sc
 
 
 class Stepper:
-    """Column step of the search for queries of one length: Q is (queries, m) codes, rest and threshold per query."""
+    """Column step of the search for a set of queries.
 
-    def __init__(self, q: np.ndarray, rest: np.ndarray, min_score: np.ndarray, scheme: ScoringScheme, rules: PruneRules = PruneRules()):
-        self.q, self.rest, self.min_score, self.scheme, self.rules = q, rest, min_score, scheme, rules
-        if scheme.affine is None:
-            skip = np.zeros((len(q), q.shape[1] + 1), np.int32)
-            np.cumsum(scheme.skip_query[q], axis=1, out=skip[:, 1:])
-        else:
-            skip = np.broadcast_to(-scheme.affine.extend * np.arange(q.shape[1] + 1, dtype=np.int32), (len(q), q.shape[1] + 1))
-        self.level = skip
+    Most open entries have a few live cells side by side, so columns are kept as windows: row r of a
+    block holds query position off + r of every entry, all entries of a block have windows of one
+    width, whatever their query's length, and each operation runs along contiguous memory in the
+    narrowest integer type that holds the scores. q: codes of each query; rest: rest gains of each;
+    min_score: one for each.
+    """
 
-    def step(self, qi: np.ndarray, col: np.ndarray, gap: np.ndarray | None, best: np.ndarray, symbol: np.ndarray):
-        """New (col, gap, path best, bound, live cells) of entries after one target symbol each.
+    def __init__(self, q: list[np.ndarray], rest: list[np.ndarray], min_score, scheme: ScoringScheme, rules: PruneRules = PruneRules()):
+        n, m = len(q), max(map(len, q))
+        self.scheme, self.rules, self.m, self.n_codes = scheme, rules, m, scheme.alphabet.size + 2
+        worst = max(int(np.abs(scheme.pair[1:, 1:]).max()), int(np.abs(scheme.skip_query).max()), int(np.abs(scheme.skip_target).max()), scheme.affine.open if scheme.affine else 0)
+        min_score = np.asarray(min_score)
+        self.dtype = t = np.int16 if worst * (m + 2) < 8000 and max(r.max() for r in rest) < 8000 and min_score.max() < 8000 else np.int32
+        self.dead = dead = -16384 if t == np.int16 else DEAD
+        # Positions beyond a query are dead in every table, so windows may overhang.
+        self.pad = pad = 2 * (m + 1)
+        pair, tail = np.full((n, pad, self.n_codes), dead, t), np.full((n, pad), dead, t)
+        skip, drop = np.zeros((n, pad), t), np.ones(n, t)
+        for k, (x, r) in enumerate(zip(q, rest)):
+            pair[k, 1:len(x) + 1] = np.maximum(scheme.pair[x], dead)
+            tail[k, :len(x) + 1] = r
+            skip[k, 1:len(x) + 1] = scheme.skip_query[x]
+            # Least that a skipped query symbol takes from value + rest.
+            cost = scheme.affine.extend if scheme.affine else -scheme.skip_query[x]
+            drop[k] = max(1, (r[:-1] - r[1:] + cost).min())
+        self.pair, self.rest, self.skip_query, self.drop = pair.reshape(-1), tail.reshape(-1), skip.reshape(-1), drop
+        self.even = t(scheme.skip_query[1]) if len(np.unique(scheme.skip_query[1:-1])) == 1 else None
+        self.skip_target = scheme.skip_target.astype(t)
+        self.floor = min_score.astype(t)
+        self.widths = sorted({w for w in (2, 4, 6, 8, 12, 16, 24, 32) if w < m + 1} | {m + 1}) if rules == PruneRules() else [m + 1]
+
+    def start(self) -> np.ndarray:
+        """First columns over the full width: 0 where the rest of the query can reach the threshold."""
+        rest = self.rest.reshape(-1, self.pad)[:, :self.m + 1]
+        return np.where(rest >= self.floor[:, None], 0, self.dead).astype(self.dtype).T.copy()
+
+    def over(self, qi: np.ndarray, best: np.ndarray) -> np.ndarray:
+        """Value + rest of a cell must be above this."""
+        floor = self.floor[qi] - self.dtype(1)
+        if self.rules.threshold and self.rules.no_gain:
+            return np.maximum(best, floor)
+        return best if self.rules.no_gain else floor if self.rules.threshold else np.full(len(qi), self.dead // 2, self.dtype)
+
+    def step(self, qi: np.ndarray, off: np.ndarray, col: np.ndarray, gap: np.ndarray | None, best: np.ndarray, symbol: np.ndarray):
+        """New (col, gap, path best, bound, live cells, first and last live row) after one target symbol each.
 
         A column is filled whole and pruned afterwards; dead cells stay far below zero meanwhile.
+        The arrays have one more row than the block, all dead.
         """
-        scheme, level, rest = self.scheme, self.level[qi], self.rest[qi]
-        new = np.full_like(col, DEAD)
-        pairs = scheme.pair[self.q[qi], symbol[:, None]]
-        new[:, 1:] = col[:, :-1] + pairs
-        raising = None
-        if scheme.affine is None:
-            np.maximum(new[:, 1:], col[:, 1:] + scheme.skip_target[symbol][:, None], out=new[:, 1:])
-            new[:, 0] = DEAD
-            new = np.maximum.accumulate(new - level, axis=1) + level
-        else:
-            o, e = scheme.affine.open, scheme.affine.extend
-            raising = new.copy()
-            gap = np.maximum(gap - e, col - o)
-            gap[:, 0] = DEAD
-            np.maximum(new, gap, out=new)
-            run = np.maximum.accumulate(new - level, axis=1) + level
-            new[:, 1:] = np.maximum(new[:, 1:], run[:, :-1] - o)
-        new[:, 0] = DEAD
-        total = new + rest
-        floor = self.min_score[qi]
-        live = new > DEAD // 2
-        if self.rules.nonpositive:
-            live &= new > 0
-        if self.rules.threshold:
-            live &= total >= floor[:, None]
-        if self.rules.no_gain:
-            live &= total > best[:, None]
-        top = new if raising is None else raising
-        best = np.maximum(best, np.where(live, top, DEAD).max(axis=1))
-        if self.rules.no_gain:
-            live &= total > best[:, None]
-        new = np.where(live, new, DEAD)
-        bound = np.where(live, total, DEAD).max(axis=1)
-        if gap is not None:
-            ok = (gap > 0) & (gap + rest >= floor[:, None]) & (gap + rest > best[:, None]) if self.rules != PruneRules.none() else gap > DEAD // 2
-            gap = np.where(ok, gap, DEAD)
-            bound = np.maximum(bound, np.where(ok, gap + rest, DEAD).max(axis=1))
-        return new, gap, best, bound, live.sum(axis=1)
+        t, dead, rules, affine = self.dtype, self.dead, self.rules, self.scheme.affine
+        width, n = col.shape[0], len(qi)
+        at = qi * self.pad + off
+        cell = at * self.n_codes + symbol
+        new = np.empty((width + 1, n), t)
+        new[width] = dead
+        rest = np.empty((width, n), t)
+        best = best.astype(t)
+        over = self.over(qi, best)
+        plain = not (rules.threshold or rules.no_gain)
+        skip = self.skip_target[symbol] if affine is None else None
+        if affine is not None:
+            o, e = t(affine.open), t(affine.extend)
+            layer = np.empty((width + 1, n), t)
+            layer[width] = dead
+            run = np.full(n, dead, t)
+        for r in range(width):
+            x = self.pair[cell + r * self.n_codes]
+            tail = rest[r] = self.rest[at + r]
+            if r:
+                x += col[r - 1]
+            else:
+                x[:] = dead
+            if affine is None:
+                np.maximum(x, col[r] + skip, out=x)
+                if r:
+                    np.maximum(x, new[r - 1] + (self.even if self.even is not None else self.skip_query[at + r]), out=x)
+                match = x
+            else:
+                match = x
+                g = np.maximum(gap[r] - e, col[r] - o)
+                np.maximum(g, dead, out=g)
+                if r:
+                    np.maximum(run - e, new[r - 1] - o, out=run)
+                    np.maximum(run, dead, out=run)
+                layer[r] = g
+            np.maximum(best, match if plain else np.where(match + tail > over, match, 0), out=best)
+            if affine is not None:
+                x = np.maximum(np.maximum(x, g), run)
+            # Row 0 of a query has no cell after the start; deep negatives are kept from running off.
+            new[r] = np.maximum(x, dead)
+        new[0][off == 0] = dead
+        if affine is not None:
+            layer[0][off == 0] = dead
+        if rules.no_gain:
+            over = np.maximum(over, best)
+        bound = np.full(n, dead, t)
+        live = np.zeros(n, np.int16)
+        first, last = np.full(n, width, np.int16), np.full(n, -1, np.int16)
+        low = 0 if rules.nonpositive else dead // 2
+        for r in range(width):
+            ok = self._prune(new[r], rest[r], over, low, bound)
+            live += ok
+            if affine is not None:
+                ok |= self._prune(layer[r], rest[r], over, low, bound)
+            np.minimum(first, np.where(ok, np.int16(r), np.int16(width)), out=first)
+            last[ok] = r
+        return new, layer if affine is not None else None, best, bound, live, first, last
+
+    def _prune(self, value, rest, over, low, bound) -> np.ndarray:
+        total = value + rest
+        ok = total > over
+        ok &= value > low
+        value[~ok] = self.dead
+        np.maximum(bound, np.where(ok, total, self.dead), out=bound)
+        return ok
+
+    def need(self, qi, best, bound, first, last) -> np.ndarray:
+        """Window width that the next step of an entry can fill at most: its live rows, one more, and a chain of query skips."""
+        chain = np.maximum(0, (bound.astype(np.int32) - self.over(qi, best) - 1) // self.drop[qi])
+        return np.maximum(last - first + 2, 1) + chain
 
 
 def traceback(q: np.ndarray, t: np.ndarray, scheme: ScoringScheme) -> tuple[int, int, int, int, int, str]:

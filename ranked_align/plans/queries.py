@@ -100,14 +100,14 @@ def example_trace(spark, d):
     s = U(A.NUCLEOTIDES)
     q = s.alphabet.codes(_QUERY)
     rest = bounds.rest_gain(q, s)
-    step = kernel.Stepper(q[None].astype(np.int64), rest[None], np.array([1]), s)
+    step = kernel.Stepper([q.astype(np.int64)], [rest], [1], s)
     rows = []
     for path in ("A", "C", "G", "TA"):
-        col, best, zero = bounds.seed(q, s, 1)[None], np.zeros(1, np.int32), np.zeros(1, np.int64)
+        col, best, zero = step.start(), np.zeros(1, step.dtype), np.zeros(1, np.int64)
         for c in s.alphabet.codes(path):
-            col, _, best, bound, _ = step.step(zero, col, None, best, np.array([c], np.int64))
+            col, _, best, bound, *_ = step.step(zero, zero, col[:5], None, best, np.array([c], np.int64))
         settled = best[0] >= bound[0]
-        rows.append((path, int(best[0] if settled else bound[0]), int(best[0] if settled else col[0].max()), "SETTLED" if settled else "OPEN"))
+        rows.append((path, int(best[0] if settled else bound[0]), int(best[0] if settled else col[:, 0].max()), "SETTLED" if settled else "OPEN"))
     return spark.createDataFrame(rows, "path string, bound int, tip_best int, status string")
 
 

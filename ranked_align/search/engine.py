@@ -13,12 +13,11 @@ from dataclasses import dataclass, field
 import numpy as np
 
 from ranked_align import bounds
-from ranked_align.bounds import DEAD
 from ranked_align.index.tree import ShardIndex
 from ranked_align.kernel import PruneRules, Stepper
 from ranked_align.scoring import ScoringScheme
 
-BATCH = 1 << 15
+BATCH, TOGETHER = 1 << 15, 512
 
 
 @dataclass
@@ -44,9 +43,9 @@ class Counters:
 
 
 class _Entries:
-    """Open entries: query row, interval, depth, column (and gap layer), path best, bound."""
+    """Open entries with windows of one width: query row, interval, depth, window offset, column (and gap layer), path best, bound."""
 
-    names = ("qi", "lo", "hi", "depth", "col", "gap", "best", "bound")
+    names = ("qi", "lo", "hi", "depth", "off", "col", "gap", "best", "bound")
 
     def __init__(self, **arrays):
         self.__dict__.update(arrays)
@@ -54,28 +53,65 @@ class _Entries:
     def __len__(self):
         return len(self.qi)
 
+    @property
+    def width(self) -> int:
+        return self.col.shape[0]
+
     def take(self, which) -> _Entries:
-        return _Entries(**{k: None if (v := getattr(self, k)) is None else v[which] for k in self.names})
+        return _Entries(**{k: None if (v := getattr(self, k)) is None else v[..., which] for k in self.names})
 
     @staticmethod
-    def join(parts: list[_Entries]) -> _Entries:
-        if len(parts) == 1:
-            return parts[0]
-        return _Entries(**{k: None if getattr(parts[0], k) is None else np.concatenate([getattr(p, k) for p in parts]) for k in _Entries.names})
+    def join(parts: list[_Entries]) -> list[_Entries]:
+        """Blocks of equal width put together."""
+        by: dict[int, list[_Entries]] = {}
+        for p in parts:
+            by.setdefault(p.width, []).append(p)
+        return [
+            own[0] if len(own) == 1 else _Entries(**{k: None if getattr(own[0], k) is None else np.concatenate([getattr(p, k) for p in own], axis=-1) for k in _Entries.names})
+            for own in by.values()
+        ]
+
+
+def _window(stepper: Stepper, k: np.ndarray, first: np.ndarray, last: np.ndarray, new: np.ndarray, layer: np.ndarray | None, **rest) -> list[_Entries]:
+    """Entries k of a step, each cut to its live rows, in blocks of the least width that the next step needs."""
+    qi, off = rest["qi"], rest["off"]
+    need = stepper.need(qi[k], rest["best"][k], rest["bound"][k], first[k], last[k])
+    widths = np.array(stepper.widths)
+    kind = np.minimum(np.searchsorted(widths, need), len(widths) - 1)
+    out, height, n = [], new.shape[0] - 1, new.shape[1]
+    for c in np.unique(kind):
+        own = k[kind == c]
+        w = int(widths[c])
+        whole = w == stepper.m + 1
+        base = np.zeros(len(own), np.int64) - off[own] if whole else first[own].astype(np.int64)
+        cut = []
+        for source in (new, layer):
+            if source is None:
+                cut.append(None)
+                continue
+            flat, part = source.reshape(-1), np.empty((w, len(own)), new.dtype)
+            for r in range(w):
+                row = base + r
+                row = np.where(row < 0, height, np.minimum(row, height)) if whole else np.minimum(row, height)
+                part[r] = flat[row * n + own]
+            cut.append(part)
+        out.append(_Entries(col=cut[0], gap=cut[1], **{x: (v[own] if x != "off" else (v[own] + base)) for x, v in rest.items()}))
+    return out
 
 
 def _groups(queries: list[Query], scheme: ScoringScheme, index: ShardIndex) -> Iterator[list[Query]]:
-    """Queries of one length that can reach their threshold at all."""
-    by: dict[int, list[Query]] = {}
+    """Queries that can reach their threshold at all, by length, TOGETHER at a time."""
+    able = []
     for q in queries:
         bounds.check(q.min_score)
-        rest = bounds.rest_gain(q.codes, scheme)
-        if rest.max() < q.min_score:
+        if bounds.rest_gain(q.codes, scheme).max() < q.min_score:
             continue
         if bounds.depth(q.codes, scheme, q.min_score) + 1 > index.depth:
             raise ValueError(f"query {q.query_id} may need {bounds.depth(q.codes, scheme, q.min_score) + 1} symbols; the index is ordered to {index.depth}")
-        by.setdefault(len(q.codes), []).append(q)
-    yield from by.values()
+        able.append(q)
+    able.sort(key=lambda q: (len(q.codes), q.query_id))
+    for k in range(0, len(able), TOGETHER):
+        yield able[k:k + TOGETHER]
 
 
 def settle(index: ShardIndex, queries: list[Query], scheme: ScoringScheme, schedule: str = "level", rules: PruneRules = PruneRules(), counters: Counters | None = None, depth_limit: bool = True) -> Iterator[tuple[np.ndarray, np.ndarray, np.ndarray, np.ndarray, int]]:
@@ -87,69 +123,91 @@ def settle(index: ShardIndex, queries: list[Query], scheme: ScoringScheme, sched
     if not len(index):
         return
     for group in _groups(queries, scheme, index):
-        q = np.stack([x.codes for x in group]).astype(np.int64)
-        rest = np.stack([bounds.rest_gain(x.codes, scheme) for x in group])
+        rest = [bounds.rest_gain(x.codes, scheme) for x in group]
         floor = np.array([x.min_score for x in group])
         ids = np.array([x.query_id for x in group])
         deep = np.array([bounds.depth(x.codes, scheme, x.min_score) for x in group]) + 1
-        stepper = Stepper(q, rest, floor, scheme, rules)
+        stepper = Stepper([x.codes.astype(np.int64) for x in group], rest, floor, scheme, rules)
         n = len(group)
-        start = np.where(rest >= floor[:, None], 0, DEAD).astype(np.int32)
-        gap = np.full_like(start, DEAD) if scheme.affine else None
-        todo = [_Entries(qi=np.arange(n), lo=np.zeros(n, np.int64), hi=np.full(n, len(index), np.int64), depth=np.zeros(n, np.int64), col=start, gap=gap, best=np.zeros(n, np.int32), bound=np.where(start == 0, rest, DEAD).max(axis=1))]
+        start = stepper.start()
+        gap = np.full_like(start, stepper.dead) if scheme.affine else None
+        todo = [_Entries(qi=np.arange(n), lo=np.zeros(n, np.int64), hi=np.full(n, len(index), np.int64), depth=np.zeros(n, np.int64), off=np.zeros(n, np.int64), col=start, gap=gap, best=np.zeros(n, stepper.dtype), bound=np.array([r.max() for r in rest], stepper.dtype))]
+        dead = stepper.dead
         while todo:
-            now, todo = _pick(todo, schedule)
-            # Below an interval of equal suffixes there is nothing to branch on but the next symbol.
-            parent, lo, hi, symbol = index.children(now.lo, now.hi, now.depth)
-            over = symbol == 0
-            qi, best = now.qi[parent], now.best[parent]
-            if counters is not None and counters.pages is not None:
-                counters.pages.append((ids[qi], lo, hi, now.depth[parent], symbol))
-            done = [(qi[over], lo[over], hi[over], best[over])]
-            k = np.flatnonzero(~over)
-            if len(k):
-                p = parent[k]
-                col, gap, best, bound, live = stepper.step(qi[k], now.col[p], None if now.gap is None else now.gap[p], best[k], symbol[k].astype(np.int64))
-                qi, lo, hi, depth = qi[k], lo[k], hi[k], now.depth[p] + 1
+            batch, todo = _pick(todo, schedule)
+            done = []
+            for now in batch:
+                parent, lo, hi, symbol = index.children(now.lo, now.hi, now.depth)
+                over = symbol == 0
+                qi, best = now.qi[parent], now.best[parent]
+                if counters is not None and counters.pages is not None:
+                    counters.pages.append((ids[qi], lo, hi, now.depth[parent], symbol))
+                if over.any():
+                    done.append((qi[over], lo[over], hi[over], best[over]))
+                    k = np.flatnonzero(~over)
+                    parent, qi, lo, hi, symbol, best = parent[k], qi[k], lo[k], hi[k], symbol[k], best[k]
+                if not len(qi):
+                    continue
+                off, depth = now.off[parent], now.depth[parent] + 1
+                new, layer, best, bound, live, first, last = stepper.step(qi, off, now.col[:, parent], None if now.gap is None else now.gap[:, parent], best, symbol.astype(np.int64))
                 if counters is not None:
                     counters.add(ids[qi], live)
                 low = floor[qi]
                 if rules == PruneRules.none():
-                    settled = (depth >= deep[qi]) | (bound <= DEAD // 2)
+                    settled = (depth >= deep[qi]) | (bound <= dead // 2)
                     open_ = ~settled
                 else:
                     settled = (best >= bound) & (best >= low)
-                    open_ = ~settled & (bound >= low) if rules.threshold else ~settled & (bound > DEAD // 2)
+                    open_ = ~settled & (bound >= low) if rules.threshold else ~settled & (bound > dead // 2)
                     deeper = depth < deep[qi]
                     settled |= open_ & ~deeper
                     open_ &= deeper
                 done.append((qi[settled], lo[settled], hi[settled], best[settled]))
-                if open_.any():
-                    todo.append(_Entries(qi=qi, lo=lo, hi=hi, depth=depth, col=col, gap=gap, best=best, bound=bound).take(open_))
+                k = np.flatnonzero(open_)
+                if len(k):
+                    todo += _window(stepper, k, first, last, new, layer, qi=qi, lo=lo, hi=hi, depth=depth, off=off, best=best, bound=bound)
+            if not done:
+                continue
             qi, lo, hi, score = (np.concatenate(x) for x in zip(*done))
             hit = score >= floor[qi]
             top = max((int(t.bound.max()) for t in todo), default=0) if schedule == "best" else 0
             yield ids[qi[hit]], lo[hit], hi[hit], score[hit], top
 
 
-def _pick(todo: list[_Entries], schedule: str) -> tuple[_Entries, list[_Entries]]:
+def _pick(todo: list[_Entries], schedule: str) -> tuple[list[_Entries], list[_Entries]]:
+    """The blocks to expand now and those that wait."""
+    blocks = _Entries.join(todo)
     if schedule == "best":
-        every = _Entries.join(todo)
-        top = every.bound == every.bound.max()
-        rest = every.take(~top)
-        return every.take(top), [rest] if len(rest) else []
+        top = max(int(b.bound.max()) for b in blocks)
+        now, rest = [], []
+        for b in blocks:
+            hot = b.bound == top
+            if hot.any():
+                now.append(b.take(hot) if not hot.all() else b)
+            if not hot.all():
+                rest.append(b.take(~hot))
+        return now, rest
     if schedule == "level":
-        every = _Entries.join(todo)
-        if len(every) <= BATCH:
-            return every, []
-        # Over the batch size, the deepest go first, which bounds the number of open entries.
-        order = np.argsort(-every.depth, kind="stable")
-        return every.take(order[:BATCH]), [every.take(order[BATCH:])]
+        now, rest = [], []
+        for b in blocks:
+            if len(b) <= BATCH:
+                now.append(b)
+                continue
+            # Over the batch size, the deepest go first, which bounds the number of open entries.
+            order = np.argsort(-b.depth, kind="stable")
+            now.append(b.take(order[:BATCH]))
+            rest.append(b.take(order[BATCH:]))
+        return now, rest
     if schedule == "depth":
-        last = todo.pop()
-        while len(last) < 256 and todo:
-            last = _Entries.join([last, todo.pop()])
-        return last, todo
+        deepest = max(int(b.depth.max()) for b in blocks)
+        now, rest = [], []
+        for b in blocks:
+            hot = b.depth == deepest
+            if hot.any():
+                now.append(b.take(hot))
+            if not hot.all():
+                rest.append(b.take(~hot))
+        return now, rest
     raise ValueError("schedule is level, best or depth")
 
 

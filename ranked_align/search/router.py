@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align import bounds
-from ranked_align.bounds import DEAD
 from ranked_align.index.tree import ShardIndex
 from ranked_align.kernel import Stepper
 from ranked_align.scoring import ScoringScheme
@@ -24,14 +23,14 @@ def live_prefixes(prefixes: list[str], query: Query, scheme: ScoringScheme) -> l
     rest = bounds.rest_gain(query.codes, scheme)
     if rest.max() < query.min_score:
         return []
-    stepper = Stepper(query.codes[None, :].astype(np.int64), rest[None, :], np.array([query.min_score]), scheme)
+    stepper = Stepper([query.codes.astype(np.int64)], [rest], [query.min_score], scheme)
     out = []
     for text, codes in zip(prefixes, coded):
-        col = np.where(rest >= query.min_score, 0, DEAD)[None, :].astype(np.int32)
-        gap = np.full_like(col, DEAD) if scheme.affine else None
-        best, alive, zero = np.zeros(1, np.int32), True, np.zeros(1, np.int64)
+        col = stepper.start()
+        gap = np.full_like(col, stepper.dead) if scheme.affine else None
+        best, alive, zero = np.zeros(1, stepper.dtype), True, np.zeros(1, np.int64)
         for c in codes:
-            col, gap, best, bound, _ = stepper.step(zero, col, gap, best, np.array([c], dtype=np.int64))
+            col, gap, best, bound, *_ = stepper.step(zero, zero, col[:stepper.m + 1], gap, best, np.array([c], dtype=np.int64))
             if best[0] >= bound[0] and best[0] >= query.min_score:
                 break
             if bound[0] < query.min_score:
