@@ -80,7 +80,7 @@ def block_hits(codes: np.ndarray, starts: np.ndarray, query: Query, scheme: Scor
     t = np.repeat(at, n)
     i = place[np.repeat(lo[at], n) + np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n)]
     seq = np.searchsorted(starts, t, "right") - 1
-    # One seed for each stretch of a diagonal: growing from its first word covers the rest.
+    # One seed for each stretch of equal words on a diagonal: growing from its first word covers the rest.
     order = np.lexsort((t, t - i, seq))
     t, i, seq = t[order], i[order], seq[order]
     same = np.zeros(len(t), bool)
@@ -92,7 +92,7 @@ def block_hits(codes: np.ndarray, starts: np.ndarray, query: Query, scheme: Scor
     else:
         gap = np.full(len(t), 1 << 40)
         gap[1:] = np.where(same[1:], t[1:] - t[:-1], 1 << 40)
-        keep = gap != 1
+        keep = (gap != 1) | (similar is not None)  # a similar word may score less than the next one alone
     t, i, seq = t[keep], i[keep], seq[keep]
     if not len(t):
         return none

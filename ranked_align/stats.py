@@ -73,8 +73,11 @@ def unit_lambda(p_same: float) -> float:
 
 
 def estimate_k(scheme: ScoringScheme, freqs: dict[str, float], model: ChanceModel, length: int = 300, trials: int = 200, seed: int = 5) -> float:
-    """K by simulation: the Gumbel mean of best scores of random pairs, seeded."""
+    """K by simulation: the Gumbel mean of best gap-free scores of random pairs, seeded."""
     from ranked_align import kernel
+    from ranked_align.scoring import Linear
+
+    scheme = scheme.with_gap(Linear(1000))
 
     rng = np.random.default_rng(seed)
     p = np.array([freqs.get(c, 0.0) for c in scheme.alphabet.symbols])

@@ -89,7 +89,7 @@ def running_scores(events: DataFrame, query: Query, scheme: ScoringScheme, delay
         if ready:
             yield pd.DataFrame({"user_id": [key[0]], "best": [best], "n": [n]})
 
-    rows = events.withWatermark("ts", delay).select("user_id", "ts", "event_id", F.substring("event_type", 1, 1).alias("symbol"))
+    rows = events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay).select("user_id", "ts", "event_id", F.substring("event_type", 1, 1).alias("symbol"))
     return rows.groupBy("user_id").applyInPandasWithState(
         fold, "user_id bigint, best int, n bigint", "col array<bigint>, best int, n bigint, held array<struct<ts: bigint, event_id: bigint, symbol: string>>", "update", GroupStateTimeout.EventTimeTimeout,
     )

@@ -26,9 +26,14 @@ def _symbols(events: DataFrame) -> DataFrame:
     return events.select("user_id", "ts", F.struct("ts", "event_id", F.substring("event_type", 1, 1).alias("symbol")).alias("x"))
 
 
+def _late(events: DataFrame, delay: str | None) -> DataFrame:
+    """A watermark needs instants; times without a zone are taken in the session's zone."""
+    return events.withColumn("ts", F.col("ts").cast("timestamp")).withWatermark("ts", delay) if delay else events
+
+
 def windowed(events: DataFrame, size: str, slide: str | None = None, delay: str | None = None) -> DataFrame:
     """user_id, window_start, score for each tumbling or sliding window."""
-    rows = events.withWatermark("ts", delay) if delay else events
+    rows = _late(events, delay)
     w = F.window("ts", size, slide) if slide else F.window("ts", size)
     lists = _symbols(rows).groupBy("user_id", w.alias("w")).agg(F.collect_list("x").alias("x"))
     return _scored(lists.select("user_id", F.col("w.start").alias("window_start"), "x"))
@@ -36,6 +41,6 @@ def windowed(events: DataFrame, size: str, slide: str | None = None, delay: str
 
 def sessions(events: DataFrame, gap: str, delay: str | None = None) -> DataFrame:
     """user_id, window_start, score for each session: events less than `gap` apart."""
-    rows = events.withWatermark("ts", delay) if delay else events
+    rows = _late(events, delay)
     lists = _symbols(rows).groupBy("user_id", F.session_window("ts", gap).alias("w")).agg(F.collect_list("x").alias("x"))
     return _scored(lists.select("user_id", F.col("w.start").alias("window_start"), "x"))
