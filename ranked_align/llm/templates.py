@@ -25,7 +25,7 @@ from ranked_align.llm import plans
 
 MIN_DOCS, MIN_TOKENS, STEADY = 5, 2, 0.7
 _MASK = r"(?<![^\x20\x09-\x0D])[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
-_WIDE = r"[\x09\x0B-\x0D]|\x20\x20"
+_ODD = r"[0-9\x09\x0B-\x0D]"
 
 
 def lines_of(text: Column) -> Column:
@@ -35,7 +35,9 @@ def lines_of(text: Column) -> Column:
 def normal(text: Column) -> Column:
     """Lines with variable tokens as <*> and single spaces; most texts pass both tests unchanged."""
     masked = F.when(text.rlike("[0-9]"), F.regexp_replace(text, _MASK, "<*>")).otherwise(text)
-    return F.when(masked.rlike(_WIDE), F.regexp_replace(masked, r"[\x20\x09\x0B-\x0D]+", " ")).otherwise(masked)
+    whole = F.regexp_replace(masked, r"[\x20\x09\x0B-\x0D]+", " ")
+    # One scan of one character class and one of a fixed string pass most texts as they are.
+    return F.when(text.rlike(_ODD) | F.contains(text, F.lit("  ")), whole).otherwise(text)
 
 
 def _leaf(line: Column) -> Column:
