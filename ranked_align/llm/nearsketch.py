@@ -11,11 +11,15 @@ its smallest id, so copies never meet. Within a band's bucket every class is pro
 bucket's smallest class (a star, so a bucket of g classes gives g pairs) and to its next NEIGHBOURS
 classes in the order of the following bands, found in one range-sorted pass, so a link between two
 classes that both fail against the star's centre is proposed too. Both lists are linear in the
-number of classes. Each proposed pair is verified on full shingle sets; components are found by
-hash-to-min rounds with checkpoints.
+number of classes. Pairs are verified on full shingle sets: first each class with the one that it
+shares most bands with, then all other pairs whose ends are not connected yet. Components are found
+by hash-to-min rounds with checkpoints.
+
+Only texts that occur in pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits,
+lets the scan pass over most others before the exact semi-join (a full bitmap only saves less).
 
 Defined cases: null text or no words: empty set, linked with nothing, kept; a null id sorts first
-and stays null in component_id; rows that repeat an id get the same component if their texts agree;
+and stays null in component_id; rows that repeat an id get one component, also if their texts differ;
 fewer words than the shingle width: the whole sequence is one shingle; other columns are ignored.
 """
 
@@ -32,6 +36,7 @@ from ranked_align.llm import kernel as K
 from ranked_align.llm import plans
 
 SIZE, ROWS, NEIGHBOURS = 128, 4, 3
+FILTER_BITS = 1 << 24
 SLICE = 2 << 20
 
 
@@ -108,9 +113,13 @@ def _describe(width: int, lower: bool):
     return run
 
 
-def _sets(width: int, lower: bool):
+def _sets(width: int, lower: bool, bits):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        words = bits.value
         for batch in batches:
+            bit = np.asarray(batch.column("bit").to_numpy(), np.int64)
+            hit = (words[bit >> 6] >> (bit & 63).astype(np.uint64)) & K.U64(1)
+            batch = batch.filter(pa.array(hit.astype(bool)))
             buf, off = K.text_view(batch.column("text"))
             for i, j in K.slices(off, SLICE):
                 gram, cut = shingle_sets(K.Words(buf[off[i]:off[j]], off[i:j + 1] - off[i], lower), width)
@@ -119,6 +128,19 @@ def _sets(width: int, lower: bool):
     return run
 
 
+def _bitmap(ids: DataFrame) -> tuple[int, np.ndarray]:
+    """A bitmap of hashed ids with 16 bits an id, at most FILTER_BITS: its size in bits and its words."""
+    n = ids.count()
+    size = 1024
+    while size < min(16 * n, FILTER_BITS):
+        size *= 2
+    bit = F.pmod(F.xxhash64("id"), F.lit(size))
+    found = ids.select(bit.alias("b")).groupBy(F.shiftright("b", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(b % 64 as int))")).alias("v")).toPandas()
+    words = np.zeros(size // 64, np.uint64)
+    words[found["w"].to_numpy(np.int64)] = found["v"].to_numpy(np.int64).view(np.uint64)
+    return size, words
+
+
 def _verify(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -159,7 +181,7 @@ def _near(neighbours: int):
 
 
 def candidates(classes: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
-    """Pairs (x, y), x > y, of classes that share a band: stars and sorted neighbours; linear in the rows.
+    """Pairs (x, y), x > y, of classes that share a band, and how often: stars and sorted neighbours; linear in the rows.
 
     classes: rep (BIGINT) and bands (ARRAY<BIGINT>).
     """
@@ -173,7 +195,7 @@ def candidates(classes: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
     if neighbours:
         dealt = shared.repartitionByRange("key", "next", "rep").sortWithinPartitions("key", "next", "rep")
         out = out.unionByName(dealt.select("key", "rep").mapInArrow(_near(neighbours), "x bigint, y bigint"))
-    return out.distinct()
+    return out.groupBy("x", "y").agg(F.count("*").alias("n"))
 
 
 def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
@@ -208,24 +230,31 @@ def describe(docs: DataFrame, width: int, lower: bool = True) -> DataFrame:
 
 
 def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: bool = True, neighbours: int = NEIGHBOURS) -> DataFrame:
-    """Rows doc_id, n_shingles, component_id (smallest id reachable over links of at least `percent`), kept, n_links.
-
-    n_links counts the verified links of the document's class to other classes.
-    """
+    """Rows doc_id, n_shingles, component_id (smallest id reachable over links of at least `percent`), kept."""
     rows = plans.cut(describe(docs, width, lower))
     classes = rows.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("_k").alias("rep"), F.first("bands").alias("bands"))
     pairs = plans.cut(candidates(classes.select("rep", "bands"), neighbours))
     wanted = pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id"))).distinct()
-    texts = docs.select(plans.ordered_id().alias("id"), F.col("text").cast("string").alias("text")).join(wanted, "id", "left_semi")
-    # Rows that repeat an id: the class is that of the set, so the set's hash joins too.
-    sets = texts.mapInArrow(_sets(width, lower), "id bigint, grams binary").groupBy("id").agg(F.first("grams").alias("grams"))
-    sets = plans.cut(sets)
-    full = pairs.join(sets.select(F.col("id").alias("y"), F.col("grams").alias("y_grams")), "y").join(sets.select(F.col("id").alias("x"), F.col("grams").alias("x_grams")), "x")
-    links = plans.cut(full.select("x", "y", "x_grams", "y_grams").mapInArrow(_verify(percent), "x bigint, y bigint"))
+    size, words = _bitmap(wanted)
+    bits = docs.sparkSession.sparkContext.broadcast(words)
+    texts = docs.select(plans.ordered_id().alias("id"), F.col("text").cast("string").alias("text"))
+    sets = texts.withColumn("bit", F.pmod(F.xxhash64("id"), F.lit(size))).mapInArrow(_sets(width, lower, bits), "id bigint, grams binary")
+    # Rows that repeat an id and differ: any one stands for the id's class, as its representative does.
+    sets = plans.cut(sets.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("grams").alias("grams")))
+
+    def verified(some: DataFrame) -> DataFrame:
+        full = some.select("x", "y").join(sets.select(F.col("id").alias("y"), F.col("grams").alias("y_grams")), "y").join(sets.select(F.col("id").alias("x"), F.col("grams").alias("x_grams")), "x")
+        return plans.cut(full.select("x", "y", "x_grams", "y_grams").mapInArrow(_verify(percent), "x bigint, y bigint"))
+
+    best = plans.cut(pairs.groupBy("x").agg(F.max(F.struct("n", "y")).alias("b")).select("x", F.col("b.y").alias("y")))
+    links = verified(best)
     low = components(links)
-    degree = links.select(F.col("x").alias("id")).unionByName(links.select(F.col("y").alias("id"))).groupBy("id").agg(F.count("*").alias("n_links"))
-    found = low.join(degree, "id", "full_outer").select("id", F.coalesce("low", "id").alias("low"), "n_links")
-    named = classes.select("set_a", "set_b", "rep").join(found, F.col("rep") == F.col("id"), "left").select("set_a", "set_b", F.coalesce("low", "rep").alias("low"), F.coalesce("n_links", F.lit(0)).alias("n_links"))
+    left, right = (low.select(F.col("id").alias(c), F.col("low").alias(f"{c}_low")) for c in "xy")
+    open_ = pairs.select("x", "y").join(best, ["x", "y"], "left_anti").join(left, "x", "left").join(right, "y", "left")
+    more = verified(open_.where(F.coalesce("x_low", "x") != F.coalesce("y_low", "y")).select("x", "y"))
+    if not more.isEmpty():
+        low = components(links.unionByName(more))
+    named = classes.select("set_a", "set_b", "rep").join(low, F.col("rep") == F.col("id"), "left").select("set_a", "set_b", F.coalesce("low", "rep").alias("low"))
     out = rows.drop("bands").join(named, ["set_a", "set_b"], "left")
     low = F.when(F.col("n_shingles") > 0, F.col("low")).otherwise(F.col("_k"))
-    return out.select("doc_id", "n_shingles", F.when(low == plans.LOWEST, None).otherwise(low).alias("component_id"), (low == F.col("_k")).alias("kept"), F.coalesce("n_links", F.lit(0)).cast("bigint").alias("n_links"))
+    return out.select("doc_id", "n_shingles", F.when(low == plans.LOWEST, None).otherwise(low).alias("component_id"), (low == F.col("_k")).alias("kept"))
