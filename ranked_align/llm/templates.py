@@ -24,20 +24,24 @@ from pyspark.sql import functions as F
 from ranked_align.llm import plans
 
 MIN_DOCS, MIN_TOKENS, STEADY = 5, 2, 0.7
-_MASK = r"(?<![^\x20\x09-\x0D])[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
+_MASK = r"(?:^|(?<=[\x20\x09-\x0D]))[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
 _ODD = r"[0-9\x09\x0B-\x0D]"
+_GAP = r"[\x09\x0B-\x0D][\x20\x09\x0B-\x0D]*|\x20[\x20\x09\x0B-\x0D]+"
 
 
 def lines_of(text: Column) -> Column:
     return F.when(text.isNull(), F.array().cast("array<string>")).otherwise(F.split(text, "\n", -1))
 
 
-def normal(text: Column) -> Column:
-    """Lines with variable tokens as <*> and single spaces; most texts pass both tests unchanged."""
-    masked = F.when(text.rlike("[0-9]"), F.regexp_replace(text, _MASK, "<*>")).otherwise(text)
-    whole = F.regexp_replace(masked, r"[\x20\x09\x0B-\x0D]+", " ")
-    # One scan of one character class and one of a fixed string pass most texts as they are.
-    return F.when(text.rlike(_ODD) | F.contains(text, F.lit("  ")), whole).otherwise(text)
+def _odd(text: Column) -> Column:
+    """Whether a text may hold variable tokens or irregular white space: one class scan and one fixed string."""
+    return text.rlike(_ODD) | F.contains(text, F.lit("  "))
+
+
+def _normal(line: Column) -> Column:
+    """A line with variable tokens as <*> and single spaces; the costly patterns see odd lines only."""
+    whole = F.regexp_replace(F.regexp_replace(line, _MASK, "<*>"), _GAP, " ")
+    return F.trim(F.when(_odd(line), whole).otherwise(line))
 
 
 def _leaf(line: Column) -> Column:
@@ -47,7 +51,9 @@ def _leaf(line: Column) -> Column:
 
 
 def _parsed(docs: DataFrame) -> DataFrame:
-    lines = docs.select("_k", "_t", normal(F.col("text")).alias("text")).select("_k", "_t", F.transform(lines_of(F.col("text")), F.trim).alias("lines"))
+    # The flag is a column of its own, so it is computed once; most texts need no more than trimming.
+    flagged = docs.select("_k", "_t", lines_of(F.col("text")).alias("lines"), _odd(F.col("text")).alias("odd"))
+    lines = flagged.select("_k", "_t", F.when(F.col("odd"), F.transform("lines", _normal)).otherwise(F.transform("lines", F.trim)).alias("lines"))
     return lines.select("_k", "_t", "lines", F.transform("lines", _leaf).alias("leaves"))
 
 
