@@ -258,3 +258,17 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     out = rows.drop("bands").join(named, ["set_a", "set_b"], "left")
     low = F.when(F.col("n_shingles") > 0, F.col("low")).otherwise(F.col("_k"))
     return out.select("doc_id", "n_shingles", F.when(low == plans.LOWEST, None).otherwise(low).alias("component_id"), (low == F.col("_k")).alias("kept"))
+
+
+#: The contract's result over pairs that share a shingle; quick enough for small tables.
+ORACLE = r"""
+WITH RECURSIVE d AS (SELECT doc_id, regexp_extract_all(translate(coalesce(text, ''), 'ABCDEFGHIJKLMNOPQRSTUVWXYZ', 'abcdefghijklmnopqrstuvwxyz'), '[^\x20\x09-\x0D]+') AS w FROM documents),
+s AS (SELECT DISTINCT doc_id, CASE WHEN len(w) < 4 THEN array_to_string(w, ' ') ELSE array_to_string(w[i:i + 3], ' ') END AS g FROM (SELECT doc_id, w, unnest(range(1, greatest(len(w) - 2, 2))) AS i FROM d WHERE len(w) > 0)),
+n AS (SELECT doc_id, count(*) AS n FROM s GROUP BY doc_id),
+b AS (SELECT x.doc_id AS x, y.doc_id AS y, count(*) AS c FROM s x JOIN s y ON x.g = y.g AND x.doc_id < y.doc_id GROUP BY x.doc_id, y.doc_id),
+l AS (SELECT x, y FROM b JOIN n nx ON nx.doc_id = x JOIN n ny ON ny.doc_id = y WHERE 100 * c >= 80 * (nx.n + ny.n - c)),
+e AS (SELECT x, y FROM l UNION ALL SELECT y, x FROM l),
+r AS (SELECT doc_id AS id, doc_id AS low FROM d UNION SELECT e.y, r.low FROM r JOIN e ON e.x = r.id WHERE r.low < e.y)
+SELECT d.doc_id, coalesce(n.n, 0) AS n_shingles, c.low AS component_id, c.low = d.doc_id AS kept
+FROM d LEFT JOIN n ON n.doc_id = d.doc_id JOIN (SELECT id, min(low) AS low FROM r GROUP BY id) c ON c.id = d.doc_id
+"""

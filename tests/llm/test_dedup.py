@@ -161,3 +161,11 @@ def test_suffix_ranks_by_prefix_doubling():
     key = [tuple(t for t, p in zip(token[i:i + 4], page[i:i + 4]) if p == page[i]) for i in range(10)]
     assert [sorted(set(key)).index(k) for k in key] == [sorted(set(rank)).index(r) for r in rank]
     assert len(LONG)
+
+
+def test_registered_sql(spark, sf):
+    from tests.llm.test_text_ops import same_as_sql
+
+    docs = rows_of(spark, sf)
+    same_as_sql(substring.remove_repeats(docs, 20, with_text=False), substring.ORACLE, documents=docs.toPandas())
+    same_as_sql(nearsketch.near_duplicates(docs, 4), nearsketch.ORACLE, documents=docs.toPandas())
