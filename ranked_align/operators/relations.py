@@ -49,5 +49,6 @@ def side_by_side(exact: DataFrame, other: DataFrame) -> DataFrame:
 
 
 def sweep_table(swept: DataFrame, es: list[float]) -> DataFrame:
-    """The E sweep with one column of answer counts for each E value."""
-    return swept.groupBy("query_id", "m").pivot("e", es).agg(F.sum("hits"))
+    """The E sweep with one column of answer counts, e_<value>, for each E value."""
+    wide = swept.groupBy("query_id", "m").pivot("e", es).agg(F.sum("hits"))
+    return wide.select("query_id", "m", *(F.col(f"`{e}`").alias(f"e_{e:g}") for e in es))

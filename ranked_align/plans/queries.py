@@ -574,3 +574,131 @@ def aligned_hits(spark, d):
     q = _event_queries(spark, d, s)
     seqs = T.events(spark, d)
     return full_dp.align(shardlocal.ranked_search(_index(seqs, A.EVENTS), q, s), seqs, q, s)
+
+
+# --- more variants, layouts and relational keys -------------------------------------------------------
+
+def near_copy_pairs(spark, d, lead: int = 20, size: int = 200) -> DataFrame:
+    """Symbol pairs (a, b) of documents that start alike, position by position: input of log-odds scores."""
+    docs = T.documents(spark, d, size).where(F.length("seq") == size).withColumn("key", F.substring("seq", 1, lead))
+    base = docs.groupBy("key").agg(F.min_by("seq", "seq_id").alias("base"), F.min("seq_id").alias("first"))
+    both = docs.join(base, "key").where(F.col("seq_id") != F.col("first"))
+    cells = F.arrays_zip(F.split("base", "").alias("a"), F.split("seq", "").alias("b"))
+    return both.select(F.explode(cells).alias("x")).select("x.a", "x.b").where("a <> '' and b <> ''")
+
+
+def log_odds_scheme(spark, d) -> scoring.ScoringScheme:
+    return scoring.log_odds(A.LETTERS, near_copy_pairs(spark, d), 1.0)
+
+
+@register("log_odds_scores")
+def log_odds_scores(spark, d):
+    return log_odds_scheme(spark, d).frame(spark)
+
+
+def _log_odds_queries(spark, d, s) -> list[Query]:
+    out = []
+    for r in T.motifs(spark, d, 10).collect():
+        codes = s.alphabet.codes(r.q)
+        out.append(Query(r.query_id, codes, max(1, int(0.7 * bounds.rest_gain(codes, s).max()))))
+    return out
+
+
+@register("motif_ranked_log_odds")
+def motif_ranked_log_odds(spark, d):
+    s = log_odds_scheme(spark, d)
+    return shardlocal.ranked_search(_index(T.documents(spark, d, 200), A.LETTERS), _log_odds_queries(spark, d, s), s)
+
+
+@register("motif_full_dp_log_odds")
+def motif_full_dp_log_odds(spark, d):
+    s = log_odds_scheme(spark, d)
+    return full_dp.score(T.documents(spark, d, 200), _log_odds_queries(spark, d, s), s)
+
+
+def _seeded(**options) -> Fn:
+    def run(spark, d):
+        s = D2(A.EVENTS)
+        return word_seed.search(T.events(spark, d), _event_queries(spark, d, s), s, 3, **options)
+
+    return run
+
+
+register("seed_dropped_events")(_seeded(drop=3))
+register("seed_neighbour_events")(_seeded(similar=3))
+register("seed_two_hit_events")(_seeded(two_hit=10))
+register("seed_gapped_events")(_seeded(gapped=True))
+
+
+@register("time_by_length")
+def time_by_length(spark, d):
+    """Mean seconds of the index search and of the full matrix by query length, on the cut documents."""
+    s = U(A.LETTERS)
+    docs = T.documents(spark, d, 200).cache()
+    index = _index(docs, A.LETTERS).cache()
+    index.count()
+    log = []
+    for q in _motifs(spark, d, s, 6):
+        for engine, run in (("ranked", lambda q=q: shardlocal.ranked_search(index, [q], s).count()), ("full_dp", lambda q=q: full_dp.score(docs, [q], s).count())):
+            log.append((engine, q.query_id, len(q.codes), metrics.timed(run)[0]))
+    return metrics.time_by_length(spark.createDataFrame(log, "engine string, query_id bigint, m int, s double"))
+
+
+@register("evalue_sweep_table")
+def evalue_sweep_table(spark, d):
+    from ranked_align.operators import relations
+
+    s, q, model, n = passage_setup(spark, d, 8)
+    return relations.sweep_table(metrics.sweep_e(passage_index(spark, d, 8), q, s, model, n, [1.0, 100.0, 20000.0]), [1.0, 100.0, 20000.0])
+
+
+def _small_raw(spark, d) -> DataFrame:
+    return layout.raw_nodes(build.by_sequence(T.events(spark, d).where("seq_id < 20").coalesce(1), A.EVENTS))
+
+
+@register("leaf_layout")
+def leaf_layout(spark, d):
+    return layout.leaves(_small_raw(spark, d))
+
+
+@register("clustered_leaf_layout")
+def clustered_leaf_layout(spark, d):
+    return layout.clustered_leaves(_small_raw(spark, d))
+
+
+@register("symbol_blocks")
+def symbol_blocks(spark, d):
+    blocks = layout.symbols(build.by_sequence(T.events(spark, d).coalesce(1), A.EVENTS))
+    return blocks.select("shard", "block_no", F.octet_length("codes").alias("n_bytes"))
+
+
+@register("online_page", O.select_hits("names", O.values(NAME_QUERIES), then="SELECT query_id, seq_id, score, CAST(rank AS INT) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, seq_id) AS rank FROM hits) WHERE rank > 10 AND rank <= 20"))
+def online_page(spark, d):
+    return online.page(names_ranked(spark, d), 10, 10)
+
+
+@register("exact_beside_heuristic", O.hits("events", EVENT_SQL, "D2", 2) + _SEED + " SELECT query_id, seq_id, h.score AS exact_score, s.score AS other_score FROM hits h FULL JOIN seed_hits s USING (query_id, seq_id)")
+def exact_beside_heuristic(spark, d):
+    from ranked_align.operators import relations
+
+    return relations.side_by_side(events_ranked(spark, d), seed_hits_events(spark, d))
+
+
+@register("last_purchase_before_error", "SELECT e.event_id, e.user_id, p.value AS last_value FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT user_id, ts, value FROM events WHERE event_type = 'purchase') p ON e.user_id = p.user_id AND e.ts >= p.ts")
+def last_purchase_before_error(spark, d):
+    from ranked_align.operators import relations
+
+    ev = T.table(spark, d, "events")
+    left = ev.where("event_type = 'error'").select("event_id", "user_id", "ts")
+    right = ev.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("bought"), "value")
+    return relations.as_of(left, right, "user_id", "ts", "bought", "value").select("event_id", "user_id", "last_value")
+
+
+@register("clicks_before_purchase", "SELECT c.user_id, count(*) AS n FROM events c JOIN events p ON c.user_id = p.user_id AND c.event_type = 'click' AND p.event_type = 'purchase' AND p.ts >= c.ts AND p.ts <= c.ts + INTERVAL 6 HOUR GROUP BY c.user_id")
+def clicks_before_purchase(spark, d):
+    from ranked_align.operators import relations
+
+    ev = T.table(spark, d, "events").withColumn("ts", F.col("ts").cast("timestamp"))
+    left = ev.where("event_type = 'click'").select("user_id", F.col("ts").alias("clicked"))
+    right = ev.where("event_type = 'purchase'").select("user_id", F.col("ts").alias("bought"))
+    return relations.within(left, right, "user_id", "clicked", "bought", 6 * 3600).groupBy("user_id").agg(F.count("*").alias("n"))

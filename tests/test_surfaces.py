@@ -110,7 +110,7 @@ def test_relations(spark):
     ranks = spark.range(6000).selectExpr("0 shard", "id rank", "id seq_id", "0 pos")
     assert relations.leaves_under(intervals, ranks).count() == 4997
     swept = spark.createDataFrame([(1.0, 0, 6, 2), (10.0, 0, 6, 5)], "e double, query_id long, m int, hits long")
-    assert relations.sweep_table(swept, [1.0, 10.0]).first().asDict()["10.0"] == 5
+    assert relations.sweep_table(swept, [1.0, 10.0]).first().e_10 == 5
     a, b = spark.createDataFrame([(0, 1, 5)], "query_id long, seq_id long, score int"), spark.createDataFrame([(0, 2, 4)], "query_id long, seq_id long, score int")
     assert relations.side_by_side(a, b).count() == 2
 
