@@ -31,7 +31,7 @@ from ranked_align.llm import kernel as K
 ORDER, BITS = 4, 16
 SPACE = 1 << BITS
 MAX_LANGS, PER_LANG, SAMPLE, SAMPLE_CHARS = 64, 300, 4000, 20_000
-LANDMARKS, RIDGE, SHARPNESS = 256, 1e-2, 4.0
+LANDMARKS, RIDGE, SHARPNESS = 128, 1e-2, 4.0
 SLICE = 1 << 20
 _LETTER = np.full(256, 0x20, np.uint8)
 _LETTER[97:123] = np.arange(97, 123)

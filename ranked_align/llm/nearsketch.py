@@ -13,7 +13,7 @@ classes in the order of the following bands, found in one range-sorted pass, so
 classes that both fail against the star's centre is proposed too. Both lists are linear in the
 number of classes. Pairs are verified on full shingle sets: first each class with the one that it
 shares most bands with, then all other pairs whose ends are not connected yet. Components are found
-by hash-to-min rounds with checkpoints.
+by hooking and pointer doubling, with checkpoints.
 
 Only texts that occur in pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits,
 lets the scan pass over most others before the exact semi-join (a full bitmap only saves less).
@@ -135,9 +135,9 @@ def _bitmap(ids: DataFrame) -> tuple[int, np.ndarray]:
     while size < min(16 * n, FILTER_BITS):
         size *= 2
     bit = F.pmod(F.xxhash64("id"), F.lit(size))
-    found = ids.select(bit.alias("b")).groupBy(F.shiftright("b", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(b % 64 as int))")).alias("v")).toPandas()
+    found = ids.select(bit.alias("b")).groupBy(F.shiftright("b", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(b % 64 as int))")).alias("v")).toArrow()
     words = np.zeros(size // 64, np.uint64)
-    words[found["w"].to_numpy(np.int64)] = found["v"].to_numpy(np.int64).view(np.uint64)
+    words[found["w"].to_numpy()] = found["v"].to_numpy().view(np.uint64)
     return size, words
 
 
@@ -198,30 +198,44 @@ def candidates(classes: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
     return out.groupBy("x", "y").agg(F.count("*").alias("n"))
 
 
-def components(edges: DataFrame, rounds: int = 50) -> DataFrame:
-    """Smallest id reachable from each id of the links (x, y): rows (id, low) for ids that have a link.
+def _roots(parents: DataFrame) -> DataFrame:
+    """Root of each node of a forest of rows (id, low), low < id, one row an id: pointers double until none moves."""
+    now = parents
+    while True:
+        up = now.select(F.col("id").alias("low"), F.col("low").alias("_up"))
+        now = plans.cut(now.select("id", "low").join(up, "low", "left").select("id", F.coalesce("_up", "low").alias("low"), F.col("_up").isNotNull().alias("moved")))
+        if now.where("moved").isEmpty():
+            return now.select("id", "low")
 
-    Each round points every id and its neighbours at the smallest id it knows, so chains shorten
-    by half or more; the rounds end when nothing changes.
+
+def _merged(labels: DataFrame | None, step: DataFrame) -> DataFrame:
+    """Labels after another step: rows (id, low) for ids that are not the smallest of their component."""
+    if labels is None:
+        return step
+    later = step.select(F.col("id").alias("low"), F.col("low").alias("_next"))
+    return labels.join(later, "low", "left").select("id", F.coalesce("_next", "low").alias("low")).unionByName(step)
+
+
+def _relabelled(edges: DataFrame, labels: DataFrame) -> DataFrame:
+    """Links (x, y), x > y, between the components of their ends; links inside one are gone."""
+    x, y = (labels.select(F.col("id").alias(c), F.col("low").alias(f"_{c}")) for c in "xy")
+    ends = edges.join(x, "x", "left").join(y, "y", "left").select(F.coalesce("_x", "x").alias("x"), F.coalesce("_y", "y").alias("y"))
+    return ends.where("x <> y").select(F.greatest("x", "y").alias("x"), F.least("x", "y").alias("y")).distinct()
+
+
+def components(edges: DataFrame) -> DataFrame:
+    """Smallest id reachable over the links (x, y), x > y: rows (id, low), low < id, for all ids that are not smallest.
+
+    Each round hooks every component to the smallest one that it has a link to, follows the pointers to
+    their roots and drops the links that are inside one component now; it ends with the last link.
     """
-    both = edges.select("x", "y").where("x <> y")
-    now = plans.cut(both.select(F.greatest("x", "y").alias("x"), F.least("x", "y").alias("y")).distinct())
-    seen = now.agg(F.count("*"), F.sum(F.col("x").cast("decimal(38,0)")), F.sum(F.col("y").cast("decimal(38,0)"))).first()
-    for _ in range(rounds):
-        # Large star: every larger neighbour of a node joins the node's smallest neighbour.
-        ends = now.unionByName(now.select(F.col("y").alias("x"), F.col("x").alias("y")))
-        low = ends.groupBy("x").agg(F.min("y").alias("m")).select("x", F.least("m", "x").alias("m"))
-        large = ends.where("y > x").join(low, "x").select(F.col("y").alias("x"), F.col("m").alias("y")).where("x <> y").distinct()
-        # Small star: a node and its smaller neighbours join the smallest of them.
-        least = large.groupBy("x").agg(F.min("y").alias("m"))
-        small = large.join(least, "x")
-        now = plans.cut(small.select(F.col("y").alias("x"), F.col("m").alias("y")).where("x <> y").unionByName(least.select("x", F.col("m").alias("y"))).distinct())
-        was, seen = seen, now.agg(F.count("*"), F.sum(F.col("x").cast("decimal(38,0)")), F.sum(F.col("y").cast("decimal(38,0)"))).first()
-        if was == seen:
-            break
-    else:
-        raise RuntimeError("components did not settle")
-    return now.select(F.col("x").alias("id"), F.col("y").alias("low"))
+    labels = None
+    while True:
+        step = _roots(edges.groupBy(F.col("x").alias("id")).agg(F.min("y").alias("low")))
+        labels = _merged(labels, step)
+        edges = plans.cut(_relabelled(edges, step))
+        if edges.isEmpty():
+            return plans.cut(labels)
 
 
 def describe(docs: DataFrame, width: int, lower: bool = True) -> DataFrame:
@@ -234,7 +248,7 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     rows = plans.cut(describe(docs, width, lower))
     classes = rows.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("_k").alias("rep"), F.first("bands").alias("bands"))
     pairs = plans.cut(candidates(classes.select("rep", "bands"), neighbours))
-    wanted = pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id"))).distinct()
+    wanted = plans.cut(pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id"))).distinct())
     size, words = _bitmap(wanted)
     bits = docs.sparkSession.sparkContext.broadcast(words)
     texts = docs.select(plans.ordered_id().alias("id"), F.col("text").cast("string").alias("text"))
@@ -249,11 +263,12 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     best = plans.cut(pairs.groupBy("x").agg(F.max(F.struct("n", "y")).alias("b")).select("x", F.col("b.y").alias("y")))
     links = verified(best)
     low = components(links)
-    left, right = (low.select(F.col("id").alias(c), F.col("low").alias(f"{c}_low")) for c in "xy")
-    open_ = pairs.select("x", "y").join(best, ["x", "y"], "left_anti").join(left, "x", "left").join(right, "y", "left")
-    more = verified(open_.where(F.coalesce("x_low", "x") != F.coalesce("y_low", "y")).select("x", "y"))
+    # Of the pairs that are left, only those between two components matter.
+    left, right = (low.select(F.col("id").alias(c), F.col("low").alias(f"_{c}")) for c in "xy")
+    rest = pairs.select("x", "y").join(best, ["x", "y"], "left_anti").join(left, "x", "left").join(right, "y", "left")
+    more = verified(rest.where(F.coalesce("_x", "x") != F.coalesce("_y", "y")).select("x", "y"))
     if not more.isEmpty():
-        low = components(links.unionByName(more))
+        low = _merged(low, components(_relabelled(more, low)))
     named = classes.select("set_a", "set_b", "rep").join(low, F.col("rep") == F.col("id"), "left").select("set_a", "set_b", F.coalesce("low", "rep").alias("low"))
     out = rows.drop("bands").join(named, ["set_a", "set_b"], "left")
     low = F.when(F.col("n_shingles") > 0, F.col("low")).otherwise(F.col("_k"))

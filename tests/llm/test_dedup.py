@@ -169,3 +169,23 @@ def test_registered_sql(spark, sf):
     docs = rows_of(spark, sf)
     same_as_sql(substring.remove_repeats(docs, 20, with_text=False), substring.ORACLE, documents=docs.toPandas())
     same_as_sql(nearsketch.near_duplicates(docs, 4), nearsketch.ORACLE, documents=docs.toPandas())
+
+
+def test_components_equal_union_find(spark):
+    rng = np.random.default_rng(3)
+    for n, m in ((30, 20), (60, 60), (40, 0)):
+        edges = {(int(max(a, b)), int(min(a, b))) for a, b in rng.integers(0, n, (m, 2)) if a != b}
+        low = list(range(n))
+
+        def root(x):
+            while low[x] != x:
+                x = low[x]
+            return x
+
+        for a, b in edges:
+            x, y = root(a), root(b)
+            low[max(x, y)] = min(x, y)
+        got = {r.id: r.low for r in nearsketch.components(spark.createDataFrame(list(edges), "x bigint, y bigint")).collect()}
+        assert got == {k: root(k) for k in range(n) if root(k) != k}
+    chain = spark.range(1, 40).selectExpr("id x", "id - 1 y")
+    assert {r.low for r in nearsketch.components(chain).collect()} == {0}
