@@ -28,7 +28,7 @@ from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
 
-LEAST, COVERAGE = 5, 0.6
+LEAST, COVERAGE = 5, 0.5
 BLOCK_BYTES = 8 << 20
 SLICE = 2 << 20
 _PLAIN = r"[^\pL\pN\pM]+"
