@@ -2,8 +2,6 @@
 
 from __future__ import annotations
 
-import uuid
-
 from pyspark.sql import Column, DataFrame, SparkSession
 from pyspark.sql import functions as F
 
@@ -35,13 +33,6 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     return df.checkpoint(eager)
 
 
-def written(df: DataFrame) -> DataFrame:
-    """Like cut(), as a Parquet table: column pruning and push-down work on what is read back."""
-    path = f"{shared_dir(df.sparkSession).rstrip('/')}/table-{uuid.uuid4().hex}"
-    df.write.parquet(path)
-    return df.sparkSession.read.schema(df.schema).parquet(path)
-
-
 def ordered_id(name: str = "doc_id") -> Column:
     """An id as a BIGINT that sorts nulls first."""
     return F.coalesce(F.col(name).cast("bigint"), F.lit(LOWEST))

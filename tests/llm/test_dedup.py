@@ -6,7 +6,7 @@ import pyarrow as pa
 
 from ranked_align.llm import kernel as K
 from ranked_align.llm import nearsketch, pages, substring
-from tests.llm.conftest import LONG, TEXTS
+from tests.llm.conftest import TEXTS
 
 WORD = re.compile(r"[^\x20\x09-\x0D]+")
 
@@ -160,7 +160,6 @@ def test_suffix_ranks_by_prefix_doubling():
     rank = pages.suffix_ranks(token, page, 4)
     key = [tuple(t for t, p in zip(token[i:i + 4], page[i:i + 4]) if p == page[i]) for i in range(10)]
     assert [sorted(set(key)).index(k) for k in key] == [sorted(set(rank)).index(r) for r in rank]
-    assert len(LONG)
 
 
 def test_registered_sql(spark, sf):

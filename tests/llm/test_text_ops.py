@@ -7,7 +7,7 @@ import pandas as pd
 import pytest
 
 from ranked_align.llm import decontaminate, fingerprint, language, mixing, pii, sharding, templates
-from tests.llm.conftest import LONG, TEXTS
+from tests.llm.conftest import TEXTS
 
 
 def table(spark, sf, name="documents"):
@@ -264,4 +264,3 @@ def test_batched_product_equals_kernel_regression():
 
     f = model.decide(*language.presence(*K.text_view(pa.array([*texts, "", "the mat"]))))
     assert (f[[0, 2], 0] > f[[0, 2], 1]).all() and (f[[1, 3], 1] > f[[1, 3], 0]).all() and f[5, 0] > f[5, 1]
-    assert len(LONG)
