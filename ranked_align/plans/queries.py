@@ -15,7 +15,6 @@ from pyspark.sql import functions as F
 from ranked_align import bounds, kernel, scoring, stats
 from ranked_align import alphabet as A
 from ranked_align.index import build, delta, layout, partition, suffix
-from ranked_align.index.tree import ShardIndex
 from ranked_align.operators import full_dp, metrics, report, word_seed
 from ranked_align.plans import oracle as O
 from ranked_align.scoring import Affine

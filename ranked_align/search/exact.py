@@ -41,11 +41,11 @@ def contains(texts: DataFrame, passages: DataFrame, anchor: int = 24) -> DataFra
     rows = passages.where(F.length("text") > 0).select("item_id", "text").limit(100_001).collect()
     if len(rows) > 100_000:
         raise ValueError("over 100,000 passages; search them in slices")
+    if not rows:
+        return texts.select(F.lit(0).cast("bigint").alias("item_id"), "doc_id", F.lit(0).alias("pos")).where(F.lit(False))
     out = None
-    for k in range(0, max(len(rows), 1), 2000):
-        part = F.array(*[F.struct(F.lit(r[0]).cast("bigint").alias("item_id"), F.lit(r[1]).alias("text")) for r in rows[k:k + 2000]]) if rows else F.array()
-        if not rows:
-            return texts.select(F.lit(0).cast("bigint").alias("item_id"), "doc_id", F.lit(0).alias("pos")).where(F.lit(False))
+    for k in range(0, len(rows), 2000):
+        part = F.array(*[F.struct(F.lit(r[0]).cast("bigint").alias("item_id"), F.lit(r[1]).alias("text")) for r in rows[k:k + 2000]])
         found = texts.select("doc_id", "text", F.explode(F.filter(part, lambda p: F.contains(F.col("text"), p["text"]))).alias("p"))
         found = found.select("p.item_id", "doc_id", F.expr("instr(text, p.text)").alias("pos"))
         out = found if out is None else out.unionByName(found)

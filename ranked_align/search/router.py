@@ -11,7 +11,6 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align import bounds
-from ranked_align.index.tree import ShardIndex
 from ranked_align.kernel import Stepper
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search.engine import Query

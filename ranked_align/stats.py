@@ -31,13 +31,6 @@ class ChanceModel:
         """Expected length of a chance alignment, for edge correction."""
         return max(0.0, math.log(max(self.k * m * n, 1.0)) / self.h)
 
-    def adjusted_e(self, score: float, m: int, n: int, n_seq: int, length: int) -> float:
-        """E value of one target of the given length: the corpus share of the target under edge correction."""
-        cut = self.edge(m, n)
-        m1, n1 = max(1.0, m - cut), max(1.0, n - n_seq * cut)
-        own = max(1.0, length - cut)
-        return self.k * m1 * own * math.exp(-self.lam * score) * max(1.0, n1 / own)
-
     def target_e(self, score: float, m: int, n: int, length: int) -> float:
         """E value with the search space m * length scaled to the corpus: longer targets find a score more easily."""
         cut = self.edge(m, n)
