@@ -101,7 +101,7 @@ class Stepper:
             skip[k, 1:len(x) + 1] = scheme.skip_query[x]
             # Least that a skipped query symbol takes from value + rest.
             cost = scheme.affine.extend if scheme.affine else -scheme.skip_query[x]
-            drop[k] = max(1, (r[:-1] - r[1:] + cost).min())
+            drop[k] = (r[:-1] - r[1:] + cost).min()
         self.pair, self.rest, self.skip_query, self.drop = pair.reshape(-1), tail.reshape(-1), skip.reshape(-1), drop
         self.even = t(scheme.skip_query[1]) if len(np.unique(scheme.skip_query[1:-1])) == 1 else None
         self.skip_target = scheme.skip_target.astype(t)
@@ -195,7 +195,8 @@ class Stepper:
 
     def need(self, qi, best, bound, first, last) -> np.ndarray:
         """Window width that the next step of an entry can fill at most: its live rows, one more, and a chain of query skips."""
-        chain = np.maximum(0, (bound.astype(np.int32) - self.over(qi, best) - 1) // self.drop[qi])
+        drop = self.drop[qi]  # 0 where a symbol that can match nothing is skipped for free
+        chain = np.where(drop > 0, np.maximum(0, (bound.astype(np.int32) - self.over(qi, best) - 1) // np.maximum(drop, 1)), self.m)
         return np.maximum(last - first + 2, 1) + chain
 
 

@@ -3,7 +3,7 @@ import random
 
 import numpy as np
 import pytest
-from hypothesis import given, settings
+from hypothesis import example, given, settings
 from hypothesis import strategies as st
 
 from ranked_align import bounds, kernel, scoring, stats
@@ -77,6 +77,7 @@ def test_traceback():
 # --- search equals the whole matrix, whatever the schedule, shard form and gap model ----------------------
 
 @settings(max_examples=120, deadline=None)
+@example(3715)  # a query symbol that can match nothing is skipped for free
 @given(st.integers(0, 10**9))
 def test_search_is_exact(seed):
     rng = random.Random(seed)
