@@ -34,11 +34,11 @@ class ShardIndex:
     suffix; seq_ids: id of each sequence row; depth: symbols to which suffixes are ordered.
     """
 
-    def __init__(self, codes, at, lcp, seq, pos, seq_ids, depth, split=None):
+    def __init__(self, codes, at, lcp, seq, pos, seq_ids, depth, whole=False):
+        self.whole = whole  # codes hold whole sequences: seq and pos follow from at
         self.codes, self.at, self.lcp, self.seq, self.pos, self.seq_ids, self.depth = codes, at, lcp, seq, pos, seq_ids, int(depth)
         n = len(at)
-        if split is None:
-            split = np.argsort(lcp[1:], kind="stable") + 1 if n else np.zeros(0, np.int64)
+        split = np.argsort(lcp[1:], kind="stable") + 1 if n else np.zeros(0, np.int64)
         split = split[lcp[split] < SAME] if n else split
         self.split = split
         self.keys = lcp[split].astype(np.int64) * (n + 1) + split
@@ -54,7 +54,9 @@ class ShardIndex:
         codes = np.concatenate([x for t in texts for x in (t.astype(np.uint8), np.zeros(1, np.uint8))]) if texts else np.zeros(0, np.uint8)
         starts = np.cumsum(size + 1) - size - 1
         owner = np.repeat(np.arange(len(texts)), size + 1)
-        return cls._order(codes, starts, owner, np.arange(len(codes)) - starts[owner] if len(codes) else np.zeros(0, np.int64), seq_ids, depth, np.flatnonzero(codes))
+        out = cls._order(codes, starts, owner, np.arange(len(codes)) - starts[owner] if len(codes) else np.zeros(0, np.int64), seq_ids, depth, np.flatnonzero(codes))
+        out.whole = True
+        return out
 
     @classmethod
     def from_windows(cls, windows: list[bytes], ids, pos, depth: int) -> ShardIndex:
@@ -168,13 +170,20 @@ class ShardIndex:
         return out
 
     def pack(self) -> dict:
-        """Columns of the stored row; common prefixes and offsets in the narrowest fixed types."""
+        """Columns of the stored row: 7 bytes a symbol for whole sequences, whose rows and positions are not stored."""
+        own = (lambda x: b"") if self.whole else (lambda x: x.astype(np.int32).tobytes())
         return {
             "codes": self.codes.tobytes(), "at": self.at.astype(np.int32).tobytes(), "lcp": np.minimum(self.lcp, SAME).astype(np.uint16).tobytes(),
-            "seq": self.seq.astype(np.int32).tobytes(), "pos": self.pos.astype(np.int32).tobytes(), "seq_ids": self.seq_ids.astype(np.int64).tobytes(), "depth": self.depth,
+            "seq": own(self.seq), "pos": own(self.pos), "seq_ids": self.seq_ids.astype(np.int64).tobytes(), "depth": self.depth,
         }
 
     @classmethod
     def unpack(cls, row: dict) -> ShardIndex:
         view = lambda k, t: np.frombuffer(row[k], t)
-        return cls(view("codes", np.uint8), view("at", np.int32).astype(np.int64), view("lcp", np.uint16).astype(np.int32), view("seq", np.int32), view("pos", np.int32), view("seq_ids", np.int64), row["depth"])
+        codes, at, seq, pos = view("codes", np.uint8), view("at", np.int32).astype(np.int64), view("seq", np.int32), view("pos", np.int32)
+        whole = len(seq) < len(at)
+        if whole:
+            ends = np.flatnonzero(codes == 0)
+            seq = np.searchsorted(ends, at).astype(np.int32)
+            pos = (at - np.append(0, ends[:-1] + 1)[seq]).astype(np.int32)
+        return cls(codes, at, view("lcp", np.uint16).astype(np.int32), seq, pos, view("seq_ids", np.int64), row["depth"], whole)
