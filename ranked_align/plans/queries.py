@@ -676,11 +676,12 @@ def online_page(spark, d):
     return online.page(names_ranked(spark, d), 10, 10)
 
 
-@register("exact_beside_heuristic", O.hits("events", EVENT_SQL, "D2", 2) + _SEED + " SELECT query_id, seq_id, h.score AS exact_score, s.score AS other_score FROM hits h FULL JOIN seed_hits s USING (query_id, seq_id)")
+@register("exact_beside_heuristic", O.hits("events", EVENT_SQL, "D2", 2) + _SEED + " SELECT query_id, seq_id, coalesce(h.score, -1) AS exact_score, coalesce(s.score, -1) AS other_score FROM hits h FULL JOIN seed_hits s USING (query_id, seq_id)")
 def exact_beside_heuristic(spark, d):
     from ranked_align.operators import relations
 
-    return relations.side_by_side(events_ranked(spark, d), seed_hits_events(spark, d))
+    both = relations.side_by_side(events_ranked(spark, d), seed_hits_events(spark, d))
+    return both.fillna(-1, ["exact_score", "other_score"])
 
 
 @register("last_purchase_before_error", "SELECT e.event_id, e.user_id, p.value AS last_value FROM (SELECT * FROM events WHERE event_type = 'error') e ASOF LEFT JOIN (SELECT user_id, ts, value FROM events WHERE event_type = 'purchase') p ON e.user_id = p.user_id AND e.ts >= p.ts")
