@@ -15,6 +15,12 @@ number of classes. Pairs are verified on full shingle sets: first each class wit
 shares most bands with, then all other pairs whose ends are not connected yet. Components are found
 by hooking and pointer doubling, with checkpoints.
 
+The first pass leaves pairs open in buckets of more than two classes that still hold two components.
+All classes of such buckets are settled by an exact set join between components: shingles are ordered
+from rare to common, and two sets that reach the threshold share one within the first places of both
+(`_prefixes`), whose number follows from the threshold. So every pair that shares a band ends verified,
+connected or excluded by its counts, whatever the size of the bucket.
+
 Only texts that occur in pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits,
 lets the scan pass over most others before the exact semi-join (a full bitmap only saves less).
 
@@ -37,6 +43,7 @@ from ranked_align.llm import plans
 
 SIZE, ROWS, NEIGHBOURS = 128, 4, 3
 FILTER_BITS = 1 << 24
+COUNTS = 1 << 18
 SLICE = 2 << 20
 
 
@@ -158,6 +165,66 @@ def _verify(percent: int):
     return run
 
 
+def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+    total = np.zeros(COUNTS, np.int64)
+    for batch in batches:
+        gram = K.unpacked(batch.column("grams"), np.uint64)
+        total += np.bincount((gram & K.U64(COUNTS - 1)).astype(np.int64), minlength=COUNTS)
+    cell = np.flatnonzero(total)
+    yield pa.RecordBatch.from_pydict({"cell": pa.array(cell.astype(np.int32)), "n": pa.array(total[cell])})
+
+
+def _prefixes(percent: int, shared):
+    """The rarest shingles of each set, as many as a partner needs to meet one: rows tok, id, low, n, at, short.
+
+    A partner at the threshold that is not larger shares ceil(t n) of the n shingles, so one of the first
+    n - ceil(t n) + 1; one that is not smaller shares ceil(2 t n / (1 + t)), so one of the fewer `short` places.
+    """
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        often = shared.value
+        for whole in batches:
+            off = np.append(0, K.lengths(whole.column("grams"), 8).cumsum()) * 8
+            for i, j in K.slices(off, SLICE):
+                batch = whole.slice(i, j - i)
+                n = np.asarray(K.lengths(batch.column("grams"), 8), np.int64)
+                gram = K.unpacked(batch.column("grams"), np.uint64)
+                row = np.repeat(np.arange(len(n)), n)
+                order = np.lexsort((gram, often[(gram & K.U64(COUNTS - 1)).astype(np.int64)], row))
+                gram, at = gram[order], np.arange(len(gram)) - np.repeat(n.cumsum() - n, n)
+                keep = at <= (n + (-percent * n) // 100)[row]
+                gram, at, row = gram[keep], at[keep], row[keep]
+                short = at <= (n + (-2 * percent * n) // (100 + percent))[row]
+                yield pa.RecordBatch.from_pydict({
+                    "tok": pa.array(gram.view(np.int64)), "id": batch.column("id").take(pa.array(row)), "low": batch.column("low").take(pa.array(row)),
+                    "n": pa.array(n[row]), "at": pa.array(at), "short": pa.array(short)})
+
+    return run
+
+
+def unsettled(classes: DataFrame, low: DataFrame) -> DataFrame:
+    """Classes (id, low) of buckets with more than two classes, which the first pass need not pair in full, and two components."""
+    named = classes.join(low, F.col("rep") == F.col("id"), "left").select(F.col("rep").alias("id"), F.coalesce("low", "rep").alias("low"), F.explode("bands").alias("key"))
+    open_ = named.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("a"), F.max("low").alias("b")).where("n > 2 and a < b").select("key")
+    return named.join(open_, "key", "left_semi").select("id", "low").distinct()
+
+
+def between(sets: DataFrame, percent: int) -> DataFrame:
+    """Pairs (x, y), x > y, of sets (id, low, grams) of different `low`; none that reaches `percent` is missing."""
+    found = sets.select("grams").mapInArrow(_counts, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
+    often = np.zeros(COUNTS, np.int64)
+    often[found["cell"].to_numpy()] = found["n"].to_numpy()
+    shared = sets.sparkSession.sparkContext.broadcast(often)
+    rows = sets.mapInArrow(_prefixes(percent, shared), "tok bigint, id bigint, low bigint, n bigint, at bigint, short boolean")
+    rows = plans.cut(rows)
+    met = rows.groupBy("tok").agg(F.min("low").alias("a"), F.max("low").alias("b"), F.max("short").alias("s")).where("a < b and s").select("tok")
+    rows = rows.join(met, "tok", "left_semi")
+    x, y = rows.alias("x"), rows.where("short").alias("y")
+    both = f"((x.n + y.n) * {percent} + {99 + percent}) div {100 + percent}"  # the least number of shared shingles
+    fits = F.expr(f"x.low <> y.low and (x.n > y.n or x.n = y.n and x.id > y.id) and 100 * y.n >= {percent} * x.n and x.at + {both} <= x.n and y.at + {both} <= y.n")
+    pairs = x.join(y, (F.col("x.tok") == F.col("y.tok")) & fits)
+    return pairs.select(F.greatest("x.id", "y.id").alias("x"), F.least("x.id", "y.id").alias("y")).distinct()
+
+
 def _near(neighbours: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = rep = None
@@ -269,6 +336,11 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     more = verified(rest.where(F.coalesce("_x", "x") != F.coalesce("_y", "y")).select("x", "y"))
     if not more.isEmpty():
         low = _merged(low, components(_relabelled(more, low)))
+    left_open = plans.cut(unsettled(classes, low))
+    if not left_open.isEmpty():
+        more = verified(between(sets.join(left_open, "id"), percent))
+        if not more.isEmpty():
+            low = _merged(low, components(_relabelled(more, low)))
     named = classes.select("set_a", "set_b", "rep").join(low, F.col("rep") == F.col("id"), "left").select("set_a", "set_b", F.coalesce("low", "rep").alias("low"))
     out = rows.drop("bands").join(named, ["set_a", "set_b"], "left")
     low = F.when(F.col("n_shingles") > 0, F.col("low")).otherwise(F.col("_k"))

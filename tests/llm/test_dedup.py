@@ -188,3 +188,13 @@ def test_components_equal_union_find(spark):
         assert got == {k: root(k) for k in range(n) if root(k) != k}
     chain = spark.range(1, 40).selectExpr("id x", "id - 1 y")
     assert {r.low for r in nearsketch.components(chain).collect()} == {0}
+
+
+def test_near_copies_inside_a_large_template_family(spark):
+    """3,000 classes at 0.75 from each other hide 30 pairs at 88 / 108: each pair is found, and nothing else."""
+    n, pairs = 3000, 30
+    twin = {n - 1 - k: k for k in range(pairs)}
+    own = lambda i: [f"p{twin.get(i, i)}_{k}" for k in range(4)] + [f"q{i}_{k}" for k in range(10)]
+    docs = spark.createDataFrame([(i, " ".join([f"t{k}" for k in range(84)] + own(i))) for i in range(n)], "doc_id bigint, text string")
+    got = {r.doc_id: r.component_id for r in nearsketch.near_duplicates(docs.repartition(8), 1).collect()}
+    assert got == {i: twin.get(i, i) for i in range(n)}
