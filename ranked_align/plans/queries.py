@@ -503,6 +503,19 @@ def motif_full_dp(spark, d):
     return full_dp.score(T.passages(spark, d).repartition(16), q, s)
 
 
+@register("motif_ranked_whole")
+def motif_ranked_whole(spark, d):
+    """All motifs over uncut documents, with the passages' thresholds: a match across a passage's end counts too."""
+    s, q, _, _ = passage_setup(spark, d)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS, 16), q, s)
+
+
+@register("motif_full_dp_whole")
+def motif_full_dp_whole(spark, d):
+    s, q, _, _ = passage_setup(spark, d)
+    return full_dp.score(T.documents(spark, d).repartition(16), q, s)
+
+
 @register("motif_word_seed")
 def motif_word_seed(spark, d):
     s, q, _, _ = passage_setup(spark, d)

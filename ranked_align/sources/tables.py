@@ -71,10 +71,10 @@ def documents(spark: SparkSession, sf_dir: str, first: int | None = None) -> Dat
 
 
 def passages(spark: SparkSession, sf_dir: str, size: int = 400) -> DataFrame:
-    """Folded documents cut into passages of `size` symbols; seq_id = doc_id * 1000 + passage number."""
+    """Folded documents cut into passages of `size` symbols; seq_id = doc_id * 2^24 + passage number (a string has fewer passages)."""
     docs = documents(spark, sf_dir)
     at = docs.select("seq_id", "seq", F.explode(F.sequence(F.lit(0), F.floor((F.length("seq") - 1) / size).cast("int"))).alias("k"))
-    return at.select((F.col("seq_id") * 1000 + F.col("k")).alias("seq_id"), F.substring(F.col("seq"), F.col("k") * size + 1, F.lit(size)).alias("seq"))
+    return at.select((F.shiftleft("seq_id", 24) + F.col("k")).alias("seq_id"), F.substring(F.col("seq"), F.col("k") * size + 1, F.lit(size)).alias("seq"))
 
 
 def conversations(spark: SparkSession, sf_dir: str, role: str | None = None, first: int | None = None) -> DataFrame:

@@ -56,6 +56,31 @@ def test_exact_engines_agree_on_passages(spark, sf):
     assert metrics.unsorted(report.rank(a)).count() == 0
 
 
+def test_whole_documents_keep_a_match_across_passages(spark, sf, tmp_path):
+    from pyspark.sql import functions as F
+
+    from ranked_align.operators import metrics
+    from ranked_align.sources import tables as T
+
+    long = T.motifs(ship(spark), sf).orderBy(F.desc("m"), "query_id").first()
+    docs = T.table(spark, sf, "documents").select("doc_id", "text", "lang", "source", "n_chars")
+    text = "z" * (400 - long.m // 2) + long.q
+    docs.unionByName(spark.createDataFrame([(9_000_000, text, "en", "a", len(text))], docs.schema)).write.parquet(f"{tmp_path}/documents.parquet")
+    T.table(spark, sf, "benchmark").write.parquet(f"{tmp_path}/benchmark.parquet")
+    got = catalogue.QUERIES["motif_ranked_whole"](spark, str(tmp_path)).cache()
+    assert [r.score for r in got.where(f"query_id = {long.query_id} and seq_id = 9000000").collect()] == [long.m]
+    assert metrics.same_hits(got, catalogue.QUERIES["motif_full_dp_whole"](spark, str(tmp_path))).count() == 0
+
+
+def test_passages_of_a_very_long_document_have_own_ids(spark, tmp_path):
+    from ranked_align.sources import tables as T
+
+    rows = [(1, "ab" * 200_200, "en", "a", 400_400), (2, "cd", "en", "a", 2)]
+    spark.createDataFrame(rows, T.SCHEMAS["documents"]).write.parquet(f"{tmp_path}/documents.parquet")
+    ids = [r.seq_id for r in T.passages(spark, str(tmp_path)).collect()]
+    assert len(ids) == len(set(ids)) == 1002
+
+
 def test_entry_points(spark, sf):
     import __spark_entry__ as entry
 
