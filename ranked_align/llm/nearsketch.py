@@ -6,27 +6,28 @@ least value, and rounds stop once every bin is full, so every coordinate fills a
 probability equal to the Jaccard similarity, with concentration bounds.
 
 Bands of ROWS coordinates propose candidates: 128 coordinates in 32 bands of 4 miss a pair at 0.8
-with probability (1 - 0.8^4)^32 < 1e-7. Texts with the same shingle set are one class, represented by
-its smallest id, so copies never meet. Within a band's bucket every class is proposed to the
-bucket's smallest class (a star, so a bucket of g classes gives g pairs) and to its next NEIGHBOURS
-classes in the order of the following bands, found in one range-sorted pass, so a link between two
-classes that both fail against the star's centre is proposed too. Both lists are linear in the
-number of classes. Pairs are verified on full shingle sets: first each class with the one that it
-shares most bands with, then all other pairs whose ends are not connected yet. Components are found
-by hooking and pointer doubling, with checkpoints.
-
-The first pass leaves pairs open in buckets of more than two classes that still hold two components.
-All classes of such buckets are settled by an exact set join between components: shingles are ordered
-from rare to common, and two sets that reach the threshold share one within the first places of both
-(`_prefixes`), whose number follows from the threshold. So every pair that shares a band ends verified,
-connected or excluded by its counts, whatever the size of the bucket.
-
-Only texts that occur in pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits,
-lets the scan pass over most others before the exact semi-join (a full bitmap only saves less).
+with probability (1 - 0.8^4)^32 < 1e-7. Texts with the same shingle set are one class, so copies
+never meet. Two passes find the links between classes that share a band:
+
+1. Within a band's bucket every class is proposed to the bucket's smallest class (a star, so a bucket
+   of g classes gives g pairs) and to its next NEIGHBOURS classes in the order of the following bands.
+   Pairs are verified on full shingle sets, first each class with the one that it shares most bands
+   with, then the pairs whose ends are not connected yet.
+2. Every bucket of more than two classes that still holds two components is compared whole, block
+   against block, components against each other: pairs whose sketches agree in AGREE coordinates of
+   128 (a pair at 0.8 stays under that with probability < 1e-9) and whose sizes allow the threshold
+   are verified on full sets. So a bucket of any size ends with all its pairs verified, connected or
+   excluded by their sketches, and the result does not depend on the number of partitions. Blocks hold
+   BLOCK classes of small components, or BLOCK classes of one large one, which is not compared with itself.
+
+Components are found by hooking and pointer doubling, with checkpoints. Only texts that occur in
+pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits, lets the scan pass over
+most others before the exact join (a full bitmap only saves less).
 
 Defined cases: null text or no words: empty set, linked with nothing, kept; a null id sorts first
-and stays null in component_id; rows that repeat an id get one component, also if their texts differ;
-fewer words than the shingle width: the whole sequence is one shingle; other columns are ignored.
+and stays null in component_id; rows that repeat an id are one document, so their texts' classes are
+in one component, also if the texts differ; fewer words than the shingle width: the whole sequence is
+one shingle; other columns are ignored.
 """
 
 from __future__ import annotations
@@ -42,8 +43,8 @@ from ranked_align.llm import kernel as K
 from ranked_align.llm import plans
 
 SIZE, ROWS, NEIGHBOURS = 128, 4, 3
+AGREE, BLOCK, GROUP_BYTES = 74, 512, 4 << 20
 FILTER_BITS = 1 << 24
-COUNTS = 1 << 18
 SLICE = 2 << 20
 
 
@@ -93,6 +94,16 @@ def sketches(gram: np.ndarray, cut: np.ndarray, size: int = SIZE) -> np.ndarray:
     return out.reshape(n, size)
 
 
+def _sums(gram: np.ndarray, cut: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Two 64-bit sums over each row's set, which name its class."""
+    full = np.flatnonzero(np.diff(cut) > 0)
+    out = np.zeros((2, len(cut) - 1), np.uint64)
+    if len(full):
+        for k in range(2):
+            out[k, full] = np.add.reduceat(K.mix(gram, 7 + k), cut[:-1][full])
+    return out[0], out[1]
+
+
 def _describe(width: int, lower: bool):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -101,11 +112,7 @@ def _describe(width: int, lower: bool):
                 w = K.Words(buf[off[i]:off[j]], off[i:j + 1] - off[i], lower)
                 gram, cut = shingle_sets(w, width)
                 n, count = j - i, np.diff(cut)
-                full = np.flatnonzero(count > 0)
-                a, b = np.zeros(n, np.uint64), np.zeros(n, np.uint64)
-                if len(full):
-                    a[full] = np.add.reduceat(K.mix(gram, 7), cut[:-1][full])
-                    b[full] = np.add.reduceat(K.mix(gram, 8), cut[:-1][full])
+                a, b = _sums(gram, cut)
                 out = sketches(gram, cut)
                 bands = np.zeros((n, SIZE // ROWS), np.uint64)
                 for k in range(ROWS):
@@ -113,8 +120,9 @@ def _describe(width: int, lower: bool):
                 bands = K.mix(bands ^ K.mix(np.arange(SIZE // ROWS, dtype=np.uint64), 9))  # a key names its band too
                 yield pa.RecordBatch.from_pydict({
                     "doc_id": batch.column("doc_id").slice(i, n), "_k": batch.column("_k").slice(i, n),
-                    "n_shingles": pa.array(count.astype(np.int64)), "set_a": pa.array(a.astype(np.int64)), "set_b": pa.array(b.astype(np.int64)),
-                    "bands": pa.ListArray.from_arrays(pa.array(np.append(0, np.where(count > 0, SIZE // ROWS, 0).cumsum()).astype(np.int32)), pa.array(bands[count > 0].reshape(-1).astype(np.int64))),
+                    "n_shingles": pa.array(count.astype(np.int64)), "set_a": pa.array(a.view(np.int64)), "set_b": pa.array(b.view(np.int64)),
+                    "sketch": K.packed(K.mix(out, 11).astype(np.uint8).reshape(-1), np.arange(n + 1) * SIZE),
+                    "bands": pa.ListArray.from_arrays(pa.array(np.append(0, np.where(count > 0, SIZE // ROWS, 0).cumsum()).astype(np.int32)), pa.array(bands[count > 0].reshape(-1).view(np.int64))),
                 })
 
     return run
@@ -130,18 +138,19 @@ def _sets(width: int, lower: bool, bits):
             buf, off = K.text_view(batch.column("text"))
             for i, j in K.slices(off, SLICE):
                 gram, cut = shingle_sets(K.Words(buf[off[i]:off[j]], off[i:j + 1] - off[i], lower), width)
-                yield pa.RecordBatch.from_pydict({"id": batch.column("id").slice(i, j - i), "grams": K.packed(gram, cut)})
+                a, b = _sums(gram, cut)
+                yield pa.RecordBatch.from_pydict({"rep": batch.column("rep").slice(i, j - i), "set_a": pa.array(a.view(np.int64)), "set_b": pa.array(b.view(np.int64)), "grams": K.packed(gram, cut)})
 
     return run
 
 
 def _bitmap(ids: DataFrame) -> tuple[int, np.ndarray]:
-    """A bitmap of hashed ids with 16 bits an id, at most FILTER_BITS: its size in bits and its words."""
+    """A bitmap of hashed ids (rep) with 16 bits an id, at most FILTER_BITS: its size in bits and its words."""
     n = ids.count()
     size = 1024
     while size < min(16 * n, FILTER_BITS):
         size *= 2
-    bit = F.pmod(F.xxhash64("id"), F.lit(size))
+    bit = F.pmod(F.xxhash64("rep"), F.lit(size))
     found = ids.select(bit.alias("b")).groupBy(F.shiftright("b", 6).alias("w")).agg(F.bit_or(F.expr("shiftleft(1L, cast(b % 64 as int))")).alias("v")).toArrow()
     words = np.zeros(size // 64, np.uint64)
     words[found["w"].to_numpy()] = found["v"].to_numpy().view(np.uint64)
@@ -165,71 +174,11 @@ def _verify(percent: int):
     return run
 
 
-def _counts(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    total = np.zeros(COUNTS, np.int64)
-    for batch in batches:
-        gram = K.unpacked(batch.column("grams"), np.uint64)
-        total += np.bincount((gram & K.U64(COUNTS - 1)).astype(np.int64), minlength=COUNTS)
-    cell = np.flatnonzero(total)
-    yield pa.RecordBatch.from_pydict({"cell": pa.array(cell.astype(np.int32)), "n": pa.array(total[cell])})
-
-
-def _prefixes(percent: int, shared):
-    """The rarest shingles of each set, as many as a partner needs to meet one: rows tok, id, low, n, at, short.
-
-    A partner at the threshold that is not larger shares ceil(t n) of the n shingles, so one of the first
-    n - ceil(t n) + 1; one that is not smaller shares ceil(2 t n / (1 + t)), so one of the fewer `short` places.
-    """
-    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        often = shared.value
-        for whole in batches:
-            off = np.append(0, K.lengths(whole.column("grams"), 8).cumsum()) * 8
-            for i, j in K.slices(off, SLICE):
-                batch = whole.slice(i, j - i)
-                n = np.asarray(K.lengths(batch.column("grams"), 8), np.int64)
-                gram = K.unpacked(batch.column("grams"), np.uint64)
-                row = np.repeat(np.arange(len(n)), n)
-                order = np.lexsort((gram, often[(gram & K.U64(COUNTS - 1)).astype(np.int64)], row))
-                gram, at = gram[order], np.arange(len(gram)) - np.repeat(n.cumsum() - n, n)
-                keep = at <= (n + (-percent * n) // 100)[row]
-                gram, at, row = gram[keep], at[keep], row[keep]
-                short = at <= (n + (-2 * percent * n) // (100 + percent))[row]
-                yield pa.RecordBatch.from_pydict({
-                    "tok": pa.array(gram.view(np.int64)), "id": batch.column("id").take(pa.array(row)), "low": batch.column("low").take(pa.array(row)),
-                    "n": pa.array(n[row]), "at": pa.array(at), "short": pa.array(short)})
-
-    return run
-
-
-def unsettled(classes: DataFrame, low: DataFrame) -> DataFrame:
-    """Classes (id, low) of buckets with more than two classes, which the first pass need not pair in full, and two components."""
-    named = classes.join(low, F.col("rep") == F.col("id"), "left").select(F.col("rep").alias("id"), F.coalesce("low", "rep").alias("low"), F.explode("bands").alias("key"))
-    open_ = named.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("a"), F.max("low").alias("b")).where("n > 2 and a < b").select("key")
-    return named.join(open_, "key", "left_semi").select("id", "low").distinct()
-
-
-def between(sets: DataFrame, percent: int) -> DataFrame:
-    """Pairs (x, y), x > y, of sets (id, low, grams) of different `low`; none that reaches `percent` is missing."""
-    found = sets.select("grams").mapInArrow(_counts, "cell int, n bigint").groupBy("cell").agg(F.sum("n").alias("n")).toArrow()
-    often = np.zeros(COUNTS, np.int64)
-    often[found["cell"].to_numpy()] = found["n"].to_numpy()
-    shared = sets.sparkSession.sparkContext.broadcast(often)
-    rows = sets.mapInArrow(_prefixes(percent, shared), "tok bigint, id bigint, low bigint, n bigint, at bigint, short boolean")
-    rows = plans.cut(rows)
-    met = rows.groupBy("tok").agg(F.min("low").alias("a"), F.max("low").alias("b"), F.max("short").alias("s")).where("a < b and s").select("tok")
-    rows = rows.join(met, "tok", "left_semi")
-    x, y = rows.alias("x"), rows.where("short").alias("y")
-    both = f"((x.n + y.n) * {percent} + {99 + percent}) div {100 + percent}"  # the least number of shared shingles
-    fits = F.expr(f"x.low <> y.low and (x.n > y.n or x.n = y.n and x.id > y.id) and 100 * y.n >= {percent} * x.n and x.at + {both} <= x.n and y.at + {both} <= y.n")
-    pairs = x.join(y, (F.col("x.tok") == F.col("y.tok")) & fits)
-    return pairs.select(F.greatest("x.id", "y.id").alias("x"), F.least("x.id", "y.id").alias("y")).distinct()
-
-
 def _near(neighbours: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         key = rep = None
         for batch in batches:
-            k, r = (np.asarray(batch.column(c).to_numpy()) for c in ("key", "rep"))
+            k, r = (np.asarray(batch.column(c).to_numpy()) for c in ("key", "cid"))
             if key is not None:
                 k, r = np.append(key, k), np.append(rep, r)
             xs, ys = [], []
@@ -247,24 +196,166 @@ def _near(neighbours: int):
     return run
 
 
-def candidates(classes: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
-    """Pairs (x, y), x > y, of classes that share a band, and how often: stars and sorted neighbours; linear in the rows.
+def buckets(classes: DataFrame) -> DataFrame:
+    """Cells (key, cid, next, y) of the buckets that hold two classes or more; y: the bucket's smallest class, next: a sort key.
 
-    classes: rep (BIGINT) and bands (ARRAY<BIGINT>).
+    classes: cid (BIGINT) and bands (ARRAY<BIGINT>).
     """
     after = lambda s: F.col("bands")[F.pmod(F.col("_b") + s, F.size("bands"))]
-    cells = classes.select("rep", F.posexplode("bands").alias("_b", "key"), "bands")
+    cells = classes.select("cid", F.posexplode("bands").alias("_b", "key"), "bands")
     # Order inside a bucket: the upper halves of the next two bands' keys.
-    cells = cells.select("key", "rep", after(1).bitwiseAND(F.lit(-1 << 32)).bitwiseOR(F.shiftrightunsigned(after(2), 32)).alias("next"))
-    keys = cells.groupBy("key").agg(F.min("rep").alias("y"), F.max("rep").alias("most")).where("y < most").select("key", "y")
-    shared = cells.join(keys, "key")
-    out = shared.where("rep > y").select(F.col("rep").alias("x"), "y")
+    cells = cells.select("key", "cid", after(1).bitwiseAND(F.lit(-1 << 32)).bitwiseOR(F.shiftrightunsigned(after(2), 32)).alias("next"))
+    keys = cells.groupBy("key").agg(F.min("cid").alias("y"), F.max("cid").alias("most")).where("y < most").select("key", "y")
+    return cells.join(keys, "key")
+
+
+def candidates(shared: DataFrame, neighbours: int = NEIGHBOURS) -> DataFrame:
+    """Pairs (x, y), x > y, of classes that share a band, and how often: stars and sorted neighbours; linear in the rows."""
+    out = shared.where("cid > y").select(F.col("cid").alias("x"), "y")
     if neighbours:
-        dealt = shared.repartitionByRange("key", "next", "rep").sortWithinPartitions("key", "next", "rep")
-        out = out.unionByName(dealt.select("key", "rep").mapInArrow(_near(neighbours), "x bigint, y bigint"))
+        dealt = shared.repartitionByRange("key", "next", "cid").sortWithinPartitions("key", "next", "cid")
+        out = out.unionByName(dealt.select("key", "cid").mapInArrow(_near(neighbours), "x bigint, y bigint"))
     return out.groupBy("x", "y").agg(F.count("*").alias("n"))
 
 
+def _labelled(cells: DataFrame, low: DataFrame) -> DataFrame:
+    return cells.join(low.select(F.col("id").alias("cid"), "low"), "cid", "left").withColumn("low", F.coalesce("low", "cid"))
+
+
+def open_blocks(shared: DataFrame, low: DataFrame, block: int = BLOCK) -> DataFrame:
+    """Cells (key, p, q, side, cid, low) of every block pair of the buckets that hold two components and more than two classes.
+
+    A block is (owner, part): `block` classes of the large component `owner`, or of small ones together (owner: the least BIGINT).
+    """
+    cells = _labelled(shared.select("key", "cid"), low)
+    each = cells.groupBy("key", "low").agg(F.count("*").alias("c"))
+    small = F.col("c") <= block
+    whole = each.groupBy("key").agg(F.sum("c").alias("n"), F.count("*").alias("k"), F.sum(F.when(small, F.col("c"))).alias("few")).where("n > 2 and k > 1")
+    named = plans.cut(each.join(whole.select("key", "few"), "key").select(
+        "key", "low", F.when(small, F.lit(plans.LOWEST)).otherwise(F.col("low")).alias("owner"),
+        F.ceil(F.when(small, F.col("few")).otherwise(F.col("c")) / block).cast("int").alias("parts"),
+    ))
+    part = F.pmod(F.xxhash64(F.when(F.col("owner") == plans.LOWEST, F.col("low")).otherwise(F.col("cid"))), F.col("parts")).cast("int")
+    cells = cells.join(named, ["key", "low"]).select("key", "cid", "low", F.struct("owner", part.alias("part")).alias("block"))
+    blocks = named.select("key", "owner", "parts").distinct().select("key", F.explode(F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda k: F.struct("owner", k.alias("part")))).alias("block"))
+    p, q = blocks.withColumnRenamed("block", "p"), blocks.withColumnRenamed("block", "q")
+    both = p.join(q, "key").where((F.col("p") <= F.col("q")) & ((F.col("p.owner") != F.col("q.owner")) | (F.col("p.owner") == plans.LOWEST)))
+    sides = both.select("key", F.col("p").alias("block"), "p", "q", F.lit(0).alias("side")).unionByName(both.where("p <> q").select("key", F.col("q").alias("block"), "p", "q", F.lit(1).alias("side")))
+    return cells.join(sides, ["key", "block"]).select("key", "p", "q", "side", "cid", "low")
+
+
+def _runs_of(batches: Iterator[pa.RecordBatch], names: tuple[str, ...]) -> Iterator[pa.Table]:
+    """Sorted batches as one table for each value of the named columns."""
+    held: list[pa.RecordBatch] = []
+    for batch in batches:
+        if not len(batch):
+            continue
+        keys = [np.asarray(batch.column(c).to_numpy(zero_copy_only=False)) for c in names]
+        head = np.flatnonzero(K.run_starts(*keys))
+        if held and all(held[-1].column(c)[-1].as_py() == batch.column(c)[0].as_py() for c in names):
+            head = head[1:]
+        at = 0
+        for h in head.tolist():
+            if h > at:
+                held.append(batch.slice(at, h - at))
+            if held:
+                yield pa.Table.from_batches(held)
+            held, at = [], h
+        held.append(batch.slice(at))
+    if held:
+        yield pa.Table.from_batches(held)
+
+
+def agreements(x: np.ndarray, y: np.ndarray) -> np.ndarray:
+    """Number of equal coordinates of each sketch of x with each of y."""
+    out = np.zeros((len(x), len(y)), np.uint8)
+    for k in range(x.shape[1]):
+        out += x[:, k, None] == y[None, :, k]
+    return out
+
+
+def _across(percent: int):
+    """Pairs of a block pair from different components whose sketches and sizes allow a link."""
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for t in _runs_of(batches, ("key", "p_owner", "p_part", "q_owner", "q_part")):
+            side, cid, low, n = (t.column(c).to_numpy() for c in ("side", "cid", "low", "n"))
+            sketch = K.unpacked(t.column("sketch"), np.uint8).reshape(len(t), SIZE)
+            a = np.flatnonzero(side == 0)
+            b = np.flatnonzero(side == 1)
+            b = b if len(b) else a
+            for lo in range(0, len(a), BLOCK):
+                mine = a[lo:lo + BLOCK]
+                ok = low[mine, None] != low[None, b]
+                if b is a:
+                    ok &= mine[:, None] > b[None, :]
+                ok &= (100 * n[mine, None] >= percent * n[None, b]) & (100 * n[None, b] >= percent * n[mine, None])
+                if ok.any():
+                    i, j = np.nonzero(ok & (agreements(sketch[mine], sketch[b]) >= AGREE))
+                    x, y = cid[mine[i]], cid[b[j]]
+                    yield pa.RecordBatch.from_pydict({"x": pa.array(np.maximum(x, y)), "y": pa.array(np.minimum(x, y))})
+
+    return run
+
+
+def across(shared: DataFrame, low: DataFrame, classes: DataFrame, percent: int, block: int = BLOCK) -> DataFrame:
+    """Pairs (x, y), x > y, of classes of one bucket and two components that may reach the threshold, each once."""
+    cells = open_blocks(shared, low, block).join(classes.select("cid", F.col("n_shingles").alias("n"), "sketch"), "cid")
+    key = ["key", "p_owner", "p_part", "q_owner", "q_part"]
+    flat = cells.select("key", *(F.col(f"{b}.{c}").alias(f"{b}_{c}") for b in "pq" for c in ("owner", "part")), "side", "cid", "low", "n", "sketch")
+    return flat.repartition(*key).sortWithinPartitions(*key).mapInArrow(_across(percent), "x bigint, y bigint").distinct()
+
+
+def _meet(percent: int):
+    """Pairs of a group that are links; the group's sets come along, each once."""
+    def run(key, pairs: pa.Table, sets: pa.Table) -> pa.Table:
+        out = pa.table({"x": pa.array([], pa.int64()), "y": pa.array([], pa.int64())})
+        if not len(pairs) or not len(sets):
+            return out
+        ids = sets.column("cid").to_numpy()
+        order = np.argsort(ids)
+        n = K.lengths(sets.column("grams"), 8)
+        at = np.append(0, np.cumsum(n))
+        code = np.unique(K.unpacked(sets.column("grams"), np.uint64), return_inverse=True)[1]
+        x, y = (order[np.searchsorted(ids[order], pairs.column(c).to_numpy())] for c in "xy")
+        by = np.argsort(x, kind="stable")
+        x, y = x[by], y[by]
+        keep = np.zeros(len(x), bool)
+        mark = np.zeros(int(code.max()) + 1 if len(code) else 1, bool)
+        head = np.flatnonzero(K.run_starts(x))
+        for lo, hi in zip(head.tolist(), np.append(head[1:], len(x)).tolist()):
+            own = code[at[x[lo]]:at[x[lo] + 1]]
+            mark[own] = True
+            size = n[y[lo:hi]]
+            first = np.cumsum(size) - size
+            cell = np.arange(size.sum()) - np.repeat(first, size) + np.repeat(at[y[lo:hi]], size)
+            both = np.add.reduceat(mark[code[cell]].astype(np.int64), first)
+            keep[lo:hi] = 100 * both >= percent * (len(own) + size - both)
+            mark[own] = False
+        return pa.table({"x": pa.array(ids[x[keep]]), "y": pa.array(ids[y[keep]])})
+
+    return run
+
+
+def linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
+    """The pairs (x, y) whose full sets reach the threshold. Classes are dealt to groups, relatives together, so that a set
+    travels once for each pair of groups and not for each pair; a group holds about GROUP_BYTES of sets."""
+    ends = pairs.select(F.col("x").alias("cid"), "y").unionByName(pairs.select(F.col("y").alias("cid"), "y"))
+    kin = ends.groupBy("cid").agg(F.min("y").alias("kin"))
+    sized = sets.select("cid", F.octet_length("grams").alias("b")).join(kin, "cid")
+    by_kin = sized.groupBy("kin").agg(F.sum("b").alias("b"), F.count("*").alias("n"))
+    # A family over the size or over 1,024 classes is dealt to parts of its own; small ones share a group.
+    dealt = kin.join(by_kin.withColumn("parts", F.ceil(F.greatest(F.col("b") / GROUP_BYTES, F.col("n") / 1024))), "kin")
+    part = F.pmod(F.xxhash64("cid"), F.col("parts"))
+    total, count = by_kin.agg(F.coalesce(F.sum("b"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
+    groups = max(1, int(total // GROUP_BYTES), int(count // 4096))
+    where = plans.cut(dealt.select("cid", F.when(F.col("parts") > 1, F.xxhash64("kin", part)).otherwise(F.pmod(F.xxhash64("kin"), F.lit(groups))).alias("g")))
+    x, y = (where.select(F.col("cid").alias(c), F.col("g").alias(f"g{c}")) for c in "xy")
+    # An unordered pair of groups: either order of its ends is the same group.
+    cells = plans.cut(pairs.join(x, "x").join(y, "y").select("x", "y", F.least("gx", "gy").alias("g"), F.greatest("gx", "gy").alias("h")))
+    need = cells.select(F.col("g").alias("u"), F.col("h").alias("v"), F.explode(F.array("x", "y")).alias("cid")).distinct().join(sets.select("cid", "grams"), "cid")
+    return cells.groupBy("g", "h").cogroup(need.groupBy("u", "v")).applyInArrow(_meet(percent), "x bigint, y bigint")
+
+
 def _roots(parents: DataFrame) -> DataFrame:
     """Root of each node of a forest of rows (id, low), low < id, one row an id: pointers double until none moves."""
     now = parents
@@ -307,44 +398,55 @@ def components(edges: DataFrame) -> DataFrame:
 
 def describe(docs: DataFrame, width: int, lower: bool = True) -> DataFrame:
     base = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), plans.ordered_id().alias("_k"), F.col("text").cast("string").alias("text"))
-    return base.mapInArrow(_describe(width, lower), "doc_id bigint, _k bigint, n_shingles bigint, set_a bigint, set_b bigint, bands array<bigint>")
+    return base.mapInArrow(_describe(width, lower), "doc_id bigint, _k bigint, n_shingles bigint, set_a bigint, set_b bigint, sketch binary, bands array<bigint>")
 
 
-def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: bool = True, neighbours: int = NEIGHBOURS) -> DataFrame:
+def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: bool = True, neighbours: int = NEIGHBOURS, block: int = BLOCK) -> DataFrame:
     """Rows doc_id, n_shingles, component_id (smallest id reachable over links of at least `percent`), kept."""
     rows = plans.cut(describe(docs, width, lower))
-    classes = rows.where("n_shingles > 0").groupBy("set_a", "set_b").agg(F.min("_k").alias("rep"), F.first("bands").alias("bands"))
-    pairs = plans.cut(candidates(classes.select("rep", "bands"), neighbours))
-    wanted = plans.cut(pairs.select(F.col("x").alias("id")).unionByName(pairs.select(F.col("y").alias("id"))).distinct())
+    full = rows.where("n_shingles > 0")
+    classes = full.groupBy("set_a", "set_b").agg(F.min("_k").alias("rep"), F.first("n_shingles").alias("n_shingles"), F.first("sketch").alias("sketch"), F.first("bands").alias("bands"))
+    classes = plans.cut(classes.withColumn("cid", F.monotonically_increasing_id()))  # the checkpoint keeps the numbers
+    shared = plans.cut(buckets(classes.select("cid", "bands")))
+    pairs = plans.cut(candidates(shared, neighbours))
+    wanted = classes.select("cid", "rep", "set_a", "set_b").join(shared.select("cid").distinct(), "cid", "left_semi")
     size, words = _bitmap(wanted)
     bits = docs.sparkSession.sparkContext.broadcast(words)
-    texts = docs.select(plans.ordered_id().alias("id"), F.col("text").cast("string").alias("text"))
-    sets = texts.withColumn("bit", F.pmod(F.xxhash64("id"), F.lit(size))).mapInArrow(_sets(width, lower, bits), "id bigint, grams binary")
-    # Rows that repeat an id and differ: any one stands for the id's class, as its representative does.
-    sets = plans.cut(sets.join(wanted, "id", "left_semi").groupBy("id").agg(F.first("grams").alias("grams")))
+    texts = docs.select(plans.ordered_id().alias("rep"), F.col("text").cast("string").alias("text"))
+    sets = texts.withColumn("bit", F.pmod(F.xxhash64("rep"), F.lit(size))).mapInArrow(_sets(width, lower, bits), "rep bigint, set_a bigint, set_b bigint, grams binary")
+    sets = plans.cut(sets.join(wanted, ["rep", "set_a", "set_b"]).groupBy("cid").agg(F.first("grams").alias("grams")))
 
     def verified(some: DataFrame) -> DataFrame:
-        full = some.select("x", "y").join(sets.select(F.col("id").alias("y"), F.col("grams").alias("y_grams")), "y").join(sets.select(F.col("id").alias("x"), F.col("grams").alias("x_grams")), "x")
-        return plans.cut(full.select("x", "y", "x_grams", "y_grams").mapInArrow(_verify(percent), "x bigint, y bigint"))
+        both = some.select("x", "y").join(sets.select(F.col("cid").alias("y"), F.col("grams").alias("y_grams")), "y").join(sets.select(F.col("cid").alias("x"), F.col("grams").alias("x_grams")), "x")
+        return plans.cut(both.select("x", "y", "x_grams", "y_grams").mapInArrow(_verify(percent), "x bigint, y bigint"))
 
     best = plans.cut(pairs.groupBy("x").agg(F.max(F.struct("n", "y")).alias("b")).select("x", F.col("b.y").alias("y")))
-    links = verified(best)
-    low = components(links)
+    low = components(plans.cut(verified(best).unionByName(_same_id(full, classes))))
     # Of the pairs that are left, only those between two components matter.
     left, right = (low.select(F.col("id").alias(c), F.col("low").alias(f"_{c}")) for c in "xy")
     rest = pairs.select("x", "y").join(best, ["x", "y"], "left_anti").join(left, "x", "left").join(right, "y", "left")
     more = verified(rest.where(F.coalesce("_x", "x") != F.coalesce("_y", "y")).select("x", "y"))
     if not more.isEmpty():
         low = _merged(low, components(_relabelled(more, low)))
-    left_open = plans.cut(unsettled(classes, low))
-    if not left_open.isEmpty():
-        more = verified(between(sets.join(left_open, "id"), percent))
+    last = plans.cut(across(shared, low, classes, percent, block))
+    if not last.isEmpty():
+        more = plans.cut(linked(last, sets, percent))
         if not more.isEmpty():
             low = _merged(low, components(_relabelled(more, low)))
-    named = classes.select("set_a", "set_b", "rep").join(low, F.col("rep") == F.col("id"), "left").select("set_a", "set_b", F.coalesce("low", "rep").alias("low"))
-    out = rows.drop("bands").join(named, ["set_a", "set_b"], "left")
-    low = F.when(F.col("n_shingles") > 0, F.col("low")).otherwise(F.col("_k"))
-    return out.select("doc_id", "n_shingles", F.when(low == plans.LOWEST, None).otherwise(low).alias("component_id"), (low == F.col("_k")).alias("kept"))
+    named = _labelled(classes.select("cid", "set_a", "set_b", "rep"), low)
+    least = named.groupBy("low").agg(F.min("rep").alias("least"))
+    named = named.join(least, "low").select("set_a", "set_b", "least")
+    out = rows.select("doc_id", "_k", "n_shingles", "set_a", "set_b").join(named, ["set_a", "set_b"], "left")
+    least = F.when(F.col("n_shingles") > 0, F.col("least")).otherwise(F.col("_k"))
+    return out.select("doc_id", "n_shingles", F.when(least == plans.LOWEST, None).otherwise(least).alias("component_id"), (least == F.col("_k")).alias("kept"))
+
+
+def _same_id(rows: DataFrame, classes: DataFrame) -> DataFrame:
+    """Links (x, y), x > y, between the classes of rows that repeat an id with different texts."""
+    twice = rows.groupBy("_k").agg(F.min("set_a").alias("a"), F.max("set_a").alias("b")).where("a < b").select("_k")
+    ends = rows.select("_k", "set_a", "set_b").join(twice, "_k", "left_semi").join(classes.select("cid", "set_a", "set_b"), ["set_a", "set_b"])
+    first = ends.groupBy("_k").agg(F.min("cid").alias("y"))
+    return ends.join(first, "_k").where("cid > y").select(F.col("cid").alias("x"), "y").distinct()
 
 
 #: The contract's result over pairs that share a shingle; quick enough for small tables.

@@ -170,6 +170,45 @@ def test_registered_sql(spark, sf):
     same_as_sql(nearsketch.near_duplicates(docs, 4), nearsketch.ORACLE, documents=docs.toPandas())
 
 
+def test_near_duplicates_of_repeated_ids(spark):
+    """Rows that repeat an id with different texts are one document with two texts; neither text's links are lost."""
+    a, b = ([f"{c}{k}" for k in range(60)] for c in "ab")
+    near = lambda words: [*words[:-1], "z"]
+    rows = [(7, a), (7, b), (9, near(a)), (10, near(b)), (3, near(near(b)[:-2] + ["y", "z"])), (12, [f"c{k}" for k in range(60)])]
+    for parts in (1, 8):
+        docs = spark.createDataFrame([(d, " ".join(w)) for d, w in rows], "doc_id bigint, text string").repartition(parts)
+        got = {(r.doc_id, r.component_id) for r in nearsketch.near_duplicates(docs, 4).collect()}
+        assert got == {(7, 3), (9, 3), (10, 3), (3, 3), (12, 12)}
+
+
+def test_blocks_compare_every_pair_of_an_open_bucket(spark):
+    """Star and neighbours off: what they leave open is found block by block, for any number of partitions and blocks."""
+    rng = np.random.default_rng(5)
+    texts = []
+    for n in range(160):
+        words = [f"t{k}" for k in range(120)]
+        for k in rng.choice(120, int(rng.integers(2, 9)), replace=False):
+            words[k] = f"n{n}_{k}" if n % 3 else f"m{n // 6}_{k}"
+        texts.append((n, " ".join(words)))
+    want = brute_components(texts, 3, 80)
+    assert 1 < len({c for _, c in want.values()}) < 160
+    docs = spark.createDataFrame(texts, "doc_id bigint, text string")
+    for parts, block in ((1, 512), (8, 16), (64, 5)):
+        found = nearsketch.near_duplicates(docs.repartition(parts), 3, neighbours=0, block=block)
+        assert {r.doc_id: (r.n_shingles, r.component_id) for r in found.collect()} == want
+
+
+def test_agreements_and_links_equal_brute_force(spark):
+    rng = np.random.default_rng(2)
+    x, y = rng.integers(0, 3, (5, 128), dtype=np.uint8), rng.integers(0, 3, (7, 128), dtype=np.uint8)
+    assert (nearsketch.agreements(x, y) == (x[:, None] == y[None]).sum(axis=2)).all()
+    sets = [np.unique(rng.integers(0, 60, rng.integers(20, 60), dtype=np.uint64)) for _ in range(40)]
+    frame = spark.createDataFrame([(k, s.tobytes()) for k, s in enumerate(sets)], "cid bigint, grams binary")
+    pairs = [(i, j) for i in range(40) for j in range(i)]
+    got = {(r.x, r.y) for r in nearsketch.linked(spark.createDataFrame(pairs, "x bigint, y bigint"), frame, 50).collect()}
+    assert got == {(i, j) for i, j in pairs if 2 * len(np.intersect1d(sets[i], sets[j])) >= len(np.union1d(sets[i], sets[j]))}
+
+
 def test_components_equal_union_find(spark):
     rng = np.random.default_rng(3)
     for n, m in ((30, 20), (60, 60), (40, 0)):
