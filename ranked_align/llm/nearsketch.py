@@ -13,12 +13,15 @@ never meet. Two passes find the links between classes that share a band:
    of g classes gives g pairs) and to its next NEIGHBOURS classes in the order of the following bands.
    Pairs are verified on full shingle sets, first each class with the one that it shares most bands
    with, then the pairs whose ends are not connected yet.
-2. Every bucket of more than two classes that still holds two components is compared whole, block
-   against block, components against each other: pairs whose sketches agree in AGREE coordinates of
-   128 (a pair at 0.8 stays under that with probability < 1e-9) and whose sizes allow the threshold
-   are verified on full sets. So a bucket of any size ends with all its pairs verified, connected or
-   excluded by their sketches, and the result does not depend on the number of partitions. Blocks hold
-   BLOCK classes of small components, or BLOCK classes of one large one, which is not compared with itself.
+2. Buckets of more than two classes that still hold two components are compared whole. Their classes
+   are dealt to families (what shares buckets) and blocks of BLOCK classes; for every pair of blocks that
+   some open bucket joins, one task compares the components of the two with each other: pairs whose
+   sketches agree in AGREE coordinates of 128 (a pair at 0.8 stays under that with probability < 1e-9)
+   and whose sizes allow the threshold are verified on full sets in the task, which puts out one link
+   for two components and never the pairs. So a bucket of any size ends with all its pairs verified,
+   connected or excluded by their sketches, and the result does not depend on the number of partitions.
+   Blocks of one large component are not compared with each other, so work follows the pairs between
+   components, not the size of a group of copies.
 
 Components are found by hooking and pointer doubling, with checkpoints. Only texts that occur in
 pairs are shingled again; a bitmap of their ids, of at most FILTER_BITS bits, lets the scan pass over
@@ -43,7 +46,7 @@ from ranked_align.llm import kernel as K
 from ranked_align.llm import plans
 
 SIZE, ROWS, NEIGHBOURS = 128, 4, 3
-AGREE, BLOCK, GROUP_BYTES = 74, 512, 4 << 20
+AGREE, BLOCK, BLOCK_BYTES = 74, 512, 8 << 20
 FILTER_BITS = 1 << 24
 SLICE = 2 << 20
 
@@ -222,26 +225,41 @@ def _labelled(cells: DataFrame, low: DataFrame) -> DataFrame:
     return cells.join(low.select(F.col("id").alias("cid"), "low"), "cid", "left").withColumn("low", F.coalesce("low", "cid"))
 
 
-def open_blocks(shared: DataFrame, low: DataFrame, block: int = BLOCK) -> DataFrame:
-    """Cells (key, p, q, side, cid, low) of every block pair of the buckets that hold two components and more than two classes.
+def open_cells(shared: DataFrame, low: DataFrame) -> DataFrame:
+    """Cells (key, cid, low) of the buckets that hold more than two classes and two components."""
+    cells = _labelled(shared.select("key", "cid"), low)
+    open_ = cells.groupBy("key").agg(F.count("*").alias("n"), F.min("low").alias("a"), F.max("low").alias("b")).where("n > 2 and a < b").select("key")
+    return plans.cut(cells.join(open_, "key", "left_semi"))
+
+
+def families(cells: DataFrame, hops: int = 2) -> DataFrame:
+    """(cid, fam): the smallest class within `hops` open buckets, so that classes which share buckets mostly share a family."""
+    fam = cells.select("cid", "key", F.col("cid").alias("fam"))
+    for _ in range(hops):
+        at = fam.groupBy("key").agg(F.min("fam").alias("fam"))
+        best = plans.cut(cells.select("cid", "key").join(at, "key").groupBy("cid").agg(F.min("fam").alias("fam")))
+        fam = cells.select("cid", "key").join(best, "cid")
+    return best
 
-    A block is (owner, part): `block` classes of the large component `owner`, or of small ones together (owner: the least BIGINT).
+
+def block_pairs(cells: DataFrame, classes: DataFrame, block: int = BLOCK) -> DataFrame:
+    """Rows (p, q, side, cid, low): the classes of each pair of blocks that some open bucket joins.
+
+    A block is (fam, owner, part): about `block` classes or BLOCK_BYTES of sets of a family, of its large component `owner` or of
+    its small ones together (owner: the least BIGINT). Blocks of one large component are not paired.
     """
-    cells = _labelled(shared.select("key", "cid"), low)
-    each = cells.groupBy("key", "low").agg(F.count("*").alias("c"))
-    small = F.col("c") <= block
-    whole = each.groupBy("key").agg(F.sum("c").alias("n"), F.count("*").alias("k"), F.sum(F.when(small, F.col("c"))).alias("few")).where("n > 2 and k > 1")
-    named = plans.cut(each.join(whole.select("key", "few"), "key").select(
-        "key", "low", F.when(small, F.lit(plans.LOWEST)).otherwise(F.col("low")).alias("owner"),
-        F.ceil(F.when(small, F.col("few")).otherwise(F.col("c")) / block).cast("int").alias("parts"),
-    ))
-    part = F.pmod(F.xxhash64(F.when(F.col("owner") == plans.LOWEST, F.col("low")).otherwise(F.col("cid"))), F.col("parts")).cast("int")
-    cells = cells.join(named, ["key", "low"]).select("key", "cid", "low", F.struct("owner", part.alias("part")).alias("block"))
-    blocks = named.select("key", "owner", "parts").distinct().select("key", F.explode(F.transform(F.sequence(F.lit(0), F.col("parts") - 1), lambda k: F.struct("owner", k.alias("part")))).alias("block"))
-    p, q = blocks.withColumnRenamed("block", "p"), blocks.withColumnRenamed("block", "q")
-    both = p.join(q, "key").where((F.col("p") <= F.col("q")) & ((F.col("p.owner") != F.col("q.owner")) | (F.col("p.owner") == plans.LOWEST)))
-    sides = both.select("key", F.col("p").alias("block"), "p", "q", F.lit(0).alias("side")).unionByName(both.where("p <> q").select("key", F.col("q").alias("block"), "p", "q", F.lit(1).alias("side")))
-    return cells.join(sides, ["key", "block"]).select("key", "p", "q", "side", "cid", "low")
+    own = plans.cut(cells.select("cid", "low").distinct().join(families(cells), "cid").join(classes.select("cid", (8 * F.col("n_shingles")).alias("b")), "cid"))
+    each = own.groupBy("fam", "low").agg(F.count("*").alias("c"), F.sum("b").alias("b"))
+    owner = F.when(F.col("c") <= block, F.lit(plans.LOWEST)).otherwise(F.col("low"))
+    parts = each.withColumn("owner", owner).groupBy("fam", "owner").agg(F.ceil(F.greatest(F.sum("c") / block, F.sum("b") / BLOCK_BYTES)).cast("int").alias("parts"))
+    named = each.select("fam", "low", owner.alias("owner")).join(parts, ["fam", "owner"])
+    part = F.pmod(F.xxhash64(F.when((F.col("owner") == plans.LOWEST) & (F.col("parts") == 1), F.lit(0)).otherwise(F.col("cid"))), F.col("parts")).cast("int")
+    placed = plans.cut(own.join(named, ["fam", "low"]).select("cid", F.struct("fam", "owner", part.alias("part")).alias("block")))
+    cells = cells.join(placed, "cid").select("key", "cid", "low", "block")
+    met = cells.select("key", F.col("block").alias("other")).distinct()
+    both = cells.join(met, "key").where((F.col("block.owner") != F.col("other.owner")) | (F.col("block.owner") == plans.LOWEST))
+    p, q = F.least("block", "other"), F.greatest("block", "other")
+    return both.select(p.alias("p"), q.alias("q"), F.when(F.col("block") == p, 0).otherwise(1).alias("side"), "cid", "low").distinct()
 
 
 def _runs_of(batches: Iterator[pa.RecordBatch], names: tuple[str, ...]) -> Iterator[pa.Table]:
@@ -274,14 +292,32 @@ def agreements(x: np.ndarray, y: np.ndarray) -> np.ndarray:
     return out
 
 
+def _meets(percent: int, x: list, y: list, sets: list[np.ndarray], top: int) -> np.ndarray:
+    """Which pairs of places (x, y), sorted by x, of sets of numbers under `top` reach the threshold."""
+    keep = np.zeros(len(x), bool)
+    mark = np.zeros(top, bool)
+    n = np.array([len(g) for g in sets])
+    head = np.flatnonzero(K.run_starts(x))
+    for lo, hi in zip(head.tolist(), np.append(head[1:], len(x)).tolist()):
+        own, others = sets[x[lo]], y[lo:hi]
+        mark[own] = True
+        size = n[others]
+        both = np.add.reduceat(mark[np.concatenate([sets[k] for k in others])].astype(np.int64), np.cumsum(size) - size)
+        keep[lo:hi] = 100 * both >= percent * (len(own) + size - both)
+        mark[own] = False
+    return keep
+
+
 def _across(percent: int):
-    """Pairs of a block pair from different components whose sketches and sizes allow a link."""
+    """Links between the components of a block pair, one for each two components: sketches and sizes first, then the full sets."""
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for t in _runs_of(batches, ("key", "p_owner", "p_part", "q_owner", "q_part")):
-            side, cid, low, n = (t.column(c).to_numpy() for c in ("side", "cid", "low", "n"))
+        for t in _runs_of(batches, ("g",)):
+            side, cid, low = (t.column(c).to_numpy() for c in ("side", "cid", "low"))
+            n = np.asarray(K.lengths(t.column("grams"), 8))
             sketch = K.unpacked(t.column("sketch"), np.uint8).reshape(len(t), SIZE)
-            a = np.flatnonzero(side == 0)
-            b = np.flatnonzero(side == 1)
+            code = np.unique(K.unpacked(t.column("grams"), np.uint64), return_inverse=True)[1]
+            sets = np.split(code, np.cumsum(n)[:-1])
+            a, b = np.flatnonzero(side == 0), np.flatnonzero(side == 1)
             b = b if len(b) else a
             for lo in range(0, len(a), BLOCK):
                 mine = a[lo:lo + BLOCK]
@@ -289,71 +325,25 @@ def _across(percent: int):
                 if b is a:
                     ok &= mine[:, None] > b[None, :]
                 ok &= (100 * n[mine, None] >= percent * n[None, b]) & (100 * n[None, b] >= percent * n[mine, None])
-                if ok.any():
-                    i, j = np.nonzero(ok & (agreements(sketch[mine], sketch[b]) >= AGREE))
-                    x, y = cid[mine[i]], cid[b[j]]
+                if not ok.any():
+                    continue
+                i, j = np.nonzero(ok & (agreements(sketch[mine], sketch[b]) >= AGREE))
+                x, y = mine[i], b[j]
+                keep = _meets(percent, x, y, sets, int(code.max()) + 1) if len(x) else np.zeros(0, bool)
+                if keep.any():
+                    x, y = x[keep], y[keep]
+                    one = np.unique(np.stack([np.minimum(low[x], low[y]), np.maximum(low[x], low[y])]), axis=1, return_index=True)[1]
+                    x, y = cid[x[one]], cid[y[one]]
                     yield pa.RecordBatch.from_pydict({"x": pa.array(np.maximum(x, y)), "y": pa.array(np.minimum(x, y))})
 
     return run
 
 
-def across(shared: DataFrame, low: DataFrame, classes: DataFrame, percent: int, block: int = BLOCK) -> DataFrame:
-    """Pairs (x, y), x > y, of classes of one bucket and two components that may reach the threshold, each once."""
-    cells = open_blocks(shared, low, block).join(classes.select("cid", F.col("n_shingles").alias("n"), "sketch"), "cid")
-    key = ["key", "p_owner", "p_part", "q_owner", "q_part"]
-    flat = cells.select("key", *(F.col(f"{b}.{c}").alias(f"{b}_{c}") for b in "pq" for c in ("owner", "part")), "side", "cid", "low", "n", "sketch")
-    return flat.repartition(*key).sortWithinPartitions(*key).mapInArrow(_across(percent), "x bigint, y bigint").distinct()
-
-
-def _meet(percent: int):
-    """Pairs of a group that are links; the group's sets come along, each once."""
-    def run(key, pairs: pa.Table, sets: pa.Table) -> pa.Table:
-        out = pa.table({"x": pa.array([], pa.int64()), "y": pa.array([], pa.int64())})
-        if not len(pairs) or not len(sets):
-            return out
-        ids = sets.column("cid").to_numpy()
-        order = np.argsort(ids)
-        n = K.lengths(sets.column("grams"), 8)
-        at = np.append(0, np.cumsum(n))
-        code = np.unique(K.unpacked(sets.column("grams"), np.uint64), return_inverse=True)[1]
-        x, y = (order[np.searchsorted(ids[order], pairs.column(c).to_numpy())] for c in "xy")
-        by = np.argsort(x, kind="stable")
-        x, y = x[by], y[by]
-        keep = np.zeros(len(x), bool)
-        mark = np.zeros(int(code.max()) + 1 if len(code) else 1, bool)
-        head = np.flatnonzero(K.run_starts(x))
-        for lo, hi in zip(head.tolist(), np.append(head[1:], len(x)).tolist()):
-            own = code[at[x[lo]]:at[x[lo] + 1]]
-            mark[own] = True
-            size = n[y[lo:hi]]
-            first = np.cumsum(size) - size
-            cell = np.arange(size.sum()) - np.repeat(first, size) + np.repeat(at[y[lo:hi]], size)
-            both = np.add.reduceat(mark[code[cell]].astype(np.int64), first)
-            keep[lo:hi] = 100 * both >= percent * (len(own) + size - both)
-            mark[own] = False
-        return pa.table({"x": pa.array(ids[x[keep]]), "y": pa.array(ids[y[keep]])})
-
-    return run
-
-
-def linked(pairs: DataFrame, sets: DataFrame, percent: int) -> DataFrame:
-    """The pairs (x, y) whose full sets reach the threshold. Classes are dealt to groups, relatives together, so that a set
-    travels once for each pair of groups and not for each pair; a group holds about GROUP_BYTES of sets."""
-    ends = pairs.select(F.col("x").alias("cid"), "y").unionByName(pairs.select(F.col("y").alias("cid"), "y"))
-    kin = ends.groupBy("cid").agg(F.min("y").alias("kin"))
-    sized = sets.select("cid", F.octet_length("grams").alias("b")).join(kin, "cid")
-    by_kin = sized.groupBy("kin").agg(F.sum("b").alias("b"), F.count("*").alias("n"))
-    # A family over the size or over 1,024 classes is dealt to parts of its own; small ones share a group.
-    dealt = kin.join(by_kin.withColumn("parts", F.ceil(F.greatest(F.col("b") / GROUP_BYTES, F.col("n") / 1024))), "kin")
-    part = F.pmod(F.xxhash64("cid"), F.col("parts"))
-    total, count = by_kin.agg(F.coalesce(F.sum("b"), F.lit(0)), F.coalesce(F.sum("n"), F.lit(0))).first()
-    groups = max(1, int(total // GROUP_BYTES), int(count // 4096))
-    where = plans.cut(dealt.select("cid", F.when(F.col("parts") > 1, F.xxhash64("kin", part)).otherwise(F.pmod(F.xxhash64("kin"), F.lit(groups))).alias("g")))
-    x, y = (where.select(F.col("cid").alias(c), F.col("g").alias(f"g{c}")) for c in "xy")
-    # An unordered pair of groups: either order of its ends is the same group.
-    cells = plans.cut(pairs.join(x, "x").join(y, "y").select("x", "y", F.least("gx", "gy").alias("g"), F.greatest("gx", "gy").alias("h")))
-    need = cells.select(F.col("g").alias("u"), F.col("h").alias("v"), F.explode(F.array("x", "y")).alias("cid")).distinct().join(sets.select("cid", "grams"), "cid")
-    return cells.groupBy("g", "h").cogroup(need.groupBy("u", "v")).applyInArrow(_meet(percent), "x bigint, y bigint")
+def across(cells: DataFrame, classes: DataFrame, sets: DataFrame, percent: int, block: int = BLOCK) -> DataFrame:
+    """Links (x, y), x > y, between the components of open buckets: no two components that a link joins inside a bucket stay apart."""
+    whole = classes.select("cid", "sketch").join(sets, "cid")
+    rows = block_pairs(cells, classes, block).select(F.xxhash64("p", "q").alias("g"), "side", "cid", "low").join(whole, "cid")
+    return rows.repartition("g").sortWithinPartitions("g").mapInArrow(_across(percent), "x bigint, y bigint")
 
 
 def _roots(parents: DataFrame) -> DataFrame:
@@ -428,9 +418,9 @@ def near_duplicates(docs: DataFrame, width: int = 5, percent: int = 80, lower: b
     more = verified(rest.where(F.coalesce("_x", "x") != F.coalesce("_y", "y")).select("x", "y"))
     if not more.isEmpty():
         low = _merged(low, components(_relabelled(more, low)))
-    last = plans.cut(across(shared, low, classes, percent, block))
-    if not last.isEmpty():
-        more = plans.cut(linked(last, sets, percent))
+    left_open = open_cells(shared, low)
+    if not left_open.isEmpty():
+        more = plans.cut(across(left_open, classes, sets, percent, block))
         if not more.isEmpty():
             low = _merged(low, components(_relabelled(more, low)))
     named = _labelled(classes.select("cid", "set_a", "set_b", "rep"), low)

@@ -198,15 +198,14 @@ def test_blocks_compare_every_pair_of_an_open_bucket(spark):
         assert {r.doc_id: (r.n_shingles, r.component_id) for r in found.collect()} == want
 
 
-def test_agreements_and_links_equal_brute_force(spark):
+def test_agreements_and_links_equal_brute_force():
     rng = np.random.default_rng(2)
     x, y = rng.integers(0, 3, (5, 128), dtype=np.uint8), rng.integers(0, 3, (7, 128), dtype=np.uint8)
     assert (nearsketch.agreements(x, y) == (x[:, None] == y[None]).sum(axis=2)).all()
-    sets = [np.unique(rng.integers(0, 60, rng.integers(20, 60), dtype=np.uint64)) for _ in range(40)]
-    frame = spark.createDataFrame([(k, s.tobytes()) for k, s in enumerate(sets)], "cid bigint, grams binary")
-    pairs = [(i, j) for i in range(40) for j in range(i)]
-    got = {(r.x, r.y) for r in nearsketch.linked(spark.createDataFrame(pairs, "x bigint, y bigint"), frame, 50).collect()}
-    assert got == {(i, j) for i, j in pairs if 2 * len(np.intersect1d(sets[i], sets[j])) >= len(np.union1d(sets[i], sets[j]))}
+    sets = [np.unique(rng.integers(0, 60, rng.integers(20, 60))) for _ in range(40)]
+    i, j = np.array([(i, j) for i in range(40) for j in range(i)]).T
+    want = [2 * len(np.intersect1d(sets[a], sets[b])) >= len(np.union1d(sets[a], sets[b])) for a, b in zip(i, j)]
+    assert nearsketch._meets(50, i, j, sets, 60).tolist() == want
 
 
 def test_components_equal_union_find(spark):
