@@ -13,7 +13,7 @@ from ranked_align.session import ship
 
 
 def identify_language(spark: SparkSession, docs: DataFrame, sf_dir: str) -> DataFrame:
-    """Documents without a letter or of no clear language go."""
+    """Documents without a letter go, and those long enough to be judged that no learned language claims."""
     ship(spark)
     return language.known(docs, language.train(docs))
 

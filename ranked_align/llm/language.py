@@ -7,9 +7,15 @@ regression is fitted for each language against the rest. The kernel is linear in
 landmarks, whitening and regression multiply out to one matrix (SPACE x languages), and a batch of
 texts is scored by one product of its sparse presence matrix with that matrix.
 
-The model is fitted on a bounded sample: at most PER_LANG rows of a language and SAMPLE rows in all,
-of at most SAMPLE_CHARS code points, for the MAX_LANGS most frequent languages, taken by the hash of
-the id. Scoring covers every row and whole texts.
+The regressions have no intercept but start from "no" (-1): a text that shares nothing with a
+language's landmarks gets -1 from it, however many languages there are. So the best value says
+whether any language is clear: a text of at least ENOUGH n-grams whose best value is under CLEAR
+(gibberish, or a language that was not learned) is rejected by known(); shorter texts cannot be judged.
+
+The model is fitted on a bounded sample: PER_LANG rows of a language (fewer if there are so many
+languages that they pass SAMPLE, but LEAST_ROWS at least), taken by the hash of the id, rows of at most
+SAMPLE_CHARS code points first and LONG_ROWS longer ones at most. Every lang value is learned.
+Scoring covers every row and whole texts.
 
 Defined cases: null text or no letter: `und`, score 0; no learnable row at all: `und`, score 0 for
 all; null ids are held out (never learned from); one language only: it is always predicted; ties go
@@ -18,6 +24,7 @@ to the language that sorts first; repeated rows get the same answer; other colum
 
 from __future__ import annotations
 
+import json
 from collections.abc import Iterator
 
 import numpy as np
@@ -30,9 +37,10 @@ from ranked_align.llm import kernel as K
 
 ORDER, BITS = 4, 16
 SPACE = 1 << BITS
-MAX_LANGS, PER_LANG, SAMPLE, SAMPLE_CHARS = 64, 300, 4000, 20_000
+PER_LANG, SAMPLE, LEAST_ROWS, SAMPLE_CHARS, LONG_ROWS = 300, 4000, 8, 20_000, 4
 LANDMARKS, RIDGE, SHARPNESS = 128, 1e-2, 4.0
-SLICE = 1 << 20
+CLEAR, ENOUGH = -0.25, 100
+SLICE, TOGETHER = 1 << 20, 16
 _LETTER = np.full(256, 0x20, np.uint8)
 _LETTER[97:123] = np.arange(97, 123)
 _LETTER[128:] = np.arange(128, 256)
@@ -75,26 +83,29 @@ def presence(buf: np.ndarray, off: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
 
 
 class Model:
-    """Languages, the SPACE x languages matrix and the offsets of the fitted regressions."""
+    """Languages and the SPACE x languages matrix of the fitted regressions."""
 
-    def __init__(self, langs: list[str], weights: np.ndarray, bias: np.ndarray):
-        self.langs, self.weights, self.bias = langs, weights, bias
+    def __init__(self, langs: list[str], weights: np.ndarray):
+        self.langs = langs
+        # A few languages together, so that memory does not grow with their number.
+        self.weights = [np.ascontiguousarray(weights[:, k:k + TOGETHER]) for k in range(0, len(langs), TOGETHER)]
 
     def decide(self, cell: np.ndarray, cut: np.ndarray) -> np.ndarray:
-        """Regression values, a row for each text."""
+        """Regression values, a row for each text: 1 is yes, -1 is no."""
         n = np.diff(cut)
         out = np.zeros((len(n), len(self.langs)), np.float32)
         full = np.flatnonzero(n > 0)
         if len(full):
-            out[full] = np.add.reduceat(self.weights[cell], cut[:-1][full], axis=0)
-        return out / np.sqrt(np.maximum(n, 1))[:, None] + self.bias
+            for k, w in enumerate(self.weights):
+                out[full, k * TOGETHER:(k + 1) * TOGETHER] = np.add.reduceat(w[cell], cut[:-1][full], axis=0)
+        return out / np.sqrt(np.maximum(n, 1))[:, None] - 1
 
 
 def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: float = RIDGE) -> Model:
     """Fit on labelled texts; the first texts of each language are its landmarks."""
     names = sorted(set(langs))
     if not names:
-        return Model([], np.zeros((SPACE, 0), np.float32), np.zeros(0))
+        return Model([], np.zeros((SPACE, 0), np.float32))
     label = np.array([names.index(x) for x in langs])
     cell, cut = presence(*K.text_view(pc.utf8_lower(pa.array(texts, pa.string()))))
     each = max(1, landmarks // len(names))
@@ -106,12 +117,11 @@ def fit(texts: list[str], langs: list[str], landmarks: int = LANDMARKS, ridge: f
     k_nm = np.stack([z[cell[cut[i]:cut[i + 1]]].sum(axis=0) * norm[i] for i in range(len(texts))]).astype(np.float64)
     value, vector = np.linalg.eigh(k_nm[chosen])
     white = vector * (1 / np.sqrt(np.maximum(value, 1e-8))) * (value > 1e-8) @ vector.T
-    phi = np.column_stack([k_nm @ white, np.ones(len(texts))])
-    target = np.where(label[:, None] == np.arange(len(names)), 1.0, -1.0)
+    phi = k_nm @ white
+    target = np.where(label[:, None] == np.arange(len(names)), 2.0, 0.0)
     penalty = ridge * len(texts) / max(1, len(chosen)) * np.eye(phi.shape[1])
-    penalty[-1, -1] = 1e-6
     w = np.linalg.solve(phi.T @ phi + penalty, phi.T @ target)
-    return Model(names, (z @ (white @ w[:-1])).astype(np.float32), w[-1])
+    return Model(names, (z @ (white @ w)).astype(np.float32))
 
 
 def held_out() -> Column:
@@ -119,19 +129,25 @@ def held_out() -> Column:
     return F.coalesce(F.pmod(F.crc32(F.col("doc_id").cast("string").cast("binary")), F.lit(5)) == 0, F.lit(True))
 
 
-def sample(docs: DataFrame, per_lang: int = PER_LANG, total: int = SAMPLE, max_langs: int = MAX_LANGS, chars: int = SAMPLE_CHARS) -> list:
-    """Labelled rows (text, lang) to learn from, at most `total`, the smallest id hashes of each language."""
-    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull() & (F.char_length("text") <= chars))
-    counts = rows.groupBy("lang").count().orderBy(F.desc("count"), "lang").limit(max_langs).collect()
+def sample(docs: DataFrame, per_lang: int = PER_LANG, total: int = SAMPLE, chars: int = SAMPLE_CHARS) -> list:
+    """Labelled rows (text, lang) to learn from: the smallest id hashes of every language, long texts last."""
+    rows = docs.select("doc_id", F.col("text").cast("string").alias("text"), F.col("lang").cast("string").alias("lang")).where(~held_out() & F.col("lang").isNotNull() & F.col("text").isNotNull())
+    rows = rows.withColumn("_long", F.char_length("text") > chars)
+    counts = rows.groupBy("lang").agg(F.count(F.when(~F.col("_long"), 1)).alias("short"), F.count("*").alias("n")).orderBy("lang").collect()
     if not counts:
         return []
-    each = max(1, min(per_lang, total // len(counts)))
+    each = max(LEAST_ROWS, min(per_lang, total // len(counts)))
     # A language's share is thinned by hash first, so that only about 4 * each of its rows are ranked.
-    share = F.create_map(*[F.lit(v) for r in counts for v in (r["lang"], min(1.0, 4.0 * each / r["count"] + 64.0 / r["count"]))])
+    thin = lambda n: min(1.0, (4.0 * each + 64.0) / n) if n else 0.0
+    few = lambda r: thin(max(1, (r["n"] - r["short"]) * each / (8 * LONG_ROWS))) if r["short"] < each else 0.0
+    share = F.from_json(F.lit(json.dumps({r["lang"]: [thin(r["short"]), few(r)] for r in counts})), "map<string, array<double>>")
     key = F.xxhash64(F.col("doc_id"))
-    thin = rows.where((key.cast("double") / 2.0**64 + 0.5) < F.coalesce(share[F.col("lang")], F.lit(-1.0)))
-    ranked = thin.withColumn("_rank", F.row_number().over(Window.partitionBy("lang").orderBy(key, "doc_id", "text"))).where(F.col("_rank") <= each)
-    return ranked.orderBy("lang", "_rank").select("text", "lang").collect()
+    pick = F.coalesce(share[F.col("lang")][F.col("_long").cast("int")], F.lit(-1.0))
+    kept = rows.where((key.cast("double") / 2.0**64 + 0.5) < pick)
+    order = Window.partitionBy("lang").orderBy("_long", key, "doc_id", F.xxhash64("text"), "text")
+    long_ = Window.partitionBy("lang", "_long").orderBy(key, "doc_id", F.xxhash64("text"), "text")
+    ranked = kept.withColumn("_rank", F.row_number().over(order)).withColumn("_at", F.row_number().over(long_))
+    return ranked.where((F.col("_rank") <= each) & (~F.col("_long") | (F.col("_at") <= LONG_ROWS))).orderBy("lang", "_rank").select("text", "lang").collect()
 
 
 def _score(shared):
@@ -143,15 +159,17 @@ def _score(shared):
             text = pc.fill_null(text.cast(pa.string()) if pa.types.is_null(text.type) else text, "")
             known = np.asarray(pc.match_substring_regex(text, r"\pL").to_numpy(zero_copy_only=False)) & bool(model.langs)
             buf, off = K.text_view(pc.utf8_lower(text))
-            best, score = np.full(len(batch), len(model.langs)), np.zeros(len(batch))
+            best, score, clear = np.full(len(batch), len(model.langs)), np.zeros(len(batch)), np.zeros(len(batch), bool)
             for i, j in K.slices(off, SLICE) if model.langs else ():
-                f = model.decide(*presence(buf[off[i]:off[j]], off[i:j + 1] - off[i]))
+                cell, cut = presence(buf[off[i]:off[j]], off[i:j + 1] - off[i])
+                f = model.decide(cell, cut)
                 e = np.exp(SHARPNESS * (f - f.max(axis=1, keepdims=True)))
                 best[i:j] = f.argmax(axis=1)
                 score[i:j] = (e / e.sum(axis=1, keepdims=True)).max(axis=1)
-            best[~known], score[~known] = len(model.langs), 0
+                clear[i:j] = (f.max(axis=1) >= CLEAR) | (np.diff(cut) < ENOUGH)
+            best[~known], score[~known], clear[~known] = len(model.langs), 0, False
             keep = [k for k in batch.schema.names if k != "text"]
-            yield pa.RecordBatch.from_pydict({k: batch.column(k) for k in keep} | {"lang_pred": pa.array(names[best], pa.string()), "score": pa.array(score, pa.float64())})
+            yield pa.RecordBatch.from_pydict({k: batch.column(k) for k in keep} | {"lang_pred": pa.array(names[best], pa.string()), "score": pa.array(score, pa.float64()), "clear": pa.array(clear)})
 
     return run
 
@@ -162,10 +180,10 @@ def train(docs: DataFrame) -> Model:
 
 
 def predict(docs: DataFrame, model: Model) -> DataFrame:
-    """Rows doc_id, held_out, lang_pred, score; one for each row."""
+    """Rows doc_id, held_out, lang_pred, score, clear (whether a language is clear); one for each row."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     base = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), held_out().alias("held_out"), F.col("text").cast("string").alias("text"))
-    return base.mapInArrow(_score(shared), "doc_id bigint, held_out boolean, lang_pred string, score double")
+    return base.mapInArrow(_score(shared), "doc_id bigint, held_out boolean, lang_pred string, score double, clear boolean")
 
 
 def identify(docs: DataFrame) -> DataFrame:
@@ -173,8 +191,8 @@ def identify(docs: DataFrame) -> DataFrame:
     return predict(docs, train(docs))
 
 
-def known(docs: DataFrame, model: Model, least: float = 0.25) -> DataFrame:
-    """The documents whose language is known with a score of at least `least`, with all their columns."""
+def known(docs: DataFrame, model: Model) -> DataFrame:
+    """The documents of a clear language, with all their columns; those without a letter go too."""
     shared = docs.sparkSession.sparkContext.broadcast(model)
     score = _score(shared)
 
@@ -182,7 +200,6 @@ def known(docs: DataFrame, model: Model, least: float = 0.25) -> DataFrame:
         for batch in batches:
             text = batch.column(batch.schema.get_field_index("text"))
             found = next(score(iter([pa.RecordBatch.from_arrays([text], ["text"])])))
-            keep = pc.and_(pc.not_equal(found.column("lang_pred"), "und"), pc.greater_equal(found.column("score"), least))
-            yield batch.filter(keep)
+            yield batch.filter(found.column("clear"))
 
     return docs.mapInArrow(run, docs.schema)

@@ -44,7 +44,7 @@ def op9_mixing(spark: SparkSession, sf_dir: str) -> DataFrame:
 
 
 def op10_language(spark: SparkSession, sf_dir: str) -> DataFrame:
-    return language.identify(plans.documents(spark, sf_dir))
+    return language.identify(plans.documents(spark, sf_dir)).drop("clear")
 
 
 QUERIES = {

@@ -255,12 +255,38 @@ def test_language_odd_rows(spark, odd):
 
 
 def test_batched_product_equals_kernel_regression():
-    """The collapsed matrix gives the regression's values: K(x, Z) W with whitening, by hand."""
-    texts = ["the cat sat on the mat", "le chat est sur la table", "the dog ran off", "la souris mange du fromage"]
-    model = language.fit(texts, ["en", "fr", "en", "fr"], landmarks=4)
+    """The collapsed matrix gives the regression's values, computed here from sets of n-grams and a kernel matrix."""
     import pyarrow as pa
 
     from ranked_align.llm import kernel as K
 
-    f = model.decide(*language.presence(*K.text_view(pa.array([*texts, "", "the mat"]))))
-    assert (f[[0, 2], 0] > f[[0, 2], 1]).all() and (f[[1, 3], 1] > f[[1, 3], 0]).all() and f[5, 0] > f[5, 1]
+    texts = ["the cat sat on the mat", "le chat est sur la table", "the dog ran off", "la souris mange du fromage", "a bird in the hand", "un oiseau dans la main"]
+    langs = ["en", "fr"] * 3
+    grams = lambda t: {t[i:i + n] for n in range(1, 5) for i in range(len(t) - n + 1)}
+    k = lambda a, b: len(grams(a) & grams(b)) / np.sqrt(len(grams(a)) * len(grams(b)))
+    z = texts[0:4:2] + texts[1:4:2]  # the first two of each language
+    kzz, kxz = np.array([[k(a, b) for b in z] for a in z]), np.array([[k(a, b) for b in z] for a in texts])
+    value, vector = np.linalg.eigh(kzz)
+    white = vector @ np.diag(value ** -0.5) @ vector.T
+    phi = kxz @ white
+    target = np.array([[2.0 * (x == "en"), 2.0 * (x == "fr")] for x in langs])
+    w = np.linalg.solve(phi.T @ phi + 0.01 * 6 / 4 * np.eye(4), phi.T @ target)
+    probe = [*texts, "the mat", "sur la main", ""]
+    want = np.array([[k(a, b) if a else 0 for b in z] for a in probe]) @ white @ w - 1
+    model = language.fit(texts, langs, landmarks=4)
+    got = model.decide(*language.presence(*K.text_view(pa.array(probe))))
+    assert np.allclose(got, want, atol=1e-4)
+
+
+def test_language_of_many_and_of_long_only(spark):
+    """No cap on languages, and one whose texts are all long is learned too."""
+    import random
+
+    rng = random.Random(3)
+    words = {f"l{k:02}": ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(30)] for k in range(80)}
+    rows = [(n, " ".join(rng.choice(v) for _ in range(4000 if lang == "l07" else 40)), lang) for n, (lang, v) in enumerate((x, v) for x, v in words.items() for _ in range(12))]
+    got = language.identify(spark.createDataFrame(rows, "doc_id bigint, text string, lang string")).collect()
+    want = {r[0]: r[2] for r in rows}
+    held = [r for r in got if r.held_out]
+    assert np.mean([r.lang_pred == want[r.doc_id] for r in held]) > 0.95
+    assert {r.lang_pred for r in got} == set(words)
