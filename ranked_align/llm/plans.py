@@ -20,9 +20,8 @@ def bucket_count(df: DataFrame, bytes_each: int = 4 << 20, least: int = 256, mos
 
 
 def shared_dir(spark: SparkSession) -> str:
-    """The checkpoint folder that the cluster names; a local default only where none is set."""
-    name = spark.conf.get("spark.checkpoint.dir", None)
-    return name or "file:///tmp/checkpoints"
+    """The checkpoint folder that the cluster names; a folder of the warehouse, which is shared too, where none is set."""
+    return spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_checkpoints"
 
 
 def cut(df: DataFrame, eager: bool = True) -> DataFrame:
@@ -33,6 +32,11 @@ def cut(df: DataFrame, eager: bool = True) -> DataFrame:
     return df.checkpoint(eager)
 
 
+def small(df: DataFrame, rows: int) -> DataFrame:
+    """A checkpointed df, marked for broadcast if it has at most `rows` rows; beyond that the join shuffles."""
+    return F.broadcast(df) if df.count() <= rows else df
+
+
 def ordered_id(name: str = "doc_id") -> Column:
     """An id as a BIGINT that sorts nulls first."""
     return F.coalesce(F.col(name).cast("bigint"), F.lit(LOWEST))

@@ -59,4 +59,4 @@ QUERIES = {
     "op9_mixing": op9_mixing,
     "op10_language": op10_language,
 }
-ORACLE_SQL: dict[str, str] = {"op2_substring_dedup": substring.ORACLE, "op6_line_templates": templates.ORACLE, "op8_near_dedup": nearsketch.ORACLE, "op9_mixing": mixing.ORACLE}
+ORACLE_SQL: dict[str, str] = {"op2_substring_dedup": substring.ORACLE, "op4_sharding": sharding.ORACLE, "op6_line_templates": templates.ORACLE, "op8_near_dedup": nearsketch.ORACLE, "op9_mixing": mixing.ORACLE}

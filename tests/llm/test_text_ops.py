@@ -109,6 +109,15 @@ def test_shards_are_even_and_proportional(spark, sf):
         assert each.max() - each.min() <= 2
 
 
+def test_sharding_matches_sql(spark, sf, odd):
+    docs = table(spark, sf)
+    same_as_sql(sharding.digest(docs), sharding.ORACLE, documents=docs.toPandas())
+    same_as_sql(sharding.digest(odd), sharding.ORACLE, documents=odd.select("doc_id", "text", "source").toPandas().astype({"doc_id": "Int64"}))
+    twice = spark.createDataFrame([(5, f"text {k % 7}", "a") for k in range(60)], "doc_id bigint, text string, source string")
+    one, two = ({(r.text, r.shard, r.slot) for r in sharding.assign(twice.repartition(n), 4).collect()} for n in (1, 7))
+    assert one == two
+
+
 def test_sharding_odd_rows(spark, odd, empty):
     out = sharding.assign(odd, 3)
     assert set(odd.columns) | {"shard", "slot"} == set(out.columns) and out.count() == len(TEXTS)
