@@ -1,19 +1,23 @@
 """Homomorphic multiset fingerprints, in DataFrame functions only.
 
-A text's elements are its paragraphs (lines), long ones in pieces of PIECE words. Each element is
-hashed to a wide vector and the vectors are summed lane by lane modulo powers of two, so the order
-of elements does not matter and an element goes in or out by adding or subtracting its vector.
+A text's elements are its paragraphs (lines with a word). Each is hashed to a wide vector and the
+vectors are summed lane by lane modulo 2^60, so the order of paragraphs does not matter and a
+paragraph goes in or out by adding or subtracting its vector.
 
 A fingerprint is an array of LONGS longs, each summed modulo 2^60:
-- 1 count of elements;
-- WIDE full-width lanes of uniform hashes: equality of multisets;
-- 20 * SIGNS packed lanes: each long carries three counters of 20 bits, the number of elements whose
-  hash has bit s, s + 20 or s + 40 set. Twice a counter less the count is a sum of random signs, so
-  the cosine of these sums estimates the cosine of the two multisets: the likeness.
+- 1 count of paragraphs and WIDE full-width lanes of uniform hashes of whole paragraphs: equality of
+  multisets of paragraphs;
+- 1 count of pieces and LANES packed lanes: pieces are runs of up to PIECE words of a paragraph, so an
+  edit inside a long paragraph counts in part. Each long carries two counters of 30 bits, the number of
+  pieces whose hash has bit s or s + LANES set; a string has fewer than 2^30 pieces, so counters never
+  carry over. Twice a counter less the count is a sum of random signs, so the cosine of these sums
+  estimates the cosine of the two multisets of pieces: the likeness.
 
 The edited text and its neighbour need the next document in descending id: documents are cut into
 id ranges at quantiles, and the last row of each range is repeated as the first of the following
-one, so that one window inside each range finds every neighbour. Ranges hold about RANGE_ROWS rows.
+one, so that one window inside each range finds every neighbour. Ranges hold about RANGE_ROWS rows up
+to MOST_RANGES of them; an id that fills several ranges is cut further by its texts' hashes. The bounds
+and the ends of ranges travel as arrays that are read by position.
 
 Defined cases: null text: empty; empty multiset: all zero, likeness 1 to another empty one and 0 to
 others; null ids sort first; rows that repeat an id are ordered by their text's hash; one document
@@ -22,21 +26,31 @@ is its own neighbour; other columns are ignored.
 
 from __future__ import annotations
 
+import itertools
+from collections import Counter
+
 from pyspark.sql import Column, DataFrame, Window
 from pyspark.sql import functions as F
 
 from ranked_align.llm import plans
 
-WIDE, SIGNS, LANES = 4, 1, 20
-LONGS = 1 + WIDE + LANES * SIGNS
-PIECE, RANGE_ROWS, MOST_RANGES = 4, 1000, 20_000
+WIDE, LANES, BITS = 4, 30, 30
+LONGS = 2 + WIDE + LANES
+PIECE, RANGE_ROWS, MOST_RANGES = 4, 1000, 100_000
 _M60 = (1 << 60) - 1
-_THREE = 1 | 1 << 20 | 1 << 40
+_LOW = (1 << BITS) - 1
+_TWO = 1 | 1 << BITS
+_LINES = r"[^\n]*[^\x20\x09-\x0D][^\n]*"
 _PIECES = r"[^\x20\x09-\x0D]+(?:[\x20\x09]+[^\x20\x09-\x0D]+){0,%d}" % (PIECE - 1)
 
 
-def elements(text: Column) -> Column:
-    """Pieces of paragraphs: runs of up to PIECE words of one line."""
+def paragraphs(text: Column) -> Column:
+    """The elements: lines that hold a word."""
+    return F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(_LINES), F.lit(0))
+
+
+def pieces(text: Column) -> Column:
+    """Runs of up to PIECE words of one line."""
     return F.regexp_extract_all(F.coalesce(text, F.lit("")), F.lit(_PIECES), F.lit(0))
 
 
@@ -47,18 +61,14 @@ def _sum(hashes: Column, of) -> Column:
 def with_lanes(df: DataFrame, text: str, name: str) -> DataFrame:
     """df with the fingerprint of a text column as an array of LONGS longs.
 
-    The hashes are a column of their own: it is used once a lane, so the optimiser keeps it apart
+    The hashes are columns of their own: they are used once a lane, so the optimiser keeps them apart
     and the text is split and hashed once.
     """
-    def spread(h: Column) -> list[Column]:
-        out = [F.lit(1).cast("bigint"), *(F.xxhash64(F.lit(k + 1), h).bitwiseAND(F.lit(_M60)) for k in range(WIDE))]
-        for k in range(SIGNS):
-            x = h if k == 0 else F.xxhash64(F.lit(100 + k), h)
-            out += [F.shiftrightunsigned(x, s).bitwiseAND(F.lit(_THREE)) for s in range(LANES)]
-        return out
-
-    hashed = df.withColumn("_hashes", F.transform(elements(F.col(text)), lambda x: F.xxhash64(F.lit(0), x)))
-    return hashed.withColumn(name, F.array(*[_sum(F.col("_hashes"), lambda h, k=k: spread(h)[k]) for k in range(LONGS)])).drop("_hashes")
+    wide = [_sum(F.col("_whole"), lambda h, k=k: F.xxhash64(F.lit(k + 1), h).bitwiseAND(F.lit(_M60))) for k in range(WIDE)]
+    bits = [_sum(F.col("_parts"), lambda h, s=s: F.shiftrightunsigned(h, s).bitwiseAND(F.lit(_TWO))) for s in range(LANES)]
+    count = lambda c: F.size(c).cast("bigint")
+    hashed = df.withColumn("_whole", F.transform(paragraphs(F.col(text)), lambda x: F.xxhash64(F.lit(0), x))).withColumn("_parts", F.transform(pieces(F.col(text)), lambda x: F.xxhash64(F.lit(0), x)))
+    return hashed.withColumn(name, F.array(count("_whole"), *wide, count("_parts"), *bits)).drop("_whole", "_parts")
 
 
 def add(a: Column, b: Column) -> Column:
@@ -77,10 +87,10 @@ def text_of(a: Column) -> Column:
 
 
 def _signs(a: Column) -> Column:
-    n = a[0]
-    packed = F.slice(a, 2 + WIDE, LANES * SIGNS)
-    each = lambda k: F.transform(packed, lambda x: (2 * F.shiftrightunsigned(x, 20 * k).bitwiseAND(F.lit((1 << 20) - 1)) - n).cast("double"))
-    return F.concat(each(0), each(1), each(2))
+    n = a[1 + WIDE]
+    packed = F.slice(a, 3 + WIDE, LANES)
+    each = lambda k: F.transform(packed, lambda x: (2 * F.shiftrightunsigned(x, BITS * k).bitwiseAND(F.lit(_LOW)) - n).cast("double"))
+    return F.concat(each(0), each(1))
 
 
 def _dot(a: Column, b: Column) -> Column:
@@ -94,11 +104,15 @@ def likeness(a: Column, b: Column) -> Column:
     return F.when(a == b, F.lit(1.0)).when(size > 0, F.greatest(F.lit(0.0), F.least(F.lit(1.0), _dot(x, y) / size))).otherwise(F.lit(0.0))
 
 
-def _place(bounds: list[int], id_: Column) -> Column:
-    """Number of bounds not above the id, by binary search over the sorted literal array."""
-    if not bounds:
-        return F.lit(0)
-    array, step, steps = F.array(*map(F.lit, bounds)) if len(bounds) < 64 else F.expr("array(" + ",".join(f"{b}L" for b in bounds) + ")"), 1, []
+def _array(values: list[int | None]) -> Column:
+    """A constant array of longs; one literal string in the plan, whatever its length."""
+    text = ",".join("" if v is None else str(v) for v in values)
+    return F.transform(F.split(F.lit(text), ","), lambda x: x.try_cast("bigint"))
+
+
+def _place(bounds: list[int], array: Column, id_: Column) -> Column:
+    """Number of bounds not above the id, by binary search over the sorted array."""
+    steps, step = [], 1
     while step <= len(bounds):
         steps.insert(0, step)
         step *= 2
@@ -108,36 +122,43 @@ def _place(bounds: list[int], id_: Column) -> Column:
     )
 
 
-def with_next(docs: DataFrame, columns: dict[str, str]) -> DataFrame:
+def with_next(docs: DataFrame, columns: dict[str, str], rows: int = RANGE_ROWS) -> DataFrame:
     """docs (doc_id, text and more) with columns of the next document in descending id; after the last comes the first.
 
-    columns: name in docs -> name of the neighbour's value.
+    columns: name in docs -> name of the neighbour's value; rows: about the rows of a range.
     """
     ids = docs.select(plans.ordered_id().alias("_k"))
     n, lo = ids.agg(F.count("*"), F.min("_k")).first()
     if not n:
         return docs.select("*", *(F.col(c).alias(v) for c, v in columns.items()))
-    ranges = int(min(MOST_RANGES, max(1, n // RANGE_ROWS, min(n // 8, 256))))
+    ranges = int(min(MOST_RANGES, max(1, n // rows, min(n // 8, 256))))
     cuts = ids.agg(F.percentile_approx("_k", [k / ranges for k in range(1, ranges)], max(10_000, 4 * ranges))).first()[0] if ranges > 1 else []
-    bounds = sorted({int(c) for c in cuts or []} | {lo})
-    placed = docs.withColumn("_k", plans.ordered_id())
-    placed = placed.withColumn("_range", _place(bounds, F.col("_k")))
-    # One id for each range: bounded by MOST_RANGES.
-    tails = {r["_range"]: r["_t"] for r in placed.select("_k", "_range").groupBy("_range").agg(F.max("_k").alias("_t")).collect()}
+    cuts = [int(c) for c in cuts or []]
+    # An id at two cuts or more fills ranges by itself: it gets a range of its own, in parts by its texts' hashes.
+    often = {c: k for c, k in Counter(cuts).items() if k > 1}
+    bounds = sorted({*cuts, lo, *often, *(c + 1 for c in often if c < 2**63 - 1)})
+    parts = [often.get(c, 1) for c in bounds]
+    base = [0, *itertools.accumulate(parts)][:-1]
+    placed = docs.withColumn("_k", plans.ordered_id()).withColumn("_t", F.xxhash64("text"))
+    own = _place(bounds, _array(bounds), F.col("_k"))  # 1 or more, as the least id is a bound
+    placed = placed.withColumn("_own", own)
+    split = F.element_at(_array(parts), F.col("_own"))
+    # Upper bits of the hash, so that parts follow its order.
+    part = F.floor((F.shiftright("_t", 32) + F.lit(1 << 31)) * split / F.lit(1 << 32)).cast("bigint")
+    placed = placed.withColumn("_range", F.element_at(_array(base), F.col("_own")) + part).drop("_own")
+    # Two longs for each range: bounded by MOST_RANGES.
+    tails = {r["_range"]: (r["t"]["_k"], r["t"]["_t"]) for r in placed.select("_range", "_k", "_t").groupBy("_range").agg(F.max(F.struct("_k", "_t")).alias("t")).collect()}
     order = sorted(tails)
-    after = {r: order[(k + 1) % len(order)] for k, r in enumerate(order)}
-    tail = F.element_at(F.map_from_arrays(F.array(*map(F.lit, order)), F.expr("array(" + ",".join(_long(tails[r]) for r in order) + ")")), F.col("_range"))
-    follow = F.element_at(F.map_from_arrays(F.array(*map(F.lit, order)), F.array(*[F.lit(after[r]) for r in order])), F.col("_range"))
-    own = F.struct(F.col("_range").alias("r"), F.lit(1).alias("g"))
-    copies = F.when(F.col("_k") == tail, F.array(own, F.struct(follow.alias("r"), F.lit(0).alias("g")))).otherwise(F.array(own))
+    after = dict(zip(order, [*order[1:], order[0]]))
+    dense = range(order[-1] + 1)
+    at = (F.col("_range") + 1).cast("int")
+    tail_k, tail_t, follow = (F.element_at(_array(v), at) for v in ([tails.get(r, (None, None))[0] for r in dense], [tails.get(r, (None, None))[1] for r in dense], [after.get(r) for r in dense]))
+    mine = F.struct(F.col("_range").alias("r"), F.lit(1).alias("g"))
+    copies = F.when((F.col("_k") == tail_k) & (F.col("_t") == tail_t), F.array(mine, F.struct(follow.alias("r"), F.lit(0).alias("g")))).otherwise(F.array(mine))
     spread = placed.withColumn("_at", F.explode(copies))
-    w = Window.partitionBy("_at.r").orderBy("_at.g", "_k", F.xxhash64("text"))
+    w = Window.partitionBy("_at.r").orderBy("_at.g", "_k", "_t")
     out = spread.select("*", *(F.lag(c).over(w).alias(v) for c, v in columns.items()))
-    return out.where("_at.g = 1").drop("_k", "_range", "_at")
-
-
-def _long(x: int) -> str:
-    return "(-9223372036854775807L - 1L)" if x == plans.LOWEST else f"{x}L" if x >= 0 else f"(-{-x}L)"
+    return out.where("_at.g = 1").drop("_k", "_t", "_range", "_at")
 
 
 def edits(docs: DataFrame) -> DataFrame:

@@ -87,6 +87,57 @@ def test_fingerprint_is_a_multiset_sum(spark):
     assert r.fx == r.fy == r.s and r.d == r.fp and r.fp != r.fq and 0.4 < r.n <= 1
 
 
+def brute_print(text, hashes):
+    """Lanes in Python integers; hashes: xxhash64 of (0, element) and of (k, that)."""
+    lines = [x for x in (text or "").split("\n") if re.search(r"[^\x20\x09-\x0D]", x)]
+    parts = re.findall(r"[^\x20\x09-\x0D]+(?:[\x20\x09]+[^\x20\x09-\x0D]+){0,3}", text or "")
+    wide = [sum(hashes(k, hashes(0, x)) % 2**60 for x in lines) % 2**60 for k in range(1, 5)]
+    bits = [sum((hashes(0, x) % 2**64 >> s & 1) + ((hashes(0, x) % 2**64 >> s + 30 & 1) << 30) for x in parts) for s in range(30)]
+    signs = [2 * ((b >> 30 * k) % 2**30) - len(parts) for k in (0, 1) for b in bits]
+    return [len(lines), *wide, len(parts), *bits], signs
+
+
+def test_lanes_and_likeness_equal_python_integers(spark):
+    from pyspark.sql import functions as F
+
+    texts = ["a b c\nd e f g h i\n\n \t\nlast", "d e f g h i\na b c", "", None, "one two three four five six seven " * 40, "x\r\ny", "ä ö\nü"]
+    frame = spark.createDataFrame([(k, t) for k, t in enumerate(texts)], "k int, t string")
+    seen = {}
+
+    def hashes(k, x):
+        if (k, x) not in seen:
+            seen[k, x] = spark.range(1).select(F.xxhash64(F.lit(k), F.lit(x))).first()[0]
+        return seen[k, x]
+
+    rows = {r.k: r.f for r in fingerprint.with_lanes(frame, "t", "f").collect()}
+    want = {k: brute_print(t, hashes) for k, t in enumerate(texts)}
+    assert rows == {k: w[0] for k, w in want.items()}
+    both = fingerprint.with_lanes(frame, "t", "f").selectExpr("k a", "f fa").crossJoin(fingerprint.with_lanes(frame, "t", "f").selectExpr("k b", "f fb"))
+    for r in both.select("a", "b", fingerprint.likeness(F.col("fa"), F.col("fb")).alias("x")).collect():
+        x, y = np.array(want[r.a][1], float), np.array(want[r.b][1], float)
+        size = np.sqrt((x @ x) * (y @ y))
+        near = 1.0 if want[r.a][0] == want[r.b][0] else min(1.0, max(0.0, x @ y / size)) if size else 0.0
+        assert abs(r.x - near) < 1e-9
+
+
+def test_permuted_pieces_of_a_paragraph_differ(spark):
+    a, b = "one two three four five six seven eight", "five six seven eight one two three four"
+    r = fingerprint.with_lanes(fingerprint.with_lanes(spark.createDataFrame([(a, b)], "a string, b string"), "a", "x"), "b", "y").first()
+    assert r.x != r.y and r.x[5:] == r.y[5:]
+
+
+def test_next_of_hot_and_null_ids(spark):
+    """An id on a third of all rows is cut into parts; every row's neighbour is the one of the sorted list."""
+    from pyspark.sql import functions as F
+
+    rows = [(None if k % 3 == 0 else k, f"text {k}") for k in range(300)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = {(r.doc_id, r.text): r.n for r in fingerprint.with_next(docs, {"text": "n"}, 20).collect()}
+    hashes = {r.text: r.h for r in docs.select("text", F.xxhash64("text").alias("h")).collect()}
+    order = sorted(rows, key=lambda r: (-(2**63) if r[0] is None else r[0], hashes[r[1]]), reverse=True)
+    assert got == {r: order[(k + 1) % 300][1] for k, r in enumerate(order)}
+
+
 def test_edits_odd_rows(spark, odd, empty):
     got = fingerprint.edits(odd).collect()
     assert len(got) == len(TEXTS) and all(0 <= r.near_edited <= 1 and 0 <= r.near_next <= 1 for r in got)
