@@ -7,9 +7,11 @@ variable field too where it does not; the result is the line's template. A templ
 MIN_DOCS documents and has at least STEADY of its fields constant is boilerplate: its lines go.
 
 Data flow: leaves are counted once for each document; only lines of recurring leaves (a small part
-of prose) are kept for the rest, which works on distinct wordings, so a line that stands in a third
-of all documents is one row a task. Lines are named by document and number; the texts are shuffled
-once for the leaves and once for the answer.
+of prose) are kept for the rest. Fields are found on distinct wordings, counted before the shuffle, so
+a line that stands in a third of all documents is one row a task there. Occurrences meet recurring
+leaves and templates by broadcast where these are at most FEW rows, so a hot leaf's occurrences stay
+where they are; beyond that the join is shuffled and adaptive execution splits what is skewed. Lines are
+named by document and number; the texts are shuffled once, for the answer.
 
 Defined cases: a null text has no lines; an empty text has one empty line; lines of fewer than
 MIN_TOKENS tokens stay; a line repeated inside one document counts once there; rows that repeat id
@@ -24,6 +26,8 @@ from pyspark.sql import functions as F
 from ranked_align.llm import plans
 
 MIN_DOCS, MIN_TOKENS, STEADY = 5, 2, 0.7
+#: Rows of 8 to 24 bytes that may be broadcast.
+FEW = 1_000_000
 _MASK = r"(?:^|(?<=[\x20\x09-\x0D]))[^\x20\x09-\x0D0-9]*+[0-9][^\x20\x09-\x0D]*+"
 _ODD = r"[0-9\x09\x0B-\x0D]"
 _GAP = r"[\x09\x0B-\x0D][\x20\x09\x0B-\x0D]*|\x20[\x20\x09\x0B-\x0D]+"
@@ -61,10 +65,10 @@ def template_lines(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = ST
     """Boilerplate lines: _k, _t (the document) and line_no (0-based). docs: _k, _t, text."""
     parsed = _parsed(docs)
     leaves = parsed.select(F.explode(F.array_distinct("leaves")).alias("leaf")).where("leaf is not null")
-    leaves = leaves.groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs).select("leaf")
+    leaves = plans.cut(leaves.groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs).select("leaf"))
     each = parsed.select("_k", "_t", F.posexplode(F.arrays_zip("leaves", "lines")).alias("line_no", "x"))
     each = each.select("_k", "_t", "line_no", F.col("x.leaves").alias("leaf"), F.col("x.lines").alias("line")).where("leaf is not null")
-    each = plans.cut(each.join(leaves, "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "line")))
+    each = plans.cut(each.join(plans.small(leaves, FEW), "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "line")))
     counted = each.select("leaf", "form", "_k", "_t").distinct().groupBy("leaf", "form").agg(F.count("*").alias("n"))
     forms = each.select("leaf", "form", "line").distinct().join(counted, ["leaf", "form"])
     cells = forms.select("leaf", "form", "n", F.posexplode(F.split("line", " ", -1)).alias("k", "t"))
@@ -76,18 +80,24 @@ def template_lines(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = ST
         F.count("*").alias("size"), F.coalesce(F.sum("steady"), F.lit(0)).alias("n_steady"),
         F.sum(F.shiftright(name, 24)).alias("a"), F.sum(F.shiftright(again, 24)).alias("b"),
     )
-    wide = wide.where(F.col("n_steady") >= steady * F.col("size")).select("leaf", "form", F.xxhash64("leaf", "a", "b").alias("template"))
-    named = each.select("leaf", "form", "_k", "_t", "line_no").join(wide, ["leaf", "form"]).select("template", "_k", "_t", "line_no")
+    wide = plans.cut(wide.where(F.col("n_steady") >= steady * F.col("size")).select("leaf", "form", F.xxhash64("leaf", "a", "b").alias("template")))
+    named = each.select("leaf", "form", "_k", "_t", "line_no").join(plans.small(wide, FEW), ["leaf", "form"]).select("template", "_k", "_t", "line_no")
     recurring = named.select("template", "_k", "_t").distinct().groupBy("template").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs).select("template")
-    return named.join(recurring, "template", "left_semi").select("_k", "_t", "line_no")
+    return named.join(plans.small(plans.cut(recurring), FEW), "template", "left_semi").select("_k", "_t", "line_no")
+
+
+def _left(lines: Column, gone: Column) -> Column:
+    """The lines whose numbers are not among the sorted `gone`: one flag a line, so the work is linear."""
+    flags = F.transform(gone, lambda g, i: F.concat(F.array_repeat(F.lit(False), (g - F.when(i > 0, F.element_at(gone, i)).otherwise(F.lit(-1)) - 1).cast("int")), F.array(F.lit(True))))
+    return F.transform(F.filter(F.arrays_zip(lines.alias("line"), F.flatten(flags).alias("out")), lambda x: ~F.coalesce(x["out"], F.lit(False))), lambda x: x["line"])
 
 
 def drop_templates(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = STEADY) -> DataFrame:
     """Rows doc_id, n_lines, n_dropped, kept_text: the lines left, joined by line feeds."""
     base = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), plans.ordered_id().alias("_k"), F.xxhash64(F.col("text").cast("string")).alias("_t"), F.col("text").cast("string").alias("text"))
-    gone = template_lines(base, min_docs, steady).groupBy("_k", "_t").agg(F.collect_set("line_no").alias("gone"))
+    gone = template_lines(base, min_docs, steady).groupBy("_k", "_t").agg(F.array_sort(F.collect_set("line_no")).alias("gone"))
     out = base.join(gone, ["_k", "_t"], "left").select("doc_id", lines_of(F.col("text")).alias("lines"), F.coalesce("gone", F.array().cast("array<int>")).alias("gone"))
-    left = F.when(F.size("gone") == 0, F.col("lines")).otherwise(F.filter("lines", lambda x, i: ~F.array_contains(F.col("gone"), i)))
+    left = F.when(F.size("gone") == 0, F.col("lines")).otherwise(_left(F.col("lines"), F.col("gone")))
     return out.select("doc_id", F.size("lines").cast("bigint").alias("n_lines"), F.size("gone").cast("bigint").alias("n_dropped"), F.array_join(left, "\n").alias("kept_text"))
 
 
@@ -98,8 +108,8 @@ def digest(docs: DataFrame) -> DataFrame:
 
 
 ORACLE = r"""
-WITH d AS (SELECT doc_id, row_number() OVER (ORDER BY doc_id) AS rid, CASE WHEN text IS NULL THEN CAST([] AS VARCHAR[]) ELSE string_split(text, chr(10)) END AS lines FROM documents),
-e AS (SELECT rid, unnest(lines) AS line, generate_subscripts(lines, 1) AS line_no FROM d),
+WITH d AS (SELECT doc_id, dense_rank() OVER (ORDER BY doc_id NULLS FIRST, text NULLS FIRST) AS rid, CASE WHEN text IS NULL THEN CAST([] AS VARCHAR[]) ELSE string_split(text, chr(10)) END AS lines FROM documents),
+e AS (SELECT rid, unnest(lines) AS line, generate_subscripts(lines, 1) AS line_no FROM (SELECT DISTINCT rid, lines FROM d)),
 t AS (SELECT rid, line_no, list_transform(list_filter(string_split_regex(line, '[\x20\x09-\x0D]+'), lambda x: x <> ''), lambda x: CASE WHEN regexp_matches(x, '[0-9]') THEN '<*>' ELSE x END) AS tokens FROM e),
 f AS (SELECT *, {'n': len(tokens), 'a': coalesce(tokens[1], ''), 'b': coalesce(tokens[2], ''), 'c': coalesce(tokens[3], '')} AS leaf FROM t WHERE len(tokens) >= 2),
 g AS (SELECT leaf FROM f GROUP BY leaf HAVING count(DISTINCT rid) >= 5),
@@ -111,7 +121,7 @@ marked AS (SELECT c.leaf, c.tokens, list(CASE WHEN x.t IS NULL THEN '<*>' ELSE c
            FROM cells c LEFT JOIN fields x ON c.leaf = x.leaf AND c.k = x.k AND c.t = x.t GROUP BY c.leaf, c.tokens),
 named AS (SELECT h.rid, h.line_no, h.leaf, m.template FROM h JOIN marked m ON h.leaf = m.leaf AND h.tokens = m.tokens WHERE m.n_steady >= 0.7e0 * m.size),
 again AS (SELECT leaf, template FROM named GROUP BY leaf, template HAVING count(DISTINCT rid) >= 5),
-gone AS (SELECT rid, list(line_no) AS gone FROM named SEMI JOIN again USING (leaf, template) GROUP BY rid)
+gone AS (SELECT rid, list(DISTINCT line_no) AS gone FROM named SEMI JOIN again USING (leaf, template) GROUP BY rid)
 SELECT d.doc_id, CAST(len(d.lines) AS BIGINT) AS n_lines, CAST(coalesce(len(g.gone), 0) AS BIGINT) AS n_dropped,
   sha256(coalesce(array_to_string(list_transform(list_filter(generate_series(1, len(d.lines)), lambda i: g.gone IS NULL OR NOT list_contains(g.gone, i)), lambda i: d.lines[i]), chr(10)), '')) AS kept_sha256
 FROM d LEFT JOIN gone g ON d.rid = g.rid

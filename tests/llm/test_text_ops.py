@@ -287,6 +287,23 @@ def test_templates_generalise_variable_fields(spark):
     assert all(r.n_lines == 3 and r.n_dropped == 1 and "printed" not in r.kept_text and "own text" in r.kept_text for r in got)
 
 
+def test_templates_of_repeated_rows_match_sql(spark):
+    """Rows that repeat id and text are one document: five rows of one line in three documents stay."""
+    line = "one line that stands here again"
+    rows = [(1, line), (1, line), (1, line), (2, line), (3, line), (None, "x y"), (None, "x y"), (4, "x y\nx y\nz"), (4, "x y"), (5, "x y"), (6, "x y\nown"), (7, None)]
+    docs = spark.createDataFrame(rows, "doc_id bigint, text string")
+    got = templates.digest(docs)
+    assert {r.n_dropped for r in got.collect() if r.doc_id in (1, 2, 3)} == {0} and {r.n_dropped for r in got.collect() if r.doc_id == 6} == {1}
+    same_as_sql(got, templates.ORACLE, documents=docs.toPandas().astype({"doc_id": "Int64"}))
+
+
+def test_templates_without_broadcast(spark, sf, monkeypatch):
+    docs = table(spark, sf)
+    want = sorted(templates.digest(docs).collect())
+    monkeypatch.setattr(templates, "FEW", 0)
+    assert sorted(templates.digest(docs).collect()) == want
+
+
 def test_templates_odd_rows(spark, odd, empty):
     got = {(r.doc_id, r.n_lines, r.n_dropped) for r in templates.drop_templates(odd).collect()}
     assert (3, 0, 0) in got and (4, 1, 0) in got and templates.digest(empty).collect() == []
