@@ -11,7 +11,7 @@ of prose) are kept for the rest. Fields are found on distinct wordings, counted
 a line that stands in a third of all documents is one row a task there. Occurrences meet recurring
 leaves and templates by broadcast where these are at most FEW rows, so a hot leaf's occurrences stay
 where they are; beyond that the join is shuffled and adaptive execution splits what is skewed. Lines are
-named by document and number; the texts are shuffled once, for the answer.
+named by document and number. Texts are parsed once, into a checkpoint, and shuffled once, for the answer.
 
 Defined cases: a null text has no lines; an empty text has one empty line; lines of fewer than
 MIN_TOKENS tokens stay; a line repeated inside one document counts once there; rows that repeat id
@@ -63,12 +63,12 @@ def _parsed(docs: DataFrame) -> DataFrame:
 
 def template_lines(docs: DataFrame, min_docs: int = MIN_DOCS, steady: float = STEADY) -> DataFrame:
     """Boilerplate lines: _k, _t (the document) and line_no (0-based). docs: _k, _t, text."""
-    parsed = _parsed(docs)
+    parsed = plans.cut(_parsed(docs))
     leaves = parsed.select(F.explode(F.array_distinct("leaves")).alias("leaf")).where("leaf is not null")
     leaves = plans.cut(leaves.groupBy("leaf").agg(F.count("*").alias("n")).where(F.col("n") >= min_docs).select("leaf"))
     each = parsed.select("_k", "_t", F.posexplode(F.arrays_zip("leaves", "lines")).alias("line_no", "x"))
     each = each.select("_k", "_t", "line_no", F.col("x.leaves").alias("leaf"), F.col("x.lines").alias("line")).where("leaf is not null")
-    each = plans.cut(each.join(plans.small(leaves, FEW), "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "line")))
+    each = each.join(plans.small(leaves, FEW), "leaf", "left_semi").withColumn("form", F.xxhash64(F.lit(3), "line"))
     counted = each.select("leaf", "form", "_k", "_t").distinct().groupBy("leaf", "form").agg(F.count("*").alias("n"))
     forms = each.select("leaf", "form", "line").distinct().join(counted, ["leaf", "form"])
     cells = forms.select("leaf", "form", "n", F.posexplode(F.split("line", " ", -1)).alias("k", "t"))
