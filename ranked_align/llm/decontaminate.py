@@ -7,8 +7,11 @@ longest match of unmarked words is marked in both, until none of `least` words i
 share of tiled words is its coverage; a document is contaminated if an item's coverage reaches the
 threshold. Since tiles need no common order, reordered passages are caught.
 
-The benchmark is read in blocks of at most BLOCK_BYTES of text, each sent to the tasks with the
-code; a larger benchmark takes more passes over the documents, not more memory.
+The benchmark is read in blocks of at most BLOCK_BYTES of text. One block is broadcast at a time and
+hashed in the tasks, and its answers are written before the next one is read; a larger benchmark takes
+more passes over the documents, not more memory. Seeds of a document and an item are merged to
+matches diagonal by diagonal in arrays; of a run of one repeated seed only so many places are kept at
+either end as tiles could ever use (`_spare`).
 
 Defined cases: null or empty texts and items match nothing; items under `least` words are tiled with
 their own length as the least; equal items are all reported; a null item_id is reported as null;
@@ -17,6 +20,8 @@ rows that repeat a document are reported each; other columns are ignored.
 
 from __future__ import annotations
 
+import heapq
+import uuid
 from collections import defaultdict
 from collections.abc import Iterator
 
@@ -27,10 +32,11 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
+from ranked_align.llm import plans
 
 LEAST, COVERAGE = 5, 0.5
 BLOCK_BYTES = 8 << 20
-SLICE = 2 << 20
+SLICE, PAIRS = 2 << 20, 1 << 22
 _PLAIN = r"[^\pL\pN\pM]+"
 
 
@@ -41,27 +47,27 @@ def plain(col: pa.Array) -> pa.Array:
     return pc.replace_substring_regex(pc.utf8_lower(pc.fill_null(col, "")), _PLAIN, " ")
 
 
-def tile(item: np.ndarray, doc: np.ndarray, seeds: list[tuple[int, int]], least: int) -> list[tuple[int, int, int]]:
-    """Tiles (item start, document start, length), the longest first; seeds: places of equal runs of `least` words.
+def matches_of(i: np.ndarray, j: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+    """Maximal matches (-length, item start, document start) of seeds, which are places of equal runs of `least` words."""
+    order = np.lexsort((i, j - i))
+    i, j = i[order], j[order]
+    new = K.run_starts(j - i)
+    new[1:] |= np.diff(i) > least
+    head = np.flatnonzero(new)
+    size = i[np.append(head[1:], len(i)) - 1] - i[head] + least
+    return list(zip((-size).tolist(), i[head].tolist(), j[head].tolist()))
+
+
+def tile(item: np.ndarray, doc: np.ndarray, i: np.ndarray, j: np.ndarray, least: int) -> list[tuple[int, int, int]]:
+    """Tiles (item start, document start, length), the longest first; i, j: places of equal runs of `least` words.
 
     Seeds on one diagonal merge into maximal matches; a match that a longer tile has cut goes back
     into the queue with the pieces that are left. Ties go to the smaller item start, then document start.
     """
-    import heapq
-
-    matches, by_diagonal = [], defaultdict(list)
-    for i, j in seeds:
-        if (item[i:i + least] == doc[j:j + least]).all():
-            by_diagonal[j - i].append(i)
-    for shift, places in by_diagonal.items():
-        places.sort()
-        lo = hi = places[0]
-        for i in [*places[1:], None]:
-            if i is not None and i <= hi + least:
-                hi = i
-                continue
-            matches.append((-(hi + least - lo), lo, lo + shift))
-            lo = hi = i
+    sure = np.ones(len(i), bool)
+    for t in range(least):  # equal hashes of runs are checked word by word
+        sure &= item[i + t] == doc[j + t]
+    matches = matches_of(i[sure], j[sure], least) if sure.any() else []
     heapq.heapify(matches)
     used_item, used_doc, tiles = np.zeros(len(item), bool), {}, []
     while matches:
@@ -86,6 +92,11 @@ def tile(item: np.ndarray, doc: np.ndarray, seeds: list[tuple[int, int]], least:
     return tiles
 
 
+def _spare(words: int, least: int) -> int:
+    """Places that tiles of an item of so many words can block at most: each of the words / least tiles meets under 2 * words starts."""
+    return (words // least + 1) * 2 * words + 1
+
+
 class Seeds:
     """Seed table of one block of the benchmark."""
 
@@ -95,6 +106,7 @@ class Seeds:
         h = w.hash()
         self.ids, self.least = ids, least
         self.words = [h[a:b] for a, b in zip(w.first[:-1], w.first[1:])]
+        self.longest = int(w.count.max()) if len(w.count) else 0
         self.tables = {}
         for size in sorted({min(least, int(n)) for n in w.count if n}):
             gram = K.window_hash(h, size)
@@ -103,8 +115,8 @@ class Seeds:
             order = at[np.argsort(gram[at], kind="stable")]
             self.tables[size] = gram[order], w.row[order], order - w.first[w.row[order]]
 
-    def hits(self, w: K.Words, h: np.ndarray) -> Iterator[tuple[int, int, int, list[tuple[int, int]]]]:
-        """Of each document and item that share a seed: document row, item, least match, seeds."""
+    def hits(self, w: K.Words, h: np.ndarray) -> Iterator[tuple[int, int, int, np.ndarray, np.ndarray]]:
+        """Of each document and item that share a seed: document row, item, least match, places in the item and in the document."""
         for size, (key, item, place) in self.tables.items():
             gram = K.window_hash(h, size)
             if not len(gram):
@@ -114,22 +126,52 @@ class Seeds:
             at = np.flatnonzero(ok & (key[np.minimum(lo, len(key) - 1)] == gram))
             if not len(at):
                 continue
+            # Of a run of one repeated seed, the middle beyond what tiles could use is left out.
+            new = K.run_starts(gram[at], w.row[at])
+            new[1:] |= np.diff(at) > 1
+            head = np.flatnonzero(new)
+            length = np.diff(np.append(head, len(at)))
+            spare = _spare(self.longest, size)
+            if length.max() > 2 * spare:
+                rank = np.arange(len(at)) - np.repeat(head, length)
+                at = at[(rank < spare) | (rank >= np.repeat(length, length) - spare)]
             lo = lo[at]
             n = np.searchsorted(key, gram[at], "right") - lo
-            slot = np.repeat(lo, n) + (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
-            at = np.repeat(at, n)
-            row = w.row[at]
-            order = np.lexsort((at, item[slot], row))
-            row, it = row[order], item[slot][order]
-            i, j = place[slot][order], (at - w.first[w.row[at]])[order]
-            head = np.flatnonzero(K.run_starts(row, it))
-            for a, b in zip(head, np.append(head[1:], len(row))):
-                # Words that seeds can cover at most; a document below the threshold is not tiled.
-                yield int(row[a]), int(it[a]), size, list(zip(i[a:b].tolist(), j[a:b].tolist()))
-
-
-def _search(seeds: Seeds, coverage: float):
+            # Whole documents, about PAIRS seeds at a time.
+            first = np.flatnonzero(K.run_starts(w.row[at]))
+            total = np.append(0, np.cumsum(n))[np.append(first, len(at))]
+            for a, b in K.slices(total, PAIRS):
+                a, b = first[a], first[b] if b < len(first) else len(at)
+                yield from self._pairs(w, at[a:b], lo[a:b], n[a:b], item, place, size)
+
+    @staticmethod
+    def _pairs(w: K.Words, at: np.ndarray, lo: np.ndarray, n: np.ndarray, item: np.ndarray, place: np.ndarray, size: int):
+        slot = np.repeat(lo, n) + (np.arange(n.sum()) - np.repeat(np.cumsum(n) - n, n))
+        at = np.repeat(at, n)
+        row = w.row[at]
+        order = np.lexsort((at, item[slot], row))
+        row, it = row[order], item[slot][order]
+        i, j = place[slot][order], at[order] - w.first[row]
+        head = np.flatnonzero(K.run_starts(row, it))
+        for a, b in zip(head, np.append(head[1:], len(row))):
+            yield int(row[a]), int(it[a]), size, i[a:b], j[a:b]
+
+
+_last: tuple[str, Seeds | None] = ("", None)
+
+
+def _table(shared, least: int) -> Seeds:
+    """The seed table of a broadcast block, built once in a worker process."""
+    global _last
+    name, ids, texts = shared.value
+    if _last[0] != name:
+        _last = name, Seeds(ids, texts, least)
+    return _last[1]
+
+
+def _search(shared, least: int, coverage: float):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        seeds = _table(shared, least)
         for batch in batches:
             ids = batch.column("doc_id")
             buf, off = K.text_view(plain(batch.column("text")))
@@ -137,15 +179,14 @@ def _search(seeds: Seeds, coverage: float):
             for i, j in K.slices(off, SLICE):
                 w = K.Words(buf[off[i]:off[j]], off[i:j + 1] - off[i])
                 h = w.hash()
-                for row, item, size, places in seeds.hits(w, h):
+                for row, item, size, at, places in seeds.hits(w, h):
                     words = seeds.words[item]
                     reach = np.zeros(len(words) + 1, np.int32)
-                    at = np.array([p[0] for p in places])
                     np.add.at(reach, at, 1)
                     np.add.at(reach, at + size, -1)
                     if (np.cumsum(reach[:-1]) > 0).sum() < coverage * len(words):
-                        continue
-                    tiles = tile(words, h[w.first[row]:w.first[row + 1]], places, size)
+                        continue  # seeds cannot cover enough words, so tiles cannot
+                    tiles = tile(words, h[w.first[row]:w.first[row + 1]], at, places, size)
                     covered = sum(t[2] for t in tiles)
                     if covered >= coverage * len(words):
                         out["doc_id"].append(ids[i + row].as_py())
@@ -179,11 +220,20 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST, cove
     """One row for each document and item whose coverage reaches the threshold: doc_id, item_id, n_item_words, n_covered, n_tiles, coverage."""
     schema = "doc_id bigint, item_id bigint, n_item_words bigint, n_covered bigint, n_tiles bigint, coverage double"
     base = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    out = None
-    for ids, texts in blocks(benchmark, block_bytes):
-        part = base.mapInArrow(_search(Seeds(ids, texts, least), coverage), schema)
-        out = part if out is None else out.unionByName(part)
-    return out if out is not None else base.sparkSession.createDataFrame([], schema)
+    out, before = None, None
+    sc = docs.sparkSession.sparkContext
+    for number, (ids, texts) in enumerate(blocks(benchmark, block_bytes)):
+        if before is not None:
+            # Another block follows: the answers of this one are written and its broadcast goes.
+            part = plans.cut(out if number == 1 else part)
+            out = part if number == 1 else out.unionByName(part)
+            before.unpersist(True)
+        before = sc.broadcast((uuid.uuid4().hex, ids, texts))
+        part = base.mapInArrow(_search(before, least, coverage), schema)
+        out = part if out is None else out
+    if out is None:
+        return base.sparkSession.createDataFrame([], schema)
+    return out if out is part else out.unionByName(part)
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST, coverage: float = COVERAGE) -> DataFrame:

@@ -28,10 +28,68 @@ def same_as_sql(df, sql, **frames):
 
 # --- decontamination ----------------------------------------------------------------------------
 
+def seeds_of(item, doc, least):
+    pairs = [(i, j) for i in range(len(item) - least + 1) for j in range(len(doc) - least + 1) if (item[i:i + least] == doc[j:j + least]).all()]
+    return np.array(pairs, np.int64).reshape(-1, 2).T
+
+
+def brute_tiles(item, doc, least):
+    """Greedy string tiling as defined: scan all pairs of places for the longest match of unmarked words, mark it, repeat."""
+    a, b, out = [False] * len(item), [False] * len(doc), []
+    while True:
+        best = (0, 0, 0)
+        for i in range(len(item)):
+            for j in range(len(doc)):
+                n = 0
+                while i + n < len(item) and j + n < len(doc) and item[i + n] == doc[j + n] and not a[i + n] and not b[j + n]:
+                    n += 1
+                if n > best[2]:
+                    best = (i, j, n)
+        if best[2] < least:
+            return out
+        i, j, n = best
+        out.append(best)
+        a[i:i + n], b[j:j + n] = [True] * n, [True] * n
+
+
 def test_tiles_longest_first_without_overlap():
     item, doc = np.arange(20), np.concatenate([np.arange(8, 20), [99], np.arange(0, 8)])
-    seeds = [(i, j) for i in range(16) for j in range(17) if (item[i:i + 5] == doc[j:j + 5]).all()]
-    assert decontaminate.tile(item, doc, seeds, 5) == [(8, 0, 12), (0, 13, 8)]
+    assert decontaminate.tile(item, doc, *seeds_of(item, doc, 5), 5) == [(8, 0, 12), (0, 13, 8)]
+
+
+@pytest.mark.parametrize("seed", range(40))
+def test_tiles_equal_the_defining_scan(seed):
+    rng = np.random.default_rng(seed)
+    item, doc = rng.integers(0, 2 + seed % 3, rng.integers(4, 25)), rng.integers(0, 2 + seed % 3, rng.integers(4, 60))
+    if seed % 4 == 0:
+        doc = np.concatenate([doc, item[len(item) // 2:], doc[:3], item[:len(item) // 2]])
+    for least in (1, 2, 3):
+        i, j = seeds_of(item, doc, least)
+        if len(i):
+            assert decontaminate.tile(item, doc, i, j, least) == brute_tiles(item, doc, least)
+
+
+def test_leaks_equal_brute_force(spark):
+    """Whole operator against the defining scan, with repeated words, several blocks and a long run of one word."""
+    rng = np.random.default_rng(8)
+    word = lambda n, k: " ".join(f"w{x}" for x in rng.integers(0, k, n))
+    items = [(k, word(int(rng.integers(2, 20)), 4)) for k in range(12)] + [(50, "aa " * 9), (51, None), (52, "")]
+    docs = [(k, word(60, 5) + " " + (items[k % 12][1] or "")) for k in range(20)] + [(30, "aa " * 4000), (31, "aa " * 2 + "b"), (32, None), (33, "aa " * 4000 + "c d e f"), (None, items[3][1])]
+    code = {}
+    coded = lambda t: np.array([code.setdefault(x, len(code)) for x in (t or "").split()])
+    want = set()
+    for d, t in docs:
+        for k, x in items:
+            item, doc = coded(x), coded(t)
+            if len(item) and len(doc):
+                least = min(5, len(item))
+                covered = sum(n for _, _, n in brute_tiles(item, doc[:200] if d in (30, 33) else doc, least))
+                if covered >= 0.5 * len(item):
+                    want.add((d, k, len(item), covered))
+    frame = spark.createDataFrame(docs, "doc_id bigint, text string"), spark.createDataFrame(items, "item_id bigint, text string")
+    for size in (8 << 20, 100):
+        got = decontaminate.contaminated(*frame, block_bytes=size).collect()
+        assert len(got) == len(want) and {(r.doc_id, r.item_id, r.n_item_words, r.n_covered) for r in got} == want
 
 
 def test_reordered_and_edited_passages(spark):
