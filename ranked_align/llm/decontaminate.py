@@ -220,20 +220,17 @@ def contaminated(docs: DataFrame, benchmark: DataFrame, least: int = LEAST, cove
     """One row for each document and item whose coverage reaches the threshold: doc_id, item_id, n_item_words, n_covered, n_tiles, coverage."""
     schema = "doc_id bigint, item_id bigint, n_item_words bigint, n_covered bigint, n_tiles bigint, coverage double"
     base = docs.select(F.col("doc_id").cast("bigint").alias("doc_id"), F.col("text").cast("string").alias("text"))
-    out, before = None, None
-    sc = docs.sparkSession.sparkContext
-    for number, (ids, texts) in enumerate(blocks(benchmark, block_bytes)):
-        if before is not None:
+    done = part = shared = None
+    for ids, texts in blocks(benchmark, block_bytes):
+        if part is not None:
             # Another block follows: the answers of this one are written and its broadcast goes.
-            part = plans.cut(out if number == 1 else part)
-            out = part if number == 1 else out.unionByName(part)
-            before.unpersist(True)
-        before = sc.broadcast((uuid.uuid4().hex, ids, texts))
-        part = base.mapInArrow(_search(before, least, coverage), schema)
-        out = part if out is None else out
-    if out is None:
+            done = plans.cut(part) if done is None else done.unionByName(plans.cut(part))
+            shared.unpersist(True)
+        shared = docs.sparkSession.sparkContext.broadcast((uuid.uuid4().hex, ids, texts))
+        part = base.mapInArrow(_search(shared, least, coverage), schema)
+    if part is None:
         return base.sparkSession.createDataFrame([], schema)
-    return out if out is part else out.unionByName(part)
+    return part if done is None else done.unionByName(part)
 
 
 def clean(docs: DataFrame, benchmark: DataFrame, least: int = LEAST, coverage: float = COVERAGE) -> DataFrame:

@@ -2,17 +2,20 @@
 
 The reference is the corpus itself, cut into blocks by the anchor of each window: the smallest
 ANCHOR-word hash inside the window. Equal windows have equal anchors, so each block holds every
-occurrence of its windows, and a window's source is its earliest start in its block. A document is
-then factored greedily: a factor goes on while the next window's source is the next start of the
-same source document, else the next window, which crosses the factor's boundary, starts another.
-Every factor is `width` words long at least, so each is a duplicate span.
+occurrence of its windows. A block's windows are indexed by a suffix array over window symbols; for each
+place, the nearest suffixes of earlier places give the longest match that starts earlier (a smaller
+id, or the same one and an earlier start). A document is then factored greedily: at each place the
+longest earlier match is a factor, the parse jumps to its end, and the windows that cross the boundary
+are looked up in turn; a window without an earlier match is a literal. Every factor is `width` words
+long at least, so each is a duplicate span, and every window that starts earlier too lies in one.
 
 Data flow, with one shuffle of the texts in all (both joins reuse it):
 1. scan: anchors of each document, packed by block (8 + 4 + 4 bytes an anchor, one word in seven);
 2. blocks of anchors: those that occur once are dropped, the rest are told to their documents;
-3. documents with told anchors: windows over them, run-coded and packed by block;
-4. blocks of windows: sources; factors are told to the documents, which drop the covered words.
-Copies are collapsed inside each batch before a shuffle, so a block gets one entry a batch for a
+3. documents with told anchors: windows over them, parsed against the batch itself as a block; what
+   has no earlier match there is packed by block;
+4. blocks of windows: parsed likewise; factors are told to the documents, which drop the covered words.
+So copies are collapsed inside each batch before a shuffle, and a block gets one entry a batch for a
 text that fills a third of all rows.
 
 Defined cases: a null text has no words; a null id sorts before all ids; rows that repeat an id
@@ -123,6 +126,110 @@ def _runs(doc, row, start, *same) -> np.ndarray:
     return new
 
 
+def _suffix_order(sym: np.ndarray, left: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Suffix array of runs of symbols by prefix doubling, and the common prefix of each suffix with the one above.
+
+    left: symbols from each place to the end of its run.
+    """
+    n = len(sym)
+    levels, step = [(1, np.unique(sym, return_inverse=True)[1].astype(np.int64))], 1
+    while step < left.max() and levels[-1][1].max() + 1 < n:
+        rank = levels[-1][1]
+        ahead = np.zeros(n, np.int64)
+        more = np.flatnonzero(left > step)
+        ahead[more] = rank[more + step] + 1
+        levels.append((2 * step, np.unique(rank * (n + 2) + ahead, return_inverse=True)[1].astype(np.int64)))
+        step *= 2
+    order = np.argsort(levels[-1][1], kind="stable")
+    a, b = order[:-1].copy(), order[1:].copy()
+    most = np.minimum(left[a], left[b])
+    same = np.zeros(len(a), np.int64)
+    for size, rank in reversed(levels):
+        go = np.flatnonzero(same < most)
+        go = go[rank[a[go]] == rank[b[go]]]
+        same[go] += size
+        a[go] += size
+        b[go] += size
+        np.minimum(a, n - 1, out=a)
+        np.minimum(b, n - 1, out=b)
+    return order, np.append(0, np.minimum(same, most))
+
+
+def _nearest(place: np.ndarray, common: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """For each row of a suffix array, the nearest row above of a smaller place (-1: none) and their common prefix; pointers double."""
+    prev, low = np.arange(len(place)) - 1, common.copy()
+    go = np.arange(len(place))
+    while True:
+        prev[go[low[go] == 0]] = -1
+        go = go[prev[go] >= 0]
+        go = go[place[prev[go]] >= place[go]]
+        if not len(go):
+            return prev, np.where(prev >= 0, low, 0)
+        p = prev[go]
+        low[go], prev[go] = np.minimum(low[go], low[p]), prev[p]
+
+
+def longest_earlier(sym: np.ndarray, left: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """Of each place, the length of the longest match with symbols that start at a smaller place, and where (0 and -1: none)."""
+    if not len(sym):
+        return np.zeros(0, np.int64), np.zeros(0, np.int64)
+    order, common = _suffix_order(sym, left)
+    up, above = _nearest(place[order], common)
+    down, below = _nearest(place[order][::-1], np.append(0, common[1:][::-1]))
+    down, below = np.where(down >= 0, len(order) - 1 - down, -1)[::-1], below[::-1]
+    take = np.where(above >= below, up, down)
+    length, source = np.zeros(len(sym), np.int64), np.full(len(sym), -1)
+    length[order] = np.maximum(above, below)
+    source[order] = np.where(take >= 0, order[take], -1)
+    return length, source
+
+
+def greedy(sym: np.ndarray, new: np.ndarray, place: np.ndarray) -> tuple[np.ndarray, np.ndarray, np.ndarray]:
+    """Greedy parse of runs of symbols (`new`: a run begins): the places where factors start, the length at every place, and its source."""
+    n = len(sym)
+    head = np.flatnonzero(new)
+    stop = np.repeat(np.append(head[1:], n), np.diff(np.append(head, n)))
+    # Only stretches of symbols that recur can match; the others are literals.
+    _, code, count = np.unique(sym, return_inverse=True, return_counts=True)
+    again = np.flatnonzero(count[code] > 1)
+    length, source = np.zeros(n, np.int64), np.full(n, -1)
+    if len(again):
+        fresh = new[again].copy()
+        fresh[0] = True
+        fresh[1:] |= np.diff(again) > 1
+        cut = np.flatnonzero(fresh)
+        left = np.repeat(np.append(cut[1:], len(again)), np.diff(np.append(cut, len(again)))) - np.arange(len(again))
+        size, at = longest_earlier(code[again], left, place[again])
+        length[again] = size
+        source[again] = np.where(at >= 0, again[at], -1)
+    ahead = np.where(length > 0, np.arange(n), n)
+    ahead = np.append(np.minimum.accumulate(ahead[::-1])[::-1], n)
+    starts, now, end = [], head, stop[head] if len(head) else head
+    while len(now):
+        now = ahead[now]
+        ok = now < end
+        now, end = now[ok], end[ok]
+        starts.append(now)
+        now = now + length[now]
+    return np.sort(np.concatenate(starts)) if starts else head, length, source
+
+
+def _places(doc: np.ndarray, start: np.ndarray) -> np.ndarray:
+    """Number of each place in the order of id and start; equal ones share it."""
+    order = np.lexsort((start, doc))
+    out = np.empty(len(doc), np.int64)
+    out[order] = np.cumsum(K.run_starts(doc[order], start[order]))
+    return out
+
+
+def _symbols(key: np.ndarray, also: np.ndarray) -> np.ndarray:
+    """A number for each distinct window."""
+    order = np.lexsort((also, key))
+    out = np.empty(len(key), np.int64)
+    out[order] = np.cumsum(K.run_starts(key[order], also[order]))
+    return out
+
+
 def _windows(width: int, blocks: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
@@ -156,21 +263,12 @@ def _windows(width: int, blocks: int):
                 row, anchor = w.row[at], least[at]
                 doc, tag = ids[i:j][row], _tags(w, h)[row]
                 start = (at - w.first[row]).astype(np.int32)
-                order = np.lexsort((start, doc, also, key))
-                new = K.run_starts(key[order], also[order])
-                lead = order[np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))]
-                first = np.empty(len(at), np.int64)
-                first[order] = lead
-                own = (doc[first] == doc) & (start[first] == start)
-                yield from _entries(own, row, doc, tag, start, anchor, key, also, blocks)
-                if not own.all():
-                    d = np.flatnonzero(~own)
-                    src = first[d]
-                    head = np.flatnonzero(_runs(doc[d], row[d], start[d], doc[src], start[src] - start[d]))
-                    size = np.diff(np.append(head, len(d))).astype(np.int32)
-                    d, src = d[head], src[head]
+                d, length, source = greedy(_symbols(key, also), _runs(doc, row, start), _places(doc, start))
+                yield from _entries(length == 0, row, doc, tag, start, anchor, key, also, blocks)
+                if len(d):
+                    src = source[d]
                     b = ((doc[d] ^ start[d]) % blocks).astype(np.int64)
-                    out = K.chunked(b, {"doc": doc[d], "tag": tag[d], "start": start[d], "length": size, "source_id": doc[src], "source_start": start[src]}, {"kind": 1})
+                    out = K.chunked(b, {"doc": doc[d], "tag": tag[d], "start": start[d], "length": length[d].astype(np.int32), "source_id": doc[src], "source_start": start[src]}, {"kind": 1})
                     yield _wide(out)
 
     return run
@@ -199,28 +297,23 @@ def _entries(own, row, doc, tag, start, anchor, key, also, blocks) -> Iterator[p
 
 
 def _factors(table: pa.Table) -> pa.Table:
-    """Of one block: each run of windows that start earlier too, with the source of its first."""
+    """The factors of one block: those that batches found, and the greedy parse of the windows that had no earlier match there."""
     is_run = np.asarray(table.column("kind").to_numpy()) == 0
     ask, known = table.filter(pa.array(is_run)), table.filter(pa.array(~is_run))
     parts = [{k: K.unpacked(known.column(c), t) for k, c, t in (("_k", "doc", np.int64), ("tag", "tag", np.int64), ("start", "start", np.int32), ("length", "length", np.int32), ("source_id", "source_id", np.int64), ("source_start", "source_start", np.int32))}]
     size = K.unpacked(ask.column("length"), np.int32).astype(np.int64)
     if len(size):
+        first = np.cumsum(size) - size
         run = np.repeat(np.arange(len(size)), size)
         doc = K.unpacked(ask.column("doc"), np.int64)[run]
         tag = K.unpacked(ask.column("tag"), np.int64)[run]
-        start = K.unpacked(ask.column("start"), np.int32)[run] + (np.arange(len(run)) - np.repeat(np.cumsum(size) - size, size)).astype(np.int32)
-        key, also = K.unpacked(ask.column("key"), np.uint64), K.unpacked(ask.column("also"), np.uint32)
-        order = np.lexsort((start, doc, also, key))
-        new = K.run_starts(key[order], also[order])
-        first = np.empty(len(run), np.int64)
-        first[order] = order[np.maximum.accumulate(np.where(new, np.arange(len(order)), 0))]
-        d = np.flatnonzero((doc[first] != doc) | (start[first] != start))
-        if len(d):
-            src = first[d]
-            head = np.flatnonzero(_runs(doc[d], run[d], start[d], doc[src], start[src] - start[d]))
-            size = np.diff(np.append(head, len(d))).astype(np.int32)
-            d, src = d[head], src[head]
-            parts.append({"_k": doc[d], "tag": tag[d], "start": start[d], "length": size, "source_id": doc[src], "source_start": start[src]})
+        start = K.unpacked(ask.column("start"), np.int32)[run] + (np.arange(len(run)) - first[run]).astype(np.int32)
+        new = np.zeros(len(run), bool)
+        new[first] = True
+        sym = _symbols(K.unpacked(ask.column("key"), np.uint64), K.unpacked(ask.column("also"), np.uint32))
+        d, length, source = greedy(sym, new, _places(doc, start))
+        src = source[d]
+        parts.append({"_k": doc[d], "tag": tag[d], "start": start[d], "length": length[d].astype(np.int32), "source_id": doc[src], "source_start": start[src]})
     return pa.table({k: np.concatenate([p[k] for p in parts]) for k in parts[0]})
 
 

@@ -75,6 +75,33 @@ def test_factors_point_to_equal_earlier_windows(spark, sf):
         assert words[f._k][f.start:f.start + n] == words[f.source_id][f.source_start:f.source_start + n]
 
 
+def test_greedy_parse_equals_its_definition():
+    """At each place the longest match that starts earlier anywhere, then a jump to its end."""
+    rng = np.random.default_rng(6)
+    for trial in range(60):
+        n = int(rng.integers(1, 60))
+        sym, new = rng.integers(0, 1 + trial % 7, n), rng.random(n) < 0.15
+        new[0] = True
+        place = substring._places(rng.integers(0, 4, n)[np.cumsum(new) - 1], np.arange(n))
+        stop = [next((j for j in range(i + 1, n) if new[j]), n) for i in range(n)]
+
+        def match(i, q):
+            size = 0
+            while i + size < stop[i] and q + size < stop[q] and sym[i + size] == sym[q + size]:
+                size += 1
+            return size
+
+        best = [max([match(i, q) for q in range(n) if place[q] < place[i]], default=0) for i in range(n)]
+        starts, i = [], 0
+        while i < n:
+            if best[i]:
+                starts.append(i)
+            i += max(1, best[i])
+        d, length, source = substring.greedy(sym, new, place)
+        assert length.tolist() == best and d.tolist() == starts
+        assert all(place[source[i]] < place[i] and match(i, source[i]) == best[i] for i in range(n) if best[i])
+
+
 def shingles(text, k):
     w = WORD.findall(re.sub("[A-Z]", lambda m: m.group().lower(), text or ""))
     return frozenset(tuple(w[i:i + k]) for i in range(len(w) - k + 1)) if len(w) >= k else frozenset([tuple(w)] if w else [])
