@@ -132,13 +132,13 @@ def _suffix_order(sym: np.ndarray, left: np.ndarray) -> tuple[np.ndarray, np.nda
     left: symbols from each place to the end of its run.
     """
     n = len(sym)
-    levels, step = [(1, np.unique(sym, return_inverse=True)[1].astype(np.int64))], 1
+    levels, step = [(1, np.unique(sym, return_inverse=True)[1].astype(np.int32))], 1
     while step < left.max() and levels[-1][1].max() + 1 < n:
         rank = levels[-1][1]
         ahead = np.zeros(n, np.int64)
         more = np.flatnonzero(left > step)
         ahead[more] = rank[more + step] + 1
-        levels.append((2 * step, np.unique(rank * (n + 2) + ahead, return_inverse=True)[1].astype(np.int64)))
+        levels.append((2 * step, np.unique(rank.astype(np.int64) * (n + 2) + ahead, return_inverse=True)[1].astype(np.int32)))
         step *= 2
     order = np.argsort(levels[-1][1], kind="stable")
     a, b = order[:-1].copy(), order[1:].copy()

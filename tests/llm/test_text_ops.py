@@ -1,4 +1,6 @@
 import hashlib
+import itertools
+import random
 import re
 
 import duckdb
@@ -309,17 +311,66 @@ def test_field_marks_repeated_numbers():
     assert [k for k, *_ in pii.field_spans(doubled, pii.base_spans(doubled))] == ["card", "card"]
 
 
+def exact_marginals(unary, edges, pair):
+    """Marginals by enumeration of all labellings."""
+    n, k = unary.shape
+    total = np.zeros((n, k))
+    for code in itertools.product(range(k), repeat=n):
+        p = np.exp(sum(unary[i, y] for i, y in enumerate(code)) + sum(m[code[a], code[b]] for (a, b), m in zip(edges, pair)))
+        total[np.arange(n), code] += p
+    return total / total.sum(axis=1, keepdims=True)
+
+
 def test_beliefs_are_exact_on_a_tree():
-    unary = np.log(np.array([[0.7, 0.3], [0.5, 0.5], [0.2, 0.8]]))
-    edges, s = np.array([[0, 1], [1, 2]]), np.array([1.0, 2.0])
-    joint = np.zeros((2, 2, 2))
-    for a in range(2):
-        for b in range(2):
-            for c in range(2):
-                joint[a, b, c] = np.exp(unary[0, a] + unary[1, b] + unary[2, c] + s[0] * (a == b) + s[1] * (b == c))
-    joint /= joint.sum()
-    got = pii.beliefs(unary, edges, s, 60)
-    assert np.allclose(got, [joint.sum((1, 2)), joint.sum((0, 2)), joint.sum((0, 1))], atol=1e-6)
+    rng = np.random.default_rng(1)
+    unary, edges, pair = rng.normal(size=(5, 3)), np.array([[0, 1], [1, 2], [1, 3], [4, 3]]), rng.normal(size=(4, 3, 3))
+    assert np.allclose(pii.beliefs(unary, edges, pair, 80), exact_marginals(unary, edges, pair), atol=1e-6)
+    assert np.allclose(pii.beliefs(unary, edges[:0], pair[:0]), exact_marginals(unary, [], []))
+
+
+@pytest.mark.parametrize("seed", range(12))
+def test_beliefs_on_loops_are_near_the_enumeration(seed):
+    """Triangles and squares of chain and skip edges: the label agrees wherever it is clear, beliefs are near."""
+    rng = np.random.default_rng(seed)
+    model = pii.weights()
+    n = 6
+    unary = rng.normal(size=(n, 5))
+    edges = np.array([(0, 1, -1), (1, 2, -1), (3, 4, -1), (0, 3, 0), (1, 4, 1), (0, 5, 1), (3, 5, 0)])
+    pair = 0.4 * model.edge_potentials(edges[:, 2])
+    want, got = exact_marginals(unary, edges[:, :2], pair), pii.beliefs(unary, edges[:, :2], pair, 60)
+    clear = want.max(axis=1) > 0.6
+    assert (want.argmax(axis=1) == got.argmax(axis=1))[clear].all() and abs(want - got).max() < 0.2
+
+
+def test_field_needs_no_base_span():
+    found = lambda t: [(k, t[a:b]) for k, a, b in pii.field_spans(t, pii.base_spans(t))]
+    assert found("743-555-3824") == [("phone", "743-555-3824")] and found("tel (743)555-3824") == [("phone", "(743)555-3824")]
+    assert found("call 743-555-3824 or 743-555-3824") == [("phone", "743-555-3824")] * 2
+    assert found("no 7435553824 here") == [] and found("7435553824, that is 743-555-3824")[0] == ("phone", "7435553824")
+    over = "Des +1 (826) 555-4081 190.137.223.204 du"  # the greedy base pattern runs on into the address
+    assert [k for k, *_ in pii.base_spans(over)] == ["ip"] and found(over) == [("phone", "+1 (826) 555-4081")]
+
+
+def test_field_on_planted_documents():
+    """Data that base patterns cannot see, planted beside ordinary numbers: caught, and clean documents are left alone."""
+    rng = random.Random(99)
+    word = lambda: "".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(rng.randint(2, 9)))
+    words = lambda n: " ".join(word() for _ in range(n))
+    digits = lambda n: "".join(rng.choice("0123456789") for _ in range(n))
+    caught = planted = left = 0
+    for _ in range(300):
+        a, b, c = str(rng.randint(200, 999)), digits(3), digits(4)
+        first = rng.choice([f"+1 ({a}) {b}-{c}", f"+1-{a}-{b}-{c}", f"+1{a}{b}{c}", f"{a}-{b}-{c}", f"({a}){b}-{c}"])
+        again = rng.choice([f"1{a}{b}{c}", f"{a}{b}{c}", f"{a}-{b}-{c}"])
+        text = f"{words(6)} {first}, {words(5)} {rng.randint(1900, 2030)} {words(4)} {again} {words(3)}"
+        at = text.rindex(again)
+        planted += 1
+        spans = [*pii.base_spans(text), *pii.field_spans(text, pii.base_spans(text))]
+        caught += ("phone", at, at + len(again)) in spans
+        n = digits(rng.choice([5, 8, 9, 10, 12]))
+        clean = f"{words(4)} order {n} {words(3)} 2024-0{rng.randint(1, 9)}-1{rng.randint(0, 9)} {words(2)} version {digits(1)}.{digits(1)}. {words(2)} {rng.randint(1900, 2030)}, {n} {words(2)} {digits(3)}-{digits(2)}-{digits(4)} {digits(16)}x"
+        left += not pii.field_spans(clean, pii.base_spans(clean))
+    assert caught >= 0.95 * planted and left == 300
 
 
 def test_find_and_redact(spark, sf, odd, empty):
@@ -415,8 +466,6 @@ def test_batched_product_equals_kernel_regression():
 
 def test_language_of_many_and_of_long_only(spark):
     """No cap on languages, and one whose texts are all long is learned too."""
-    import random
-
     rng = random.Random(3)
     words = {f"l{k:02}": ["".join(rng.choice("abcdefghijklmnopqrstuvwxyz") for _ in range(6)) for _ in range(30)] for k in range(80)}
     rows = [(n, " ".join(rng.choice(v) for _ in range(4000 if lang == "l07" else 40)), lang) for n, (lang, v) in enumerate((x, v) for x, v in words.items() for _ in range(12))]
