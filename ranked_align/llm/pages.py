@@ -2,16 +2,25 @@
 
 Structure: markup is cut into blocks; blocks inside navigation, headers, footers, sidebars, notices,
 adverts, forms, scripts, styles and comments are not content. If a page has an article (or else a
-main element), its blocks are content for certain; without one, all other blocks are candidates.
+main element), its blocks are the page's stream; without one, all other blocks are.
 
-Suffix array: the candidate token streams of a host's pages are concatenated and their suffixes
-ranked by prefix doubling to RUN tokens, all that is needed to find repeated runs of RUN tokens or
-more. Runs that occur in two distinct pages of a host are boilerplate; what they cover is removed
-from candidate blocks and the unique runs stay. Inside an article the marks are checked against the
-structure and do not count, since copied articles are text, not boilerplate. Pages of equal token
-streams are one page. A host of over GROUP pages is dealt into groups of about GROUP by page id, so
-no task holds a host; boilerplate recurs in every group. The table of such hosts is sent to the tasks
-if it has at most MOST_HOSTS rows and joined by a shuffle otherwise.
+Suffix array: the token streams of a host's pages are concatenated and their suffixes ranked by prefix
+doubling to RUN tokens, all that is needed to find repeated runs of RUN tokens or more. Streams that
+are equal are one page. What the number of distinct pages of a run decides:
+- on a page without an article, runs on two pages or more are boilerplate: what they cover is removed
+  and the unique runs stay;
+- on a page with several articles, those that are covered whole are teasers and go if another is not;
+- inside the article, only runs on SITE of all the host's pages, SITE_PAGES at least, go. Text that some
+  pages share stays: copied articles and quoted lines are text, not boilerplate.
+
+The suffix order is cut into groups of pages by the hash of their streams, and the groups' parts are
+joined exactly, so the result does not depend on the number of groups or the size of a host:
+1. scan: pages to streams, dealt by group in the one shuffle of the texts, which all steps reuse;
+2. groups name their anchors (the least 4-token hash of each run) and learn which of them others have;
+3. groups name the runs with such anchors and the number of their pages, which are summed by run;
+4. groups mark what the sums decide.
+Equal streams are in one group, so numbers of distinct pages add up. A line on a third of all pages is
+one entry a group.
 
 Defined cases: null html or no content: empty text; null or odd urls share the host ''; repeated
 rows are answered each; unclosed or stray tags end with the enclosing element; other columns are ignored.
@@ -19,6 +28,7 @@ rows are answered each; unclosed or stray tags end with the enclosing element; o
 
 from __future__ import annotations
 
+import hashlib
 import html as _html
 import re
 from collections.abc import Iterator
@@ -29,10 +39,9 @@ from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
 from ranked_align.llm import kernel as K
+from ranked_align.llm import plans
 
-RUN, GROUP, MOST_HOSTS = 8, 64, 100_000
-#: Pages that a task takes together, to the end of a group.
-TOGETHER = 256
+RUN, ANCHOR, SITE, SITE_PAGES = 8, 4, 0.9, 10
 
 _TOKEN = re.compile(r"""<!--.*?(?:-->|\Z)|<(/?)([A-Za-z][A-Za-z0-9:-]*)((?:[^<>"']|"[^"]*"|'[^']*')*)(?:>|(?=<)|\Z)|<[!?][^>]*(?:>|\Z)|[^<]+|<""", re.S)
 _NAMED = re.compile(r"""\b(?:class|id|role)\s*=\s*(?:"([^"]*)"|'([^']*)'|([^\s"'>]+))""", re.I)
@@ -46,23 +55,24 @@ _MARKS = re.compile(r"(?:^|[\s_-])(?:ads?|adverts?|advertisement|sponsor(?:ed)?|
 _READERS = re.compile(r"comment|repl(?:y|ies)|respond|disqus|related", re.I)
 
 
-def blocks_of(page: str) -> tuple[bool, list[str]]:
-    """Whether the page has an article or main element, and its content blocks (of that element, or of the page)."""
+def blocks_of(page: str) -> tuple[bool, list[str], list[int]]:
+    """Whether the page has an article or main element, its content blocks (of these elements, or of the page) and the element's number of each block."""
     stack: list[tuple[str, bool, str]] = []  # tag, starts a dropped part, its marks
     dropped = inside = 0
-    out: dict[str, list[str]] = {"article": [], "main": [], "": []}
+    out: dict[str, list[tuple[str, int]]] = {"article": [], "main": [], "": []}
     buffer: list[str] = []
     level = {"article": 0, "main": 0}
+    root = {"article": 0, "main": 0}
 
     def flush() -> None:
         if buffer:
             text = " ".join(_html.unescape("".join(buffer)).split())
             buffer.clear()
             if text and not dropped:
-                out[""].append(text)
+                out[""].append((text, 0))
                 for name in ("article", "main"):
                     if level[name]:
-                        out[name].append(text)
+                        out[name].append((text, root[name]))
 
     def close(to: int) -> None:
         nonlocal dropped
@@ -128,16 +138,15 @@ def blocks_of(page: str) -> tuple[bool, list[str]]:
             if dropped and not any(d and (t == "aside" or _READERS.search(x)) for t, d, x in stack):
                 close(next(k for k, s in enumerate(stack) if s[1]))  # an unclosed notice or menu does not hold the article
             if not dropped:
+                root[tag] += not level[tag]
                 level[tag] += 1
             else:
                 drops = True
         stack.append((tag, drops, marks))
         dropped += drops
     flush()
-    for name in ("article", "main"):
-        if out[name]:
-            return True, out[name]
-    return False, out[""]
+    name = "article" if out["article"] else "main" if out["main"] else ""
+    return bool(name), [x for x, _ in out[name]], [r for _, r in out[name]]
 
 
 def suffix_ranks(token: np.ndarray, page: np.ndarray, depth: int = RUN) -> np.ndarray:
@@ -154,82 +163,181 @@ def suffix_ranks(token: np.ndarray, page: np.ndarray, depth: int = RUN) -> np.nd
     return rank
 
 
-def repeated(token: np.ndarray, page: np.ndarray, copy_of: np.ndarray, depth: int = RUN) -> np.ndarray:
-    """Tokens covered by a run of `depth` tokens that occurs in two distinct pages; copy_of: a number for each page's content."""
-    n = len(token)
-    cover = np.zeros(n + 1, np.int64)
-    if n >= depth:
-        rank = suffix_ranks(token, page, depth)
-        whole = np.zeros(n, bool)
-        whole[:n - depth + 1] = page[:n - depth + 1] == page[depth - 1:]
-        at = np.flatnonzero(whole)
-        order = at[np.lexsort((copy_of[page[at]], rank[at]))]  # the suffix array, cut to whole runs
-        r, c = rank[order], copy_of[page[order]]
-        head = K.run_starts(r)
-        group = np.cumsum(head) - 1
-        distinct = np.bincount(group, weights=K.run_starts(r, c))
-        hit = order[distinct[group] > 1]
-        np.add.at(cover, hit, 1)
-        np.add.at(cover, hit + depth, -1)
+def distinct_pages(rank: np.ndarray, place: np.ndarray, content: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
+    """The suffix array cut to `place`: for each of these places, the number of distinct contents of its run; and one place of each run."""
+    order = place[np.lexsort((content[place], rank[place]))]
+    r, c = rank[order], content[order]
+    head = K.run_starts(r)
+    run = np.cumsum(head) - 1
+    n = np.bincount(run, weights=K.run_starts(r, c)).astype(np.int64) if len(order) else np.zeros(0, np.int64)
+    out = np.zeros(len(rank), np.int64)
+    out[order] = n[run]
+    return out, order[head]
+
+
+class Group:
+    """The streams of a group of pages: blocks, tokens, the suffix order of their runs and the runs' names."""
+
+    def __init__(self, table: pa.Table):
+        self.table, self.n = table, len(table)
+        self.id = table.column("grp")[0].as_py() if self.n else None
+        self.blocks = [x.split("\n") if x else [] for x in table.column("text").to_pylist()]
+        self.roots = [np.frombuffer(x, np.int32) for x in table.column("roots").to_pylist()]
+        self.host = table.column("host").to_numpy().astype(np.int64).view(np.uint64)
+        size = np.array([len(b) for b in self.blocks], np.int64)
+        self.edge = np.append(0, np.cumsum(size))
+        self.words = w = K.Words(*K.text_view(pa.array([x for b in self.blocks for x in b], pa.string())))
+        self.page = page = np.repeat(np.arange(self.n), size)[w.row]
+        token = K.mix(w.hash() ^ K.mix(self.host[page], 4), 9)  # a host's tokens are its own
+        first = np.searchsorted(page, np.arange(self.n + 1))
+        whole = np.zeros(self.n, np.uint64)
+        full = np.flatnonzero(np.diff(first) > 0)
+        if len(full):
+            whole[full] = np.add.reduceat(K.mix(token ^ K.mix((np.arange(len(token)) - first[page]).astype(np.uint64), 3)), first[:-1][full])
+        self.content = np.unique(whole, return_inverse=True)[1]
+        n = len(token)
+        self.place = np.flatnonzero(page[:n - RUN + 1] == page[RUN - 1:]) if n >= RUN else np.zeros(0, np.int64)
+        rank = suffix_ranks(token, page) if n else np.zeros(0, np.int64)
+        self.count, self.lead = distinct_pages(rank, self.place, self.content[page])
+        self.name = K.mix(K.window_hash(token, RUN), 12)
+        self.anchor = K.sliding(K.mix(K.window_hash(token, ANCHOR), 13), RUN - ANCHOR + 1)
+
+    def hosts(self) -> tuple[np.ndarray, np.ndarray]:
+        """A name for each host and its number of distinct contents here."""
+        host, at = np.unique(self.host, return_inverse=True)
+        pair = np.unique(np.stack([at, self.content]), axis=1) if self.n else np.zeros((2, 0), np.int64)
+        return K.mix(host, 77), np.bincount(pair[0], minlength=len(host)).astype(np.int64)
+
+
+def _short(anchor: np.ndarray, buckets: int) -> np.ndarray:
+    """Bucket and 32 bits of an anchor in one number; another anchor that shares them only makes its runs candidates too."""
+    return ((anchor % K.U64(buckets)) << K.U64(32)) | (anchor >> K.U64(32))
+
+
+def _anchors(buckets: int):
+    def run(table: pa.Table) -> pa.Table:
+        g = Group(table)
+        key = np.unique(_short(g.anchor[g.place], buckets))
+        out = K.chunked((key >> K.U64(32)).astype(np.int64), {"keys": key.astype(np.uint32)})
+        if out is None:
+            return pa.table({"bucket": pa.array([], pa.int32()), "grp": pa.array([], pa.int64()), "keys": pa.array([], pa.binary())})
+        return pa.table({"bucket": out.column("bucket"), "grp": pa.array(np.full(len(out), g.id, np.int64)), "keys": out.column("keys")})
+
+    return run
+
+
+def _shared(table: pa.Table) -> pa.Table:
+    """Of a bucket: the anchors that two groups have, told to each of them."""
+    n = K.lengths(table.column("keys"), 4)
+    key = K.unpacked(table.column("keys"), np.uint32)
+    _, at, count = np.unique(key, return_inverse=True, return_counts=True)
+    keep = count[at] > 1
+    left = np.append(0, np.cumsum(keep))[np.append(0, np.cumsum(n))]
+    bucket = np.repeat(np.asarray(table.column("bucket").to_numpy(), np.uint64), n)[keep]
+    return pa.table({"grp": table.column("grp"), "keys": K.packed((bucket << K.U64(32)) | key[keep], left)})
+
+
+def _runs(buckets: int):
+    def run(table: pa.Table, told: pa.Table) -> pa.Table:
+        g = Group(table)
+        empty = pa.table({"bucket": pa.array([], pa.int32()), "grp": pa.array([], pa.int64()), "keys": pa.array([], pa.binary()), "n": pa.array([], pa.binary())})
+        if not g.n:
+            return empty
+        lead = g.lead[np.isin(_short(g.anchor[g.lead], buckets), K.unpacked(told.column("keys"), np.uint64))]
+        host, pages = g.hosts()
+        key, n = np.append(g.name[lead], host), np.append(g.count[lead], pages)
+        out = K.chunked((key % K.U64(buckets)).astype(np.int64), {"keys": key, "n": n.astype(np.int32)})
+        return pa.table({"bucket": out.column("bucket"), "grp": pa.array(np.full(len(out), g.id, np.int64)), "keys": out.column("keys"), "n": out.column("n")})
+
+    return run
+
+
+def _totals(table: pa.Table) -> pa.Table:
+    """Of a bucket: the number of pages of each run over all groups, told where it is more than a group's own."""
+    size = K.lengths(table.column("keys"), 8)
+    key, n = K.unpacked(table.column("keys"), np.uint64), K.unpacked(table.column("n"), np.int32).astype(np.int64)
+    at = np.unique(key, return_inverse=True)[1]
+    total = np.bincount(at, weights=n).astype(np.int64)[at] if len(key) else n
+    keep = total > n
+    left = np.append(0, np.cumsum(keep))[np.append(0, np.cumsum(size))]
+    return pa.table({"grp": table.column("grp"), "keys": K.packed(key[keep], left), "n": K.packed(total[keep], left)})
+
+
+def _found(own_key: np.ndarray, own: np.ndarray, key: np.ndarray, n: np.ndarray) -> np.ndarray:
+    """Told numbers where there are any, else the own ones."""
+    if not len(key):
+        return own
+    order = np.argsort(key)
+    key, n = key[order], n[order]
+    at = np.minimum(np.searchsorted(key, own_key), len(key) - 1)
+    return np.where(key[at] == own_key, n[at], own)
+
+
+def _covered(place: np.ndarray, size: int) -> np.ndarray:
+    cover = np.zeros(size + 1, np.int64)
+    np.add.at(cover, place, 1)
+    np.add.at(cover, place + RUN, -1)
     return np.cumsum(cover[:-1]) > 0
 
 
-def _extract(ids: list, urls: list, groups: list[int], htmls: list) -> pa.RecordBatch:
-    """Main texts of a run of pages, sorted by group."""
-    found = [blocks_of(x or "") for x in htmls]
-    n_blocks = np.array([len(b) for _, b in found], np.int64)
-    text = [x for _, b in found for x in b]
-    w = K.Words(*K.text_view(pa.array(text, pa.string())))
-    n = len(found)
-    page = np.repeat(np.arange(n), n_blocks)[w.row]
-    group = np.cumsum([0, *(a != b for a, b in zip(groups[1:], groups[:-1]))]).astype(np.uint64)
-    token = K.mix(w.hash() ^ K.mix(group[page], 4), 9)
-    first = np.searchsorted(page, np.arange(n + 1))
-    whole = np.zeros(n, np.uint64)
-    full = np.flatnonzero(np.diff(first) > 0)
-    if len(full):
-        whole[full] = np.add.reduceat(K.mix(token ^ K.mix((np.arange(len(token)) - first[page]).astype(np.uint64), 3)), first[:-1][full])
-    copy_of = np.unique(whole, return_inverse=True)[1]
-    covered = repeated(token, page, copy_of)
-    edge = np.append(0, np.cumsum(n_blocks))
-    out = []
-    for p, (sure, parts) in enumerate(found):
-        if not sure:
-            kept = []
-            for k, part in enumerate(parts, int(edge[p])):
-                mine = covered[w.first[k]:w.first[k + 1]]
-                if mine.any():
-                    part = " ".join(x for x, c in zip(part.split(), mine) if not c)
-                if part:
-                    kept.append(part)
-            parts = kept
-        out.append("\n\n".join(parts))
-    return pa.RecordBatch.from_pydict({"page_id": pa.array(ids, pa.int64()), "url": pa.array(urls, pa.string()), "text": pa.array(out, pa.string()), "n_chars": pa.array([len(x) for x in out], pa.int64())})
-
-
-def _runs(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-    rows: tuple[list, ...] = ([], [], [], [])
-    for batch in batches:
-        for row in zip(*(batch.column(c) for c in ("page_id", "url", "group", "html"))):
-            row = [x.as_py() for x in row]
-            if len(rows[0]) >= TOGETHER and row[2] != rows[2][-1]:
-                yield _extract(*rows)
-                rows = ([], [], [], [])
-            for store, x in zip(rows, row):
-                store.append(x)
-    if rows[0]:
-        yield _extract(*rows)
-
-
-def main_text(pages: DataFrame) -> DataFrame:
-    """Rows page_id, url, text, n_chars; one for each row."""
+def _texts(table: pa.Table, told: pa.Table) -> pa.Table:
+    """Main texts of a group's pages."""
+    g = Group(table)
+    key, n = K.unpacked(told.column("keys"), np.uint64), K.unpacked(told.column("n"), np.int64)
+    count = _found(g.name[g.place], g.count[g.place], key, n)
+    name, pages = g.hosts()
+    pages = _found(name, pages, key, n)[np.searchsorted(np.unique(g.host), g.host)] if g.n else pages
+    size = len(g.words)
+    twice = _covered(g.place[count > 1], size)
+    site = _covered(g.place[(count >= SITE_PAGES) & (count >= SITE * pages[g.page[g.place]])], size)
+    first, out = g.words.first, []
+    for p, (sure, parts, roots) in enumerate(zip(table.column("sure").to_pylist(), g.blocks, g.roots)):
+        blocks = np.arange(g.edge[p], g.edge[p + 1])
+        if sure and len(roots) and roots[-1] > roots[0]:
+            unique = np.array([not twice[first[k]:first[k + 1]].all() for k in blocks])
+            kept = np.unique(roots[unique])
+            if len(kept):
+                parts, blocks = [x for x, r in zip(parts, roots) if r in kept], blocks[np.isin(roots, kept)]
+        mark = site if sure else twice
+        text = []
+        for part, k in zip(parts, blocks):
+            mine = mark[first[k]:first[k + 1]]
+            if mine.any():
+                part = " ".join(x for x, c in zip(part.split(" "), mine) if not c)
+            if part:
+                text.append(part)
+        out.append("\n\n".join(text))
+    return pa.table({"page_id": table.column("page_id"), "url": table.column("url"), "text": pa.array(out, pa.string()), "n_chars": pa.array([len(x) for x in out], pa.int64())})
+
+
+def _parse(groups: int):
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            sure, roots, text, group = [], [], [], []
+            for page in batch.column("html"):
+                ok, blocks, root = blocks_of(page.as_py() or "")
+                sure.append(ok)
+                roots.append(np.array(root, np.int32).tobytes())
+                text.append("\n".join(blocks))
+                # Equal streams go to one group.
+                group.append(int.from_bytes(hashlib.blake2b(" ".join(blocks).encode("utf-8", "replace"), digest_size=8).digest(), "little") % groups)
+            yield pa.RecordBatch.from_pydict({
+                "page_id": batch.column("page_id"), "url": batch.column("url"), "grp": pa.array(group, pa.int64()), "host": batch.column("host"),
+                "sure": pa.array(sure, pa.bool_()), "roots": pa.array(roots, pa.binary()), "text": pa.array(text, pa.string()),
+            })
+
+    return run
+
+
+def main_text(pages: DataFrame, groups: int | None = None) -> DataFrame:
+    """Rows page_id, url, text, n_chars; one for each row. groups: parts of the suffix order, about 1 MB of input each."""
     host = F.lower(F.regexp_extract(F.coalesce(F.col("url").cast("string"), F.lit("")), r"^[A-Za-z][A-Za-z0-9+.-]*://([^/?#]*)", 1))
-    base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), F.col("html").cast("string").alias("html"), host.alias("host"))
-    large = base.groupBy("host").agg(F.count("*").alias("n")).where(F.col("n") > GROUP)
-    rows = large.limit(MOST_HOSTS + 1).collect()
-    if len(rows) <= MOST_HOSTS:
-        large = F.broadcast(pages.sparkSession.createDataFrame(rows, "host string, n bigint"))
-    part = F.pmod(F.xxhash64("page_id"), F.ceil(F.coalesce("n", F.lit(1)) / GROUP))
-    keyed = base.join(large, "host", "left").withColumn("group", F.xxhash64("host", part))
-    dealt = keyed.select("page_id", "url", "group", "html").repartition("group").sortWithinPartitions("group", "page_id")
-    return dealt.mapInArrow(_runs, "page_id bigint, url string, text string, n_chars bigint")
+    base = pages.select(F.col("page_id").cast("bigint").alias("page_id"), F.col("url").cast("string").alias("url"), F.xxhash64(host).alias("host"), F.col("html").cast("string").alias("html"))
+    groups = groups or plans.bucket_count(pages, 1 << 20, 16, 1 << 30)
+    buckets = plans.bucket_count(pages, 64 << 20, 16)
+    parsed = base.mapInArrow(_parse(groups), "page_id bigint, url string, grp bigint, host bigint, sure boolean, roots binary, text string")
+    dealt = parsed.groupBy("grp")
+    shared = dealt.applyInArrow(_anchors(buckets), "bucket int, grp bigint, keys binary").groupBy("bucket").applyInArrow(_shared, "grp bigint, keys binary")
+    runs = dealt.cogroup(shared.groupBy("grp")).applyInArrow(_runs(buckets), "bucket int, grp bigint, keys binary, n binary")
+    totals = runs.groupBy("bucket").applyInArrow(_totals, "grp bigint, keys binary, n binary")
+    return dealt.cogroup(totals.groupBy("grp")).applyInArrow(_texts, "page_id bigint, url string, text string, n_chars bigint")

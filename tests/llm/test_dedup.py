@@ -167,9 +167,10 @@ def test_pages(spark, sf):
         text = got[r.page_id].text
         assert text and got[r.page_id].n_chars == len(text) and "track(" not in text and "©" not in text
     page = "<nav><a>Menu</a></nav><div class='cookie-notice'>We use cookies</div><main><h1>T &amp; U</h1><p>One<br>two<p>three <b>four</b><aside>side</aside><section class=comments><article>me too</article></section></main><form>f</form>"
-    assert pages.blocks_of(page) == (True, ["T & U", "One two", "three four"])
-    assert pages.blocks_of("<div class=ad>buy<article><p>real</article>") == (True, ["real"])
-    assert pages.blocks_of("<p>a < b <3</p><!-- x") == (False, ["a < b <3"])
+    assert pages.blocks_of(page) == (True, ["T & U", "One two", "three four"], [1, 1, 1])
+    assert pages.blocks_of("<div class=ad>buy<article><p>real</article>") == (True, ["real"], [1])
+    assert pages.blocks_of("<p>a < b <3</p><!-- x") == (False, ["a < b <3"], [0])
+    assert pages.blocks_of("<article><p>a</article><p>x<article><p>b<p>c</article>") == (True, ["a", "b", "c"], [1, 2, 2])
 
 
 def test_pages_host_runs(spark):
@@ -181,6 +182,64 @@ def test_pages_host_runs(spark):
     assert got[10] == got[11] == "" and got[12] == same
 
 
+def brute_pages(rows):
+    """Runs of 8 tokens on two distinct streams of a host, by a dictionary of all runs."""
+    seen = {}
+    streams = [[b.split() for b in pages.blocks_of(h or "")[1]] for _, _, h in rows]
+    hosts = [re.match("http://([^/]*)", u or "") and u.split("/")[2] for _, u, _ in rows]
+    for host, blocks in zip(hosts, streams):
+        flat = tuple(x for b in blocks for x in b)
+        for i in range(len(flat) - 7):
+            seen.setdefault((host, flat[i:i + 8]), set()).add(flat)
+    out = {}
+    for (page_id, _, html), host, blocks in zip(rows, hosts, streams):
+        flat = tuple(x for b in blocks for x in b)
+        gone = [False] * len(flat)
+        for i in range(len(flat) - 7):
+            if len(seen[host, flat[i:i + 8]]) > 1:
+                gone[i:i + 8] = [True] * 8
+        at, text = 0, []
+        for b in blocks:
+            kept = " ".join(x for x, g in zip(b, gone[at:]) if not g)
+            at += len(b)
+            text += [kept] if kept else []
+        out[page_id] = "\n\n".join(text)
+    return out
+
+
+def test_page_runs_equal_brute_force_for_any_grouping(spark):
+    """A host of 200 pages with runs on two pages each, copies, and the same runs on another host; 1 to 300 groups."""
+    rng = np.random.default_rng(4)
+    words = lambda n: " ".join(f"w{x}" for x in rng.integers(0, 5000, n))
+    twice = [words(12) for _ in range(40)]
+    rows = [(k, f"http://big.example/{k}", f"<p>{words(15)}<p>{twice[k % 40] if k < 80 else words(9)}<p>{words(3)}<p>{words(20)}") for k in range(200)]
+    rows += [(300 + k, "http://small.example/", f"<p>{twice[k]}<p>{words(8)}") for k in range(5)]
+    rows += [(400 + k, f"http://big.example/c{k}", rows[90][2]) for k in range(6)]  # copies are one page
+    want = brute_pages(rows)
+    assert sum(want[k].count("\n\n") == 2 for k in range(80)) == 80
+    frame = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    for groups in (1, 7, 300):
+        assert {r.page_id: r.text for r in pages.main_text(frame, groups).collect()} == want
+
+
+def test_page_runs_inside_articles(spark):
+    """What every page of a host says goes from articles too, what some say stays; articles that are copied whole beside a unique one are teasers."""
+    rng = np.random.default_rng(9)
+    words = lambda n: " ".join(f"w{x}" for x in rng.integers(0, 9000, n))
+    share, quote, teaser = "Tell your friends about us and come back tomorrow morning", words(14), words(20)
+    rows, want = [], {}
+    for k in range(40):
+        own = words(30)
+        some = f"<p>{quote}</p>" if k % 2 else ""
+        rows.append((k, "https://h.example/x", f"<article><h1>Title {k}</h1><p>{own}</p>{some}<p>{share}</p></article><article><p>{teaser}</p></article>"))
+        want[k] = "\n\n".join([f"Title {k}", own] + [quote] * (k % 2))
+    frame = spark.createDataFrame(rows, "page_id bigint, url string, html string")
+    for groups in (1, 9):
+        assert {r.page_id: r.text for r in pages.main_text(frame, groups).collect()} == want
+    few = {r.page_id: r.text for r in pages.main_text(frame.limit(5)).collect()}
+    assert all(share in t for t in few.values())
+
+
 def test_suffix_ranks_by_prefix_doubling():
     token = np.array([3, 1, 2, 1, 2, 3, 1, 2, 1, 2])
     page = np.array([0] * 5 + [1] * 5)
