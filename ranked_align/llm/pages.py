@@ -32,6 +32,7 @@ import hashlib
 import html as _html
 import re
 from collections.abc import Iterator
+from functools import cached_property
 
 import numpy as np
 import pyarrow as pa
@@ -163,8 +164,8 @@ def suffix_ranks(token: np.ndarray, page: np.ndarray, depth: int = RUN) -> np.nd
     return rank
 
 
-def distinct_pages(rank: np.ndarray, place: np.ndarray, content: np.ndarray) -> tuple[np.ndarray, np.ndarray]:
-    """The suffix array cut to `place`: for each of these places, the number of distinct contents of its run; and one place of each run."""
+def distinct_pages(rank: np.ndarray, place: np.ndarray, content: np.ndarray) -> np.ndarray:
+    """Of the suffix array cut to `place`: at each of these places, the number of distinct contents of its run."""
     order = place[np.lexsort((content[place], rank[place]))]
     r, c = rank[order], content[order]
     head = K.run_starts(r)
@@ -172,35 +173,40 @@ def distinct_pages(rank: np.ndarray, place: np.ndarray, content: np.ndarray) ->
     n = np.bincount(run, weights=K.run_starts(r, c)).astype(np.int64) if len(order) else np.zeros(0, np.int64)
     out = np.zeros(len(rank), np.int64)
     out[order] = n[run]
-    return out, order[head]
+    return out
 
 
 class Group:
-    """The streams of a group of pages: blocks, tokens, the suffix order of their runs and the runs' names."""
+    """The streams of a group of pages: blocks, tokens, and the names of runs and their anchors."""
 
     def __init__(self, table: pa.Table):
         self.table, self.n = table, len(table)
         self.id = table.column("grp")[0].as_py() if self.n else None
-        self.blocks = [x.split("\n") if x else [] for x in table.column("text").to_pylist()]
-        self.roots = [np.frombuffer(x, np.int32) for x in table.column("roots").to_pylist()]
         self.host = table.column("host").to_numpy().astype(np.int64).view(np.uint64)
-        size = np.array([len(b) for b in self.blocks], np.int64)
-        self.edge = np.append(0, np.cumsum(size))
-        self.words = w = K.Words(*K.text_view(pa.array([x for b in self.blocks for x in b], pa.string())))
-        self.page = page = np.repeat(np.arange(self.n), size)[w.row]
-        token = K.mix(w.hash() ^ K.mix(self.host[page], 4), 9)  # a host's tokens are its own
-        first = np.searchsorted(page, np.arange(self.n + 1))
+        self.words = w = K.Words(*K.text_view(table.column("text")))
+        self.page, self.first = w.row, w.first
+        # A host's tokens are its own.
+        self.token = K.mix(w.hash() ^ K.mix(self.host, 4)[w.row], 9) if len(w) else np.zeros(0, np.uint64)
+        n = len(self.token)
+        self.place = np.flatnonzero(w.row[:n - RUN + 1] == w.row[RUN - 1:]) if n >= RUN else np.zeros(0, np.int64)
+
+    @property
+    def anchor(self) -> np.ndarray:
+        return K.sliding(K.mix(K.window_hash(self.token, ANCHOR), 13), RUN - ANCHOR + 1)
+
+    @property
+    def name(self) -> np.ndarray:
+        return K.mix(K.window_hash(self.token, RUN), 12)
+
+    @cached_property
+    def content(self) -> np.ndarray:
+        """A number for each distinct stream."""
         whole = np.zeros(self.n, np.uint64)
-        full = np.flatnonzero(np.diff(first) > 0)
+        full = np.flatnonzero(np.diff(self.first) > 0)
         if len(full):
-            whole[full] = np.add.reduceat(K.mix(token ^ K.mix((np.arange(len(token)) - first[page]).astype(np.uint64), 3)), first[:-1][full])
-        self.content = np.unique(whole, return_inverse=True)[1]
-        n = len(token)
-        self.place = np.flatnonzero(page[:n - RUN + 1] == page[RUN - 1:]) if n >= RUN else np.zeros(0, np.int64)
-        rank = suffix_ranks(token, page) if n else np.zeros(0, np.int64)
-        self.count, self.lead = distinct_pages(rank, self.place, self.content[page])
-        self.name = K.mix(K.window_hash(token, RUN), 12)
-        self.anchor = K.sliding(K.mix(K.window_hash(token, ANCHOR), 13), RUN - ANCHOR + 1)
+            at = (np.arange(len(self.token)) - self.first[self.page]).astype(np.uint64)
+            whole[full] = np.add.reduceat(K.mix(self.token ^ K.mix(at, 3)), self.first[:-1][full])
+        return np.unique(whole, return_inverse=True)[1]
 
     def hosts(self) -> tuple[np.ndarray, np.ndarray]:
         """A name for each host and its number of distinct contents here."""
@@ -218,10 +224,10 @@ def _anchors(buckets: int):
     def run(table: pa.Table) -> pa.Table:
         g = Group(table)
         key = np.unique(_short(g.anchor[g.place], buckets))
-        out = K.chunked((key >> K.U64(32)).astype(np.int64), {"keys": key.astype(np.uint32)})
-        if out is None:
-            return pa.table({"bucket": pa.array([], pa.int32()), "grp": pa.array([], pa.int64()), "keys": pa.array([], pa.binary())})
-        return pa.table({"bucket": out.column("bucket"), "grp": pa.array(np.full(len(out), g.id, np.int64)), "keys": out.column("keys")})
+        bucket, first = np.unique(key >> K.U64(32), return_index=True)
+        # Sorted values, byte plane by byte plane: the high bytes compress to almost nothing.
+        keys = [x.view(np.uint8).reshape(-1, 4).T.tobytes() for x in np.split(key.astype(np.uint32), first[1:])] if len(key) else []
+        return pa.table({"bucket": pa.array(bucket.astype(np.int32)), "grp": pa.array(np.full(len(bucket), g.id or 0, np.int64)), "keys": pa.array(keys, pa.binary())})
 
     return run
 
@@ -229,7 +235,8 @@ def _anchors(buckets: int):
 def _shared(table: pa.Table) -> pa.Table:
     """Of a bucket: the anchors that two groups have, told to each of them."""
     n = K.lengths(table.column("keys"), 4)
-    key = K.unpacked(table.column("keys"), np.uint32)
+    planes = [np.frombuffer(x, np.uint8).reshape(4, -1).T for x in table.column("keys").to_pylist()]
+    key = np.ascontiguousarray(np.concatenate(planes)).view(np.uint32).reshape(-1)
     _, at, count = np.unique(key, return_inverse=True, return_counts=True)
     keep = count[at] > 1
     left = np.append(0, np.cumsum(keep))[np.append(0, np.cumsum(n))]
@@ -240,12 +247,15 @@ def _shared(table: pa.Table) -> pa.Table:
 def _runs(buckets: int):
     def run(table: pa.Table, told: pa.Table) -> pa.Table:
         g = Group(table)
-        empty = pa.table({"bucket": pa.array([], pa.int32()), "grp": pa.array([], pa.int64()), "keys": pa.array([], pa.binary()), "n": pa.array([], pa.binary())})
         if not g.n:
-            return empty
-        lead = g.lead[np.isin(_short(g.anchor[g.lead], buckets), K.unpacked(told.column("keys"), np.uint64))]
+            return pa.table({"bucket": pa.array([], pa.int32()), "grp": pa.array([], pa.int64()), "keys": pa.array([], pa.binary()), "n": pa.array([], pa.binary())})
+        place = g.place[np.isin(_short(g.anchor[g.place], buckets), K.unpacked(told.column("keys"), np.uint64))]
+        name = g.name[place]
+        order = np.lexsort((g.content[g.page[place]], name))
+        head = K.run_starts(name[order])
+        pages_of = np.bincount(np.cumsum(head) - 1, weights=K.run_starts(name[order], g.content[g.page[place[order]]])) if len(place) else np.zeros(0)
         host, pages = g.hosts()
-        key, n = np.append(g.name[lead], host), np.append(g.count[lead], pages)
+        key, n = np.append(name[order[head]], host), np.append(pages_of, pages)
         out = K.chunked((key % K.U64(buckets)).astype(np.int64), {"keys": key, "n": n.astype(np.int32)})
         return pa.table({"bucket": out.column("bucket"), "grp": pa.array(np.full(len(out), g.id, np.int64)), "keys": out.column("keys"), "n": out.column("n")})
 
@@ -284,29 +294,29 @@ def _texts(table: pa.Table, told: pa.Table) -> pa.Table:
     """Main texts of a group's pages."""
     g = Group(table)
     key, n = K.unpacked(told.column("keys"), np.uint64), K.unpacked(told.column("n"), np.int64)
-    count = _found(g.name[g.place], g.count[g.place], key, n)
+    own = distinct_pages(suffix_ranks(g.token, g.page), g.place, g.content[g.page]) if len(g.token) else np.zeros(0, np.int64)
+    count = _found(g.name[g.place], own[g.place], key, n)
     name, pages = g.hosts()
     pages = _found(name, pages, key, n)[np.searchsorted(np.unique(g.host), g.host)] if g.n else pages
     size = len(g.words)
     twice = _covered(g.place[count > 1], size)
     site = _covered(g.place[(count >= SITE_PAGES) & (count >= SITE * pages[g.page[g.place]])], size)
-    first, out = g.words.first, []
-    for p, (sure, parts, roots) in enumerate(zip(table.column("sure").to_pylist(), g.blocks, g.roots)):
-        blocks = np.arange(g.edge[p], g.edge[p + 1])
-        if sure and len(roots) and roots[-1] > roots[0]:
-            unique = np.array([not twice[first[k]:first[k + 1]].all() for k in blocks])
-            kept = np.unique(roots[unique])
-            if len(kept):
-                parts, blocks = [x for x, r in zip(parts, roots) if r in kept], blocks[np.isin(roots, kept)]
-        mark = site if sure else twice
-        text = []
-        for part, k in zip(parts, blocks):
-            mine = mark[first[k]:first[k + 1]]
-            if mine.any():
-                part = " ".join(x for x, c in zip(part.split(" "), mine) if not c)
-            if part:
-                text.append(part)
-        out.append("\n\n".join(text))
+    out = []
+    for p, (sure, text, roots) in enumerate(zip(table.column("sure").to_pylist(), table.column("text").to_pylist(), table.column("roots").to_pylist())):
+        at, end = g.first[p], g.first[p + 1]
+        roots = np.frombuffer(roots, np.int32)
+        many = sure and len(roots) and roots[-1] > roots[0]
+        mark = (site if sure else twice)[at:end]
+        if not many and not mark.any():
+            out.append(text.replace("\n", "\n\n"))
+            continue
+        parts = [x.split(" ") for x in text.split("\n")]
+        edge = np.append(0, np.cumsum([len(x) for x in parts]))
+        if many:
+            seen = twice[at:end]
+            unique = np.unique(roots[[not seen[a:b].all() for a, b in zip(edge[:-1], edge[1:])]])
+        kept = (" ".join(x for x, gone in zip(part, mark[a:b]) if not gone) for part, a, b, r in zip(parts, edge[:-1], edge[1:], roots) if not many or not len(unique) or r in unique)
+        out.append("\n\n".join(x for x in kept if x))
     return pa.table({"page_id": table.column("page_id"), "url": table.column("url"), "text": pa.array(out, pa.string()), "n_chars": pa.array([len(x) for x in out], pa.int64())})
 
 
