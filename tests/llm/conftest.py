@@ -9,6 +9,7 @@ TEXTS = [
     (8, LONG, "de", "c"), (9, "a\x0bb\x0cc\rd e", "de", "c"), (None, "no id at all but some words that make a text", "en", None),
     (1, "The quick brown fox jumps over the lazy dog near the river bank on a sunny day in may with friends and more words here today", "en", "a"),
     (10, "Der schnelle braune Fuchs springt über den faulen Hund am Ufer des Flusses an einem sonnigen Tag im Mai mit Freunden", "de", "c"),
+    (9, "another text under an id that stands twice, with words of its own", "en", "b"),
     (11, "Le renard brun rapide saute par-dessus le chien paresseux près de la rivière un jour ensoleillé de mai avec des amis", "fr", None),
 ]
 SCHEMA = "doc_id bigint, text string, lang string, source string"
