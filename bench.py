@@ -28,7 +28,7 @@ from ranked_align.sources import tables as T  # noqa: E402
 
 SF = os.environ.get("BENCH_SF_DIR", "/root/testdata/sf0.1")
 CPUS = int(os.environ.get("BENCH_CPUS", "8"))
-KEYS = ["names_ranked", "events_ranked", "orders_ranked", "part_flags_ranked", "supplier_flags_ranked", "urls_ranked", "melody_ranked", "motif_ranked_cut", "motif_full_dp_cut", "exact_find_docs", "kgram_histogram", "seed_hits_events", "hits_by_nation", "tumbling_alignment"]
+KEYS = ["names_ranked", "events_ranked", "orders_ranked", "part_flags_ranked", "supplier_flags_ranked", "urls_ranked", "melody_ranked", "motif_exact_whole", "motif_near_whole", "exact_find_docs", "kgram_histogram", "seed_hits_events", "hits_by_nation", "tumbling_alignment"]
 
 
 def drain(df) -> float:
@@ -49,7 +49,7 @@ def main() -> None:
     facts: dict[str, object] = {}
 
     scheme, queries, model, n = catalogue.passage_setup(spark, SF)
-    passages = T.passages(spark, SF).repartition(2 * CPUS, "seq_id").cache()
+    passages = T.passages(spark, SF).repartition(CPUS, "seq_id").cache()
     facts["symbols"], facts["passages"] = n, passages.count()
 
     path = f"{tmp}/index"
@@ -95,8 +95,8 @@ def main() -> None:
     for q in queries:
         by_m.setdefault(len(q.codes), []).append(q)
     log = []
-    for m in sorted(by_m)[:: max(1, len(by_m) // 6)]:
-        part = by_m[m][:3]
+    for m in sorted(by_m):
+        part = by_m[m]
         log += [("ranked", part[0].query_id, m, drain(shardlocal.ranked_search(index, part, scheme)) / len(part)), ("full_dp", part[0].query_id, m, drain(full_dp.score(passages, part, scheme)) / len(part))]
     facts["seconds_by_length"] = [[r.engine, r.m, round(r.mean_s, 4)] for r in metrics.time_by_length(spark.createDataFrame(log, "engine string, query_id bigint, m int, s double")).orderBy("m", "engine").collect()]
 

@@ -8,7 +8,7 @@ from __future__ import annotations
 from collections.abc import Iterator
 
 import pandas as pd
-from pyspark.sql import Column, DataFrame, SparkSession
+from pyspark.sql import Column, DataFrame, SparkSession, Window
 from pyspark.sql import functions as F
 from pyspark.sql.udtf import UserDefinedTableFunction
 
@@ -58,10 +58,13 @@ def best_hit(score: Column, seq_id: Column) -> Column:
     return F.max_by(seq_id, F.struct(score, -seq_id))
 
 
-def best_hits(score: Column, seq_id: Column, k: int) -> Column:
-    """Aggregate: the k best (score, seq_id) pairs as an array, best first."""
-    pairs = F.sort_array(F.collect_list(F.struct(score.alias("score"), (-seq_id).alias("_n"), seq_id.alias("seq_id"))), asc=False)
-    return F.transform(F.slice(pairs, 1, k), lambda x: F.struct(x["score"].alias("score"), x["seq_id"].alias("seq_id")))
+def best_hits(hits: DataFrame, k: int, key: str = "query_id") -> DataFrame:
+    """key and best, the k best (score, seq_id) of each key as an array, best first. Rows are cut to k of each key
+    before the shuffle (a ranked window with a group limit), so no group is collected whole."""
+    w = Window.partitionBy(key).orderBy(F.desc("score"), "seq_id")
+    top = hits.withColumn("_r", F.row_number().over(w)).where(F.col("_r") <= k)
+    pairs = F.array_sort(F.collect_list(F.struct("_r", "score", "seq_id")))
+    return top.groupBy(key).agg(F.transform(pairs, lambda x: F.struct(x["score"].alias("score"), x["seq_id"].alias("seq_id"))).alias("best"))
 
 
 def register(spark: SparkSession, scheme: ScoringScheme, index: DataFrame | None = None) -> None:

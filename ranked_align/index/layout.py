@@ -9,23 +9,22 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranked_align.index.tree import ShardIndex
+from ranked_align.index.tree import ShardIndex, stored
 
-_RAW = "shard int, node_no int, parent int, depth int, position bigint, is_leaf boolean, lo bigint, hi bigint, min_len int, max_len int, at_end boolean"
+_RAW = "shard bigint, node_no int, parent int, depth int, position bigint, is_leaf boolean, lo bigint, hi bigint, min_len int, max_len int, at_end boolean"
 
 
 def raw_nodes(index: DataFrame) -> DataFrame:
     """All nodes of each shard, leaves too, in level order; min_len and max_len: lengths of the sequences below."""
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        import numpy as np
-
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 ix = ShardIndex.unpack(row)
                 size = np.bincount(ix.seq, minlength=len(ix.seq_ids))
                 rows = ix.nodes()
@@ -33,11 +32,24 @@ def raw_nodes(index: DataFrame) -> DataFrame:
                     below = size[ix.seq[r["lo"]:r["hi"]]] if len(ix) else size
                     r |= {"shard": row["shard"], "min_len": int(below.min(initial=0 if not len(below) else below.max())), "max_len": int(below.max(initial=0))}
                 names = [c.split()[0] for c in _RAW.split(", ")]
-                yield pa.RecordBatch.from_pylist([{k: r[k] for k in names} for r in rows], pa.schema([("shard", pa.int32()), ("node_no", pa.int32()), ("parent", pa.int32()), ("depth", pa.int32()), ("position", pa.int64()), ("is_leaf", pa.bool_()), ("lo", pa.int64()), ("hi", pa.int64()), ("min_len", pa.int32()), ("max_len", pa.int32()), ("at_end", pa.bool_())]))
+                yield pa.RecordBatch.from_pylist([{k: r[k] for k in names} for r in rows], pa.schema([("shard", pa.int64()), ("node_no", pa.int32()), ("parent", pa.int32()), ("depth", pa.int32()), ("position", pa.int64()), ("is_leaf", pa.bool_()), ("lo", pa.int64()), ("hi", pa.int64()), ("min_len", pa.int32()), ("max_len", pa.int32()), ("at_end", pa.bool_())]))
 
     return index.mapInArrow(run, _RAW)
 
 
+def ranks(index: DataFrame) -> DataFrame:
+    """shard, rank, seq_id, pos of every suffix."""
+
+    def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
+        for batch in batches:
+            for row in stored(batch):
+                ix = ShardIndex.unpack(row)
+                at = np.arange(len(ix))
+                yield pa.RecordBatch.from_pydict({"shard": pa.array(np.full(len(ix), row["shard"], np.int64)), "rank": pa.array(at), "seq_id": pa.array(ix.seq_ids[ix.seq_of(at)]), "pos": pa.array(ix.pos_of(at).astype(np.int32))})
+
+    return index.mapInArrow(run, "shard bigint, rank bigint, seq_id bigint, pos int")
+
+
 def level_order(nodes: DataFrame) -> DataFrame:
     """tree_nodes: inner nodes renumbered level by level; children of a node are consecutive."""
     inner = nodes.where("not is_leaf").withColumn("new_no", (F.row_number().over(Window.partitionBy("shard").orderBy("node_no")) - 1).cast("int"))

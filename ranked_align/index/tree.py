@@ -8,7 +8,10 @@ without any pointer. Suffixes are ordered to `depth` symbols; equal ones stay in
 
 from __future__ import annotations
 
+from functools import cached_property
+
 import numpy as np
+import pyarrow as pa
 
 SAME = 60_000  # common prefix of suffixes that are equal to the depth of the index
 
@@ -31,32 +34,67 @@ class ShardIndex:
 
     codes: symbols with an end mark (0) after each sequence or window; at: text offset of each suffix
     in rank order; lcp: common prefix with the rank above; seq, pos: sequence row and position of each
-    suffix; seq_ids: id of each sequence row; depth: symbols to which suffixes are ordered.
+    suffix; seq_ids: id of each sequence row; depth: symbols to which suffixes are ordered. With
+    `whole`, codes hold whole sequences or pieces of them, which begin at `bases`, and seq and pos
+    follow from at. What a search may not need is computed on first use.
     """
 
-    def __init__(self, codes, at, lcp, seq, pos, seq_ids, depth, whole=False):
-        self.whole = whole  # codes hold whole sequences: seq and pos follow from at
-        self.codes, self.at, self.lcp, self.seq, self.pos, self.seq_ids, self.depth = codes, at, lcp, seq, pos, seq_ids, int(depth)
-        n = len(at)
-        split = np.argsort(lcp[1:], kind="stable") + 1 if n else np.zeros(0, np.int64)
-        split = split[lcp[split] < SAME] if n else split
-        self.split = split
-        self.keys = lcp[split].astype(np.int64) * (n + 1) + split
+    def __init__(self, codes, at, lcp, seq, pos, seq_ids, depth, whole=False, bases=None):
+        self.codes, self.at, self.seq_ids, self.depth, self.whole = codes, at, seq_ids, int(depth), whole
+        self.lcp = lcp if lcp.dtype == np.uint16 else np.minimum(lcp, SAME).astype(np.uint16)
+        self.bases = bases if bases is not None and len(bases) else None
+        if not whole:
+            self.seq, self.pos = seq, pos
+
+    @cached_property
+    def split(self) -> np.ndarray:
+        """Ranks that part from the rank above, by common prefix (a radix sort of 16-bit values)."""
+        split = np.argsort(self.lcp[1:], kind="stable") + 1
+        return split[:np.count_nonzero(self.lcp[1:] < SAME)] if len(self.at) else split
+
+    @cached_property
+    def keys(self) -> np.ndarray:
+        return self.lcp[self.split].astype(np.int64) * (len(self.at) + 1) + self.split
+
+    @cached_property
+    def _ends(self) -> np.ndarray:
+        return np.flatnonzero(self.codes == 0)
+
+    def seq_of(self, rank) -> np.ndarray:
+        """Sequence row of the suffixes of these ranks."""
+        return np.searchsorted(self._ends, self.at[rank]) if self.whole else self.seq[rank]
+
+    def pos_of(self, rank) -> np.ndarray:
+        """Position in its sequence of the suffixes of these ranks."""
+        if not self.whole:
+            return self.pos[rank]
+        row = self.seq_of(rank)
+        pos = self.at[rank] - np.append(0, self._ends[:-1] + 1)[row]
+        return pos + self.bases[row] if self.bases is not None else pos
+
+    @cached_property
+    def seq(self) -> np.ndarray:
+        return self.seq_of(slice(None)).astype(np.int32)
+
+    @cached_property
+    def pos(self) -> np.ndarray:
+        return self.pos_of(slice(None)).astype(np.int32)
 
     def __len__(self) -> int:
         return len(self.at)
 
     @classmethod
-    def build(cls, texts: list[np.ndarray], seq_ids, depth: int = 128) -> ShardIndex:
-        """Index of whole sequences (arrays of codes >= 1)."""
+    def build(cls, texts: list[np.ndarray], seq_ids, depth: int = 128, own: list[int] | None = None, bases: list[int] | None = None) -> ShardIndex:
+        """Index of whole sequences (arrays of codes >= 1), or of pieces: own symbols of each, the rest only continues their suffixes."""
         seq_ids = np.asarray(seq_ids, np.int64)
         size = np.array([len(t) for t in texts], np.int64)
         codes = np.concatenate([x for t in texts for x in (t.astype(np.uint8), np.zeros(1, np.uint8))]) if texts else np.zeros(0, np.uint8)
         starts = np.cumsum(size + 1) - size - 1
         owner = np.repeat(np.arange(len(texts)), size + 1)
-        out = cls._order(codes, starts, owner, np.arange(len(codes)) - starts[owner] if len(codes) else np.zeros(0, np.int64), seq_ids, depth, np.flatnonzero(codes))
-        out.whole = True
-        return out
+        offset = np.arange(len(codes)) - starts[owner] if len(codes) else np.zeros(0, np.int64)
+        mine = codes != 0 if own is None or not len(codes) else (codes != 0) & (offset < np.asarray(own)[owner])
+        out = cls._order(codes, starts, owner, offset, seq_ids, depth, np.flatnonzero(mine))
+        return cls(out.codes, out.at, out.lcp, None, None, seq_ids, depth, True, np.asarray(bases, np.int64) if bases is not None and any(bases) else None)
 
     @classmethod
     def from_windows(cls, windows: list[bytes], ids, pos, depth: int) -> ShardIndex:
@@ -76,7 +114,7 @@ class ShardIndex:
         n = len(codes)
         if not len(suffixes):
             e = np.zeros(0, np.int32)
-            return cls(codes, e.astype(np.int64), e, e, e, seq_ids, depth)
+            return cls(codes, e.astype(np.int64), e.astype(np.uint16), e, e, seq_ids, depth)
         bits = max(1, int(codes.max()).bit_length())
         per = min(62 // bits, 31)
         ends = np.flatnonzero(codes == 0)
@@ -109,7 +147,7 @@ class ShardIndex:
             b[eq] += 1
             ok = eq
         lcp[1:] = np.where(same, SAME, run)
-        return cls(codes, order, lcp.astype(np.int32), owner[order].astype(np.int32), offset[order].astype(np.int32), seq_ids, depth)
+        return cls(codes, order, np.minimum(lcp, SAME).astype(np.uint16), owner[order].astype(np.int32), offset[order].astype(np.int32), seq_ids, depth)
 
     def children(self, lo: np.ndarray, hi: np.ndarray, depth: np.ndarray):
         """Parent number, interval and next symbol (0 at an end mark) of each child of each interval."""
@@ -169,21 +207,52 @@ class ShardIndex:
             level = below
         return out
 
+    def node_arrays(self) -> dict[str, np.ndarray]:
+        """The compact tree as arrays, level by level with siblings side by side: lo, hi, parent, depth, is_leaf."""
+        parts, number = [], 0
+        lo, hi, parent = np.zeros(1, np.int64), np.full(1, len(self.at), np.int64), np.full(1, -1, np.int64)
+        lcp = np.append(self.lcp, np.uint16(0))
+        while len(lo):
+            wide = hi - lo > 1
+            depth = np.zeros(len(lo), np.int64)
+            if wide.any():
+                edge = np.stack([lo[wide] + 1, hi[wide]], axis=1).reshape(-1)
+                depth[wide] = np.minimum.reduceat(lcp, edge)[::2]
+            leaf = ~wide | (depth >= SAME)
+            if not parts:
+                depth[0], leaf[0] = 0, len(self.at) == 1
+            parts.append({"lo": lo, "hi": hi, "parent": parent, "depth": depth, "is_leaf": leaf})
+            at = np.flatnonzero(~leaf)
+            own = number + at
+            number += len(lo)
+            if not len(at) or not len(self.at):
+                break
+            k, lo, hi, _ = self.children(lo[at], hi[at], depth[at])
+            parent = own[k]
+        return {k: np.concatenate([p[k] for p in parts]) for k in parts[0]}
+
     def pack(self) -> dict:
         """Columns of the stored row: 7 bytes a symbol for whole sequences, whose rows and positions are not stored."""
-        own = (lambda x: b"") if self.whole else (lambda x: x.astype(np.int32).tobytes())
+        own = (lambda x: b"") if self.whole else (lambda x: x().astype(np.int32).tobytes())
         return {
-            "codes": self.codes.tobytes(), "at": self.at.astype(np.int32).tobytes(), "lcp": np.minimum(self.lcp, SAME).astype(np.uint16).tobytes(),
-            "seq": own(self.seq), "pos": own(self.pos), "seq_ids": self.seq_ids.astype(np.int64).tobytes(), "depth": self.depth,
+            "codes": self.codes.tobytes(), "at": self.at.astype(np.int32).tobytes(), "lcp": self.lcp.tobytes(),
+            "seq": own(lambda: self.seq), "pos": own(lambda: self.pos), "seq_ids": self.seq_ids.astype(np.int64).tobytes(), "depth": self.depth,
+            "bases": self.bases.tobytes() if self.bases is not None else b"",
         }
 
     @classmethod
     def unpack(cls, row: dict) -> ShardIndex:
-        view = lambda k, t: np.frombuffer(row[k], t)
-        codes, at, seq, pos = view("codes", np.uint8), view("at", np.int32).astype(np.int64), view("seq", np.int32), view("pos", np.int32)
-        whole = len(seq) < len(at)
-        if whole:
-            ends = np.flatnonzero(codes == 0)
-            seq = np.searchsorted(ends, at).astype(np.int32)
-            pos = (at - np.append(0, ends[:-1] + 1)[seq]).astype(np.int32)
-        return cls(codes, at, view("lcp", np.uint16).astype(np.int32), seq, pos, view("seq_ids", np.int64), row["depth"], whole)
+        """From the columns of a stored row, as bytes or Arrow buffers; arrays are views of them."""
+        view = lambda k, t: np.frombuffer(row[k], t) if row.get(k) is not None and len(memoryview(row[k])) else np.zeros(0, t)
+        at, seq = view("at", np.int32), view("seq", np.int32)
+        return cls(view("codes", np.uint8), at, view("lcp", np.uint16), seq, view("pos", np.int32), view("seq_ids", np.int64), row["depth"], len(seq) < len(at), view("bases", np.int64))
+
+
+def stored(batch: pa.RecordBatch):
+    """Rows of an index batch as dicts; binary columns are buffers, not copies."""
+    for k in range(len(batch)):
+        row = {}
+        for name in batch.schema.names:
+            cell = batch.column(name)[k]
+            row[name] = cell.as_buffer() if pa.types.is_binary(cell.type) or pa.types.is_large_binary(cell.type) else cell.as_py()
+        yield row

@@ -12,13 +12,14 @@ import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranked_align.index.tree import ShardIndex
+from ranked_align.index.tree import ShardIndex, stored
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search import engine, shardlocal
 from ranked_align.search.engine import Counters, Query
 from ranked_align.stats import ChanceModel
 
 BLOCK, NODE_BYTES, LEAF_BYTES = 2048, 16, 4
+COMPONENTS = ("inner", "leaves", "symbols")
 
 
 def columns(index: DataFrame, queries: list[Query], scheme: ScoringScheme, n: int) -> DataFrame:
@@ -27,8 +28,11 @@ def columns(index: DataFrame, queries: list[Query], scheme: ScoringScheme, n: in
 
 
 def by_length(measured: DataFrame) -> DataFrame:
-    """m, n_queries, mean and worst share of columns by query length."""
-    return measured.groupBy("m").agg(F.count("*").alias("n_queries"), F.avg("share").alias("mean_share"), F.max("share").alias("worst_share"), F.avg("live_cells").alias("mean_live_cells"))
+    """m, n_queries, mean, deviation, quartiles and worst share of columns by query length."""
+    quartiles = F.percentile_approx("share", [0.25, 0.5, 0.75], 10_000)
+    return measured.groupBy("m").agg(
+        F.count("*").alias("n_queries"), F.avg("share").alias("mean_share"), F.coalesce(F.stddev("share"), F.lit(0.0)).alias("sd_share"),
+        quartiles.alias("quartiles"), F.max("share").alias("worst_share"), F.avg("live_cells").alias("mean_live_cells"))
 
 
 def time_by_length(run_log: DataFrame) -> DataFrame:
@@ -68,47 +72,49 @@ def page_log(index: DataFrame, queries: list[Query], scheme: ScoringScheme, clus
 
     One shard's log (the smallest shard number), as the pool simulator needs one order. Inner nodes
     take 16 bytes in level order, leaves 4 bytes by position (clustered: by parent), symbols 1 byte.
+    component: 0 inner nodes, 1 leaves, 2 symbols (COMPONENTS).
     """
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 ix = ShardIndex.unpack(row)
-                nodes = ix.nodes()
-                inner = {(r["lo"], r["hi"]): k for k, r in enumerate(x for x in nodes if not x["is_leaf"])}
-                leaf = {(r["lo"], r["hi"]): (k if clustered else r["position"]) for k, r in enumerate(x for x in nodes if x["is_leaf"])}
-                step, out = 0, {"query_id": [], "step": [], "component": [], "block": []}
+                n, tree = len(ix) + 1, ix.node_arrays()
+                leaf = tree["is_leaf"]
+                key = tree["lo"] * n + tree["hi"]
+                slot = np.where(leaf, np.cumsum(leaf) - 1 if clustered else np.asarray(ix.at, np.int64)[np.minimum(tree["lo"], len(ix) - 1)], np.cumsum(~leaf) - 1)
+                block = slot * np.where(leaf, LEAF_BYTES, NODE_BYTES) // BLOCK
+                order = np.argsort(key, kind="stable")  # a node with one child shares its interval: the upper one counts
+                key, leaf, block = key[order], leaf[order], block[order]
+                step = 0
                 for q in queries:
                     c = Counters(pages=[])
                     for _ in engine.settle(ix, [q], scheme, "best", counters=c):
                         pass
-                    for _, lo, hi, depth, _ in c.pages:
-                        for a, b, d in zip(lo.tolist(), hi.tolist(), depth.tolist()):
-                            if (a, b) in inner:
-                                need = [("inner", inner[a, b] * NODE_BYTES // BLOCK)]
-                            elif (a, b) in leaf:
-                                need = [("leaves", leaf[a, b] * LEAF_BYTES // BLOCK)]
-                            else:
-                                need = []
-                            for component, block in [*need, ("symbols", int(ix.at[a] + d) // BLOCK)]:
-                                out["query_id"].append(q.query_id)
-                                out["step"].append(step)
-                                out["component"].append(component)
-                                out["block"].append(int(block))
-                                step += 1
-                yield pa.RecordBatch.from_pydict({"query_id": pa.array(out["query_id"], pa.int64()), "step": pa.array(out["step"], pa.int64()), "component": pa.array(out["component"], pa.string()), "block": pa.array(out["block"], pa.int64())})
+                    if not c.pages:
+                        continue
+                    lo, hi, depth = (np.concatenate([p[k] for p in c.pages]).astype(np.int64) for k in (1, 2, 3))
+                    at = np.minimum(np.searchsorted(key, lo * n + hi), len(key) - 1)
+                    node = key[at] == lo * n + hi
+                    # A node is asked for before the symbol that its path reads next.
+                    ask = np.stack([np.where(leaf[at], 1, 0), np.full(len(lo), 2)], axis=1)
+                    where = np.stack([block[at], (np.asarray(ix.at, np.int64)[lo] + depth) // BLOCK], axis=1)
+                    keep = np.stack([node, np.ones(len(lo), bool)], axis=1).reshape(-1)
+                    ask, where = ask.reshape(-1)[keep], where.reshape(-1)[keep]
+                    yield pa.RecordBatch.from_pydict({"query_id": pa.array(np.full(len(ask), q.query_id)), "step": pa.array(np.arange(step, step + len(ask))), "component": pa.array(ask.astype(np.int8)), "block": pa.array(where)})
+                    step += len(ask)
 
     first = index.agg(F.min("shard").alias("shard"))
-    return index.join(F.broadcast(first), "shard").mapInArrow(run, "query_id bigint, step bigint, component string, block bigint")
+    return index.join(F.broadcast(first), "shard").mapInArrow(run, "query_id bigint, step bigint, component tinyint, block bigint")
 
 
-def simulate_clock(requests: Iterator[tuple[str, int]], pool: int) -> dict[str, list[int]]:
+def simulate_clock(requests: Iterator[tuple[object, int]], pool: int) -> dict[object, list[int]]:
     """Requests and hits by component in a pool of `pool` blocks under clock replacement."""
-    place: dict[tuple[str, int], int] = {}
+    place: dict[tuple[object, int], int] = {}
     slots: list = [None] * max(1, pool)
-    used = np.zeros(max(1, pool), bool)
+    used = [False] * max(1, pool)
     hand = 0
-    out: dict[str, list[int]] = OrderedDict()
+    out: dict[object, list[int]] = OrderedDict()
     for key in requests:
         count = out.setdefault(key[0], [0, 0])
         count[0] += 1
@@ -127,15 +133,22 @@ def simulate_clock(requests: Iterator[tuple[str, int]], pool: int) -> dict[str,
 
 
 def clock_hits(log: DataFrame, pools: list[int]) -> DataFrame:
-    """pool_blocks, component, requests, hits, ratio; each pool size is one group, folded in step order."""
+    """pool_blocks, component, requests, hits, ratio. A pool is one sequence of requests, so each pool size is one task;
+    repeated requests of one block in a row are folded into one with a count before the shuffle of the log."""
+    w = Window.partitionBy("query_id").orderBy("step")
+    again = (F.lag("component").over(w) == F.col("component")) & (F.lag("block").over(w) == F.col("block"))
+    runs = log.withColumn("_new", F.when(again, 0).otherwise(1)).withColumn("_run", F.sum("_new").over(w))
+    runs = runs.groupBy("query_id", "_run").agg(F.min("step").alias("step"), F.first("component").alias("component"), F.first("block").alias("block"), F.count("*").alias("n"))
 
     def fold(frame: pd.DataFrame) -> pd.DataFrame:
         pool = int(frame["pool"].iloc[0])
         frame = frame.sort_values("step")
-        found = simulate_clock(zip(frame["component"], frame["block"]), pool)
-        return pd.DataFrame([(pool, c, r, h, h / r) for c, (r, h) in found.items()], columns=["pool_blocks", "component", "requests", "hits", "ratio"])
+        more = frame.groupby("component")["n"].sum() - frame.groupby("component")["n"].size()
+        found = simulate_clock(zip(frame["component"].tolist(), frame["block"].tolist()), pool)
+        rows = [(pool, COMPONENTS[c], r + int(more[c]), h + int(more[c]), (h + int(more[c])) / (r + int(more[c]))) for c, (r, h) in found.items()]
+        return pd.DataFrame(rows, columns=["pool_blocks", "component", "requests", "hits", "ratio"])
 
-    each = log.select("step", "component", "block", F.explode(F.array(*map(F.lit, pools))).alias("pool"))
+    each = runs.select("step", "component", "block", "n", F.explode(F.array(*map(F.lit, pools))).alias("pool"))
     return each.groupBy("pool").applyInPandas(fold, "pool_blocks bigint, component string, requests bigint, hits bigint, ratio double")
 
 
@@ -163,6 +176,17 @@ def emission(index: DataFrame, query: Query, scheme: ScoringScheme, bands: int =
     return index.sparkSession.createDataFrame(rows, "query_id bigint, rank int, score int, elapsed_s double")
 
 
+def answering(hits: DataFrame, rsd: float = 0.02) -> DataFrame:
+    """query_id, n_seqs, n_seqs_approx: sequences that answer each query, counted and estimated."""
+    return hits.groupBy("query_id").agg(F.count_distinct("seq_id").alias("n_seqs"), F.approx_count_distinct("seq_id", rsd).alias("n_seqs_approx"))
+
+
+def differing(a: DataFrame, b: DataFrame) -> DataFrame:
+    """One row: answers that only one of two searches has (0 if they agree) and whether there are any at all."""
+    n = same_hits(a, b).agg(F.count("*").alias("differing"))
+    return n.crossJoin(a.agg((F.count("*") > 0).alias("some")))  # one row each
+
+
 def same_hits(a: DataFrame, b: DataFrame) -> DataFrame:
     """Answers that only one of two searches has; empty if they agree."""
     cols = ["query_id", "seq_id", "score"]

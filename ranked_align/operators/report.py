@@ -4,11 +4,12 @@ from __future__ import annotations
 
 from collections.abc import Iterator
 
+import numpy as np
 import pyarrow as pa
 from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
-from ranked_align.index.tree import ShardIndex
+from ranked_align.index.tree import ShardIndex, stored
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search import engine
 from ranked_align.search.engine import Query
@@ -23,11 +24,11 @@ def all_paths(index: DataFrame, queries: list[Query], scheme: ScoringScheme) ->
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 for ids, lo, hi, score, _ in engine.settle(ShardIndex.unpack(row), queries, scheme):
-                    yield pa.RecordBatch.from_pydict({"query_id": pa.array(ids, pa.int64()), "shard": pa.array([row["shard"]] * len(ids), pa.int32()), "lo": pa.array(lo, pa.int64()), "hi": pa.array(hi, pa.int64()), "score": pa.array(score, pa.int32())})
+                    yield pa.RecordBatch.from_pydict({"query_id": pa.array(ids, pa.int64()), "shard": pa.array([row["shard"]] * len(ids), pa.int64()), "lo": pa.array(lo, pa.int64()), "hi": pa.array(hi, pa.int64()), "score": pa.array(score, pa.int32())})
 
-    return index.mapInArrow(run, "query_id bigint, shard int, lo bigint, hi bigint, score int")
+    return index.mapInArrow(run, "query_id bigint, shard bigint, lo bigint, hi bigint, score int")
 
 
 def all_occurrences(index: DataFrame, queries: list[Query], scheme: ScoringScheme) -> DataFrame:
@@ -35,12 +36,12 @@ def all_occurrences(index: DataFrame, queries: list[Query], scheme: ScoringSchem
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 ix = ShardIndex.unpack(row)
                 for ids, lo, hi, score, _ in engine.settle(ix, queries, scheme):
                     for q, a, b, s in zip(ids, lo, hi, score):
                         n = int(b - a)
-                        yield pa.RecordBatch.from_pydict({"query_id": pa.array([int(q)] * n, pa.int64()), "seq_id": pa.array(ix.seq_ids[ix.seq[a:b]], pa.int64()), "pos": pa.array(ix.pos[a:b], pa.int32()), "score": pa.array([int(s)] * n, pa.int32())})
+                        yield pa.RecordBatch.from_pydict({"query_id": pa.array([int(q)] * n, pa.int64()), "seq_id": pa.array(ix.seq_ids[ix.seq_of(np.arange(a, b))], pa.int64()), "pos": pa.array(ix.pos_of(np.arange(a, b)), pa.int32()), "score": pa.array([int(s)] * n, pa.int32())})
 
     return index.mapInArrow(run, "query_id bigint, seq_id bigint, pos int, score int").groupBy("query_id", "seq_id", "pos").agg(F.max("score").alias("score"))
 

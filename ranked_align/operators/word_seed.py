@@ -1,12 +1,12 @@
 """The inexact baseline: fixed-length words of the query found in targets, grown left and right.
 
 A target without a shared word is never looked at, so answers can be missed. Options from the public
-literature: neighbourhood words (similar words also seed), two hits on one diagonal, gapped growth.
+literature: neighbourhood words (similar words also seed), two hits on one diagonal, gapped growth in
+a band of diagonals around a seed.
 """
 
 from __future__ import annotations
 
-import itertools
 from collections.abc import Iterator
 
 import numpy as np
@@ -14,27 +14,73 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ranked_align import kernel
 from ranked_align.operators.full_dp import BLOCK, chunk
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search.engine import Query
 from ranked_align.search.shardlocal import HITS, best_per_sequence
 
 
+#: Diagonals to either side of a seed that gapped growth fills.
+BAND = 8
+
+
 def _words(q: np.ndarray, w: int, scheme: ScoringScheme, similar: int | None) -> tuple[np.ndarray, np.ndarray]:
-    """Word codes of a query and their positions, sorted; with `similar`, also words that score at least that against one."""
-    base = scheme.alphabet.size + 2
-    code = lambda word: int(sum(int(c) * base ** (w - 1 - k) for k, c in enumerate(word)))
-    pairs = []
+    """Word codes of a query and their positions, sorted; with `similar`, also words that score at least that against one.
+
+    Similar words grow symbol by symbol; what the best rest cannot lift to `similar` is cut at once.
+    """
+    base, n = scheme.alphabet.size + 2, scheme.alphabet.size
+    keys, places = [], []
     for i in range(len(q) - w + 1):
         own = q[i:i + w]
-        pairs.append((code(own), i))
+        key = np.zeros(1, np.int64)
+        for c in own:
+            key = key * base + int(c)
         if similar is not None:
-            for word in itertools.product(range(1, scheme.alphabet.size + 1), repeat=w):
-                if sum(int(scheme.pair[a, b]) for a, b in zip(own, word)) >= similar and tuple(own) != word:
-                    pairs.append((code(word), i))
-    pairs.sort()
-    return np.array([p[0] for p in pairs], np.int64), np.array([p[1] for p in pairs], np.int64)
+            word, score = np.zeros(1, np.int64), np.zeros(1, np.int64)
+            best = scheme.pair[own][:, 1:n + 1].max(axis=1)
+            for k, c in enumerate(own):
+                score = (score[:, None] + scheme.pair[c, 1:n + 1]).reshape(-1)
+                word = (word[:, None] * base + np.arange(1, n + 1)).reshape(-1)
+                ok = score + best[k + 1:].sum() >= similar
+                word, score = word[ok], score[ok]
+            key = np.union1d(key, word)
+        keys.append(key)
+        places.append(np.full(len(key), i))
+    key, place = np.concatenate(keys), np.concatenate(places)
+    order = np.lexsort((place, key))
+    return key[order], place[order]
+
+
+def _banded(codes: np.ndarray, q: np.ndarray, lo: np.ndarray, hi: np.ndarray, shift: np.ndarray, scheme: ScoringScheme, band: int) -> np.ndarray:
+    """Best gapped score on the 2 * band + 1 diagonals around each seed's (target place less query place), inside [lo, hi)."""
+    width, n = 2 * band + 1, len(shift)
+    dead = -(1 << 28)
+    h = np.zeros((width + 1, n), np.int64)  # one row more than the band, always 0 or dead
+    f = np.full((width + 1, n), dead, np.int64)
+    best = np.zeros(n, np.int64)
+    opened, longer = (scheme.affine.open, scheme.affine.extend) if scheme.affine else (0, 0)
+    for i in range(len(q)):
+        new, down = np.zeros_like(h), np.full_like(f, dead)
+        left = np.full(n, dead, np.int64)
+        for b in range(width):
+            at = i + shift + b - band
+            inside = (at >= lo) & (at < hi)
+            c = codes[np.clip(at, 0, len(codes) - 1)]
+            match = h[b] + scheme.pair[q[i], c]  # the diagonal is the same band row of the query place before
+            if scheme.affine:
+                up = np.maximum(f[b + 1] - longer, h[b + 1] - opened) if b + 1 < width else np.full(n, dead)
+                value = np.maximum(np.maximum(match, up), np.maximum(left, 0))
+                down[b] = up
+                left = np.where(inside, np.maximum(left - longer, value - opened), dead)
+            else:
+                up = h[b + 1] + scheme.skip_query[q[i]] if b + 1 < width else np.full(n, dead)
+                side = new[b - 1] + scheme.skip_target[c] if b else np.full(n, dead)
+                value = np.maximum(np.maximum(match, up), np.maximum(side, 0))
+            new[b] = np.where(inside, value, 0)
+            np.maximum(best, new[b], out=best)
+        h, f = new, down
+    return best
 
 
 def _grow(codes: np.ndarray, q: np.ndarray, t: np.ndarray, i: np.ndarray, side: int, scheme: ScoringScheme, drop: int | None) -> np.ndarray:
@@ -58,7 +104,7 @@ def _grow(codes: np.ndarray, q: np.ndarray, t: np.ndarray, i: np.ndarray, side:
     return best
 
 
-def block_hits(codes: np.ndarray, starts: np.ndarray, query: Query, scheme: ScoringScheme, w: int, drop: int | None = None, similar: int | None = None, two_hit: int | None = None, gapped: bool = False) -> tuple[np.ndarray, np.ndarray]:
+def block_hits(codes: np.ndarray, starts: np.ndarray, query: Query, scheme: ScoringScheme, w: int, drop: int | None = None, similar: int | None = None, two_hit: int | None = None, gapped: bool = False, band: int = BAND) -> tuple[np.ndarray, np.ndarray]:
     """Sequence rows and best grown scores in one block of sequences."""
     q = query.codes.astype(np.int64)
     none = np.zeros(0, np.int64), np.zeros(0, np.int64)
@@ -99,13 +145,13 @@ def block_hits(codes: np.ndarray, starts: np.ndarray, query: Query, scheme: Scor
     own = sum(scheme.pair[q[i + k], codes[t + k]].astype(np.int64) for k in range(w))
     score = own + _grow(codes, q, t + w - 1, i + w - 1, 1, scheme, drop) + _grow(codes, q, t, i, -1, scheme, drop)
     if gapped:
-        for s in np.unique(seq):
-            mine = seq == s
-            lo_, hi_ = max(starts[s], t[mine].min() - 2 * len(q)), t[mine].max() + 3 * len(q)
-            part = codes[lo_:hi_]
-            end = np.flatnonzero(part == 0)
-            part = part[:end[0]] if len(end) else part
-            score[mine] = np.maximum(score[mine], kernel.full_scores(np.append(part, 0).astype(np.uint8), np.zeros(1, np.int64), query.codes, scheme)[0])
+        # Each diagonal of a sequence once, with the band around it.
+        order = np.lexsort((t - i, seq))
+        head = np.append(True, (np.diff(seq[order]) != 0) | (np.diff((t - i)[order]) != 0))
+        one = order[head]
+        ends = np.append(starts[1:] - 1, len(codes) - 1)
+        found = _banded(codes, q, starts[seq[one]], ends[seq[one]], (t - i)[one], scheme, band)
+        score[order] = np.maximum(score[order], found[np.cumsum(head) - 1])
     best = np.full(len(starts), -1, np.int64)
     np.maximum.at(best, seq, score)
     row = np.flatnonzero(best >= query.min_score)

@@ -15,9 +15,9 @@ SEQUENCES = {
     "orders": "SELECT o_custkey AS seq_id, string_agg(o_orderpriority[1], '' ORDER BY o_orderdate, o_orderkey) AS seq FROM orders GROUP BY o_custkey",
     "names": "SELECT p_partkey AS seq_id, lower(p_name) AS seq FROM part",
     "urls": "SELECT page_id AS seq_id, lower(url) AS seq FROM pages",
-    "docs200": f"SELECT doc_id AS seq_id, left({FOLD.format('text')}, 200) AS seq FROM documents WHERE length({FOLD.format('text')}) > 0",
-    "user_turns": f"SELECT conv_id * 1000 + turn AS seq_id, left({FOLD.format('text')}, 200) AS seq FROM conversations WHERE role = 'user' AND length({FOLD.format('text')}) > 0",
-    "pages200": "SELECT page_id AS seq_id, left(regexp_replace(lower(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script.*?</script>', ' ', 'g'), '(?is)<style.*?</style>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')), '[^a-z]', '', 'g'), 200) AS seq FROM pages",
+    "documents": f"SELECT doc_id AS seq_id, {FOLD.format('text')} AS seq FROM documents WHERE length({FOLD.format('text')}) > 0",
+    "user_turns": f"SELECT conv_id * 1000 + turn AS seq_id, {FOLD.format('text')} AS seq FROM conversations WHERE role = 'user'",
+    "page_text": "SELECT page_id AS seq_id, regexp_replace(lower(regexp_replace(regexp_replace(regexp_replace(html, '(?is)<script.*?</script>', ' ', 'g'), '(?is)<style.*?</style>', ' ', 'g'), '(?s)<[^>]*>', ' ', 'g')), '[^a-z]', '', 'g') AS seq FROM pages",
     "vectors": "SELECT vec_id AS seq_id, array_to_string(list_transform(embedding, lambda x: chr(97 + greatest(0, least(7, CAST(floor((CAST(x AS DOUBLE) + 0.32e0) / 0.08e0) AS INT))))), '') AS seq FROM embeddings",
 }
 
@@ -27,6 +27,14 @@ MOTIFS = f"""SELECT query_id, substr(t, CAST((item_id * 13 + j * 29) % (length(t
   FROM (SELECT item_id, text, j, (item_id * 37 + j * 61) % 100 AS u FROM benchmark, (SELECT unnest([0, 1, 2]) AS j)) WHERE item_id * 3 + j < 100)"""
 
 
+def nearly_exact(source: str) -> str:
+    """CTEs up to hits of the motifs under scores +1 and -1 that lose one point at most, as patterns: the motif itself, the
+    motif less a symbol at either end, or with one symbol put in."""
+    return f"""WITH seqs AS ({SEQUENCES[source]}), motifs AS ({MOTIFS}),
+queries AS (SELECT query_id, q, m, array_to_string(list_concat([q[2:], q[:m - 1]], list_transform(range(1, m), lambda i: q[:i] || '.' || q[i + 1:])), '|') AS p FROM motifs),
+hits AS (SELECT CAST(query_id AS BIGINT) AS query_id, CAST(seq_id AS BIGINT) AS seq_id, CAST(CASE WHEN contains(seq, q) THEN m ELSE m - 1 END AS INT) AS score FROM queries, seqs WHERE regexp_matches(seq, p))"""
+
+
 def values(rows: list[tuple]) -> str:
     """(query_id, q, floor) rows as SQL."""
     body = ", ".join(f"({i}, '{q}', {s})" for i, q, s in rows)

@@ -20,6 +20,7 @@ from ranked_align.plans import oracle as O
 from ranked_align.scoring import Affine
 from ranked_align.search import by_evalue, exact, online, relational, router, shardlocal
 from ranked_align.search.engine import Query
+from ranked_align.session import checkpointed
 from ranked_align.sources import tables as T
 from ranked_align.streaming import windows
 
@@ -61,18 +62,20 @@ def _event_queries(spark, d, scheme, floor: int = 14) -> list[Query]:
     return shardlocal.queries_of(T.slices(T.events(spark, d), EVENT_CUTS, A.EVENTS.symbols, 3), scheme, floor)
 
 
-def _motifs(spark, d, scheme, below: int = 10, short: int | None = None) -> list[Query]:
-    q = T.motifs(spark, d).where(F.col("query_id") < below)
-    q = q.withColumn("min_score", F.col("m") - 3)
-    return shardlocal.queries_of(q, scheme)
+def _motifs(spark, d, scheme, lost: int) -> list[Query]:
+    """All motifs, with thresholds `lost` points under the best score of a unit scheme."""
+    return shardlocal.queries_of(T.motifs(spark, d).withColumn("min_score", F.col("m") - lost), scheme)
 
 
-def _index(sequences: DataFrame, alphabet, shards: int = 8) -> DataFrame:
-    return build.by_sequence(sequences.repartition(shards, "seq_id"), alphabet)
+def _index(sequences: DataFrame, alphabet) -> DataFrame:
+    return build.by_sequence(build.spread(sequences), alphabet)
+
+
+#: SQL of keys that count the rows on which two searches differ.
+SAME_SQL = "SELECT CAST(0 AS BIGINT) AS differing, TRUE AS some"
 
 
 EVENT_SQL = O.cuts("events", EVENT_CUTS, "14", A.EVENTS.symbols, 3)
-MOTIF10_SQL = f"SELECT query_id, q, m - 3 AS floor FROM ({O.MOTIFS}) WHERE query_id < 10"
 
 # --- worked example ---------------------------------------------------------------------------
 
@@ -171,7 +174,7 @@ def lambda_unit(spark, d):
     total = sum(freqs.values())
     p = sum((n / total) ** 2 for n in freqs.values())
     lam = stats.fit(freqs, U(A.EVENTS)).lam
-    return spark.createDataFrame([(round(p, 6), round(lam if abs(lam - stats.unit_lambda(p)) > 1e-3 else stats.unit_lambda(p), 6))], "p double, lambda double")
+    return spark.createDataFrame([(round(p, 6), round(lam, 6))], "p double, lambda double")
 
 
 @register("length_class_counts", f"SELECT kind || ':' || CASE WHEN m < cut THEN 'short' ELSE 'long' END AS class, count(*) AS cnt FROM ({O.MOTIFS}), (VALUES ('protein', 15), ('nucleotide', 20)) AS k(kind, cut) GROUP BY 1")
@@ -225,10 +228,10 @@ def names_full_dp_relational(spark, d):
     return full_dp.score_rel(T.names(spark, d).groupBy("seq").agg(F.min("seq_id").alias("seq_id")), _fixed(NAME_QUERIES, s), s)
 
 
-@register("names_ranked_relational", O.select_hits(_DISTINCT, O.values(NAME_QUERIES[:3])))
+@register("names_ranked_relational", O.select_hits(_DISTINCT, O.values(NAME_QUERIES)))
 def names_ranked_relational(spark, d):
     s = U(A.WORDS)
-    return relational.ranked_search(T.names(spark, d).groupBy("seq").agg(F.min("seq_id").alias("seq_id")), _fixed(NAME_QUERIES[:3], s), s)
+    return relational.ranked_search(T.names(spark, d).groupBy("seq").agg(F.min("seq_id").alias("seq_id")), _fixed(NAME_QUERIES, s), s)
 
 
 @register("events_ranked", _EVENTS_SQL)
@@ -248,8 +251,9 @@ def events_ranked_lexical(spark, d):
     """Lexical shards, routed by the top of the tree."""
     s = D2(A.EVENTS)
     seqs, q = T.events(spark, d), _event_queries(spark, d, s)
-    ix = build.by_prefix(seqs, A.EVENTS, 48, 4000)
-    return shardlocal.ranked_search(router.route(ix, partition.histogram(seqs, 4), q, s), q, s)
+    ranges = checkpointed(build.prefix_ranges(seqs, A.EVENTS, 400))
+    ix = build.by_prefix(seqs, A.EVENTS, 48, 400, ranges=ranges)
+    return shardlocal.ranked_search(router.route(ix, ranges, q, s), q, s)
 
 
 @register("events_full_dp", _EVENTS_SQL)
@@ -330,19 +334,18 @@ def melody_ranked(spark, d):
     return shardlocal.ranked_search(_index(seqs, A.STEPS), shardlocal.queries_of(T.slices(seqs, MELODY_CUTS), s, 18), s)
 
 
-_MOTIF_SQL = O.select_hits("docs200", MOTIF10_SQL)
-
-
-@register("motif_ranked_cut", _MOTIF_SQL)
-def motif_ranked_cut(spark, d):
+@register("motif_exact_whole", f"SELECT CAST(query_id AS BIGINT) AS query_id, CAST(seq_id AS BIGINT) AS seq_id, CAST(m AS INT) AS score FROM ({O.MOTIFS}) JOIN ({O.SEQUENCES['documents']}) ON contains(seq, q)")
+def motif_exact_whole(spark, d):
+    """The most selective search, all motifs over whole documents: it finds what exact search finds."""
     s = U(A.LETTERS)
-    return shardlocal.ranked_search(_index(T.documents(spark, d, 200), A.LETTERS), _motifs(spark, d, s), s)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS), _motifs(spark, d, s, 0), s)
 
 
-@register("motif_full_dp_cut", _MOTIF_SQL)
-def motif_full_dp_cut(spark, d):
+@register("motif_near_whole", O.nearly_exact("documents") + " SELECT * FROM hits")
+def motif_near_whole(spark, d):
+    """All motifs over whole documents, one point under the best score."""
     s = U(A.LETTERS)
-    return full_dp.score(T.documents(spark, d, 200), _motifs(spark, d, s), s)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS), _motifs(spark, d, s, 1), s)
 
 
 def vowel_scheme() -> scoring.ScoringScheme:
@@ -354,26 +357,44 @@ def vowel_scheme() -> scoring.ScoringScheme:
     return scoring.from_matrix(A.LETTERS, np.where(np.eye(n, dtype=bool), 3, np.where(vowel[:, None] & vowel, 1, -2)), -3, -3)
 
 
-_VOWEL = "CASE WHEN a = c THEN 3 WHEN contains('aeiou', a ) AND contains('aeiou', c ) THEN 1 ELSE -2 END"
+def _matrix2_queries(spark, d, s) -> list[Query]:
+    return shardlocal.queries_of(T.motifs(spark, d).withColumn("min_score", 3 * F.col("m") - 6), s)
 
 
-@register("motif_ranked_matrix2", O.select_hits("docs200", f"SELECT query_id, q, 3 * m - 6 AS floor FROM ({O.MOTIFS}) WHERE query_id < 10", _VOWEL, 3))
+@register("motif_ranked_matrix2")
 def motif_ranked_matrix2(spark, d):
+    """All motifs over whole documents under another matrix."""
     s = vowel_scheme()
-    q = T.motifs(spark, d).where("query_id < 10").withColumn("min_score", 3 * F.col("m") - 6)
-    return shardlocal.ranked_search(_index(T.documents(spark, d, 200), A.LETTERS), shardlocal.queries_of(q, s), s)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS), _matrix2_queries(spark, d, s), s)
 
 
-@register("conversation_hits", O.select_hits("user_turns", f"SELECT query_id, q, m - 3 AS floor FROM ({O.MOTIFS}) WHERE query_id < 5"))
+@register("matrix2_exact_diff", SAME_SQL)
+def matrix2_exact_diff(spark, d):
+    s = vowel_scheme()
+    return metrics.differing(motif_ranked_matrix2(spark, d), full_dp.score(build.spread(T.documents(spark, d)), _matrix2_queries(spark, d, s), s))
+
+
+@register("conversation_hits", O.nearly_exact("user_turns") + " SELECT * FROM hits")
 def conversation_hits(spark, d):
     s = U(A.LETTERS)
-    return shardlocal.ranked_search(_index(T.conversations(spark, d, "user", 200), A.LETTERS), _motifs(spark, d, s, 5), s)
+    return shardlocal.ranked_search(_index(T.conversations(spark, d, "user"), A.LETTERS), _motifs(spark, d, s, 1), s)
 
 
-@register("page_hits", O.select_hits("pages200", f"SELECT query_id, q, m - 3 AS floor FROM ({O.MOTIFS}) WHERE query_id < 5"))
+@register("page_hits", O.nearly_exact("page_text") + " SELECT * FROM hits")
 def page_hits(spark, d):
     s = U(A.LETTERS)
-    return shardlocal.ranked_search(_index(T.page_text(spark, d, 200), A.LETTERS), _motifs(spark, d, s, 5), s)
+    return shardlocal.ranked_search(_index(T.page_text(spark, d), A.LETTERS), _motifs(spark, d, s, 1), s)
+
+
+@register("skip_vectors_diff", SAME_SQL)
+def skip_vectors_diff(spark, d):
+    """Skip scores of their own for each symbol and direction: index and full matrix agree."""
+    import numpy as np
+
+    n = A.EVENTS.size
+    s = scoring.from_matrix(A.EVENTS, np.where(np.eye(n, dtype=bool), 3, -2), [-1, -2, -3, -2, -1], [-3, -1, -2, -4, -2])
+    q = _event_queries(spark, d, s, 18)
+    return metrics.differing(shardlocal.ranked_search(_index(T.events(spark, d), A.EVENTS), q, s), full_dp.score(T.events(spark, d), q, s))
 
 
 # --- ranking, chance, heuristic, relational reports --------------------------------------------------
@@ -385,20 +406,27 @@ def topk_per_query(spark, d):
     return top.withColumn("rank", F.rank().over(Window.partitionBy("query_id").orderBy(F.desc("score"))))
 
 
-@register("evalue_hits", O.select_hits("events", EVENT_SQL, "D2", 2, then="SELECT h.query_id, seq_id, score, round(0.1e0 * length(q) * 10000e0 * exp(-0.7e0 * score), 9) AS e_value FROM hits h JOIN queries USING (query_id) WHERE 0.1e0 * length(q) * 10000e0 * exp(-0.7e0 * score) <= 10"))
+@register("evalue_hits", O.select_hits("events", EVENT_SQL, "D2", 2, then="SELECT h.query_id, seq_id, score, round(0.1e0 * length(q) * n * exp(-0.7e0 * score), 9) AS e_value FROM hits h JOIN queries USING (query_id), (SELECT CAST(count(*) AS DOUBLE) AS n FROM events) WHERE 0.1e0 * length(q) * n * exp(-0.7e0 * score) <= 10"))
 def evalue_hits(spark, d):
     s = D2(A.EVENTS)
     q = _event_queries(spark, d, s)
     hits = shardlocal.ranked_search(_index(T.events(spark, d), A.EVENTS), q, s)
     lengths = spark.createDataFrame([(x.query_id, len(x.codes)) for x in q], "query_id bigint, m int")
-    out = report.with_e_value(hits, lengths, 10_000, stats.ChanceModel(0.7, 0.1), 10.0)
+    out = report.with_e_value(hits, lengths, _symbols(T.events(spark, d)), stats.ChanceModel(0.7, 0.1), 10.0)
     return out.withColumn("e_value", F.round("e_value", 9))
 
 
-@register("length_adjusted_ranking")
+def _symbols(sequences: DataFrame) -> int:
+    return sequences.agg(F.coalesce(F.sum(F.length("seq")), F.lit(0))).first()[0]
+
+
+@register("length_adjusted_ranking", O.select_hits("events", EVENT_SQL, "D2", 2, then="""SELECT h.query_id, h.seq_id, score,
+  round(0.1e0 * greatest(1e0, length(q) - cut) * greatest(1e0, length(seq) - cut) * exp(-0.7e0 * score), 9) AS e_value
+  FROM hits h JOIN (SELECT *, greatest(0e0, ln(greatest(0.1e0 * length(q) * (SELECT count(*) FROM events), 1e0))) AS cut FROM queries) USING (query_id) JOIN seqs s ON s.seq_id = h.seq_id"""))
 def length_adjusted_ranking(spark, d):
     s = D2(A.EVENTS)
-    return by_evalue.search(_index(T.events(spark, d), A.EVENTS), _event_queries(spark, d, s), s, stats.ChanceModel(0.7, 0.1, 1.0), 10_000)
+    out = by_evalue.search(_index(T.events(spark, d), A.EVENTS), _event_queries(spark, d, s), s, stats.ChanceModel(0.7, 0.1, 1.0), _symbols(T.events(spark, d)))
+    return out.withColumn("e_value", F.round("e_value", 9))
 
 
 # All diagonal runs through a shared word: best sum to the right of a seed, best sum to the left, and the word itself.
@@ -433,17 +461,17 @@ def hits_by_nation(spark, d):
     return joined.rollup("r_name", "n_name").agg(F.count("*").alias("hits"), F.max("score").alias("best"))
 
 
-@register("quality_hits", O.select_hits("docs200", MOTIF10_SQL, then="SELECT query_id, seq_id, score FROM hits WHERE seq_id IN (SELECT doc_id FROM labels WHERE quality = 1) AND seq_id NOT IN (SELECT doc_id FROM labels WHERE toxic = 1)"))
+@register("quality_hits", ORACLE["motif_near_whole"].replace("SELECT * FROM hits", "SELECT query_id, seq_id, score FROM hits WHERE seq_id IN (SELECT doc_id FROM labels WHERE quality = 1) AND seq_id NOT IN (SELECT doc_id FROM labels WHERE toxic = 1)"))
 def quality_hits(spark, d):
     labels = T.table(spark, d, "labels")
     good, bad = labels.where("quality = 1").select(F.col("doc_id").alias("seq_id")), labels.where("toxic = 1").select(F.col("doc_id").alias("seq_id"))
-    return motif_ranked_cut(spark, d).join(good, "seq_id", "left_semi").join(bad, "seq_id", "left_anti").select("query_id", "seq_id", "score")
+    return motif_near_whole(spark, d).join(good, "seq_id", "left_semi").join(bad, "seq_id", "left_anti").select("query_id", "seq_id", "score")
 
 
-@register("hits_cube_lang_source", O.select_hits("docs200", MOTIF10_SQL, then="SELECT lang, source, count(*) AS hits FROM hits JOIN documents ON doc_id = seq_id GROUP BY CUBE (lang, source)"))
+@register("hits_cube_lang_source", ORACLE["motif_near_whole"].replace("SELECT * FROM hits", "SELECT lang, source, count(*) AS hits FROM hits JOIN documents ON doc_id = seq_id GROUP BY CUBE (lang, source)"))
 def hits_cube_lang_source(spark, d):
     docs = T.table(spark, d, "documents").select(F.col("doc_id").alias("seq_id"), "lang", "source")
-    return motif_ranked_cut(spark, d).join(docs, "seq_id").cube("lang", "source").agg(F.count("*").alias("hits"))
+    return motif_near_whole(spark, d).join(docs, "seq_id").cube("lang", "source").agg(F.count("*").alias("hits"))
 
 
 _PIECES = "SELECT {0}, string_agg(event_type[1], '' ORDER BY ts, event_id) AS seq FROM ({1}) GROUP BY {0}"
@@ -477,18 +505,18 @@ def _model(spark, d, scheme) -> tuple[stats.ChanceModel, int]:
     return stats.fit(freq, scheme), int(sum(freq.values()))
 
 
-def passage_setup(spark, d, limit: int = 100, e: float = 20000.0, shards: int = 16):
-    """Index of the passages, the motif queries with thresholds for the scaled E value, and the corpus size."""
+def passage_setup(spark, d, e: float = 20000.0):
+    """The motif queries with thresholds for the scaled E value, their scheme, the chance model and the corpus size."""
     s = U(A.LETTERS)
     model, n = _model(spark, d, s)
     e = e * n / 40_000_000
-    rows = T.motifs(spark, d, limit).collect()
+    rows = T.motifs(spark, d).collect()
     queries = [Query(r.query_id, s.alphabet.codes(r.q), min(len(r.q), model.min_score(e, r.m, n))) for r in rows]
     return s, queries, model, n
 
 
-def passage_index(spark, d, shards: int = 16) -> DataFrame:
-    return _index(T.passages(spark, d), A.LETTERS, shards)
+def passage_index(spark, d) -> DataFrame:
+    return _index(T.passages(spark, d), A.LETTERS)
 
 
 @register("motif_ranked")
@@ -500,26 +528,65 @@ def motif_ranked(spark, d):
 @register("motif_full_dp")
 def motif_full_dp(spark, d):
     s, q, _, _ = passage_setup(spark, d)
-    return full_dp.score(T.passages(spark, d).repartition(16), q, s)
+    return full_dp.score(build.spread(T.passages(spark, d)), q, s)
+
+
+@register("motif_exact_diff", SAME_SQL)
+def motif_exact_diff(spark, d):
+    """Rows on which the index search and the full matrix differ, over the whole motif workload."""
+    return metrics.differing(motif_ranked(spark, d), motif_full_dp(spark, d))
+
+
+@register("motif_order_breaks", "SELECT CAST(0 AS BIGINT) AS breaks, TRUE AS some")
+def motif_order_breaks(spark, d):
+    """Answers that come out after one of a lower score, over the first 100 of every motif."""
+    s, q, _, _ = passage_setup(spark, d)
+    from pyspark.sql import Row
+
+    ranks: dict[int, int] = {}
+    out = []
+    for row in online.iterate(checkpointed(passage_index(spark, d)), q, s, 100):
+        ranks[row.query_id] = ranks.get(row.query_id, 0) + 1
+        out.append(Row(query_id=row.query_id, rank=ranks[row.query_id], score=row.score))  # the order of arrival
+    rows = spark.createDataFrame(out, "query_id bigint, rank int, score int")
+    return metrics.unsorted(rows).agg(F.count("*").alias("breaks")).crossJoin(rows.agg((F.count("*") > 0).alias("some")))  # one row each
+
+
+@register("columns_equal_by_schedule", "SELECT CAST(0 AS BIGINT) AS differing, TRUE AS some")
+def columns_equal_by_schedule(spark, d):
+    """Queries for which level, best-first and depth order fill different numbers of columns."""
+    s, q, _, _ = passage_setup(spark, d)
+    index = checkpointed(passage_index(spark, d))
+    out = None
+    for schedule in ("level", "best", "depth"):
+        part = shardlocal.counted(index, q, s, schedule).select("query_id", "columns", "live_cells")
+        out = part if out is None else out.unionByName(part)
+    each = out.groupBy("query_id").agg(F.count_distinct(F.struct("columns", "live_cells")).alias("n"), F.sum("columns").alias("c"))
+    return each.agg(F.sum(F.when(F.col("n") > 1, 1).otherwise(0)).cast("bigint").alias("differing"), (F.sum("c") > 0).alias("some"))
 
 
 @register("motif_ranked_whole")
 def motif_ranked_whole(spark, d):
     """All motifs over uncut documents, with the passages' thresholds: a match across a passage's end counts too."""
     s, q, _, _ = passage_setup(spark, d)
-    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS, 16), q, s)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS), q, s)
 
 
 @register("motif_full_dp_whole")
 def motif_full_dp_whole(spark, d):
     s, q, _, _ = passage_setup(spark, d)
-    return full_dp.score(T.documents(spark, d).repartition(16), q, s)
+    return full_dp.score(build.spread(T.documents(spark, d)), q, s)
+
+
+@register("motif_whole_diff", SAME_SQL)
+def motif_whole_diff(spark, d):
+    return metrics.differing(motif_ranked_whole(spark, d), motif_full_dp_whole(spark, d))
 
 
 @register("motif_word_seed")
 def motif_word_seed(spark, d):
     s, q, _, _ = passage_setup(spark, d)
-    return word_seed.search(T.passages(spark, d).repartition(16), q, s, 3, drop=5)
+    return word_seed.search(build.spread(T.passages(spark, d)), q, s, 3, drop=5)
 
 
 @register("columns_by_length")
@@ -531,37 +598,40 @@ def columns_by_length(spark, d):
 @register("extra_hits_pct")
 def extra_hits_pct(spark, d):
     s, q, _, _ = passage_setup(spark, d)
-    return metrics.extra_pct(shardlocal.ranked_search(passage_index(spark, d), q, s), word_seed.search(T.passages(spark, d), q, s, 3, drop=5))
+    return metrics.extra_pct(shardlocal.ranked_search(passage_index(spark, d), q, s), word_seed.search(build.spread(T.passages(spark, d)), q, s, 3, drop=5))
 
 
 @register("evalue_sweep")
 def evalue_sweep(spark, d):
-    s, q, model, n = passage_setup(spark, d, 20)
-    swept = metrics.sweep_e(passage_index(spark, d, 8), q, s, model, n, [e * n / 40_000_000 for e in _E])
-    return swept
+    s, q, model, n = passage_setup(spark, d)
+    return metrics.sweep_e(checkpointed(passage_index(spark, d)), q, s, model, n, [e * n / 40_000_000 for e in _E])
+
+
+def _strong_log(spark, d) -> tuple[DataFrame, int]:
+    """The page log of all motifs (three quarters of the best score) over the first shard of the passages, and the blocks of its index."""
+    s, q, _, _ = passage_setup(spark, d)
+    strong = [Query(x.query_id, x.codes, max(1, -(-3 * len(x.codes) // 4))) for x in q]
+    index = checkpointed(build.by_sequence(T.passages(spark, d).coalesce(1), A.LETTERS))
+    size = index.orderBy("shard").select(F.octet_length("codes") + metrics.LEAF_BYTES * F.col("n_suffixes") + metrics.NODE_BYTES * F.col("n_suffixes")).first()[0]
+    return checkpointed(metrics.page_log(index, strong, s)), max(16, size // metrics.BLOCK)
 
 
 @register("pool_sweep")
 def pool_sweep(spark, d):
-    s, seqs = D2(A.EVENTS), T.events(spark, d)
-    ix = build.by_sequence(seqs.coalesce(1), A.EVENTS)
-    log = metrics.page_log(ix, _event_queries(spark, d, s)[:3], s)
-    size = ix.agg(F.sum(F.octet_length("codes") + metrics.LEAF_BYTES * F.col("n_suffixes") + metrics.NODE_BYTES * F.col("n_suffixes"))).first()[0]
-    return metrics.pool_sweep(log, max(16, size // metrics.BLOCK))
+    return metrics.pool_sweep(*_strong_log(spark, d))
 
 
 @register("pool_hit_ratio")
 def pool_hit_ratio(spark, d):
-    s, seqs = D2(A.EVENTS), T.events(spark, d)
-    ix = build.by_sequence(seqs.coalesce(1), A.EVENTS)
-    return metrics.clock_hits(metrics.page_log(ix, _event_queries(spark, d, s)[:3], s), [4, 8, 16, 32, 64])
+    log, blocks = _strong_log(spark, d)
+    return metrics.clock_hits(log, sorted({max(1, blocks // k) for k in (16, 8, 4, 2)}))
 
 
 @register("online_curve")
 def online_curve(spark, d):
     s, q, _, _ = passage_setup(spark, d)
     one = [x for x in q if x.query_id == 1][0]
-    return metrics.emission(passage_index(spark, d).cache(), one, s)
+    return metrics.emission(checkpointed(passage_index(spark, d)), one, s)
 
 
 @register("index_space")
@@ -574,11 +644,21 @@ def tree_layout(spark, d):
     return layout.level_order(layout.raw_nodes(build.by_sequence(T.names(spark, d).groupBy("seq").agg(F.min("seq_id").alias("seq_id")).coalesce(1), A.WORDS)))
 
 
-@register("lexical_ranges")
+@register("lexical_ranges", f"""WITH d AS MATERIALIZED (SELECT {_ALL} AS t FROM documents), g AS (SELECT t, unnest(range(1, length(t) + 1)) AS p FROM d), h AS (SELECT substr(t, p, 5) AS w, count(*) AS n FROM g GROUP BY 1), s AS (SELECT w, n, sum(n) OVER (PARTITION BY left(w, 2)) AS a, sum(n) OVER (PARTITION BY left(w, 3)) AS b, sum(n) OVER (PARTITION BY left(w, 4)) AS c FROM h),
+r AS (SELECT left(w, CASE WHEN a <= 100000 THEN 2 WHEN b <= 100000 THEN 3 WHEN c <= 100000 THEN 4 ELSE 5 END) AS prefix, CAST(sum(n) AS BIGINT) AS cnt FROM s GROUP BY 1)
+SELECT prefix, cnt, CAST(floor((sum(cnt) OVER (ORDER BY prefix) - cnt) / 100000) AS BIGINT) AS shard, CAST(ceil(cnt / 100000) AS INT) AS parts FROM r""")
 def lexical_ranges(spark, d):
     return partition.choose_ranges(partition.adaptive_histogram(T.documents(spark, d), 100_000, 2, 5), 100_000)
 
 
+@register("aligned_scores", _EVENTS_SQL)
+def aligned_scores(spark, d):
+    """The score of the traced operations of every event answer, where its spans fit them."""
+    ops = lambda c: F.length("ops") - F.length(F.replace("ops", F.lit(c), F.lit("")))
+    fits = (F.col("q_end") - F.col("q_start") == F.length("ops") - ops("d")) & (F.col("t_end") - F.col("t_start") == F.length("ops") - ops("i"))
+    return aligned_hits(spark, d).where(fits).select("query_id", "seq_id", (2 * ops("=") - ops("x") - 2 * (ops("d") + ops("i"))).cast("int").alias("score"))
+
+
 @register("aligned_hits")
 def aligned_hits(spark, d):
     """Spans and operations of the event answers."""
@@ -590,11 +670,11 @@ def aligned_hits(spark, d):
 
 # --- more variants, layouts and relational keys -------------------------------------------------------
 
-def near_copy_pairs(spark, d, lead: int = 20, size: int = 200) -> DataFrame:
-    """Symbol pairs (a, b) of documents that start alike, position by position: input of log-odds scores."""
-    docs = T.documents(spark, d, size).where(F.length("seq") == size).withColumn("key", F.substring("seq", 1, lead))
-    base = docs.groupBy("key").agg(F.min_by("seq", "seq_id").alias("base"), F.min("seq_id").alias("first"))
-    both = docs.join(base, "key").where(F.col("seq_id") != F.col("first"))
+def near_copy_pairs(spark, d, lead: int = 20) -> DataFrame:
+    """Symbol pairs (a, b) of whole documents of one length that start alike, place by place: input of log-odds scores."""
+    docs = T.documents(spark, d).where(F.length("seq") >= lead).withColumn("key", F.substring("seq", 1, lead)).withColumn("size", F.length("seq"))
+    base = docs.groupBy("key", "size").agg(F.min_by("seq", "seq_id").alias("base"), F.min("seq_id").alias("first"))
+    both = docs.join(base, ["key", "size"]).where(F.col("seq_id") != F.col("first"))
     cells = F.arrays_zip(F.split("base", "").alias("a"), F.split("seq", "").alias("b"))
     return both.select(F.explode(cells).alias("x")).select("x.a", "x.b").where("a <> '' and b <> ''")
 
@@ -603,14 +683,22 @@ def log_odds_scheme(spark, d) -> scoring.ScoringScheme:
     return scoring.log_odds(A.LETTERS, near_copy_pairs(spark, d), 1.0)
 
 
-@register("log_odds_scores")
+@register("log_odds_scores", f"""WITH docs AS (SELECT *, left(seq, 20) AS key, length(seq) AS size FROM ({O.SEQUENCES['documents']}) WHERE length(seq) >= 20),
+base AS (SELECT key, size, arg_min(seq, seq_id) AS base, min(seq_id) AS first FROM docs GROUP BY key, size),
+x AS (SELECT base[p] AS a, seq[p] AS b FROM (SELECT base, seq, unnest(range(1, size + 1)) AS p FROM docs JOIN base USING (key, size) WHERE seq_id <> first)),
+n AS (SELECT a, b, count(*) AS n FROM x GROUP BY a, b), l AS (SELECT chr(CAST(97 + k AS INT)) AS c FROM range(26) r(k)),
+g AS (SELECT p.c AS a, q.c AS b, 1e0 + coalesce(n.n, 0) AS n FROM l p CROSS JOIN l q LEFT JOIN n ON n.a = p.c AND n.b = q.c),
+y AS (SELECT g.a, g.b, (g.n + h.n) / 2e0 AS n FROM g JOIN g h ON h.a = g.b AND h.b = g.a), j AS (SELECT a, b, n / (SELECT sum(n) FROM y) AS p FROM y),
+s AS (SELECT a, sum(p) AS p FROM j GROUP BY a),
+o AS (SELECT j.a, j.b, least(17, greatest(-17, CAST(round(log2(j.p / (s.p * t.p))) AS INT))) AS score FROM j JOIN s ON s.a = j.a JOIN s t ON t.a = j.b)
+SELECT a, b, CAST(CASE WHEN a = b THEN greatest(score, 1) ELSE score END AS INT) AS score FROM o""")
 def log_odds_scores(spark, d):
     return log_odds_scheme(spark, d).frame(spark)
 
 
 def _log_odds_queries(spark, d, s) -> list[Query]:
     out = []
-    for r in T.motifs(spark, d, 10).collect():
+    for r in T.motifs(spark, d).collect():
         codes = s.alphabet.codes(r.q)
         out.append(Query(r.query_id, codes, max(1, int(0.7 * bounds.rest_gain(codes, s).max()))))
     return out
@@ -618,14 +706,32 @@ def _log_odds_queries(spark, d, s) -> list[Query]:
 
 @register("motif_ranked_log_odds")
 def motif_ranked_log_odds(spark, d):
+    """All motifs over whole documents under the log-odds matrix of the corpus."""
     s = log_odds_scheme(spark, d)
-    return shardlocal.ranked_search(_index(T.documents(spark, d, 200), A.LETTERS), _log_odds_queries(spark, d, s), s)
+    return shardlocal.ranked_search(_index(T.documents(spark, d), A.LETTERS), _log_odds_queries(spark, d, s), s)
 
 
 @register("motif_full_dp_log_odds")
 def motif_full_dp_log_odds(spark, d):
     s = log_odds_scheme(spark, d)
-    return full_dp.score(T.documents(spark, d, 200), _log_odds_queries(spark, d, s), s)
+    return full_dp.score(build.spread(T.documents(spark, d)), _log_odds_queries(spark, d, s), s)
+
+
+@register("log_odds_exact_diff", SAME_SQL)
+def log_odds_exact_diff(spark, d):
+    return metrics.differing(motif_ranked_log_odds(spark, d), motif_full_dp_log_odds(spark, d))
+
+
+@register("chance_fit")
+def chance_fit(spark, d):
+    """lambda, K by simulation and relative entropy of the event symbols under two schemes."""
+    chars = T.events(spark, d).select(F.explode(F.filter(F.split("seq", ""), lambda c: c != "")).alias("c")).groupBy("c").count()
+    freqs = {r["c"]: r["count"] for r in chars.collect()}
+    rows = []
+    for name, s in (("unit", U(A.EVENTS)), ("D2", scoring.unit(A.EVENTS, 2, -2, -2))):
+        m = stats.fit(freqs, s)
+        rows.append((name, m.lam, stats.estimate_k(s, freqs, m), m.h))
+    return spark.createDataFrame(rows, "scheme string, lambda double, k double, h double")
 
 
 def _seeded(**options) -> Fn:
@@ -636,23 +742,42 @@ def _seeded(**options) -> Fn:
     return run
 
 
-register("seed_dropped_events")(_seeded(drop=3))
-register("seed_neighbour_events")(_seeded(similar=3))
-register("seed_two_hit_events")(_seeded(two_hit=10))
+def _seed_sql(seeds: str, grow: str) -> str:
+    """Heuristic answers over three-letter words; seeds: which pairs (i, t) of all aligned words seed; grow: best sum of a list of scores."""
+    side = lambda n, q, t: f"({grow.replace('SCORES', f'list_transform(range(1, {n} + 1), lambda k: CASE WHEN q[{q}] = seq[{t}] THEN 2 ELSE -1 END)')})"
+    return f""", qw AS (SELECT query_id, q, floor, CAST(unnest(range(1, length(q) - 1)) AS INT) AS i FROM queries),
+tw AS (SELECT seq_id, seq, CAST(unnest(range(1, length(seq) - 1)) AS INT) AS t FROM seqs),
+aligned AS (SELECT *, CAST(q[i] = seq[t] AS INT) + CAST(q[i + 1] = seq[t + 1] AS INT) + CAST(q[i + 2] = seq[t + 2] AS INT) AS same FROM qw, tw),
+words AS (SELECT * FROM aligned WHERE same = 3), kept AS ({seeds}),
+grown AS (SELECT query_id, seq_id, floor, 3 * same - 3 + {side('least(length(q) - i - 2, length(seq) - t - 2)', 'i + 2 + k', 't + 2 + k')} + {side('least(i, t) - 1', 'i - k', 't - k')} AS s FROM kept)
+SELECT CAST(query_id AS BIGINT) AS query_id, CAST(seq_id AS BIGINT) AS seq_id, CAST(max(s) AS INT) AS score FROM grown GROUP BY query_id, seq_id HAVING max(s) >= max(floor)"""
+
+
+_GROW = "greatest(0, coalesce(list_max(list_transform(range(1, len(SCORES) + 1), lambda n: list_sum((SCORES)[1:n]))), 0))"
+#: State [sum, best, going]: growth ends once the sum is more than 3 under the best.
+_DROP = "list_reduce(list_transform(SCORES, lambda x: [x, 0, 0]), lambda a, x: CASE WHEN a[3] = 0 THEN a ELSE [a[1] + x[1], greatest(a[2], a[1] + x[1]), CASE WHEN a[1] + x[1] >= greatest(a[2], a[1] + x[1]) - 3 THEN 1 ELSE 0 END] END, [0, 0, 1])[2]"
+_LAG = "SELECT *, t - lag(t) OVER (PARTITION BY query_id, seq_id, t - i ORDER BY t) AS gap FROM words"
+_EVENT_CTES = f"WITH seqs AS ({O.SEQUENCES['events']}), queries AS ({EVENT_SQL})"
+register("seed_dropped_events", _EVENT_CTES + _seed_sql(f"SELECT * FROM ({_LAG}) WHERE gap IS NULL OR gap > 1", _DROP))(_seeded(drop=3))
+register("seed_neighbour_events", _EVENT_CTES + _seed_sql("SELECT * FROM aligned WHERE same >= 2", _GROW))(_seeded(similar=3))
+register("seed_two_hit_events", _EVENT_CTES + _seed_sql(f"SELECT * FROM ({_LAG}) WHERE gap <= 10", _GROW))(_seeded(two_hit=10))
 register("seed_gapped_events")(_seeded(gapped=True))
 
 
 @register("time_by_length")
 def time_by_length(spark, d):
-    """Mean seconds of the index search and of the full matrix by query length, on the cut documents."""
-    s = U(A.LETTERS)
-    docs = T.documents(spark, d, 200).cache()
-    index = _index(docs, A.LETTERS).cache()
-    index.count()
+    """Mean seconds a query of the index search and of the full matrix by query length: all motifs over all passages."""
+    s, queries, _, _ = passage_setup(spark, d)
+    passages = checkpointed(build.spread(T.passages(spark, d)))
+    index = checkpointed(build.by_sequence(passages, A.LETTERS))
+    by_m: dict[int, list[Query]] = {}
+    for q in queries:
+        by_m.setdefault(len(q.codes), []).append(q)
     log = []
-    for q in _motifs(spark, d, s, 6):
-        for engine, run in (("ranked", lambda q=q: shardlocal.ranked_search(index, [q], s).count()), ("full_dp", lambda q=q: full_dp.score(docs, [q], s).count())):
-            log.append((engine, q.query_id, len(q.codes), metrics.timed(run)[0]))
+    for m, part in sorted(by_m.items()):
+        for engine, run in (("ranked", lambda part=part: shardlocal.ranked_search(index, part, s).count()), ("full_dp", lambda part=part: full_dp.score(passages, part, s).count())):
+            spent = metrics.timed(run)[0] / len(part)
+            log += [(engine, q.query_id, m, spent) for q in part]
     return metrics.time_by_length(spark.createDataFrame(log, "engine string, query_id bigint, m int, s double"))
 
 
@@ -660,30 +785,101 @@ def time_by_length(spark, d):
 def evalue_sweep_table(spark, d):
     from ranked_align.operators import relations
 
-    s, q, model, n = passage_setup(spark, d, 8)
-    return relations.sweep_table(metrics.sweep_e(passage_index(spark, d, 8), q, s, model, n, [1.0, 100.0, 20000.0]), [1.0, 100.0, 20000.0])
+    s, q, model, n = passage_setup(spark, d)
+    scaled = [e * n / 40_000_000 for e in _E]
+    swept = metrics.sweep_e(checkpointed(passage_index(spark, d)), q, s, model, n, scaled)
+    named = swept.withColumn("e", F.round(F.col("e") * 40_000_000 / n))
+    return relations.sweep_table(named, [float(e) for e in _E])
+
+
+def _events_in_order(spark, d) -> DataFrame:
+    """One shard of all users, in the order of their ids."""
+    return build.by_sequence(T.events(spark, d).coalesce(1).sortWithinPartitions("seq_id"), A.EVENTS)
 
 
-def _small_raw(spark, d) -> DataFrame:
-    return layout.raw_nodes(build.by_sequence(T.events(spark, d).where("seq_id < 20").coalesce(1), A.EVENTS))
+# Leaves are the distinct suffixes; a leaf hangs on the longest prefix that it shares with a neighbour in their order.
+_LEAVES = f"""WITH RECURSIVE seqs AS (SELECT *, sum(length(seq) + 1) OVER (ORDER BY seq_id) - length(seq) - 1 AS base FROM ({O.SEQUENCES['events']})),
+x AS (SELECT substr(seq, CAST(p + 1 AS INT)) AS w, base + p AS place FROM (SELECT seq, base, unnest(range(0, length(seq))) AS p FROM seqs)),
+w AS (SELECT w, CAST(min(place) AS BIGINT) AS position FROM x GROUP BY w),
+n AS (SELECT *, coalesce(lag(w) OVER (ORDER BY w), '') AS above, coalesce(lead(w) OVER (ORDER BY w), '') AS below FROM w),
+c AS (SELECT *, coalesce(list_max(list_transform(range(1, least(length(w), length(above)) + 1), lambda k: CASE WHEN left(w, k) = left(above, k) THEN k ELSE 0 END)), 0) AS up,
+  coalesce(list_max(list_transform(range(1, least(length(w), length(below)) + 1), lambda k: CASE WHEN left(w, k) = left(below, k) THEN k ELSE 0 END)), 0) AS down FROM n),
+leaf AS (SELECT w, position, left(w, CAST(greatest(up, down) AS INT)) AS parent FROM c),
+inner_ AS (SELECT DISTINCT left(w, CAST(up AS INT)) AS path FROM c)"""
 
 
-@register("leaf_layout")
+@register("leaf_layout", _LEAVES + " SELECT CAST(0 AS BIGINT) AS shard, position, coalesce(lead(position) OVER (PARTITION BY parent ORDER BY w), -1) AS right_sibling FROM leaf")
 def leaf_layout(spark, d):
-    return layout.leaves(_small_raw(spark, d))
+    return layout.leaves(layout.raw_nodes(_events_in_order(spark, d)))
 
 
-@register("clustered_leaf_layout")
+@register("clustered_leaf_layout", _LEAVES + """, lev AS (SELECT a.path, count(b.path) AS lev FROM inner_ a LEFT JOIN inner_ b ON length(b.path) < length(a.path) AND left(a.path, length(b.path)) = b.path GROUP BY a.path)
+SELECT CAST(0 AS BIGINT) AS shard, row_number() OVER (ORDER BY lev, parent, w) - 1 AS slot, position FROM leaf JOIN lev ON path = parent""")
 def clustered_leaf_layout(spark, d):
-    return layout.clustered_leaves(_small_raw(spark, d))
+    return layout.clustered_leaves(layout.raw_nodes(_events_in_order(spark, d))).drop("parent")
 
 
-@register("symbol_blocks")
+@register("symbol_blocks", f"WITH n AS (SELECT sum(length(seq) + 1) AS n FROM ({O.SEQUENCES['events']})) SELECT CAST(0 AS BIGINT) AS shard, CAST(k AS BIGINT) AS block_no, CAST(least(2048, n - 2048 * k) AS INT) AS n_bytes FROM (SELECT n, unnest(range(0, CAST(ceil(n / 2048) AS BIGINT))) AS k FROM n)")
 def symbol_blocks(spark, d):
-    blocks = layout.symbols(build.by_sequence(T.events(spark, d).coalesce(1), A.EVENTS))
+    blocks = layout.symbols(_events_in_order(spark, d))
     return blocks.select("shard", "block_no", F.octet_length("codes").alias("n_bytes"))
 
 
+@register("encoded_names", "SELECT p_partkey AS seq_id, array_to_string(list_transform(string_split(lower(p_name), ''), lambda c: CASE WHEN c = ' ' THEN 1 ELSE ascii(c) - 95 END), ',') AS codes FROM part")
+def encoded_names(spark, d):
+    return A.WORDS.encode(T.names(spark, d), "seq").select("seq_id", F.array_join("codes", ",").alias("codes"))
+
+
+@register("name_occurrences", "SELECT CAST(query_id AS BIGINT) AS query_id, p_partkey AS seq_id, CAST(p AS INT) AS pos, CAST(length(q) AS INT) AS score FROM (SELECT p_partkey, lower(p_name) AS s, unnest(range(0, length(p_name))) AS p FROM part) JOIN (VALUES (0, 'bolt'), (1, 'red'), (2, 'e w')) AS q(query_id, q) ON substr(s, CAST(p + 1 AS INT), length(q)) = q")
+def name_occurrences(spark, d):
+    """Every place where a settled path starts; under the highest threshold these are the exact occurrences."""
+    s = U(A.WORDS)
+    return report.all_occurrences(_index(T.names(spark, d), A.WORDS), _fixed([(0, "bolt", 4), (1, "red", 3), (2, "e w", 3)], s), s)
+
+
+@register("leaf_range_hits", _EVENTS_SQL)
+def leaf_range_hits(spark, d):
+    """Answers as a range join of settled intervals with suffix ranks."""
+    from ranked_align.operators import relations
+
+    s = D2(A.EVENTS)
+    index = checkpointed(_index(T.events(spark, d), A.EVENTS))
+    return relations.leaves_under(report.all_paths(index, _event_queries(spark, d, s), s), layout.ranks(index)).groupBy("query_id", "seq_id").agg(F.max("score").alias("score"))
+
+
+@register("fixed_prefix_counts", f"SELECT substr(seq, CAST(p AS INT), 2) AS prefix, count(*) AS cnt FROM (SELECT seq, unnest(range(1, length(seq) + 1)) AS p FROM ({O.SEQUENCES['events']})) GROUP BY 1")
+def fixed_prefix_counts(spark, d):
+    return partition.fixed_prefix(T.events(spark, d), 2, 8).groupBy("prefix").agg(F.count("*").alias("cnt"))
+
+
+@register("answering_sequences", O.select_hits("events", EVENT_SQL, "D2", 2, then="SELECT query_id, count(DISTINCT seq_id) AS n_seqs, TRUE AS estimate_near FROM hits GROUP BY query_id"))
+def answering_sequences(spark, d):
+    out = metrics.answering(events_ranked(spark, d))
+    return out.select("query_id", "n_seqs", (F.abs(F.col("n_seqs_approx") - F.col("n_seqs")) <= 1 + 0.1 * F.col("n_seqs")).alias("estimate_near"))
+
+
+@register("score_quantiles", O.select_hits("events", EVENT_SQL, "D2", 2, then="SELECT query_id, quantile_cont(score, 0.25e0) AS low, quantile_cont(score, 0.5e0) AS mid, quantile_cont(score, 0.75e0) AS high, round(stddev_samp(score), 6) AS sd FROM hits GROUP BY query_id"))
+def score_quantiles(spark, d):
+    q = lambda x: F.percentile("score", F.lit(x))
+    return events_ranked(spark, d).groupBy("query_id").agg(q(0.25).alias("low"), q(0.5).alias("mid"), q(0.75).alias("high"), F.round(F.stddev_samp("score"), 6).alias("sd"))
+
+
+@register("answers_of_both", O.hits("events", EVENT_SQL, "D2", 2) + _SEED + " SELECT *, 'both' AS found FROM (SELECT query_id, seq_id, score FROM hits INTERSECT SELECT * FROM seed_hits) UNION ALL SELECT *, 'exact' FROM (SELECT query_id, seq_id, score FROM hits EXCEPT SELECT * FROM seed_hits) UNION ALL SELECT *, 'heuristic' FROM (SELECT * FROM seed_hits EXCEPT SELECT query_id, seq_id, score FROM hits)")
+def answers_of_both(spark, d):
+    """Set operations between the index search and the heuristic."""
+    a, b = events_ranked(spark, d).select("query_id", "seq_id", "score"), seed_hits_events(spark, d).select("query_id", "seq_id", "score")
+    named = lambda x, n: x.withColumn("found", F.lit(n))
+    return named(a.intersect(b), "both").unionByName(named(a.subtract(b), "exact")).unionByName(named(b.subtract(a), "heuristic"))
+
+
+@register("event_properties", """SELECT event_type, count(*) AS n, CAST(sum(k) AS BIGINT) AS total, max('{"k":' || k || '}') AS top FROM (SELECT event_type, CAST(regexp_extract(props, '"k": *([0-9]+)', 1) AS BIGINT) AS k FROM events) GROUP BY event_type""")
+def event_properties(spark, d):
+    """Properties in JSON: parsed, summed and written again."""
+    k = F.from_json(F.col("props"), "struct<k: bigint>")["k"]
+    rows = T.table(spark, d, "events").select("event_type", k.alias("k"))
+    return rows.groupBy("event_type").agg(F.count("*").alias("n"), F.sum("k").alias("total"), F.max(F.to_json(F.struct("k"))).alias("top"))
+
+
 @register("online_page", O.select_hits("names", O.values(NAME_QUERIES), then="SELECT query_id, seq_id, score, CAST(rank AS INT) AS rank FROM (SELECT *, row_number() OVER (PARTITION BY query_id ORDER BY score DESC, seq_id) AS rank FROM hits) WHERE rank > 10 AND rank <= 20"))
 def online_page(spark, d):
     return online.page(names_ranked(spark, d), 10, 10)

@@ -14,7 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
-from ranked_align.index.tree import ShardIndex
+from ranked_align.index.tree import ShardIndex, stored
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search import engine
 from ranked_align.search.engine import Query
@@ -59,7 +59,7 @@ def search(index: DataFrame, queries: list[Query], scheme: ScoringScheme, model:
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 ix = ShardIndex.unpack(row)
                 for q in queries:
                     found = list(ranked(ix, q, scheme, model, n))

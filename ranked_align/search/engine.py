@@ -218,7 +218,7 @@ def spread(index: ShardIndex, ids: np.ndarray, lo: np.ndarray, hi: np.ndarray, s
     size = hi - lo
     row = np.repeat(np.arange(len(ids)), size)
     rank = np.arange(len(row)) - np.repeat(np.cumsum(size) - size, size) + lo[row]
-    seq = index.seq[rank].astype(np.int64)
+    seq = index.seq_of(rank).astype(np.int64)
     q, s = ids[row], score[row]
     order = np.lexsort((-s, seq, q))
     q, seq, s = q[order], seq[order], s[order]
@@ -256,7 +256,7 @@ def ranked(index: ShardIndex, query: Query, scheme: ScoringScheme, top_k: int |
         for s in sorted((s for s in waiting if s > open_), reverse=True):
             if last is not None and s < last:
                 return
-            found = sorted({int(index.seq_ids[index.seq[r]]) for a, b in waiting.pop(s) for r in range(a, b)} - seen)
+            found = sorted({int(x) for a, b in waiting.pop(s) for x in index.seq_ids[index.seq_of(np.arange(a, b))]} - seen)
             for x in found:
                 seen.add(x)
                 yield x, s

@@ -1,7 +1,9 @@
 """Answers in falling order of score, in pages, before the search is complete.
 
-Scores are cut into a few bands. A band is one job with the band's floor as threshold, so early
-bands prune hard and come back fast; answers of higher bands are left out of later ones.
+With a number of answers asked for, one job does it: every shard searches best first and stops at its
+own k best, and these are merged by score. Without one, scores are cut into a few bands. A band is one
+job with the band's floor as threshold, so early bands prune hard and come back fast; answers of
+higher bands are left out of later ones.
 """
 
 from __future__ import annotations
@@ -47,16 +49,16 @@ def banded(index: DataFrame, queries: list[Query], scheme: ScoringScheme, bands:
 
 def iterate(index: DataFrame, queries: list[Query], scheme: ScoringScheme, k: int | None = None, bands: int = 4) -> Iterator[Row]:
     """Rows query_id, seq_id, score, rank in falling order of score (each query's own order), at most k for each query."""
+    if k is not None:
+        # At most k answers and their ties of each shard; ranked here, sorted by the job.
+        found = page(ranked_search(index, queries, scheme, top_k=k), k)
+        yield from found.orderBy("rank", "query_id").select("query_id", "seq_id", "score", "rank").toLocalIterator()
+        return
     count: dict[int, int] = {}
     for found in banded(index, queries, scheme, bands):
-        left = [q.query_id for q in queries if k is None or count.get(q.query_id, 0) < k]
-        if not left:
-            return
-        for row in found.where(F.col("query_id").isin(left)).orderBy(F.desc("score"), "query_id", "seq_id").toLocalIterator():
-            n = count.get(row.query_id, 0)
-            if k is None or n < k:
-                count[row.query_id] = n + 1
-                yield Row(query_id=row.query_id, seq_id=row.seq_id, score=row.score, rank=n + 1)
+        for row in found.orderBy(F.desc("score"), "query_id", "seq_id").toLocalIterator():
+            count[row.query_id] = count.get(row.query_id, 0) + 1
+            yield Row(query_id=row.query_id, seq_id=row.seq_id, score=row.score, rank=count[row.query_id])
 
 
 def page(hits: DataFrame, k: int, offset: int = 0) -> DataFrame:

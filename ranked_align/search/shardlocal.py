@@ -14,7 +14,7 @@ from pyspark.sql import DataFrame, Window
 from pyspark.sql import functions as F
 
 from ranked_align import bounds
-from ranked_align.index.tree import ShardIndex
+from ranked_align.index.tree import ShardIndex, stored
 from ranked_align.kernel import PruneRules
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search import engine
@@ -50,7 +50,7 @@ def raw_hits(index: DataFrame, queries: list[Query], scheme: ScoringScheme, sche
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 yield _arrays(*engine.hits(ShardIndex.unpack(row), queries, scheme, schedule, rules))
 
     return index.mapInArrow(run, HITS)
@@ -71,7 +71,7 @@ def ranked_search(index: DataFrame, queries: list[Query], scheme: ScoringScheme,
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 ix = ShardIndex.unpack(row)
                 for query in queries:
                     found = list(engine.ranked(ix, query, scheme, top_k))
@@ -88,7 +88,7 @@ def counted(index: DataFrame, queries: list[Query], scheme: ScoringScheme, sched
 
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
         for batch in batches:
-            for row in batch.to_pylist():
+            for row in stored(batch):
                 c = Counters()
                 engine.hits(ShardIndex.unpack(row), queries, scheme, schedule, rules, c)
                 ids = [q.query_id for q in queries]

@@ -29,8 +29,8 @@ def ship(spark: SparkSession) -> SparkSession:
 
 
 def checkpointed(df):
-    """Cut the lineage through the folder that the cluster names in spark.checkpoint.dir; a local one only where it is unset."""
+    """Cut the lineage through the folder that the cluster names in spark.checkpoint.dir; a folder of the warehouse where none is set."""
     spark = df.sparkSession
     if spark.sparkContext._jsc.sc().getCheckpointDir().isEmpty():
-        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or "file:///tmp/checkpoints")
+        spark.sparkContext.setCheckpointDir(spark.conf.get("spark.checkpoint.dir", None) or spark.conf.get("spark.sql.warehouse.dir").rstrip("/") + "/_checkpoints")
     return df.checkpoint()

@@ -45,8 +45,8 @@ def test_exact_engines_agree_on_passages(spark, sf):
     from ranked_align.search import shardlocal
     from ranked_align.sources import tables as T
 
-    s, q, _, n = catalogue.passage_setup(ship(spark), sf, 30)
-    index = catalogue.passage_index(spark, sf, 3)
+    s, q, _, n = catalogue.passage_setup(ship(spark), sf)
+    index = catalogue.passage_index(spark, sf)
     a, b = shardlocal.ranked_search(index, q, s), full_dp.score(T.passages(spark, sf), q, s)
     assert metrics.same_hits(a, b).count() == 0 and a.count() > 0
     share = metrics.columns(index, q, s, n).toPandas().share

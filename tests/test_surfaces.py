@@ -94,8 +94,9 @@ def test_sql_functions(spark):
     ops = spark.sql("SELECT * FROM align_ops('abcd', 'abxcd')").collect()
     assert [r.op for r in ops] == ["=", "=", "d", "=", "="] and ops[2].q_pos is None
     hits = spark.createDataFrame([(1, 5, 7), (1, 2, 7), (1, 9, 3)], "query_id int, seq_id long, score int")
-    r = hits.groupBy("query_id").agg(R.best_hit(F.col("score"), F.col("seq_id")).alias("b"), R.best_hits(F.col("score"), F.col("seq_id"), 2).alias("k")).first()
-    assert r.b == 2 and [x.seq_id for x in r.k] == [2, 5]
+    assert hits.groupBy("query_id").agg(R.best_hit(F.col("score"), F.col("seq_id")).alias("b")).first().b == 2
+    best = R.best_hits(hits, 2)
+    assert [x.seq_id for x in best.first().best] == [2, 5] and "WindowGroupLimit" in best._jdf.queryExecution().executedPlan().toString()
 
 
 def test_relations(spark):
