@@ -48,7 +48,7 @@ from ranked_align.llm import plans
 SIZE, ROWS, NEIGHBOURS = 128, 4, 3
 AGREE, BLOCK, BLOCK_BYTES = 74, 512, 8 << 20
 FILTER_BITS = 1 << 24
-SLICE = 2 << 20
+SLICE, SET_BYTES = 1 << 20, 4 << 20
 
 
 def shingle_sets(w: K.Words, width: int) -> tuple[np.ndarray, np.ndarray]:
@@ -162,17 +162,20 @@ def _bitmap(ids: DataFrame) -> tuple[int, np.ndarray]:
 
 def _verify(percent: int):
     def run(batches: Iterator[pa.RecordBatch]) -> Iterator[pa.RecordBatch]:
-        for batch in batches:
-            x, y = batch.column("x_grams"), batch.column("y_grams")
-            nx, ny = K.lengths(x, 8), K.lengths(y, 8)
-            n = len(batch)
-            gram = np.concatenate([K.unpacked(x, np.uint64), K.unpacked(y, np.uint64)])
-            row = np.concatenate([np.repeat(np.arange(n), nx), np.repeat(np.arange(n), ny)])
-            order = np.lexsort((gram, row))
-            gram, row = gram[order], row[order]
-            both = np.bincount(row[1:][(gram[1:] == gram[:-1]) & (row[1:] == row[:-1])], minlength=n)
-            keep = 100 * both >= percent * (nx + ny - both)
-            yield pa.RecordBatch.from_pydict({"x": batch.column("x"), "y": batch.column("y")}).filter(pa.array(keep))
+        for whole in batches:
+            size = K.lengths(whole.column("x_grams"), 1) + K.lengths(whole.column("y_grams"), 1)
+            for i, j in K.slices(np.append(0, np.cumsum(size)), SET_BYTES):
+                batch = whole.slice(i, j - i)
+                x, y = batch.column("x_grams"), batch.column("y_grams")
+                nx, ny = K.lengths(x, 8), K.lengths(y, 8)
+                n = len(batch)
+                gram = np.concatenate([K.unpacked(x, np.uint64), K.unpacked(y, np.uint64)])
+                row = np.concatenate([np.repeat(np.arange(n), nx), np.repeat(np.arange(n), ny)])
+                order = np.lexsort((gram, row))
+                gram, row = gram[order], row[order]
+                both = np.bincount(row[1:][(gram[1:] == gram[:-1]) & (row[1:] == row[:-1])], minlength=n)
+                keep = 100 * both >= percent * (nx + ny - both)
+                yield pa.RecordBatch.from_pydict({"x": batch.column("x"), "y": batch.column("y")}).filter(pa.array(keep))
 
     return run
 
