@@ -50,9 +50,9 @@ def banded(index: DataFrame, queries: list[Query], scheme: ScoringScheme, bands:
 def iterate(index: DataFrame, queries: list[Query], scheme: ScoringScheme, k: int | None = None, bands: int = 4) -> Iterator[Row]:
     """Rows query_id, seq_id, score, rank in falling order of score (each query's own order), at most k for each query."""
     if k is not None:
-        # At most k answers and their ties of each shard; ranked here, sorted by the job.
-        found = page(ranked_search(index, queries, scheme, top_k=k), k)
-        yield from found.orderBy("rank", "query_id").select("query_id", "seq_id", "score", "rank").toLocalIterator()
+        # At most k rows of each query reach the driver.
+        found = page(ranked_search(index, queries, scheme, top_k=k), k).select("query_id", "seq_id", "score", "rank").collect()
+        yield from sorted(found, key=lambda r: (r["rank"], r.query_id))
         return
     count: dict[int, int] = {}
     for found in banded(index, queries, scheme, bands):
