@@ -132,7 +132,7 @@ class Stepper:
         cell = at * self.n_codes + symbol
         new = np.empty((width + 1, n), t)
         new[width] = dead
-        rest = np.empty((width, n), t)
+        rest, total = np.empty((width, n), t), np.empty((width, n), t)
         best = best.astype(t)
         over = self.over(qi, best)
         plain = not (rules.threshold or rules.no_gain)
@@ -143,54 +143,65 @@ class Stepper:
             layer[width] = dead
             run = np.full(n, dead, t)
         for r in range(width):
-            x = self.pair[cell + r * self.n_codes]
-            tail = rest[r] = self.rest[at + r]
+            x, tail, whole = new[r], rest[r], total[r]
+            # All indices are in range, so clipping only spares take() a copy of its output.
+            self.rest.take(at, out=tail, mode="clip")
             if r:
+                self.pair.take(cell, out=x, mode="clip")
                 x += col[r - 1]
             else:
                 x[:] = dead
             if affine is None:
                 np.maximum(x, col[r] + skip, out=x)
                 if r:
-                    np.maximum(x, new[r - 1] + (self.even if self.even is not None else self.skip_query[at + r]), out=x)
-                match = x
-            else:
-                match = x
+                    np.maximum(x, new[r - 1] + (self.even if self.even is not None else self.skip_query[at]), out=x)
+            # Deep negatives are kept from running off.
+            np.maximum(x, dead, out=x)
+            np.add(x, tail, out=whole)
+            np.maximum(best, x if plain else np.where(whole > over, x, 0), out=best)
+            if affine is not None:
                 g = np.maximum(gap[r] - e, col[r] - o)
                 np.maximum(g, dead, out=g)
                 if r:
                     np.maximum(run - e, new[r - 1] - o, out=run)
                     np.maximum(run, dead, out=run)
                 layer[r] = g
-            np.maximum(best, match if plain else np.where(match + tail > over, match, 0), out=best)
-            if affine is not None:
-                x = np.maximum(np.maximum(x, g), run)
-            # Row 0 of a query has no cell after the start; deep negatives are kept from running off.
-            new[r] = np.maximum(x, dead)
-        new[0][off == 0] = dead
+                np.maximum(x, g, out=x)
+                np.maximum(x, run, out=x)
+                np.add(x, tail, out=whole)
+            at += 1
+            cell += self.n_codes
+        # Row 0 of a query has no cell after the start.
+        top = off == 0
+        np.putmask(new[0], top, dead)
+        np.putmask(total[0], top, dead)
         if affine is not None:
-            layer[0][off == 0] = dead
+            np.putmask(layer[0], top, dead)
         if rules.no_gain:
             over = np.maximum(over, best)
         bound = np.full(n, dead, t)
         live = np.zeros(n, np.int16)
         first, last = np.full(n, width, np.int16), np.full(n, -1, np.int16)
         low = 0 if rules.nonpositive else dead // 2
+        kept = []
         for r in range(width):
-            ok = self._prune(new[r], rest[r], over, low, bound)
+            ok = self._prune(new[r], total[r], over, low, bound)
             live += ok
             if affine is not None:
-                ok |= self._prune(layer[r], rest[r], over, low, bound)
-            np.minimum(first, np.where(ok, np.int16(r), np.int16(width)), out=first)
-            last[ok] = r
+                ok |= self._prune(layer[r], layer[r] + rest[r], over, low, bound)
+            np.putmask(last, ok, np.int16(r))
+            kept.append(ok)
+        for r in range(width - 1, -1, -1):
+            np.putmask(first, kept[r], np.int16(r))
         return new, layer if affine is not None else None, best, bound, live, first, last
 
-    def _prune(self, value, rest, over, low, bound) -> np.ndarray:
-        total = value + rest
+    def _prune(self, value, total, over, low, bound) -> np.ndarray:
         ok = total > over
         ok &= value > low
-        value[~ok] = self.dead
-        np.maximum(bound, np.where(ok, total, self.dead), out=bound)
+        gone = ~ok
+        np.putmask(value, gone, self.dead)
+        np.putmask(total, gone, self.dead)
+        np.maximum(bound, total, out=bound)
         return ok
 
     def need(self, qi, best, bound, first, last) -> np.ndarray:

@@ -58,7 +58,10 @@ class _Entries:
         return self.col.shape[0]
 
     def take(self, which) -> _Entries:
-        return _Entries(**{k: None if (v := getattr(self, k)) is None else v[..., which] for k in self.names})
+        """Entries at these places; a slice gives views."""
+        if isinstance(which, slice):
+            return _Entries(**{k: None if (v := getattr(self, k)) is None else v[..., which] for k in self.names})
+        return _Entries(**{k: None if (v := getattr(self, k)) is None else v.take(which, axis=-1) for k in self.names})
 
     @staticmethod
     def join(parts: list[_Entries]) -> list[_Entries]:
@@ -84,17 +87,17 @@ def _window(stepper: Stepper, k: np.ndarray, first: np.ndarray, last: np.ndarray
         w = int(widths[c])
         whole = w == stepper.m + 1
         base = np.zeros(len(own), np.int64) - off[own] if whole else first[own].astype(np.int64)
-        cut = []
-        for source in (new, layer):
-            if source is None:
-                cut.append(None)
-                continue
-            flat, part = source.reshape(-1), np.empty((w, len(own)), new.dtype)
-            for r in range(w):
-                row = base + r
-                row = np.where(row < 0, height, np.minimum(row, height)) if whole else np.minimum(row, height)
-                part[r] = flat[row * n + own]
-            cut.append(part)
+        # Rows outside the step's block read its last row, which is dead.
+        place, end = base * n + own, height * n + own
+        cut = [None if source is None else np.empty((w, len(own)), new.dtype) for source in (new, layer)]
+        for r in range(w):
+            row = np.minimum(place, end)
+            if whole:
+                np.copyto(row, end, where=base + r < 0)
+            for source, part in zip((new, layer), cut):
+                if source is not None:
+                    source.reshape(-1).take(row, out=part[r], mode="clip")
+            place += n
         out.append(_Entries(col=cut[0], gap=cut[1], **{x: (v[own] if x != "off" else (v[own] + base)) for x, v in rest.items()}))
     return out
 
@@ -149,7 +152,7 @@ def settle(index: ShardIndex, queries: list[Query], scheme: ScoringScheme, sched
                 if not len(qi):
                     continue
                 off, depth = now.off[parent], now.depth[parent] + 1
-                new, layer, best, bound, live, first, last = stepper.step(qi, off, now.col[:, parent], None if now.gap is None else now.gap[:, parent], best, symbol.astype(np.int64))
+                new, layer, best, bound, live, first, last = stepper.step(qi, off, now.col.take(parent, axis=1), None if now.gap is None else now.gap.take(parent, axis=1), best, symbol.astype(np.int64))
                 if counters is not None:
                     counters.add(ids[qi], live)
                 low = floor[qi]
@@ -176,6 +179,19 @@ def settle(index: ShardIndex, queries: list[Query], scheme: ScoringScheme, sched
 
 def _pick(todo: list[_Entries], schedule: str) -> tuple[list[_Entries], list[_Entries]]:
     """The blocks to expand now and those that wait."""
+    if schedule == "level":
+        # The newest entries are the deepest; at most BATCH of each width go first, which bounds the number of open ones.
+        now, rest, size = [], [], {}
+        for b in reversed(todo):
+            room = BATCH - size.get(b.width, 0)
+            size[b.width] = size.get(b.width, 0) + len(b)
+            if room >= len(b):
+                now.append(b)
+                continue
+            if room > 0:
+                now.append(b.take(slice(len(b) - room, None)))
+            rest.append(b.take(slice(len(b) - max(room, 0))))
+        return _Entries.join(now), rest[::-1]
     blocks = _Entries.join(todo)
     if schedule == "best":
         top = max(int(b.bound.max()) for b in blocks)
@@ -183,20 +199,9 @@ def _pick(todo: list[_Entries], schedule: str) -> tuple[list[_Entries], list[_En
         for b in blocks:
             hot = b.bound == top
             if hot.any():
-                now.append(b.take(hot) if not hot.all() else b)
+                now.append(b.take(np.flatnonzero(hot)) if not hot.all() else b)
             if not hot.all():
-                rest.append(b.take(~hot))
-        return now, rest
-    if schedule == "level":
-        now, rest = [], []
-        for b in blocks:
-            if len(b) <= BATCH:
-                now.append(b)
-                continue
-            # Over the batch size, the deepest go first, which bounds the number of open entries.
-            order = np.argsort(-b.depth, kind="stable")
-            now.append(b.take(order[:BATCH]))
-            rest.append(b.take(order[BATCH:]))
+                rest.append(b.take(np.flatnonzero(~hot)))
         return now, rest
     if schedule == "depth":
         deepest = max(int(b.depth.max()) for b in blocks)
@@ -204,9 +209,9 @@ def _pick(todo: list[_Entries], schedule: str) -> tuple[list[_Entries], list[_En
         for b in blocks:
             hot = b.depth == deepest
             if hot.any():
-                now.append(b.take(hot))
+                now.append(b.take(np.flatnonzero(hot)))
             if not hot.all():
-                rest.append(b.take(~hot))
+                rest.append(b.take(np.flatnonzero(~hot)))
         return now, rest
     raise ValueError("schedule is level, best or depth")
 
