@@ -126,6 +126,21 @@ def test_no_pruning_gives_the_same_answers():
     assert found(index, queries, s, "level", kernel.PruneRules.none()) == exact(seqs, queries, s)
 
 
+@pytest.mark.parametrize("gap", [Linear(1), Affine(3, 1)])
+def test_batches_of_any_size_do_the_same_work(monkeypatch, gap):
+    rng = np.random.default_rng(11)
+    seqs = [rng.integers(1, 5, size=int(n)) for n in rng.integers(5, 60, size=25)]
+    queries = [Query(k, rng.integers(1, 5, size=m), 3) for k, m in enumerate((4, 6, 9, 13, 20))]
+    scheme, index = U.with_gap(gap), ShardIndex.build(seqs, range(len(seqs)))
+    work = set()
+    for batch in (1, 7, 50, engine.BATCH):
+        monkeypatch.setattr(engine, "BATCH", batch)
+        c = Counters()
+        assert found(index, queries, scheme, "level", kernel.PruneRules(), c) == exact(seqs, queries, scheme) != set()
+        work.add((tuple(sorted(c.columns.items())), tuple(sorted(c.live.items()))))
+    assert len(work) == 1
+
+
 def test_higher_threshold_is_a_subset_and_never_more_work():
     rng = random.Random(5)
     seqs = [EVENTS.codes("".join(rng.choice("cepsv") for _ in range(80))) for _ in range(40)]
