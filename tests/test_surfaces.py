@@ -226,3 +226,44 @@ def test_once_drops_repeated_documents(spark, tmp_path):
     df.write.parquet(str(tmp_path / "d"))
     stream = spark.readStream.schema(df.schema).parquet(str(tmp_path / "d"))
     assert drain(streams.once(stream, "doc_id", "ts", "1 day"), "once").count() == 2
+
+
+@pytest.fixture(scope="module")
+def many_events(spark, tmp_path_factory):
+    """More symbols than a common shard holds, and two users alike for longer than the common order."""
+    path = tmp_path_factory.mktemp("many")
+    kinds = F.array(*map(F.lit, ("view", "click", "purchase", "error", "signup")))
+    users = spark.range(2_100_000).select("id", (F.col("id") % 21_000).alias("user_id"), F.floor(F.col("id") / 21_000).alias("k"))
+    rows = users.select(F.col("id").alias("event_id"), F.timestamp_seconds("k").alias("ts"), "user_id", kinds[(F.pmod(F.xxhash64(F.col("user_id") % 7, "k"), F.lit(5))).cast("int")].alias("event_type"))
+    long = spark.range(402).select((F.col("id") + 3_000_000).alias("event_id"), F.timestamp_seconds(F.floor(F.col("id") / 2)).alias("ts"), (30_000 + F.col("id") % 2).alias("user_id"), F.when(F.col("id") == 400, "click").when(F.col("id") == 401, "error").otherwise("view").alias("event_type"))
+    rows.unionByName(long).write.parquet(f"{path}/events.parquet")
+    return str(path)
+
+
+@pytest.mark.parametrize("name", ["leaf_layout"])
+def test_layouts_of_a_text_over_one_shards_size(spark, many_events, name):
+    import duckdb
+
+    from ranked_align.plans import queries as catalogue
+
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{many_events}/events.parquet/*.parquet'")
+    got = catalogue.QUERIES[name](ship(spark), many_events)
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({catalogue.ORACLE[name]})").fetchall()
+    assert sorted(want) == sorted(tuple(r) for r in got.collect())
+
+
+def test_raw_nodes_are_the_nodes_of_the_tree(spark, events):
+    from ranked_align.index.tree import ShardIndex
+
+    index = build.by_sequence(events.limit(20).coalesce(1), EVENTS, 24)
+    row = index.first().asDict()
+    ix = ShardIndex.unpack({k: bytes(v) if isinstance(v, bytearray) else v for k, v in row.items()})
+    got = {r.node_no: r for r in layout.raw_nodes(index).collect()}
+    want = ix.nodes()
+    assert len(got) == len(want)
+    for w in want:
+        r = got[w["node_no"]]
+        assert all(getattr(r, k) == v for k, v in w.items())
+        size = [int((ix.seq == s).sum()) for s in set(ix.seq[w["lo"]:w["hi"]].tolist())]
+        assert (r.min_len, r.max_len) == (min(size), max(size))
