@@ -240,7 +240,7 @@ def many_events(spark, tmp_path_factory):
     return str(path)
 
 
-@pytest.mark.parametrize("name", ["leaf_layout"])
+@pytest.mark.parametrize("name", ["leaf_layout", "symbol_blocks"])
 def test_layouts_of_a_text_over_one_shards_size(spark, many_events, name):
     import duckdb
 
