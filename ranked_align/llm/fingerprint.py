@@ -39,9 +39,12 @@ LONGS = 2 + WIDE + LANES
 PIECE, RANGE_ROWS, MOST_RANGES = 4, 1000, 100_000
 _M60 = (1 << 60) - 1
 _LOW = (1 << BITS) - 1
-_TWO = 1 | 1 << BITS
+#: Pieces whose bits are counted in bytes at a time, and the bytes of a long.
+RUN, BYTES = 127, 8
+_ONES = 0x0101010101010101
 _LINES = r"[^\n]*[^\x20\x09-\x0D][^\n]*"
-_PIECES = r"[^\x20\x09-\x0D]+(?:[\x20\x09]+[^\x20\x09-\x0D]+){0,%d}" % (PIECE - 1)
+# No match ends sooner by giving back symbols, so none are kept for that.
+_PIECES = r"[^\x20\x09-\x0D]++(?:[\x20\x09]++[^\x20\x09-\x0D]++){0,%d}+" % (PIECE - 1)
 
 
 def paragraphs(text: Column) -> Column:
@@ -61,14 +64,23 @@ def _sum(hashes: Column, of) -> Column:
 def with_lanes(df: DataFrame, text: str, name: str) -> DataFrame:
     """df with the fingerprint of a text column as an array of LONGS longs.
 
-    The hashes are columns of their own: they are used once a lane, so the optimiser keeps them apart
-    and the text is split and hashed once.
+    The hashes are columns of their own: they are used once a sum, so the optimiser keeps them apart
+    and the text is split and hashed once. Bits are first counted in runs of RUN pieces, BYTES bits in the
+    bytes of one long, as each step of a fold costs about the same whatever it adds; a byte holds RUN, the upper one without the sign.
     """
     wide = [_sum(F.col("_whole"), lambda h, k=k: F.xxhash64(F.lit(k + 1), h).bitwiseAND(F.lit(_M60))) for k in range(WIDE)]
-    bits = [_sum(F.col("_parts"), lambda h, s=s: F.shiftrightunsigned(h, s).bitwiseAND(F.lit(_TWO))) for s in range(LANES)]
     count = lambda c: F.size(c).cast("bigint")
     hashed = df.withColumn("_whole", F.transform(paragraphs(F.col(text)), lambda x: F.xxhash64(F.lit(0), x))).withColumn("_parts", F.transform(pieces(F.col(text)), lambda x: F.xxhash64(F.lit(0), x)))
-    return hashed.withColumn(name, F.array(count("_whole"), *wide, count("_parts"), *bits)).drop("_whole", "_parts")
+    # sequence() counts downwards where there is no piece: then its one run is empty.
+    starts = F.sequence(F.lit(0), F.greatest(F.size("_parts") - 1, F.lit(0)), F.lit(RUN))
+    hashed = hashed.withColumn("_runs", F.transform(starts, lambda k: F.slice(F.col("_parts"), k + 1, F.lit(RUN))))
+    # One array of sums for each shift; an item for each run.
+    in_bytes = lambda s: F.transform("_runs", lambda run: F.aggregate(run, F.lit(0).cast("bigint"), lambda a, h: a + F.shiftrightunsigned(h, s).bitwiseAND(F.lit(_ONES))))
+    hashed = hashed.withColumn("_bytes", F.array(*[in_bytes(s) for s in range(BYTES)]))
+    at = lambda x, b: F.shiftrightunsigned(x, BYTES * (b // BYTES)).bitwiseAND(F.lit(RUN).cast("bigint"))
+    item = lambda b: F.aggregate(F.col("_bytes")[b % BYTES], F.lit(0).cast("bigint"), lambda a, x: a + at(x, b))
+    bits = [item(s) + F.shiftleft(item(s + LANES), BITS) for s in range(LANES)]
+    return hashed.withColumn(name, F.array(count("_whole"), *wide, count("_parts"), *bits)).drop("_whole", "_parts", "_runs", "_bytes")
 
 
 def add(a: Column, b: Column) -> Column:
@@ -105,9 +117,9 @@ def likeness(a: Column, b: Column) -> Column:
 
 
 def _array(values: list[int | None]) -> Column:
-    """A constant array of longs; one literal string in the plan, whatever its length."""
-    text = ",".join("" if v is None else str(v) for v in values)
-    return F.transform(F.split(F.lit(text), ","), lambda x: x.try_cast("bigint"))
+    """A constant array of longs; one literal string in the plan, whatever its length. A cast of the whole array is
+    folded to a literal by the optimiser; a transform() would be computed again for each row and step of a search."""
+    return F.split(F.lit(",".join("" if v is None else str(v) for v in values)), ",").try_cast("array<bigint>")
 
 
 def _place(bounds: list[int], array: Column, id_: Column) -> Column:

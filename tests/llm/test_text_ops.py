@@ -139,6 +139,21 @@ def test_edits_match_brute_force(spark, sf):
         assert prints.setdefault(r.fingerprint, text[r.doc_id]) == text[r.doc_id]
 
 
+def test_counters_go_on_over_runs_of_pieces(spark):
+    """Many equal pieces count as often as they occur, over the runs in which bits are summed."""
+    for n in (1, fingerprint.RUN, fingerprint.RUN + 1, 1000):
+        once, many = (fingerprint.with_lanes(spark.createDataFrame([(t,)], "t string"), "t", "f").first().f for t in ("a b c d\n", "a b c d\n" * n))
+        lanes = slice(1 + fingerprint.WIDE, None)
+        assert many[lanes] == [n * x for x in once[lanes]] and len(many) == fingerprint.LONGS
+
+
+def test_ranges_are_constants_of_the_plan(spark):
+    """Bounds of ranges grow with the input: were they not folded to literals, each row would parse them again."""
+    docs = spark.range(4000).selectExpr("id doc_id", "concat('t', id) text")
+    plan = fingerprint.with_next(docs, {"text": "n"})._jdf.queryExecution().optimizedPlan().toString()
+    assert "split(" not in plan and "transform(" not in plan
+
+
 def test_fingerprint_is_a_multiset_sum(spark):
     rows = spark.createDataFrame([("a b c\nd e f", "d e f\na b c", "a b c", "d e f")], "x string, y string, p string, q string")
     for c in "xypq":
