@@ -262,3 +262,23 @@ def test_alphabet():
     for bad in ("", "aa", "é"):
         with pytest.raises(ValueError):
             Alphabet(bad)
+
+
+@pytest.mark.parametrize("part", [8, 64, 1 << 16])
+def test_blocks_of_queries_score_as_single_ones(part, monkeypatch):
+    """Queries that share a block's layout, in parts of any size, get the scores of the plain matrix; one with skip scores of its own for target symbols too."""
+    from ranked_align import alphabet, kernel, scoring
+
+    monkeypatch.setattr(kernel, "PART", part)
+    rng, letters = np.random.default_rng(3), alphabet.LETTERS
+    n = letters.size
+    schemes = [scoring.unit(letters), scoring.unit(letters, 5, -1, -1), scoring.from_matrix(letters, np.where(np.eye(n, dtype=bool), 3, -2), [-1 - i % 3 for i in range(n)], -2), scoring.from_matrix(letters, rng.integers(-5, 9, (n, n)), -2, [-1 - i % 3 for i in range(n)])]
+    for symbols in (2, 26):
+        texts = [rng.integers(1, symbols + 1, rng.integers(1, 60)).astype(np.uint8) for _ in range(25)]
+        queries = [rng.integers(1, symbols + 1, rng.integers(1, 25)).astype(np.uint8) for _ in range(6)]
+        codes = np.concatenate([x for t in texts for x in (t, np.zeros(1, np.uint8))])
+        starts = np.cumsum([0, *(len(t) + 1 for t in texts[:-1])])
+        for s in schemes:
+            got = list(kernel.block_scores(codes, starts, queries, s))
+            assert all((g == kernel.full_scores(codes, starts, q, s)).all() for g, q in zip(got, queries))
+            assert [int(g[0]) for g in got] == [int(kernel.matrix(q, texts[0], s).max()) for q in queries]
