@@ -267,3 +267,11 @@ def test_raw_nodes_are_the_nodes_of_the_tree(spark, events):
         assert all(getattr(r, k) == v for k, v in w.items())
         size = [int((ix.seq == s).sum()) for s in set(ix.seq[w["lo"]:w["hi"]].tolist())]
         assert (r.min_len, r.max_len) == (min(size), max(size))
+
+
+def test_expression_aligns_equal_texts_once(spark):
+    seqs = spark.createDataFrame([(1, "vcpv"), (2, "vcpv"), (3, None), (4, "vce")], "seq_id bigint, seq string")
+    got = full_dp.score_sql(seqs, [Query(0, EVENTS.codes("vcp"), 4)], S)
+    assert rows(got) == [(0, 1, 6), (0, 2, 6), (0, 4, 4)]
+    plan = got._jdf.queryExecution().optimizedPlan().toString()
+    assert "Aggregate [seq" in plan
