@@ -275,3 +275,24 @@ def test_expression_aligns_equal_texts_once(spark):
     assert rows(got) == [(0, 1, 6), (0, 2, 6), (0, 4, 4)]
     plan = got._jdf.queryExecution().optimizedPlan().toString()
     assert "Aggregate [seq" in plan
+
+
+@pytest.mark.parametrize("name", ["example_full_dp", "example_trace"])
+def test_examples_come_from_the_events(spark, tmp_path, name):
+    import duckdb
+
+    from ranked_align.plans import queries as catalogue
+
+    words = {"v": "view", "c": "click", "p": "purchase", "e": "error", "s": "signup"}
+    seqs = {1: "vcpes", 2: "cpvcpeps", 3: "cps"}
+    made = [(u * 100 + k, dt.datetime(2024, 1, 1, 0, 0, k), u, words[x]) for u, t in seqs.items() for k, x in enumerate(t)]
+    spark.createDataFrame(made, "event_id bigint, ts timestamp, user_id bigint, event_type string").write.parquet(f"{tmp_path}/events.parquet")
+    con = duckdb.connect()
+    con.execute(f"CREATE VIEW events AS SELECT * FROM '{tmp_path}/events.parquet/*.parquet'")
+    got = catalogue.QUERIES[name](ship(spark), str(tmp_path))
+    want = con.execute(f"SELECT {', '.join(got.columns)} FROM ({catalogue.ORACLE[name]})").fetchall()
+    assert sorted(want) == sorted(tuple(r) for r in got.collect())
+    if name == "example_trace":
+        assert {r.path for r in got.collect()} == {"vcpe", "cp", "p", "e", "s"}
+    else:
+        assert got.count() == 4 * sum(map(len, seqs.values())) and got.where("seq_id = 1 and i = 4 and j = 4").first().g == 4
