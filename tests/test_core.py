@@ -282,3 +282,17 @@ def test_blocks_of_queries_score_as_single_ones(part, monkeypatch):
             got = list(kernel.block_scores(codes, starts, queries, s))
             assert all((g == kernel.full_scores(codes, starts, q, s)).all() for g, q in zip(got, queries))
             assert [int(g[0]) for g in got] == [int(kernel.matrix(q, texts[0], s).max()) for q in queries]
+
+
+def test_words_of_a_block_are_shared_by_queries():
+    rng = np.random.default_rng(5)
+    seqs = [rng.integers(1, 5, rng.integers(1, 40)).astype(np.uint8) for _ in range(20)]
+    s = scoring.unit(NUCLEOTIDES)
+    codes, starts = blocks(seqs)
+    words = word_seed.block_words(codes, 3, s)
+    assert len(words[0]) == sum(max(0, len(t) - 2) for t in seqs) and (np.diff(words[0]) >= 0).all()
+    for k in range(5):
+        q = Query(k, rng.integers(1, 5, 8).astype(np.uint8), 4)
+        one, own = word_seed.block_hits(codes, starts, q, s, 3, words=words), word_seed.block_hits(codes, starts, q, s, 3)
+        assert one[0].tolist() == own[0].tolist() and one[1].tolist() == own[1].tolist()
+        assert all(any((t[a:a + 3] == q.codes[b:b + 3]).all() for a in range(len(t) - 2) for b in range(6)) for t in (seqs[r] for r in one[0]))
