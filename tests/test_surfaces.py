@@ -296,3 +296,21 @@ def test_examples_come_from_the_events(spark, tmp_path, name):
         assert {r.path for r in got.collect()} == {"vcpe", "cp", "p", "e", "s"}
     else:
         assert got.count() == 4 * sum(map(len, seqs.values())) and got.where("seq_id = 1 and i = 4 and j = 4").first().g == 4
+
+
+def test_sweep_searches_all_thresholds_together(spark, events, queries):
+    from ranked_align.stats import ChanceModel
+
+    index, model = build.by_sequence(events.coalesce(1), EVENTS, 128, 2_000).cache(), ChanceModel(0.7, 0.1)
+    es = [1.0, 50.0, 1e9]
+    got = {(r.e, r.query_id): r for r in metrics.sweep_e(index, queries, S, model, 10_000, es).collect()}
+    assert len(got) == len(es) * len(queries)
+    for e in es:
+        part = [Query(q.query_id, q.codes, model.min_score(e, len(q.codes), 10_000)) for q in queries]
+        hits = {r.query_id: r["count"] for r in shardlocal.ranked_search(index, part, S).groupBy("query_id").count().collect()}
+        work = {r.query_id: r.columns for r in shardlocal.counted(index, part, S).collect()}
+        for q in part:
+            r = got[e, q.query_id]
+            assert (r.m, r.min_score, r.hits, r.columns) == (len(q.codes), q.min_score, hits.get(q.query_id, 0), work.get(q.query_id, 0))
+    reads = lambda df: df._jdf.queryExecution().optimizedPlan().toString().count("InMemoryRelation")
+    assert reads(metrics.sweep_e(index, queries, S, model, 10_000, es)) == reads(index)  # one search
