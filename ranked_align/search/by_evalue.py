@@ -14,6 +14,7 @@ import pyarrow as pa
 from pyspark.sql import DataFrame
 from pyspark.sql import functions as F
 
+from ranked_align import bounds
 from ranked_align.index.tree import ShardIndex, stored
 from ranked_align.scoring import ScoringScheme
 from ranked_align.search import engine
@@ -44,13 +45,14 @@ def ranked(index: ShardIndex, query: Query, scheme: ScoringScheme, model: Chance
                 out.add(seq)
                 yield int(index.seq_ids[seq]), score, key
 
-    for _, lo, hi, score, open_ in engine.settle(index, [query], scheme, "best"):
+    most = int(bounds.rest_gain(query.codes, scheme).max())
+    for _, lo, hi, score, less in engine.settle(index, [query], scheme, "best"):
         for a, b, s in zip(lo.tolist(), hi.tolist(), score.tolist()):
             tie += 1
             best = min(int(length[x]) for x in np.unique(index.seq[a:b]))
             heapq.heappush(queue, (e(s, best), -tie, None, (a, b), s))
-        if open_:
-            yield from flush(np.nextafter(e(open_, shortest), 0))
+        if less < engine.FAR:
+            yield from flush(np.nextafter(e(most - less, shortest), 0))
     yield from flush(float("inf"))
 
 

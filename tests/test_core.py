@@ -296,3 +296,47 @@ def test_words_of_a_block_are_shared_by_queries():
         one, own = word_seed.block_hits(codes, starts, q, s, 3, words=words), word_seed.block_hits(codes, starts, q, s, 3)
         assert one[0].tolist() == own[0].tolist() and one[1].tolist() == own[1].tolist()
         assert all(any((t[a:a + 3] == q.codes[b:b + 3]).all() for a in range(len(t) - 2) for b in range(6)) for t in (seqs[r] for r in one[0]))
+
+
+@pytest.mark.parametrize("together, band, batch", [(128, 4, 1 << 15), (3, 1, 1 << 15), (3, 100, 5)])
+def test_best_answers_of_queries_together_are_those_of_each(together, band, batch, monkeypatch):
+    """Queries of several lengths in one best-first search, in any groups: each query's k best with ties, in its own order."""
+    monkeypatch.setattr(engine, "RANKED", together)
+    monkeypatch.setattr(engine, "BAND", band)
+    monkeypatch.setattr(engine, "BATCH", batch)
+    rng = np.random.default_rng(7)
+    alphabet = Alphabet("abcd")
+    seqs = [rng.integers(1, 5, rng.integers(1, 60)).astype(np.uint8) for _ in range(40)]
+    s = scoring.unit(alphabet, 2, -1, -2)
+    index = ShardIndex.build(seqs, np.arange(40) * 3, 128)
+    queries = [Query(50 - k, rng.integers(1, 5, rng.integers(2, 15)).astype(np.uint8), 3) for k in range(8)]
+    queries.append(Query(99, queries[0].codes, 1000))  # out of reach
+    want = {k: sorted(((int(index.seq_ids[i]), kernel.traceback(q.codes, t, s)[0]) for i, t in enumerate(seqs)), key=lambda x: (-x[1], x[0])) for k, q in enumerate(queries)}
+    for top_k in (None, 1, 5, 1000):
+        got = {k: [] for k in range(len(queries))}
+        for place, seq, score in engine.ranked_all(index, queries, s, top_k):
+            for k, i, v in zip(place.tolist(), seq.tolist(), score.tolist()):
+                got[k].append((i, v))
+        for k, q in enumerate(queries):
+            able = [x for x in want[k] if x[1] >= q.min_score]
+            last = able[min(top_k or len(able), len(able)) - 1][1] if able else 0
+            assert got[k] == [x for x in able if x[1] >= last]
+
+
+def test_schedules_step_in_batches_and_best_goes_down_in_bounds():
+    """All schedules fill the same columns with batches of any size; queries share the steps of a best-first search."""
+    rng = np.random.default_rng(11)
+    seqs = [rng.integers(1, 5, 200).astype(np.uint8) for _ in range(20)]
+    s = scoring.unit(Alphabet("abcd"))
+    index = ShardIndex.build(seqs, range(20), 128)
+    queries = [Query(k, rng.integers(1, 5, 6 + 5 * k).astype(np.uint8), 5) for k in range(6)]
+    work, steps = set(), {}
+    for schedule in ("level", "best", "depth"):
+        c = Counters()
+        far = [x[4] for x in engine.settle(index, queries, s, schedule, counters=c)]
+        assert far == sorted(far)
+        steps[schedule] = len(far)
+        work.add((tuple(sorted(c.columns.items())), tuple(sorted(c.live.items()))))
+    assert len(work) == 1
+    alone = sum(len(list(engine.settle(index, [q], s, "best"))) for q in queries)
+    assert steps["best"] < alone

@@ -123,3 +123,21 @@ def test_every_workload_is_whole():
     text = inspect.getsource(catalogue)
     assert "documents(spark, d, 200)" not in text and ".repartition(" not in text and "query_id < 10" not in text
     assert len([k for k in catalogue.QUERIES if k not in catalogue.ORACLE]) <= 30
+
+
+def test_schedules_are_counted_in_one_pass(spark, sf):
+    """Each schedule's counts from one run over the index are those of its own run; nothing is stored for it."""
+    index = build.by_sequence(T.events(ship(spark), sf), EVENTS)
+    q = [Query(0, EVENTS.codes("vcpvec"), 4), Query(3, EVENTS.codes("vvcp"), 3)]
+    all_of_them = shardlocal.counted(index, q, S, ("level", "best", "depth"))
+    for schedule in ("level", "best", "depth"):
+        own = {tuple(r) for r in shardlocal.counted(index, q, S, schedule).collect()}
+        assert own == {tuple(r) for r in all_of_them.where(F.col("schedule") == schedule).drop("schedule").collect()} and len(own) == 2
+
+
+def test_symbols_are_counted_by_batch(spark):
+    from ranked_align.operators import metrics
+
+    seqs = spark.createDataFrame([(1, "abca"), (2, ""), (3, None), (4, "é😀a")], "seq_id long, seq string")
+    got = {r.symbol: r.n for r in metrics.symbol_counts(seqs).groupBy("symbol").agg(F.sum("cnt").alias("n")).collect()}
+    assert got == {"a": 3, "b": 1, "c": 1, "é": 1, "😀": 1}
