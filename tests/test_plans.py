@@ -141,3 +141,27 @@ def test_symbols_are_counted_by_batch(spark):
     seqs = spark.createDataFrame([(1, "abca"), (2, ""), (3, None), (4, "é😀a")], "seq_id long, seq string")
     got = {r.symbol: r.n for r in metrics.symbol_counts(seqs).groupBy("symbol").agg(F.sum("cnt").alias("n")).collect()}
     assert got == {"a": 3, "b": 1, "c": 1, "é": 1, "😀": 1}
+
+
+def test_pools_cover_every_shard(spark, sf):
+    """Pools are simulated over all shards, each with its part of the blocks; the shards do not depend on how the input is split."""
+    from ranked_align.index.tree import ShardIndex
+    from ranked_align.operators import metrics
+
+    seqs = T.events(ship(spark), sf).withColumn("shard", F.pmod("seq_id", F.lit(3)))
+    q = [Query(0, EVENTS.codes("vcpvec"), 4), Query(3, EVENTS.codes("vvcp"), 3)]
+    index = build.by_number(seqs, EVENTS)
+    stored = index.orderBy("shard").collect()
+    assert [r.shard for r in stored] == [0, 1, 2] and stored == build.by_number(seqs.repartition(7), EVENTS).orderBy("shard").collect()
+    want: dict = {}
+    for row in stored:
+        ix = ShardIndex.unpack(row.asDict())
+        requests = [(metrics.COMPONENTS[c], b) for _, ask, where in metrics.page_log(ix, q, S) for c, b in zip(ask.tolist(), where.tolist())]
+        pool = max(16, (len(ix.codes) + 20 * len(ix)) // metrics.BLOCK) // 8
+        for name, (r, h) in metrics.simulate_clock(iter(requests), pool).items():
+            old = want.get(name, (0, 0, 0))
+            want[name] = (old[0] + pool, old[1] + r, old[2] + h)
+    got = metrics.clock_hits(index, q, S, (8, 1)).collect()
+    assert {r.component: (r.pool_blocks, r.requests, r.hits) for r in got if r.part == 8} == want
+    sweep = {r.part: r for r in metrics.pool_sweep(index, q, S).collect()}
+    assert set(sweep) == {16, 8, 4, 2, 1} and sweep[1].vs_full == 1.0 and sweep[16].vs_full >= 1.0
