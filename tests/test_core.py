@@ -284,6 +284,31 @@ def test_blocks_of_queries_score_as_single_ones(part, monkeypatch):
             assert [int(g[0]) for g in got] == [int(kernel.matrix(q, texts[0], s).max()) for q in queries]
 
 
+def test_a_block_is_filled_together_for_all_queries():
+    """Scores in bytes and in 16 bits, pieces of long sequences and uneven lanes give the plain matrix, in a fraction of the time of single queries."""
+    import time
+
+    from ranked_align import alphabet, kernel
+
+    rng, letters = np.random.default_rng(8), alphabet.LETTERS
+    queries = [rng.integers(1, 27, m).astype(np.uint8) for m in (6, 7, 8, 10, 12, 16, 20, 30, 40, 56)]
+    base = rng.integers(1, 27, 9000).astype(np.uint8)
+    base[2000:2056] = base[4090:4146] = base[8944:] = queries[-1]
+    for s in (scoring.unit(letters), scoring.unit(letters, 3, -2, -3), scoring.unit(letters, 900, -2, -300)):
+        codes, starts = blocks([base, base[:400], base[:0], base[1990:2057], base[8000:]])
+        got = list(kernel.block_scores(codes, starts, queries, s))
+        assert all((g == kernel.full_scores(codes, starts, q, s)).all() for g, q in zip(got, queries))
+    many = [rng.integers(1, 27, 400).astype(np.uint8) for _ in range(600)]
+    codes, starts = blocks(many)
+    s, spent = scoring.unit(letters), []
+    for run in (lambda: list(kernel.block_scores(codes, starts, 3 * queries, s)), lambda: [kernel.full_scores(codes, starts, q, s) for q in 3 * queries]):
+        run()
+        began = time.process_time()
+        run()
+        spent.append(time.process_time() - began)
+    assert spent[0] < spent[1] / 8
+
+
 def test_words_of_a_block_are_shared_by_queries():
     rng = np.random.default_rng(5)
     seqs = [rng.integers(1, 5, rng.integers(1, 40)).astype(np.uint8) for _ in range(20)]

@@ -165,3 +165,16 @@ def test_pools_cover_every_shard(spark, sf):
     assert {r.component: (r.pool_blocks, r.requests, r.hits) for r in got if r.part == 8} == want
     sweep = {r.part: r for r in metrics.pool_sweep(index, q, S).collect()}
     assert set(sweep) == {16, 8, 4, 2, 1} and sweep[1].vs_full == 1.0 and sweep[16].vs_full >= 1.0
+
+
+def test_differing_counts_rows_of_both_sides_and_runs_each_search_once(spark):
+    def searched(rows):
+        frame = spark.createDataFrame(rows, "query_id bigint, seq_id bigint, score int")
+        return frame.mapInArrow(lambda batches: batches, frame.schema)
+
+    a, b = [(1, 1, 5), (1, 2, 5), (2, 1, 7)], [(1, 1, 5), (1, 2, 6), (3, 9, 4)]
+    for x, y in ((a, b), (b, a), (a, a), (a, []), ([], a), ([], [])):
+        got = metrics.differing(searched(x), searched(y))
+        assert [tuple(r) for r in got.collect()] == [(len(set(x) ^ set(y)), bool(x))]
+        assert got.schema.simpleString() == "struct<differing:bigint,some:boolean>"
+        assert got._jdf.queryExecution().optimizedPlan().toString().count("MapInArrow") == 2
