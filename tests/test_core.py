@@ -309,6 +309,50 @@ def test_a_block_is_filled_together_for_all_queries():
     assert spent[0] < spent[1] / 8
 
 
+def test_one_search_gives_the_answers_and_columns_of_all_higher_thresholds():
+    rng = np.random.default_rng(12)
+    base = [rng.integers(1, 5, 50).astype(np.uint8) for _ in range(8)]
+    seqs = base + [np.append(x[rng.integers(0, 9):], x[:20]) for x in base]
+    ix = ShardIndex.build(seqs, range(len(seqs)), 128)
+    for s in (scoring.unit(NUCLEOTIDES), scoring.unit(NUCLEOTIDES, 2, -1, -2)):
+        codes = [rng.integers(1, 5, m).astype(np.uint8) for m in (5, 9, 14)] + [base[0][3:20]]
+        top = [int(s.pair[1, 1]) * len(q) for q in codes]
+        c = Counters(by_bound={})
+        low = engine.hits(ix, [Query(k, q, 3) for k, q in enumerate(codes)], s, counters=c)
+        for k, q in enumerate(codes):
+            for floor in range(3, top[k] + 3):
+                own = Counters()
+                found = engine.hits(ix, [Query(k, q, floor)], s, counters=own)
+                keep = (low[0] == k) & (low[2] >= floor)
+                assert found[1].tolist() == low[1][keep].tolist() and found[2].tolist() == low[2][keep].tolist()
+                assert sum(n for (i, bound), n in c.by_bound.items() if i == k and bound >= floor) == own.columns.get(k, 0)
+
+
+def test_suffixes_of_repeated_text_are_ordered_by_groups():
+    """Equal to plain sorting; a large shard takes a small multiple of one sort of its symbols."""
+    import time
+
+    rng = np.random.default_rng(6)
+    for depth in (3, 20, 128):
+        base = rng.integers(1, 27, 150).astype(np.uint8)
+        texts = [base, base[40:], rng.integers(1, 3, 60).astype(np.uint8), np.full(200, 3, np.uint8), base[:0], np.append(base, base)]
+        ix = ShardIndex.build(texts, range(len(texts)), depth)
+        whole = [(r, p) for r, t in enumerate(texts) for p in range(len(t))]
+        cut = lambda x: texts[x[0]][x[1]:].tobytes()[:ix.depth]  # noqa: E731, B023
+        place = list(zip(ix.seq.tolist(), ix.pos.tolist()))
+        assert sorted(place) == whole and [cut(x) for x in place] == sorted(cut(x) for x in whole)
+        for k in range(1, len(place)):
+            a, b = (texts[r][p:].tobytes() for r, p in (place[k - 1], place[k]))
+            same = next((i for i, (x, y) in enumerate(zip(a, b)) if x != y), min(len(a), len(b)))
+            assert min(int(ix.lcp[k]), depth) == min(same if a != b else depth, depth)
+    texts = [rng.integers(1, 27, 400).astype(np.uint8) for _ in range(2500)]
+    began = time.process_time()
+    np.unique(np.concatenate(texts).astype(np.int64) * rng.integers(1, 1 << 40, 1_000_000), return_inverse=True)
+    one, began = time.process_time() - began, time.process_time()
+    ShardIndex.build(texts, range(len(texts)), 128)
+    assert time.process_time() - began < 8 * one
+
+
 def test_words_of_a_block_are_shared_by_queries():
     rng = np.random.default_rng(5)
     seqs = [rng.integers(1, 5, rng.integers(1, 40)).astype(np.uint8) for _ in range(20)]
