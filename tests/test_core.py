@@ -409,3 +409,19 @@ def test_schedules_step_in_batches_and_best_goes_down_in_bounds():
     assert len(work) == 1
     alone = sum(len(list(engine.settle(index, [q], s, "best"))) for q in queries)
     assert steps["best"] < alone
+
+
+def test_seeds_grow_to_the_best_sum_before_they_drop():
+    rng, s = np.random.default_rng(21), scoring.unit(NUCLEOTIDES, 2, -1, -2)
+    codes, q = rng.integers(0, 5, 300).astype(np.uint8), rng.integers(1, 5, 12).astype(np.int64)
+    t, i = rng.integers(0, 300, 200), rng.integers(0, 12, 200)
+    for side in (1, -1):
+        for drop in (None, 0, 3):
+            got = word_seed._grow(codes, q, t, i, side, s, drop)
+            for k in range(200):
+                total = best = 0
+                a, b = int(i[k]) + side, int(t[k]) + side
+                while 0 <= a < 12 and 0 <= b < 300 and codes[b] and (drop is None or total >= best - drop):
+                    total += int(s.pair[q[a], codes[b]])
+                    best, a, b = max(best, total), a + side, b + side
+                assert got[k] == best
